@@ -1,0 +1,4 @@
+"""Registry of the queries over the library's own methods."""
+
+QUERIES: dict = {}
+ORACLE_SQL: dict = {}
