@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, langid, quality_rules, simhash
+from . import bpe, decontaminate, katz, langid, quality_crf, quality_rules, secret_scan, simhash
 from .common import fold_of, table
 
 
@@ -45,6 +45,16 @@ SELECT dw.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS
 FROM dw LEFT JOIN hits USING (doc_id) LEFT JOIN its USING (doc_id)
 """
 
+
+
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    learned = fold_of("doc_id", 4) != 2
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    model = quality_crf.train(docs.where(learned), table(spark, sf_dir, "labels", "doc_id", "quality").where(learned))
+    found = quality_crf.score(docs, model)
+    return found.select("doc_id", (fold_of("doc_id", 4) == 2).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted"))
+
+
 TOKENIZER = "word_bpe_49k.json"
 
 
@@ -62,6 +72,18 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.assess(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_katz(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return katz.score_documents(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    versions = secret_scan.versions_of(table(spark, sf_dir, "documents", "doc_id", "text"))
+    found = secret_scan.report(versions, secret_scan.new_entries(versions))
+    count = lambda kind: F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long")
+    base = F.filter("spans", lambda s: s["kind"] < len(secret_scan.BASE))
+    return found.select(F.col("path").alias("doc_id"), *[count(k).alias(f"n_{kind}") for k, kind in enumerate(secret_scan.BASE)], F.sha2(secret_scan.written(base), 256).alias("base_sha256"), secret_scan.written(F.col("spans")).alias("spans"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -70,8 +92,11 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_decontamination": op2_decontamination,
+    "op3_quality_classifier": op3_quality_classifier,
     "op4_bpe": op4_bpe,
     "op5_quality_rules": op5_quality_rules,
+    "op6_katz": op6_katz,
+    "op8_secret_scan": op8_secret_scan,
     "op10_simhash": op10_simhash,
 }
-ORACLE_SQL = {"op2_decontamination": OP2_SQL}
+ORACLE_SQL = {"op2_decontamination": OP2_SQL, "op8_secret_scan": secret_scan.sql()}
