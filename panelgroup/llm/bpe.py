@@ -195,10 +195,10 @@ class ChunkCoder:
         return " ".join(map(self.numbers.__getitem__, own)), decoded
 
 
-def encode_documents(docs: DataFrame, path: str, *, with_ids: bool = False, memory: int = MEMORY) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256 and, on demand, ids array<int> and decoded. path: the tokenizer's file on every executor."""
+def encode_documents(docs: DataFrame, path: str, *, with_ids: bool = False, with_decoded: bool = False, memory: int = MEMORY) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 and, on demand, ids (array<int>) and decoded. path: the tokenizer's file on every executor."""
     fields = [T.StructField("doc_id", docs.schema["doc_id"].dataType), T.StructField("n_tokens", T.LongType()), T.StructField("ids_sha256", T.StringType()), T.StructField("decoded_sha256", T.StringType())]
-    schema = T.StructType([*fields, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("decoded", T.StringType())] if with_ids else fields)
+    schema = T.StructType([*fields, *[T.StructField("ids", T.ArrayType(T.IntegerType()))] * with_ids, *[T.StructField("decoded", T.StringType())] * with_decoded])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = ChunkCoder(path, memory)
@@ -207,10 +207,13 @@ def encode_documents(docs: DataFrame, path: str, *, with_ids: bool = False, memo
             for batch in slices(whole):
                 texts = [t or b"" for t in batch.column("text").to_pylist()]
                 coder.learn(texts)
-                rows = [(*coder.written(ids := coder.encode(t)), len(ids)) for t in texts]
-                out = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array([r[2] for r in rows], pa.int64()), "ids_sha256": pa.array([sha(r[0]) for r in rows], pa.string()), "decoded_sha256": pa.array([sha(r[1]) for r in rows], pa.string())}
+                ids = [coder.encode(t) for t in texts]
+                rows = [coder.written(x) for x in ids]
+                out = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array([len(x) for x in ids], pa.int64()), "ids_sha256": pa.array([sha(r[0]) for r in rows], pa.string()), "decoded_sha256": pa.array([sha(r[1]) for r in rows], pa.string())}
                 if with_ids:
-                    out |= {"ids": pa.array([[int(x) for x in r[0].split()] for r in rows], pa.list_(pa.int32())), "decoded": pa.array([r[1] for r in rows], pa.string())}
+                    out["ids"] = pa.array([x.astype(np.int32) for x in ids], pa.list_(pa.int32()))
+                if with_decoded:
+                    out["decoded"] = pa.array([r[1] for r in rows], pa.string())
                 yield pa.RecordBatch.from_pydict(out)
 
     return docs.select("doc_id", text_bytes().alias("text")).mapInArrow(run, schema)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, katz, langid, quality_crf, quality_rules, secret_scan, simhash
+from . import bpe, decontaminate, katz, langid, line_dedup, quality_crf, quality_rules, secret_scan, simhash, suffix_dedup
 from .common import fold_of, table
 
 
@@ -76,6 +76,10 @@ def op6_katz(spark: SparkSession, sf_dir: str) -> DataFrame:
     return katz.score_documents(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     versions = secret_scan.versions_of(table(spark, sf_dir, "documents", "doc_id", "text"))
     found = secret_scan.report(versions, secret_scan.new_entries(versions))
@@ -84,6 +88,10 @@ def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("path").alias("doc_id"), *[count(k).alias(f"n_{kind}") for k, kind in enumerate(secret_scan.BASE)], F.sha2(secret_scan.written(base), 256).alias("base_sha256"), secret_scan.written(F.col("spans")).alias("spans"))
 
 
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.report(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -96,7 +104,9 @@ QUERIES = {
     "op4_bpe": op4_bpe,
     "op5_quality_rules": op5_quality_rules,
     "op6_katz": op6_katz,
+    "op7_suffix_dedup": op7_suffix_dedup,
     "op8_secret_scan": op8_secret_scan,
+    "op9_line_dedup": op9_line_dedup,
     "op10_simhash": op10_simhash,
 }
 ORACLE_SQL = {"op2_decontamination": OP2_SQL, "op8_secret_scan": secret_scan.sql()}
