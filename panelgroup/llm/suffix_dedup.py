@@ -39,7 +39,7 @@ from .common import input_bytes, materialize, release, slices, text_bytes
 LENGTH, GRAM = 50, 20
 SPAN = LENGTH - GRAM + 1
 PIECE = 8 << 20
-SHARD_BYTES = 24 << 20
+SHARD_BYTES = 16 << 20
 NO_ID = (1 << 63) - 1
 _BYTE = np.random.default_rng(5077).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = 0x9E3779B97F4A7C15
@@ -233,7 +233,7 @@ def suffix_parcels(together: DataFrame, splitters) -> DataFrame:
                         old[0] = d
                     elif d > old[1]:
                         old[1] = d
-                if len(least) > 300_000:
+                if len(least) > 150_000:
                     yield made(bucket, least, bounds)
                     least = {}
             if least:
@@ -299,47 +299,76 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             word = word << np.uint64(8) | data[at + i].astype(np.uint64)
         return word
 
+    def words(data: np.ndarray, at: np.ndarray, length: int) -> list[np.ndarray]:
+        return [big_endian(data, at + i, min(8, length - i)) for i in range(0, length, 8)]
+
     def done(rows: list) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(rows)
-        content = table.column("content").to_pylist()
-        lead = table.column("lead").to_numpy().astype(np.int64)
-        least, most, bucket = (table.column(c).to_numpy() for c in ("least", "most", "bucket"))
+        rows.clear()
+        asked, bucket, most = (table.column(c).to_pylist() if c == "content" else table.column(c).to_numpy() for c in ("content", "bucket", "most"))
+        leads, least = table.column("lead").to_numpy(), table.column("least").to_numpy()
+        del table
+        # equal content is one suffix, with the least document of all buckets
+        number: dict[tuple[bytes, int], int] = {}
+        of = np.array([number.setdefault(k, len(number)) for k in zip(asked, leads.tolist(), strict=True)], np.int64)
+        content, lead = [c for c, _ in number], np.array([x for _, x in number], np.int64)
+        del asked, number
+        first = np.full(len(content), NO_ID)
+        np.minimum.at(first, of, least)
         sizes = np.array([len(c) for c in content], np.int64)
         offset = np.concatenate(([0], np.cumsum(sizes)[:-1]))
         data = np.frombuffer(b"".join(content) + bytes(8), np.uint8)
-        at = offset + lead
-        group = multikey_classes([big_endian(data, at), big_endian(data, at + 8), big_endian(data, at + 16, GRAM - 16)])
+        group = multikey_classes(words(data, offset + lead, GRAM))
         order = np.argsort(group, kind="stable")
         starts = np.flatnonzero(np.concatenate(([True], np.diff(group[order]) != 0)))
         ends = np.append(starts[1:], len(order))
-        weight = np.cumsum((sizes - LENGTH + 1)[order])
-        answers: dict[int, list] = {}
-        s = 0
-        while s < len(starts):  # whole groups, some hundred thousand windows at a time
-            done_before = weight[starts[s] - 1] if starts[s] else 0
-            e = max(s + 1, int(np.searchsorted(weight[ends - 1], done_before + 300_000, "right")))
-            some = order[starts[s] : ends[e - 1]]
-            n = (sizes - LENGTH + 1)[some]
-            each = np.repeat(np.arange(len(some)), n)
-            begin = np.concatenate(([0], np.cumsum(n)[:-1]))
-            j = np.arange(len(each)) - begin[each]
-            window = offset[some][each] + j
-            shift = (group[some][each] * 64 + lead[some][each] - j).astype(np.uint64)
-            classes = multikey_classes([shift, *[big_endian(data, window + 8 * i) for i in range(LENGTH // 8)], big_endian(data, window + LENGTH // 8 * 8, LENGTH % 8)])
-            by = np.argsort(classes, kind="stable")
-            cut = np.flatnonzero(np.concatenate(([True], np.diff(classes[by]) != 0)))
-            smallest = np.minimum.reduceat(least[some][each][by], cut)
-            value = np.empty(len(each), np.int64)
-            value[by] = np.repeat(smallest, np.diff(np.append(cut, len(by))))
-            low, high = np.minimum.reduceat(value, begin), np.maximum.reduceat(value, begin)
-            for k in np.flatnonzero((low < most[some])).tolist():  # else no document of the bucket has a smaller one
-                i = int(some[k])
-                mins = value[begin[k] : begin[k] + 1] if low[k] == high[k] else value[begin[k] : begin[k] + n[k]]
-                gram = np.frombuffer(content[i][lead[i] : lead[i] + GRAM], np.uint8)
-                answers.setdefault(int(bucket[i]), []).append((digest(content[i], int(lead[i])), gram_hashes(gram)[0], mins))
-            s = e
-        for b, own in answers.items():
-            yield _parcel(b, 0, _packed(np.frombuffer(b"".join(d for d, _, _ in own), np.uint8), np.array([h for _, h, _ in own], np.uint64), np.array([len(m) for *_, m in own], np.uint8), np.concatenate([m for *_, m in own])))
+        # windows matter only where a gram has different surroundings
+        varied = np.flatnonzero(ends - starts > 1)
+        mixed: dict[int, np.ndarray] = {}
+        low = first.copy()
+        held, total = [], 0
+        for g in varied.tolist():
+            held.append(order[starts[g] : ends[g]])
+            total += int((sizes[held[-1]] - LENGTH + 1).sum())
+            if total > 200_000 or g == varied[-1]:
+                some = np.concatenate(held)
+                n = (sizes - LENGTH + 1)[some]
+                begin = np.concatenate(([0], np.cumsum(n)[:-1]))
+                value = window_minima(data, offset[some], lead[some], group[some], n, first[some])
+                least_of, most_of = np.minimum.reduceat(value, begin), np.maximum.reduceat(value, begin)
+                low[some] = least_of
+                for k in np.flatnonzero(least_of < most_of).tolist():
+                    mixed[int(some[k])] = value[begin[k] : begin[k] + n[k]].copy()
+                held, total = [], 0
+        hashes = gram_hashes_at(data, offset + lead)
+        digests: dict[int, bytes] = {}
+        wanted = np.flatnonzero(low[of] < most)  # else no document of the bucket has a smaller one
+        for b, at in _cut(bucket[wanted]):
+            own = of[wanted[at]].tolist()
+            for i in own:
+                if i not in digests:
+                    digests[i] = digest(content[i], int(lead[i]))
+            mins = [mixed.get(i, low[i : i + 1]) for i in own]
+            yield _parcel(b, 0, _packed(np.frombuffer(b"".join(digests[i] for i in own), np.uint8), hashes[own], np.array([len(m) for m in mins], np.uint8), np.concatenate(mins)))
+
+    def window_minima(data: np.ndarray, offset: np.ndarray, lead: np.ndarray, group: np.ndarray, n: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """Least document of each window of each suffix."""
+        each = np.repeat(np.arange(len(n)), n)
+        j = np.arange(len(each)) - (np.cumsum(n) - n)[each]
+        shift = (group[each] * 64 + lead[each] - j).astype(np.uint64)
+        classes = multikey_classes([shift, *words(data, offset[each] + j, LENGTH)])
+        by = np.argsort(classes, kind="stable")
+        cut = np.flatnonzero(np.concatenate(([True], np.diff(classes[by]) != 0)))
+        value = np.empty(len(each), np.int64)
+        value[by] = np.repeat(np.minimum.reduceat(first[each][by], cut), np.diff(np.append(cut, len(by))))
+        return value
+
+    def gram_hashes_at(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+        out = np.empty(len(at), np.uint64)
+        for s in range(0, len(at), 50_000):
+            part = data[at[s : s + 50_000][:, None] + np.arange(GRAM)]
+            out[s : s + 50_000] = gram_hashes(part.ravel())[::GRAM]
+        return out
 
     now, held = None, []
     for batch in batches:
