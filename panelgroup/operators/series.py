@@ -67,4 +67,4 @@ def descriptors(series: DataFrame) -> DataFrame:
     """A few numbers that sum up a series: mean, deviation, trend and lag-1 correlation."""
     w = Window.partitionBy("item_id").orderBy("period")
     lagged = series.withColumn("before", F.lag("value").over(w))
-    return lagged.groupBy("item_id").agg(F.count(F.lit(1)).alias("n_obs"), F.avg("value").alias("mean"), F.stddev_pop("value").alias("deviation"), F.regr_slope("value", F.col("period").cast("double")).alias("trend"), F.corr("value", "before").alias("lag_corr"))
+    return lagged.groupBy("item_id").agg(F.count(F.lit(1)).alias("n_obs"), F.avg("value").alias("mean"), F.stddev_pop("value").alias("deviation"), F.try_divide(F.covar_pop("value", F.col("period").cast("double")), F.var_pop(F.col("period").cast("double"))).alias("trend"), F.try_divide(F.covar_pop("value", "before"), F.stddev_pop(F.when(F.col("before").isNotNull(), F.col("value"))) * F.stddev_pop("before")).alias("lag_corr"))

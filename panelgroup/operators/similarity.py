@@ -14,6 +14,11 @@ from pyspark.sql import functions as F
 from .series import mid_ranks
 
 
+def correlation(x: str, y: str) -> F.Column:
+    """Pearson's r as an aggregate; null where a side is constant (the built-in one divides by zero there)."""
+    return F.try_divide(F.covar_pop(x, y), F.stddev_pop(x) * F.stddev_pop(y))
+
+
 def _blocked(series: DataFrame, block: str | None) -> DataFrame:
     return series.select(*([F.col(block).alias("block")] if block else [F.lit(0).alias("block")]), "item_id", "period", "value")
 
@@ -27,7 +32,7 @@ def common_periods(series: DataFrame, block: str | None = None) -> DataFrame:
 
 def pearson(series: DataFrame, block: str | None = None, min_overlap: int = 3) -> DataFrame:
     """(p, q, r, overlap); r is null where a series is constant on the common periods."""
-    return common_periods(series, block).groupBy("p", "q").agg(F.corr("x", "y").alias("r"), F.count(F.lit(1)).alias("overlap"), F.min("x").alias("x0"), F.max("x").alias("x1"), F.min("y").alias("y0"), F.max("y").alias("y1")).where(F.col("overlap") >= min_overlap).select("p", "q", F.when((F.col("x0") < F.col("x1")) & (F.col("y0") < F.col("y1")), F.col("r")).alias("r"), "overlap")
+    return common_periods(series, block).groupBy("p", "q").agg(correlation("x", "y").alias("r"), F.count(F.lit(1)).alias("overlap"), F.min("x").alias("x0"), F.max("x").alias("x1"), F.min("y").alias("y0"), F.max("y").alias("y1")).where(F.col("overlap") >= min_overlap).select("p", "q", F.when((F.col("x0") < F.col("x1")) & (F.col("y0") < F.col("y1")), F.col("r")).alias("r"), "overlap")
 
 
 def spearman(series: DataFrame, block: str | None = None, min_overlap: int = 3, scope: str = "series") -> DataFrame:
@@ -39,7 +44,7 @@ def spearman(series: DataFrame, block: str | None = None, min_overlap: int = 3,
     pair = ["p", "q"]
     rank = lambda c: F.rank().over(Window.partitionBy(*pair).orderBy(c)) + (F.count(F.lit(1)).over(Window.partitionBy(*pair, c)) - 1) / 2
     ranks = rows.select(*pair, rank("x").alias("x"), rank("y").alias("y"))
-    return ranks.groupBy(*pair).agg(F.corr("x", "y").alias("r"), F.count(F.lit(1)).alias("overlap"), F.max("x").alias("x1"), F.min("x").alias("x0"), F.max("y").alias("y1"), F.min("y").alias("y0")).where(F.col("overlap") >= min_overlap).select("p", "q", F.when((F.col("x0") < F.col("x1")) & (F.col("y0") < F.col("y1")), F.col("r")).alias("r"), "overlap")
+    return ranks.groupBy(*pair).agg(correlation("x", "y").alias("r"), F.count(F.lit(1)).alias("overlap"), F.max("x").alias("x1"), F.min("x").alias("x0"), F.max("y").alias("y1"), F.min("y").alias("y0")).where(F.col("overlap") >= min_overlap).select("p", "q", F.when((F.col("x0") < F.col("x1")) & (F.col("y0") < F.col("y1")), F.col("r")).alias("r"), "overlap")
 
 
 def pair_blocks(series: DataFrame, tile: int = 512, min_overlap: int = 3, kind: str = "pearson") -> DataFrame:

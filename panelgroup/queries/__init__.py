@@ -1,6 +1,6 @@
 """Registry of the queries over the library's own methods."""
 
-from . import methods  # noqa: F401
+from . import companions, methods, studies  # noqa: F401
 from .base import ORACLE_SQL, QUERIES
 
 __all__ = ["ORACLE_SQL", "QUERIES"]

@@ -8,6 +8,7 @@ import sys
 import time
 
 import duckdb
+import pandas as pd
 
 VIEWS = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -25,7 +26,7 @@ def rows_of(frame, columns):
     import math
 
     def plain(x):
-        if x is None or (isinstance(x, float) and math.isnan(x)):
+        if x is None or x is pd.NA or x is pd.NaT or (isinstance(x, float) and math.isnan(x)):
             return None
         return round(float(x), 6) + 0.0 if isinstance(x, float) or type(x).__name__.startswith("float") else x
 
