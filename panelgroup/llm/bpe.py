@@ -30,9 +30,10 @@ from pyspark.sql import types as T
 
 from .common import slices, text_bytes
 
-#: Mean chunk length in bytes is 2 ** CUT_BITS beyond the least length.
-CUT_BITS, LEAST, REACH = 8, 64, 16
+#: Mean chunk length in bytes is 2 ** CUT_BITS beyond the least length, MOST the largest.
+CUT_BITS, LEAST, MOST, REACH = 8, 64, 4096, 16
 MEMORY = 500_000
+CHUNK_BYTES = 16 << 20
 _GEAR = np.random.default_rng(20240229).integers(0, 1 << 63, 256, dtype=np.uint64)
 
 
@@ -53,11 +54,15 @@ def cut_points(text: bytes) -> list[int]:
     at = at[(at < n)]
     at = at[(data[at] & 0xC0) != 0x80] if at.size else at
     out, last = [], 0
-    for p in at.tolist():
-        if p - last >= LEAST:
+    for p in [*at.tolist(), n]:
+        while p - last > MOST:  # content without a cut, such as one short period repeated
+            last += MOST
+            while data[last] & 0xC0 == 0x80:
+                last -= 1
+            out.append(last)
+        if p - last >= LEAST or p == n:
             out.append(p)
             last = p
-    out.append(n)
     return out
 
 
@@ -87,7 +92,7 @@ class ChunkCoder:
         self.parts: dict[bytes, bytes] = {}
         self.pieces: dict[bytes, bytes] = {}
         self.chunks: dict[bytes, tuple] = {}
-        self.reused = self.encoded = self.repaired = 0
+        self.held = self.reused = self.encoded = self.repaired = 0
 
     def whole(self, text: str) -> tuple[list[int], str]:
         ids = self.tokenizer.encode(text, add_special_tokens=False).ids
@@ -160,8 +165,10 @@ class ChunkCoder:
         else:
             tail = b"" if chunk[-1:].isspace() or not words else words.pop()
             made = (head, b"".join(self._pieces(words)), tail)
-        if len(self.chunks) >= self.memory // 16:
+        self.held += len(chunk)
+        if self.held > CHUNK_BYTES:
             self.chunks.clear()
+            self.held = len(chunk)
         self.chunks[chunk] = made
         return made
 
