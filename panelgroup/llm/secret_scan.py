@@ -93,13 +93,15 @@ def written(spans: F.Column, rules=RULES) -> F.Column:
 
 def redact(docs: DataFrame, spans: DataFrame, mask: str = "[secret]") -> DataFrame:
     """Texts of docs with every span replaced; spans: doc_id, spans as of report(). Overlapping spans are one."""
-    joined = docs.join(spans.select("doc_id", "spans"), "doc_id", "left")
+    d, found = docs.alias("d"), spans.select(F.col("doc_id").alias("found_id"), F.col("spans").alias("found_spans")).alias("f")
+    joined = d.join(found, F.col("d.doc_id").eqNullSafe(F.col("f.found_id")), "left")
+    text, at = F.col("d.text"), F.col("f.found_spans")
     step = lambda s, x: F.struct(
         F.greatest(s["at"], x["end"]).alias("at"),
-        F.when(x["start"] >= s["at"], F.concat(s["out"], F.substring(F.col("text"), s["at"] + 1, x["start"] - s["at"]), F.lit(mask))).otherwise(s["out"]).alias("out"),
+        F.when(x["start"] >= s["at"], F.concat(s["out"], F.substring(text, s["at"] + 1, x["start"] - s["at"]), F.lit(mask))).otherwise(s["out"]).alias("out"),
     )
-    done = F.aggregate("spans", F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda s: F.concat(s["out"], F.substring(F.col("text"), s["at"] + 1, F.length("text"))))
-    return joined.select(*[F.when(F.size("spans") > 0, done).otherwise(F.col("text")).alias("text") if c == "text" else F.col(c) for c in docs.columns])
+    done = F.aggregate(at, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.length(text))))
+    return joined.select(*[F.when(F.size(at) > 0, done).otherwise(text).alias("text") if c == "text" else F.col(f"d.`{c}`") for c in docs.columns])
 
 
 def sql(rules=RULES) -> str:
