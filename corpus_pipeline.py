@@ -13,7 +13,7 @@ from panelgroup.llm.common import materialize, table
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a language, or of which no language explains half, go."""
+    """Documents without a language, or of which no language explains three tenths, go."""
     return langid.keep_identified(docs, *langid.train(docs.select("text", "lang")))
 
 

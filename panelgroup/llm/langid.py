@@ -161,7 +161,7 @@ def label(texts: list[bytes | None], languages: list[str], model: np.ndarray) ->
     return out
 
 
-def keep_identified(docs: DataFrame, languages: list[str], model: np.ndarray, *, least_share: float = 0.5) -> DataFrame:
+def keep_identified(docs: DataFrame, languages: list[str], model: np.ndarray, *, least_share: float = 0.3) -> DataFrame:
     """The documents with a language that explains at least least_share of the text; a narrow filter that keeps all columns."""
     shared = docs.sparkSession.sparkContext.broadcast((languages, model))
     at = docs.columns.index("text")
