@@ -33,11 +33,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import LOWER_TABLE, fold_of, input_bytes, materialize, release, slices, text_bytes
+from .common import LOWER_TABLE, discard, fold_of, input_bytes, materialize, release, slices, text_bytes
 
 END, BEGIN = np.uint64(1), np.uint64(2)
 HOT_SHARE = 1 / 2000
-BLOCK_TOKENS, BLOCK_DOCS = 3_000_000, 60_000
+BLOCK_TOKENS, BLOCK_DOCS = 1_500_000, 60_000
 SHARD_BYTES = 24 << 20
 KATZ_K = 5
 #: Stands for a null id inside a block.
@@ -120,27 +120,28 @@ class Block(NamedTuple):
     w2: np.ndarray  # 48 bits of each successor
     c: np.ndarray  # count of each pair
     doc: np.ndarray  # documents of each pair, pair after pair, as often as it holds it
-    ids: np.ndarray  # row numbers of the documents, then their ids
+    docs: np.ndarray  # one number, that of documents in the block
+    first: np.ndarray  # row number of the block's first document
 
     def pack(self) -> bytes:
         w2 = np.ascontiguousarray(self.w2.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6])
         small = np.minimum(self.c, 255).astype(np.uint8)
         big = self.c[self.c >= 255].astype(np.uint32)
-        parts = [self.w1.astype(np.uint64), self.n.astype(np.uint32), w2, small, big, self.doc.astype(np.uint16), self.ids.astype(np.int64)]
+        parts = [self.w1.astype(np.uint64), self.n.astype(np.uint32), w2, small, big, self.doc.astype(np.uint16), self.docs.astype(np.int64), self.first.astype(np.int64)]
         return np.array([len(x) for x in parts], np.uint32).tobytes() + b"".join(x.tobytes() for x in parts)
 
     @classmethod
     def unpack(cls, raw: bytes) -> Block:
-        sizes = np.frombuffer(raw, np.uint32, 7).astype(np.int64)
-        at, out = 28, []
-        for size, (kind, width) in zip(sizes, ((np.uint64, 8), (np.uint32, 4), (np.uint8, 6), (np.uint8, 1), (np.uint32, 4), (np.uint16, 2), (np.int64, 8)), strict=True):
+        sizes = np.frombuffer(raw, np.uint32, 8).astype(np.int64)
+        at, out = 32, []
+        for size, (kind, width) in zip(sizes, ((np.uint64, 8), (np.uint32, 4), (np.uint8, 6), (np.uint8, 1), (np.uint32, 4), (np.uint16, 2), (np.int64, 8), (np.int64, 8)), strict=True):
             out.append(np.frombuffer(raw[at : at + size * width], kind))
             at += size * width
         w2 = np.zeros((sizes[2], 8), np.uint8)
         w2[:, :6] = out[2].reshape(-1, 6)
         c = out[3].astype(np.int64)
         c[c == 255] = out[4]
-        return cls(out[0], out[1].astype(np.int64), w2.view("<u8").ravel(), c, out[5], out[6])
+        return cls(out[0], out[1].astype(np.int64), w2.view("<u8").ravel(), c, out[5], out[6], out[7])
 
 
 def pair_blocks(docs: DataFrame, hot: np.ndarray, shards: int, *, with_docs: bool) -> DataFrame:
@@ -166,13 +167,18 @@ def pair_blocks(docs: DataFrame, hot: np.ndarray, shards: int, *, with_docs: boo
 
     def flush(coder: Coder, first: list, second: list, lengths: list, ids: list) -> Iterator[pa.RecordBatch]:
         names = coder.table()
-        a, b = np.concatenate(first), np.concatenate(second)
-        code = a.astype(np.int64) * len(names) + b
+        coder.index.clear()
+        code = np.concatenate(first).astype(np.int64)
+        first.clear()
+        code *= len(names)
+        code += np.concatenate(second)
+        second.clear()
         order = np.argsort(code, kind="stable")
         code = code[order]
         starts = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
         counts = np.diff(np.append(starts, len(code)))
-        w1, w2 = names[code[starts] // len(names)], names[code[starts] % len(names)]
+        code = code[starts]
+        w1, w2 = names[code // len(names)], names[code % len(names)]
         doc = np.repeat(np.arange(len(ids), dtype=np.uint16), lengths)[order] if with_docs else np.zeros(0, np.uint16)
         shard = shard_of(w1, w2 & W2_MASK, hot, shards)
         by = np.argsort(shard, kind="stable")
@@ -186,12 +192,18 @@ def pair_blocks(docs: DataFrame, hot: np.ndarray, shards: int, *, with_docs: boo
             at, x, y = at[own], x[own], y[own]
             turns = np.flatnonzero(np.concatenate(([True], x[1:] != x[:-1])))
             held = ranges(starts[at], counts[at]) if with_docs else None
-            block = Block(x[turns], np.diff(np.append(turns, len(x))), y, counts[at], doc[held] if with_docs else doc, np.array([u for u, _ in ids] + [NO_ID if d is None else d for _, d in ids], np.int64) if with_docs else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "kind": pa.array([2], pa.int32()), "block": pa.array([block.pack()], pa.binary())})
+            block = Block(x[turns], np.diff(np.append(turns, len(x))), y, counts[at], doc[held] if with_docs else doc, np.array([len(ids)]), np.array([ids[0][0]]))
+            yield _row(s, 2, block.pack())
+        if with_docs:
+            yield _row(ids[0][0] % shards, 3, np.array([ids[0][0], *[NO_ID if d is None else d for _, d in ids]], np.int64).tobytes())
 
     return docs.mapInArrow(run, BLOCK)
 
 
+def _row(shard: int, kind: int, block: bytes) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "kind": pa.array([kind], pa.int32()), "block": pa.array([block], pa.binary())})
+
+
 def ranges(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """start, start+1, ... for each (start, length)."""
     total = int(lengths.sum())
@@ -286,6 +298,7 @@ def train(docs: DataFrame, all_bytes: int) -> Katz:
     unknown = 1 - used * scale
 
     counted = materialize(pair_counts(docs, hot, shards))
+    release(docs.sparkSession)
     n = {int(r["w1"]): int(r["c"]) for r in counted.where("w2 is null").groupBy("w1").agg(F.sum("c").alias("c")).collect()}  # KATZ_K + 1 rows
     d = discounts(n)
     begin = int(BEGIN)
@@ -300,6 +313,7 @@ def train(docs: DataFrame, all_bytes: int) -> Katz:
     shrink = F.when(F.col("p_seen") > most, most / F.col("p_seen")).otherwise(1.0)
     weights = materialize(sums.select("w1", shrink.alias("shrink"), ((1 - F.col("p_seen") * shrink) / (1 - F.col("q_seen"))).alias("alpha")))
     probability = materialize(pairs.join(weights.select("w1", "shrink"), "w1").select("w1", "w2", (F.col("p") * F.col("shrink")).alias("p"), "q"))
+    discard(counted)
     release(docs.sparkSession)
     return Katz(total, size, unknown, hot, shards, words, probability, weights.select("w1", "alpha"))
 
@@ -317,8 +331,11 @@ def _value_blocks(kind: int, hot: np.ndarray, shards: int):
             edges = np.searchsorted(shard[by], np.arange(shards + 1))
             for s in np.flatnonzero(np.diff(edges)).tolist():
                 at = by[edges[s] : edges[s + 1]]
-                raw = b"".join(v.tobytes() for v in (w1[at], w2[at], x[at].astype(np.float64), y[at].astype(np.float64)))
-                yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "kind": pa.array([kind], pa.int32()), "block": pa.array([raw], pa.binary())})
+                if kind:
+                    at = at[np.argsort(w1[at], kind="stable")]
+                    yield _row(s, 1, b"".join(v.tobytes() for v in (w1[at], w2[at], x[at].astype(np.float32))))
+                else:
+                    yield _row(s, 0, b"".join(v.tobytes() for v in (w1[at], x[at].astype(np.float64), y[at].astype(np.float64))))
 
     return run
 
@@ -337,6 +354,7 @@ def evaluate(docs: DataFrame, model: Katz) -> DataFrame:
     if model.words is not None:
         values = model.words.join(model.backoff.withColumnRenamed("w1", "w"), "w", "left").select(F.col("w").alias("w1"), base(F.col("c")).alias("x"), (F.log10(F.coalesce("alpha", F.lit(1.0))) + F.log10("p")).alias("y"), F.log10("p").alias("lp"))
         values = materialize(values)
+        release(docs.sparkSession)
         special = {int(r["w1"]): r for r in values.where(F.col("w1").isin([int(np.uint64(h).view(np.int64)) for h in hot] + [int(END)])).collect()}  # under 1 / HOT_SHARE + 2 rows
         if int(END) in special:
             end_value = (special[int(END)]["x"], special[int(END)]["lp"], 1.0)
@@ -357,15 +375,23 @@ def evaluate(docs: DataFrame, model: Katz) -> DataFrame:
             for s, kind, raw in zip(*(batch.column(c).to_pylist() for c in ("shard", "kind", "block")), strict=True):
                 if s != now:
                     now, words, pairs, ready = s, [], [], False
-                if kind < 2:
-                    n = len(raw) // 32
-                    (words if kind == 0 else pairs).append(tuple(np.frombuffer(raw, k, n, 8 * n * i) for i, k in enumerate((np.uint64, np.uint64, np.float64, np.float64))))
+                if kind == 0:
+                    n = len(raw) // 24
+                    words.append((np.frombuffer(raw, np.uint64, n), np.frombuffer(raw, np.float64, n, 8 * n), np.frombuffer(raw, np.float64, n, 16 * n)))
+                    continue
+                if kind == 1:
+                    n = len(raw) // 20
+                    pairs.append((np.frombuffer(raw, np.uint64, n), np.frombuffer(raw, np.uint64, n, 8 * n), np.frombuffer(raw, np.float32, n, 16 * n)))
+                    continue
+                if kind == 3:
+                    own = np.frombuffer(raw, np.int64)
+                    yield part(int(own[0]), 0, own[1:].tobytes())
                     continue
                 if not ready:
-                    w, _, wx, wy = (np.concatenate(x) for x in zip(*words, strict=True)) if words else (np.zeros(0, np.uint64), None, np.zeros(0), np.zeros(0))
+                    w, wx, wy = (np.concatenate(x) for x in zip(*words, strict=True)) if words else (np.zeros(0, np.uint64), np.zeros(0), np.zeros(0))
                     order = np.argsort(w)
                     w, wx, wy = w[order], wx[order], wy[order]
-                    p1, p2, px, _ = (np.concatenate(x) for x in zip(*pairs, strict=True)) if pairs else (np.zeros(0, np.uint64), np.zeros(0, np.uint64), np.zeros(0), None)
+                    p1, p2, px = (np.concatenate(x) for x in zip(*pairs, strict=True)) if pairs else (np.zeros(0, np.uint64), np.zeros(0, np.uint64), np.zeros(0, np.float32))
                     key = join48(p1, p2)
                     order = np.argsort(key)
                     key, px = key[order], px[order]
@@ -378,19 +404,39 @@ def evaluate(docs: DataFrame, model: Katz) -> DataFrame:
                     code = join48(b.w1[each], b.w2)
                     at = np.minimum(np.searchsorted(key, code), len(key) - 1)
                     gain = np.where(key[at] == code, px[at], 0.0)
-                docs_n = len(b.ids) // 2
+                docs_n = int(b.docs[0])
                 pair = np.repeat(np.arange(len(b.w2)), b.c)
                 of = each[pair]
-                is_word = (b.w1 != known_begin)[of]
+                word = (b.w1 != known_begin)[of]
                 doc = b.doc
-                n = np.bincount(doc[is_word], minlength=docs_n)
-                out = {
-                    "n": n, "k": np.bincount(doc, (known & (b.w1 != known_begin))[of], docs_n), "base": np.bincount(doc, np.where(is_word, x[of], 0.0), docs_n),
-                    "s": np.bincount(doc, np.where(is_word, y[of], 0.0) + gain[pair], docs_n),
-                }
                 held = np.flatnonzero(np.bincount(doc, minlength=docs_n))
-                names = b.ids[docs_n + held]
-                yield pa.RecordBatch.from_pydict({"uid": pa.array(b.ids[held]), "doc_id": pa.array(names, mask=names == NO_ID)} | {c: pa.array(v[held].astype(np.int64 if c in "nk" else np.float64)) for c, v in out.items()})
+                sums = (np.bincount(doc[word], minlength=docs_n), np.bincount(doc, (known & (b.w1 != known_begin))[of], docs_n), np.bincount(doc, np.where(word, x[of], 0.0), docs_n), np.bincount(doc, np.where(word, y[of], 0.0) + gain[pair], docs_n))
+                yield part(int(b.first[0]), 1, held.astype(np.uint32).tobytes() + b"".join(v[held].astype(k).tobytes() for v, k in zip(sums, (np.uint32, np.uint32, np.float64, np.float64), strict=True)))
+
+    def part(block: int, kind: int, payload: bytes) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({"first": pa.array([block], pa.int64()), "kind": pa.array([kind], pa.int32()), "payload": pa.array([payload], pa.binary())})
+
+    def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Per block of documents: the sums of all shards. Rows come sorted by block, its ids first."""
+        ids, sums = None, []
+        for batch in batches:
+            for kind, raw in zip(batch.column("kind").to_pylist(), batch.column("payload").to_pylist(), strict=True):
+                if kind == 0:
+                    if ids is not None:
+                        yield done(ids, sums)
+                    ids = np.frombuffer(raw, np.int64)
+                    sums = [np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64), np.zeros(len(ids)), np.zeros(len(ids))]
+                    continue
+                n, at = len(raw) // 28, 0
+                own = np.frombuffer(raw, np.uint32, n)
+                for k, (kind_of, width) in enumerate(((np.uint32, 4), (np.uint32, 4), (np.float64, 8), (np.float64, 8))):
+                    at += n * 4 if k == 0 else (4 if k < 3 else 8) * n
+                    sums[k][own] += np.frombuffer(raw, kind_of, n, at).astype(sums[k].dtype)
+        if ids is not None:
+            yield done(ids, sums)
+
+    def done(ids: np.ndarray, sums: list[np.ndarray]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({"doc_id": pa.array(ids, mask=ids == NO_ID)} | {c: pa.array(v) for c, v in zip(("n", "k", "b", "s"), sums, strict=True)})
 
     def look(w1, w, wx, wy, hot_w, hot_x, hot_y):
         x, y, known = np.full(len(w1), base_unknown), np.full(len(w1), log_unknown), np.zeros(len(w1), bool)
@@ -401,8 +447,8 @@ def evaluate(docs: DataFrame, model: Katz) -> DataFrame:
                 x[hit], y[hit], known = tx[at[hit]], ty[at[hit]], known | hit
         return x, y, known
 
-    parts = blocks.repartition(shards, "shard").sortWithinPartitions("shard", "kind").mapInArrow(run, "uid long, doc_id long, n long, k long, base double, s double")
-    sums = parts.groupBy("uid").agg(F.max("doc_id").alias("doc_id"), F.sum("n").alias("n"), F.sum("k").alias("k"), F.sum("base").alias("b"), F.sum("s").alias("s"))
+    parts = blocks.repartition(shards, "shard").sortWithinPartitions("shard", "kind").mapInArrow(run, "first long, kind int, payload binary")
+    sums = parts.repartition("first").sortWithinPartitions("first", "kind").mapInArrow(total, "doc_id long, n long, k long, b double, s double")
     # every text has an end token and a beginning, whose values are the same for all
     return sums.select("doc_id", (F.col("n") + 1).alias("n_tokens"), (F.col("k") + int(end_value[2])).alias("n_known"), (F.col("b") + end_value[0]).alias("base_score"), (F.col("s") + begin_alpha + end_value[1]).alias("score"))
 

@@ -442,8 +442,7 @@ def remove_repeats(docs: DataFrame, *, with_text: bool = False) -> DataFrame:
     mask = 1
     while size / 16 / mask > 32 * parts:
         mask *= 2
-    blocks = anchor_blocks(own, parts, mask - 1)
-    first = materialize(blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_first_pass, PARCEL))
+    first = materialize(anchor_blocks(own, parts, mask - 1).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_first_pass, PARCEL))
     sampled = b"".join(bytes(r["payload"]) for r in first.where("bucket = -1").select("payload").collect())  # about 32 grams a shard
     grams = sorted({sampled[i : i + GRAM] for i in range(0, len(sampled), GRAM)})
     splitters = spark.sparkContext.broadcast([grams[i * len(grams) // parts] for i in range(1, parts)] if grams else [])
@@ -451,8 +450,7 @@ def remove_repeats(docs: DataFrame, *, with_text: bool = False) -> DataFrame:
 
     texts = own.select("bucket", F.lit(1).alias("kind"), F.col("text").alias("payload"), "doc_id")
     beside = lambda parcels: parcels.withColumn("doc_id", F.lit(None).cast("long")).unionByName(texts).repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
-    suffixes = suffix_parcels(beside(first.where("bucket >= 0")), splitters)
-    second = materialize(suffixes.repartition(parts, "range").sortWithinPartitions("range").mapInArrow(_ranged, PARCEL))
+    second = materialize(suffix_parcels(beside(first.where("bucket >= 0")), splitters).repartition(parts, "range").sortWithinPartitions("range").mapInArrow(_ranged, PARCEL))
     release(spark)
 
     fields = [T.StructField("doc_id", T.LongType()), *[T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType())]
