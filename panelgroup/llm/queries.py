@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe, decontaminate, katz, langid, line_dedup, quality_crf, quality_rules, secret_scan, simhash, suffix_dedup
-from .common import fold_of, table
+from .common import fold_of, materialize, table
 
 
 def language_model(spark: SparkSession, sf_dir: str):
@@ -82,7 +82,8 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     versions = secret_scan.versions_of(table(spark, sf_dir, "documents", "doc_id", "text"))
-    found = secret_scan.report(versions, secret_scan.new_entries(versions))
+    # the ledger is a stored table; a filter pushed into its making would run the rules again and again
+    found = secret_scan.report(versions, materialize(secret_scan.new_entries(versions)))
     count = lambda kind: F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long")
     base = F.filter("spans", lambda s: s["kind"] < len(secret_scan.BASE))
     return found.select(F.col("path").alias("doc_id"), *[count(k).alias(f"n_{kind}") for k, kind in enumerate(secret_scan.BASE)], F.sha2(secret_scan.written(base), 256).alias("base_sha256"), secret_scan.written(F.col("spans")).alias("spans"))
