@@ -44,6 +44,31 @@ def uniform(seed: int, *parts) -> float:
     return (int(hashlib.md5(":".join(map(str, (seed, *parts))).encode()).hexdigest()[:13], 16) + 0.5) / 16**13
 
 
+class Points:
+    """Distances of points as the engines use them (product with memberships, one column), without the matrix: memory is linear in points."""
+
+    def __init__(self, x: np.ndarray, squared: bool = False, most: int = 1 << 22):
+        self.x, self.squared, self.most = np.asarray(x, float), squared, most
+
+    def __len__(self) -> int:
+        return len(self.x)
+
+    def _to(self, i: int) -> np.ndarray:
+        d2 = ((self.x - self.x[i]) ** 2).sum(1)
+        return d2 if self.squared else np.sqrt(d2)
+
+    def __getitem__(self, at: tuple) -> np.ndarray:
+        rows, i = at
+        return self._to(i)[rows]
+
+    def __matmul__(self, m: np.ndarray) -> np.ndarray:
+        x, xx = self.x, (self.x * self.x).sum(1)
+        if self.squared:
+            return xx[:, None] * m.sum(0) - 2 * x @ (x.T @ m) + xx @ m
+        step = max(1, self.most // max(1, len(x)))
+        return np.concatenate([np.sqrt(np.maximum(xx[i : i + step, None] + xx[None] - 2 * x[i : i + step] @ x.T, 0)) @ m for i in range(0, len(x), step)])
+
+
 def cost(d: np.ndarray, member: np.ndarray) -> float:
     m = member.astype(float)
     return float((m * (d @ m)).sum())

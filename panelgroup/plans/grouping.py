@@ -126,3 +126,81 @@ def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds:
         if it % 5 == 4:
             state = checkpointed(state)
     return state.select("item_id", "group_id"), trace
+
+
+def kmeans(scores: DataFrame, k: int, max_iter: int = 100) -> tuple[DataFrame, list[float]]:
+    """Centroid k-means of all items from far-apart seeds: ((item_id, group_id), objective per iteration). One narrow pass per seed and per iteration;
+    the driver sees k rows of sums per task."""
+    from ..sources.scratch import checkpointed
+
+    rows = checkpointed(scores.select("item_id", F.col("t").cast("array<double>").alias("t")).where("t is not null"))
+    first = rows.orderBy("item_id").first()
+    if first is None:
+        return rows.select("item_id", F.lit(0).alias("group_id")), []
+    seeds = [np.array(first["t"])]
+    while len(seeds) < k:
+        far = rows.mapInPandas(_farthest(np.stack(seeds)), "d double, item_id long, t array<double>").orderBy(F.desc("d"), "item_id").first()
+        if far["d"] <= 0:
+            break  # fewer different points than groups
+        seeds.append(np.array(far["t"]))
+    before, trace = np.stack(seeds), []
+    centre = _means(rows, before, before)[0]
+    for _ in range(max_iter):
+        new, objective, changed = _means(rows, centre, before)
+        trace.append(objective)
+        before = centre
+        if not changed:
+            break
+        centre = new
+    return rows.mapInPandas(_labels(before), "item_id long, group_id int"), trace
+
+
+def _nearest_of(x: np.ndarray, centre: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Squared distance to, and number of, each row's nearest centre; a centre that is not finite has no items."""
+    d2 = np.stack([((x - c) ** 2).sum(1) if np.isfinite(c).all() else np.full(len(x), np.inf) for c in centre], 1)
+    label = d2.argmin(1)
+    return d2[np.arange(len(x)), label], label
+
+
+def _farthest(seeds: np.ndarray):
+    def run(batches):
+        for own in batches:
+            if len(own):
+                d2, _ = _nearest_of(np.stack(own.t.to_numpy()), seeds)
+                d2 = np.round(d2, 12)
+                at = np.lexsort((own.item_id.to_numpy(), -d2))[0]
+                yield pd.DataFrame({"d": [d2[at]], "item_id": [own.item_id.iloc[at]], "t": [own.t.iloc[at]]})
+
+    return run
+
+
+def _labels(centre: np.ndarray):
+    def run(batches):
+        for own in batches:
+            if len(own):
+                yield pd.DataFrame({"item_id": own.item_id, "group_id": _nearest_of(np.stack(own.t.to_numpy()), centre)[1].astype(np.int32)})
+
+    return run
+
+
+def _means(rows: DataFrame, centre: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, float, int]:
+    """Means of the items nearest to each centre, their summed squared distance, and how many items were nearest to another centre before."""
+    k, dims = centre.shape
+
+    def run(batches):
+        n, s, total, changed = np.zeros(k), np.zeros((k, dims)), 0.0, 0
+        for own in batches:
+            if len(own):
+                x = np.stack(own.t.to_numpy())
+                d2, label = _nearest_of(x, centre)
+                n += np.bincount(label, minlength=k)
+                np.add.at(s, label, x)
+                total += d2.sum()
+                changed += int((label != _nearest_of(x, before)[1]).sum())
+        yield pd.DataFrame({"n": [n], "s": [s.ravel()], "total": [total], "changed": [changed]})
+
+    parts = rows.mapInPandas(run, "n array<double>, s array<double>, total double, changed long").collect()  # one row per task
+    n, s = sum(np.array(r["n"]) for r in parts), sum(np.array(r["s"]) for r in parts).reshape(k, dims)
+    with np.errstate(invalid="ignore", divide="ignore"):
+        mean = np.where(n[:, None] > 0, s / n[:, None], np.inf)
+    return mean, float(sum(r["total"] for r in parts)), sum(r["changed"] for r in parts)

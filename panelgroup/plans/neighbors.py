@@ -1,24 +1,83 @@
-"""Neighbour search by locality-sensitive hashing, placement of new items, and the missing-tolerant regression of one block."""
+"""Neighbour search, exact and by locality-sensitive hashing, placement of new items, and the missing-tolerant regression of one block."""
 
 from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.ml.feature import BucketedRandomProjectionLSH
-from pyspark.ml.functions import array_to_vector
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.regression import pls_missing
 
 
-def lsh_neighbors(scores: DataFrame, k: int, *, width: float = 1.5, tables: int = 12, seed: int = 5) -> DataFrame:
-    """(item_id, rank, other_id, d) among items that share a bucket in one of the tables."""
-    rows = scores.select("item_id", array_to_vector(F.col("t")).alias("features"))
-    model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=width, numHashTables=tables, seed=seed).fit(rows)
-    pairs = model.approxSimilarityJoin(rows, rows, 1e9, "d").select(F.col("datasetA.item_id").alias("item_id"), F.col("datasetB.item_id").alias("other_id"), "d").where("item_id <> other_id").dropDuplicates(["item_id", "other_id"])
+def nearest(scores: DataFrame, k: int, *, tile: int = 8192, buckets: tuple[float, int, int] | None = None) -> DataFrame:
+    """(item_id, rank, other_id, d): the k nearest of every item among all others, ties by id; the exact search, tile by tile.
+
+    Items are dealt into tiles by hash; each pair of tiles is one group, which finds candidates by a matrix product and measures those again from the
+    differences, so equal vectors are at distance zero. Only the k best of each side leave a group. With buckets (width, tables, seed), pairs count
+    only if one of the random projections puts both into one bucket.
+    """
+    rows = scores.select("item_id", F.col("t").cast("array<double>").alias("t")).where("t is not null")
+    tiles = max(1, -(-rows.count() // tile))
+    own = F.pmod(F.xxhash64("item_id"), F.lit(tiles)).cast("int")
+    pair = F.transform(F.sequence(F.lit(0), F.lit(tiles - 1)), lambda t: F.struct(F.least("tile", t).alias("a"), F.greatest("tile", t).alias("b")))
+    dealt = rows.withColumn("tile", own).select("item_id", "t", "tile", F.explode(pair).alias("pair")).select("pair.*", "tile", "item_id", "t")
+
+    def run(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
+        a, b = key
+        side = [group[group.tile == t] for t in ((a,) if a == b else (a, b))]
+        sides = [(s.item_id.to_numpy(), np.stack(s.t.to_numpy())) for s in side if len(s)]
+        found = []
+        if len(sides) == len(side):
+            found = [best_of(*sides[0], *sides[-1], k, buckets)] + ([best_of(*sides[1], *sides[0], k, buckets)] if a != b else [])
+        return pd.concat(found) if found else pd.DataFrame({"item_id": np.zeros(0, np.int64), "other_id": np.zeros(0, np.int64), "d": np.zeros(0)})
+
+    best = dealt.groupBy("a", "b").applyInPandas(run, "item_id long, other_id long, d double")
     w = Window.partitionBy("item_id").orderBy(F.round("d", 9), "other_id")
-    return pairs.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
+    return best.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("item_id", "rank", "other_id", "d")
+
+
+def best_of(ids: np.ndarray, x: np.ndarray, others: np.ndarray, y: np.ndarray, k: int, buckets: tuple[float, int, int] | None = None, most: int = 1 << 21) -> pd.DataFrame:
+    """(item_id, other_id, d): for each row of x its k nearest rows of y by (distance rounded to nine digits, id); `most` bounds the cells held at once."""
+    xx, yy = (x * x).sum(1), (y * y).sum(1)
+    hx, hy = (bucket_numbers(z, *buckets) for z in (x, y)) if buckets else (None, None)
+    out = []
+    step = max(1, most // len(y))
+    for at in range(0, len(x), step):
+        i = slice(at, at + step)
+        d2 = xx[i, None] + yy[None] - 2 * x[i] @ y.T
+        d2[ids[i, None] == others[None]] = np.inf
+        if buckets:
+            shared = np.zeros(d2.shape, bool)
+            for t in range(hx.shape[1]):
+                shared |= hx[i, None, t] == hy[None, :, t]
+            d2[~shared] = np.inf
+        bound = np.partition(d2, min(k, len(y)) - 1, axis=1)[:, min(k, len(y)) - 1]
+        bound = np.maximum(bound, 0)
+        slack = 1e-8 * np.sqrt(np.where(np.isfinite(bound), bound, 0.0)) + 1e-12 * (1 + xx[i] + yy.max())
+        r, c = np.nonzero((d2 <= (bound + slack)[:, None]) & np.isfinite(d2))
+        d = np.empty(len(r))
+        for start in range(0, len(r), 1 << 16):
+            part = slice(start, start + (1 << 16))
+            d[part] = np.sqrt(((x[at + r[part]] - y[c[part]]) ** 2).sum(1))
+        order = np.lexsort((others[c], np.round(d, 9), r))
+        r, c, d = r[order], c[order], d[order]
+        place = np.arange(len(r)) - np.searchsorted(r, r)
+        keep = place < k
+        out.append(pd.DataFrame({"item_id": ids[at + r[keep]], "other_id": others[c[keep]], "d": d[keep]}))
+    return pd.concat(out)
+
+
+def bucket_numbers(x: np.ndarray, width: float, tables: int, seed: int) -> np.ndarray:
+    """(rows, tables): bucket of each row's projection on each of the random unit vectors."""
+    axes = np.random.default_rng(seed).normal(size=(x.shape[1], tables))
+    return np.floor(x @ (axes / np.linalg.norm(axes, axis=0)) / width).astype(np.int32)
+
+
+def lsh_neighbors(scores: DataFrame, k: int, *, width: float = 1.5, tables: int = 12, seed: int = 5) -> DataFrame:
+    """(item_id, rank, other_id, d) among items that share a bucket in one of the tables. Buckets as wide as the space leave all pairs, so pairs are
+    met in tiles and not joined by bucket, which would make each pair once per table."""
+    return nearest(scores, k, buckets=(width, tables, seed))
 
 
 def recall(found: DataFrame, exact: DataFrame) -> DataFrame:

@@ -18,7 +18,7 @@ from . import embedding as em
 from . import forecast as fo
 from . import grouping as gr
 from . import regress as rg
-from .neighbors import place_new_items, recall
+from .neighbors import lsh_neighbors, nearest, place_new_items, recall
 
 CATEGORIES = ("ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD")
 
@@ -149,22 +149,28 @@ def item_errors(spark: SparkSession, sf: str, method: str = "relocate", name: st
     return ac.error_histogram(ac.item_error(fo.run(train, membership, cut, h), actual))
 
 
-def scaling(spark: SparkSession, sf: str, sizes: tuple[int, ...] = (100, 200, 400)) -> DataFrame:
-    """(n, moves, seconds_per_move) of the block engine on embeddings."""
-    import time
+def points(spark: SparkSession, sf: str) -> DataFrame:
+    """(item_id, t, label) of all vectors."""
+    return tb.read_table(spark, sf, "embeddings").select(F.col("vec_id").alias("item_id"), F.col("embedding").cast("array<double>").alias("t"), "label")
 
-    rows = tb.read_table(spark, sf, "embeddings").orderBy("vec_id").limit(max(sizes)).select("embedding").collect()  # at most max(sizes)
-    x = np.array([r["embedding"] for r in rows], float)
-    out = []
-    for n in sizes:
-        own = x[:n]
-        d = np.sqrt(np.maximum(((own[:, None] - own[None]) ** 2).sum(-1), 0))
-        spec = g.GroupingSpec(k=8, low=2, high=n, max_iter=300, trace_every=1000)
-        start = g.random_groups(len(own), spec)
-        began = time.perf_counter()
-        done = g.relocate(d, start, np.zeros((len(own), 12), np.int64), spec)
-        out.append((len(own), done.moves, (time.perf_counter() - began) / max(1, done.moves)))
-    return spark.createDataFrame(out, "n long, moves long, seconds_per_move double")
+
+def scaling(spark: SparkSession, sf: str, smallest: int = 100) -> DataFrame:
+    """(n, moves, seconds_per_move) of the block engine on embeddings, for 100, 200, 400, ... items and for all of them, in one task."""
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        import time
+
+        x = np.stack(rows.sort_values("item_id").t.to_numpy())
+        sizes = [smallest << i for i in range(64) if smallest << i < len(x)] + [len(x)]
+        out = []
+        for n in sizes:
+            spec = g.GroupingSpec(k=min(8, n), low=min(2, n // min(8, n)), high=n, max_iter=300, trace_every=1000)
+            start = g.random_groups(n, spec)
+            began = time.perf_counter()
+            done = g.relocate(g.Points(x[:n]), start, np.zeros((n, 12), np.int64), spec)
+            out.append((n, done.moves, (time.perf_counter() - began) / max(1, done.moves)))
+        return pd.DataFrame(out, columns=["n", "moves", "seconds_per_move"])
+
+    return points(spark, sf).withColumn("block", F.lit(0)).groupBy("block").applyInPandas(run, "n long, moves long, seconds_per_move double")
 
 
 def choose_k(spark: SparkSession, sf: str, ks: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
@@ -236,25 +242,32 @@ def cold_start(spark: SparkSession, sf: str, h: int = 6) -> DataFrame:
     return rows.groupBy("how").agg((F.sum(F.abs(F.col("idx") * F.col("level") - F.col("value"))) / F.sum("value")).alias("error"), F.countDistinct("item_id").alias("items"))
 
 
-def batched_against_block(spark: SparkSession, sf: str, n: int = 300, k: int = 8) -> DataFrame:
-    """Final within-group cost of the batched and of the block engine from the same start, squared Euclidean distances."""
-    v = tb.read_table(spark, sf, "embeddings").where(F.col("vec_id") < n).select(F.col("vec_id").alias("item_id"), F.col("embedding").cast("array<double>").alias("t"))
+def batched_against_block(spark: SparkSession, sf: str, k: int = 8) -> DataFrame:
+    """Final within-group cost of the batched and of the block engine from the same start, squared Euclidean distances, all vectors."""
+    v = points(spark, sf).select("item_id", "t")
+    n = v.count()
     start = v.select("item_id", (F.col("item_id") % k).cast("int").alias("group_id"))
     final, trace = gr.batched(v, start, low=5, high=n, rounds=25)
-    x = np.array([r["t"] for r in v.orderBy("item_id").collect()])  # n rows
-    d = ((x[:, None] - x[None]) ** 2).sum(-1)
-    done = g.relocate(d, g.one_hot(np.arange(len(x)) % k, k), np.zeros((len(x), 12), np.int64), g.GroupingSpec(k=k, low=5, high=n, trace_every=10_000))
     after = ob.cost_from_moments(v, final).agg(F.sum("cost")).first()[0]
-    return spark.createDataFrame([("batched", trace[0][1], float(after), sum(m for *_, m in trace), len(trace)), ("block", trace[0][1], g.cost(d, done.member), done.moves, done.moves)], "engine string, cost_start double, cost_final double, moves long, rounds long")
 
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        own = rows.sort_values("item_id")
+        d = g.Points(np.stack(own.t.to_numpy()), squared=True)
+        member = g.one_hot(own.item_id.to_numpy() % k, k)
+        done = g.relocate(d, member, np.zeros((len(d), 12), np.int64), g.GroupingSpec(k=k, low=5, high=len(d), trace_every=10_000))
+        return pd.DataFrame([("block", g.cost(d, member), g.cost(d, done.member), done.moves, done.moves)], columns=["engine", "cost_start", "cost_final", "moves", "rounds"])
+
+    schema = "engine string, cost_start double, cost_final double, moves long, rounds long"
+    return spark.createDataFrame([("batched", trace[0][1], float(after), sum(m for *_, m in trace), len(trace))], schema).unionByName(v.withColumn("block", F.lit(0)).groupBy("block").applyInPandas(run, schema))
 
-def embedding_groups(spark: SparkSession, sf: str, n: int = 300, k: int = 10) -> DataFrame:
-    """Centroid k-means on the ready space; objective per iteration and label purity."""
-    rows = tb.read_table(spark, sf, "embeddings").where(F.col("vec_id") < n).orderBy("vec_id").collect()
-    x, label = np.array([r["embedding"] for r in rows], float), np.array([r["label"] for r in rows])
-    found, trace = g.kmeans(x, g.farthest_label(x, k), k)
-    purity = sum(np.bincount(label[found == c]).max() for c in np.unique(found)) / max(1, len(x))
-    return spark.createDataFrame([(len(trace), trace[0], trace[-1], float(purity))], "iterations long, first double, last double, purity double")
+
+def embedding_groups(spark: SparkSession, sf: str, k: int = 10) -> DataFrame:
+    """Centroid k-means of all vectors on the ready space; objective per iteration and label purity."""
+    v = points(spark, sf)
+    found, trace = gr.kmeans(v, k)
+    counts = found.join(v.select("item_id", "label"), "item_id").groupBy("group_id", "label").agg(F.count(F.lit(1)).alias("n"))
+    purity = counts.groupBy("group_id").agg(F.max("n").alias("top"), F.sum("n").alias("n")).agg((F.sum("top") / F.sum("n")).alias("purity"))
+    return purity.select(F.lit(len(trace)).cast("long").alias("iterations"), F.lit(trace[0] if trace else None).cast("double").alias("first"), F.lit(trace[-1] if trace else None).cast("double").alias("last"), "purity")
 
 
 def document_groups(spark: SparkSession, sf: str, n: int = 200) -> DataFrame:
@@ -268,7 +281,5 @@ def document_groups(spark: SparkSession, sf: str, n: int = 200) -> DataFrame:
 
 
 def lsh_recall(spark: SparkSession, sf: str) -> DataFrame:
-    from .neighbors import lsh_neighbors
-
-    v = tb.read_table(spark, sf, "embeddings").where("vec_id < 300").select(F.col("vec_id").alias("item_id"), F.col("embedding").cast("array<double>").alias("t"))
-    return recall(lsh_neighbors(v, 5), si.top_k(si.euclid(v), 5))
+    v = points(spark, sf)
+    return recall(lsh_neighbors(v, 5), nearest(v, 5))

@@ -38,7 +38,7 @@ CTE = {
     "tfidf": "SELECT item_id, token, tf * ln((n + 1e0) / (df + 1e0)) AS weight FROM tf JOIN (SELECT token, count(*) AS df FROM tf GROUP BY 1) USING (token), (SELECT count(DISTINCT item_id) AS n FROM toks)",
     "small": "SELECT p_partkey AS item_id FROM part WHERE p_partkey <= 400",
     "cent": "SELECT item_id, period, value - avg(value) OVER (PARTITION BY item_id) AS value FROM sm",
-    "vec": "SELECT vec_id AS item_id, embedding, CAST(vec_id % 10 AS INT) AS group_id FROM embeddings WHERE vec_id < 300",
+    "vec": "SELECT vec_id AS item_id, embedding, CAST(vec_id % 10 AS INT) AS group_id FROM embeddings",
     "dims": "SELECT item_id, group_id, unnest(range(0, 64)) AS dim, CAST(unnest(embedding) AS DOUBLE) AS x FROM vec",
     "events_day": "SELECT user_id AS item_id, CAST(date_diff('day', DATE '1995-01-02', CAST(ts AS DATE)) AS INT) AS period, sum(value) AS value FROM events GROUP BY 1, 2",
     "train": "SELECT * FROM planted WHERE period < (SELECT max(period) - 5 FROM planted)",
@@ -114,4 +114,4 @@ def toks(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def vec(spark: SparkSession, sf: str) -> DataFrame:
-    return tb.read_table(spark, sf, "embeddings").where("vec_id < 300").select(F.col("vec_id").alias("item_id"), F.col("embedding").cast("array<double>").alias("t"), (F.col("vec_id") % 10).cast("int").alias("group_id"))
+    return tb.read_table(spark, sf, "embeddings").select(F.col("vec_id").alias("item_id"), F.col("embedding").cast("array<double>").alias("t"), (F.col("vec_id") % 10).cast("int").alias("group_id"))

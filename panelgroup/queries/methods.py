@@ -361,7 +361,9 @@ def _(spark, sf):
 
 @query("embedding_neighbors", "SELECT item_id, rank, other_id FROM (SELECT a.item_id, b.item_id AS other_id, row_number() OVER (PARTITION BY a.item_id ORDER BY round(sqrt(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: (CAST(z[1] AS DOUBLE) - CAST(z[2] AS DOUBLE)) * (CAST(z[1] AS DOUBLE) - CAST(z[2] AS DOUBLE))))), 9), b.item_id) AS rank FROM vec a JOIN vec b ON a.item_id <> b.item_id) WHERE rank <= 5", "vec")
 def _(spark, sf):
-    return si.top_k(si.euclid(vec(spark, sf)), 5).select("item_id", F.col("rank").cast("long").alias("rank"), "other_id")
+    from ..plans.neighbors import nearest
+
+    return nearest(vec(spark, sf), 5).select("item_id", F.col("rank").cast("long").alias("rank"), "other_id")
 
 
 @query("embedding_neighbors_lsh")
