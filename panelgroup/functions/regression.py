@@ -87,21 +87,44 @@ def nipals(x: np.ndarray, t: np.ndarray, components: int) -> np.ndarray:
     return w @ np.linalg.solve(p.T @ w, q.T)
 
 
-def pls_missing(x: np.ndarray, y: np.ndarray, components: int, sweeps: int = 50) -> np.ndarray:
-    """Tolerates missing responses: each inner regression uses the observed cells only. Returns fitted responses."""
+class Cells:
+    """A matrix by its cells that aren't zero."""
+
+    def __init__(self, row: np.ndarray, column: np.ndarray, value: np.ndarray, shape: tuple[int, int]):
+        self.row, self.column, self.value, self.shape = row, column, value, shape
+
+    def dot(self, v: np.ndarray) -> np.ndarray:
+        return np.bincount(self.row, self.value * v[self.column], self.shape[0])
+
+    def dot_t(self, u: np.ndarray) -> np.ndarray:
+        return np.bincount(self.column, self.value * u[self.row], self.shape[1])
+
+
+def pls_missing(x: np.ndarray | Cells, y: np.ndarray, components: int, sweeps: int = 50) -> np.ndarray:
+    """Tolerates missing responses: each inner regression uses the observed cells only. Returns fitted responses.
+
+    x is neither centred nor deflated in place: both are subtracted from its products, so memory follows its cells.
+    """
+    if isinstance(x, np.ndarray):
+        r, c = np.nonzero(x)
+        x = Cells(r, c, x[r, c], x.shape)
     seen = ~np.isnan(y)
     mean = np.where(seen.any(0), np.nansum(y, 0) / np.maximum(1, seen.sum(0)), 0.0)
     left = np.where(seen, y - mean, 0.0)
-    xs, fit = x - x.mean(0), np.tile(mean, (len(x), 1))
+    n = x.shape[0]
+    fit = np.tile(mean, (n, 1))
+    gone = [(np.ones(n), x.dot_t(np.ones(n)) / max(1, n))]
+    dot = lambda v: x.dot(v) - sum(z * (p @ v) for z, p in gone)
+    dot_t = lambda u: x.dot_t(u) - sum(p * (z @ u) for z, p in gone)
     for _ in range(components):
         u = left[:, int((left**2).sum(0).argmax())].copy()
         z = None
         for _ in range(sweeps):
-            w = xs.T @ u
+            w = dot_t(u)
             norm = np.linalg.norm(w)
             if norm < 1e-12:
                 return fit
-            z = xs @ (w / norm)
+            z = dot(w / norm)
             q = (left * z[:, None]).sum(0) / np.maximum((seen * z[:, None] ** 2).sum(0), 1e-12)
             new = (left * q).sum(1) / np.maximum((seen * q**2).sum(1), 1e-12)
             if np.linalg.norm(new - u) < 1e-9 * np.linalg.norm(new):
@@ -109,5 +132,5 @@ def pls_missing(x: np.ndarray, y: np.ndarray, components: int, sweeps: int = 50)
             u = new
         fit += np.outer(z, q)
         left = np.where(seen, left - np.outer(z, q), 0.0)
-        xs = xs - np.outer(z, xs.T @ z / (z @ z))
+        gone.append((z, dot_t(z) / (z @ z)))
     return fit

@@ -44,6 +44,32 @@ def permutation(series: DataFrame, sim: DataFrame, alpha: float = 0.1, draws: in
     return rows.groupBy("p", "q").applyInPandas(run, "p long, q long, overlap long, p_upper double, sig int")
 
 
+def permutation_tiles(series: DataFrame, alpha: float = 0.1, draws: int = 200, seed: int = 7, short: int = 12, least: int = 3, tile: int = 128) -> DataFrame:
+    """permutation() of all pairs with `least` to under `short` common periods, without a row per pair and period: a pair of item tiles is one group."""
+    packed = series.groupBy("item_id").agg(F.sort_array(F.collect_list(F.struct("period", "value"))).alias("c")).select("item_id", F.col("c.period").alias("periods"), F.col("c.value").alias("values"))
+    tiles = max(1, -(-packed.count() // tile))
+    pair = F.transform(F.sequence(F.lit(0), F.lit(tiles - 1)), lambda t: F.struct(F.least("tile", t).alias("a"), F.greatest("tile", t).alias("b")))
+    dealt = packed.withColumn("tile", F.pmod(F.xxhash64("item_id"), F.lit(tiles)).cast("int")).withColumn("pair", F.explode(pair)).select("pair.*", "tile", "item_id", "periods", "values")
+
+    def run(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
+        at = np.unique(np.concatenate(group.periods.to_numpy()))
+        dense = np.full((len(group), len(at)), np.nan)
+        for row, periods, values in zip(dense, group.periods, group["values"], strict=True):
+            row[np.searchsorted(at, periods)] = values
+        ids, side = group.item_id.to_numpy(), group.tile.to_numpy()
+        seen = ~np.isnan(dense)
+        n = seen.astype(np.int64) @ seen.T
+        apart = side[:, None] != side[None] if key[0] != key[1] else np.ones(n.shape, bool)
+        out = []
+        for i, j in zip(*np.nonzero((n >= least) & (n < short) & apart & (ids[:, None] < ids[None])), strict=True):
+            both = seen[i] & seen[j]
+            up, down = tails(dense[i, both], dense[j, both], draws, f"{seed}:{ids[i]}:{ids[j]}")
+            out.append((ids[i], ids[j], n[i, j], up, 1 if up <= alpha else -1 if down <= alpha else 0))
+        return pd.DataFrame(out, columns=["p", "q", "overlap", "p_upper", "sig"])
+
+    return dealt.groupBy("a", "b").applyInPandas(run, "p long, q long, overlap long, p_upper double, sig int")
+
+
 def tails(x: np.ndarray, y: np.ndarray, draws: int, seed: str) -> tuple[float, float]:
     if np.ptp(x) == 0 or np.ptp(y) == 0:
         return 1.0, 1.0

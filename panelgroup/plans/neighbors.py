@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.regression import pls_missing
+from ..functions.regression import Cells, pls_missing
 
 
 def nearest(scores: DataFrame, k: int, *, tile: int = 8192, buckets: tuple[float, int, int] | None = None) -> DataFrame:
@@ -94,17 +94,21 @@ def place_new_items(new: DataFrame, known: DataFrame, membership: DataFrame) ->
     return new.crossJoin(F.broadcast(centre)).groupBy("item_id").agg(F.min_by("group_id", F.struct(F.round(d2, 9), "group_id")).alias("group_id"))
 
 
-def pls_missing_block(series: DataFrame, features: DataFrame, components: int = 3, most: int = 5000) -> DataFrame:
-    """(item_id, period, fitted) of one block of at most `most` items: sales regressed on features in spite of missing cells."""
+def pls_missing_block(series: DataFrame, features: DataFrame, components: int = 3) -> DataFrame:
+    """(item_id, period, fitted) of one block, held in one task by its cells: sales regressed on features in spite of missing cells."""
     cells = series.select("item_id", F.lit("y").alias("kind"), F.col("period").cast("string").alias("name"), "value")
     rows = cells.unionByName(features.select("item_id", F.lit("x").alias("kind"), F.col("token").alias("name"), F.col("weight").alias("value"))).withColumn("block", F.lit(0))
 
     def run(own: pd.DataFrame) -> pd.DataFrame:
-        y = own[own.kind == "y"].pivot_table(index="item_id", columns="name", values="value")
-        if len(y) > most:
-            raise ValueError(f"{len(y)} items in a block")
-        x = own[own.kind == "x"].pivot_table(index="item_id", columns="name", values="value", fill_value=0.0).reindex(y.index).fillna(0.0)
-        fit = pls_missing(x.to_numpy(float), y.to_numpy(float), components)
-        return pd.DataFrame({"item_id": np.repeat(y.index.to_numpy(), y.shape[1]), "period": np.tile(y.columns.astype(int), len(y)), "fitted": fit.ravel()})
+        sales = own[own.kind == "y"].dropna(subset=["value"])
+        items, i = np.unique(sales.item_id.to_numpy(), return_inverse=True)
+        periods, j = np.unique(sales.name.astype(int).to_numpy(), return_inverse=True)
+        y = np.full((len(items), len(periods)), np.nan)
+        y[i, j] = sales.value.to_numpy()
+        known = own[(own.kind == "x") & own.item_id.isin(items)].sort_values(["item_id", "name"])
+        token, names = pd.factorize(known.name)
+        x = Cells(np.searchsorted(items, known.item_id.to_numpy()), token, known.value.to_numpy(float), (len(items), len(names)))
+        fit = pls_missing(x, y, components)
+        return pd.DataFrame({"item_id": np.repeat(items, len(periods)), "period": np.tile(periods, len(items)), "fitted": fit.ravel()})
 
     return rows.groupBy("block").applyInPandas(run, "item_id long, period int, fitted double")

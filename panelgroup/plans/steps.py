@@ -5,6 +5,8 @@ The batched engine chains these; the single steps are also what SQL can check.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -98,16 +100,35 @@ def centroid_step(scores: DataFrame, membership: DataFrame, item: str = "item_id
     return rows.groupBy("item_id").agg(F.min(F.struct(F.round("d2", 9).alias("d2"), "group_id")).alias("b")).select("item_id", "b.group_id", "b.d2")
 
 
-def pam_swaps(distance: DataFrame, medoids: DataFrame) -> DataFrame:
-    """(group_id, candidate, cost): within-group cost after replacing one medoid by one other item, all swaps; for small blocks."""
-    both = symmetric(distance)
-    items = both.select(F.col("p").alias("item_id")).distinct()
-    trials = medoids.select("group_id").crossJoin(items.join(medoids.select(F.col("medoid").alias("item_id")), "item_id", "left_anti").select(F.col("item_id").alias("candidate")))
-    sets = trials.crossJoin(F.broadcast(medoids.select(F.col("group_id").alias("slot"), "medoid"))).select("group_id", "candidate", "slot", F.when(F.col("slot") == F.col("group_id"), F.col("candidate")).otherwise(F.col("medoid")).alias("m"))
-    near = sets.join(both.unionByName(items.select(F.col("item_id").alias("p"), F.col("item_id").alias("q"), F.lit(0.0).alias("d"))), F.col("m") == F.col("q")).groupBy("group_id", "candidate", F.col("p").alias("item_id")).agg(F.min_by("slot", F.struct(F.round("d", 9), "slot")).alias("slot"))
-    a, b = near.alias("a"), near.alias("b")
-    pairs = a.join(b, (F.col("a.group_id") == F.col("b.group_id")) & (F.col("a.candidate") == F.col("b.candidate")) & (F.col("a.slot") == F.col("b.slot")) & (F.col("a.item_id") < F.col("b.item_id"))).select(F.col("a.group_id").alias("group_id"), F.col("a.candidate").alias("candidate"), F.col("a.item_id").alias("p"), F.col("b.item_id").alias("q"))
-    return pairs.join(distance, ["p", "q"]).groupBy("group_id", "candidate").agg((F.sum("d") * 2).alias("cost"))
+def pam_swaps(distance: DataFrame, medoids: DataFrame, shards: int = 16) -> DataFrame:
+    """(group_id, candidate, cost): within-group cost after replacing one medoid by one other item, all swaps of one block; a missing distance makes
+    no neighbour and costs nothing. Candidates are dealt over `shards` tasks, each of which holds the block's distances."""
+    chosen = [(r["group_id"], r["medoid"]) for r in medoids.orderBy("group_id").collect()]  # groups
+    dealt = distance.select("p", "q", "d").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        p, q, gap = rows.p.to_numpy(), rows.q.to_numpy(), rows.d.to_numpy()
+        items = np.unique(np.concatenate((p, q)))
+        d = np.full((len(items), len(items)), np.nan)
+        i, j = np.searchsorted(items, p), np.searchsorted(items, q)
+        d[i, j] = d[j, i] = gap
+        known = (~np.isnan(d)).astype(float)
+        total = np.nan_to_num(d)
+        near = np.round(d, 9)
+        np.fill_diagonal(near, 0.0)
+        near = np.where(np.isnan(near), np.inf, near)
+        to = {m: near[:, np.searchsorted(items, m)] if m in items else np.full(len(items), np.inf) for _, m in chosen}
+        out = []
+        for c in np.flatnonzero(~np.isin(items, [m for _, m in chosen]))[key[0] :: shards]:
+            for g, _ in chosen:
+                columns = np.stack([near[:, c] if h == g else to[m] for h, m in chosen], 1)
+                own = np.zeros(columns.shape)
+                own[np.arange(len(items)), columns.argmin(1)] = np.isfinite(columns.min(1))
+                if (own * (known @ own)).sum():
+                    out.append((g, items[c], (own * (total @ own)).sum()))
+        return pd.DataFrame(out, columns=["group_id", "candidate", "cost"])
+
+    return dealt.groupBy("shard").applyInPandas(run, "group_id int, candidate long, cost double")
 
 
 def swap_gains(distance: DataFrame, halves: DataFrame) -> DataFrame:

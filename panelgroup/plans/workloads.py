@@ -270,11 +270,11 @@ def embedding_groups(spark: SparkSession, sf: str, k: int = 10) -> DataFrame:
     return purity.select(F.lit(len(trace)).cast("long").alias("iterations"), F.lit(trace[0] if trace else None).cast("double").alias("first"), F.lit(trace[-1] if trace else None).cast("double").alias("last"), "purity")
 
 
-def document_groups(spark: SparkSession, sf: str, n: int = 200) -> DataFrame:
+def document_groups(spark: SparkSession, sf: str) -> DataFrame:
     """Share of a document's nearest neighbours by text features that have its language."""
-    docs = tb.read_table(spark, sf, "documents", "doc_id", "text", "lang").where(F.col("doc_id") < n)
+    docs = tb.read_table(spark, sf, "documents", "doc_id", "text", "lang")
     tokens = fe.ngrams(docs, "doc_id", "text", (1,))
-    near = si.top_k(fe.cosine(fe.hashed(tokens, 4096)).select("p", "q", (F.lit(1.0) - F.col("r")).alias("d")), 5)
+    near = fe.cosine_tiles(fe.hashed(tokens, 4096), 5)
     a = docs.select(F.col("doc_id").alias("item_id"), F.col("lang").alias("a"))
     b = docs.select(F.col("doc_id").alias("other_id"), F.col("lang").alias("b"))
     return near.join(a, "item_id").join(b, "other_id").agg(F.avg((F.col("a") == F.col("b")).cast("double")).alias("same_language"), F.count(F.lit(1)).alias("pairs"))

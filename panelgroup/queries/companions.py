@@ -275,17 +275,17 @@ def _(spark, sf):
     return read_table(spark, sf, "embeddings").select("vec_id", F.sort_array("embedding", asc=False)[0].cast("double").alias("top"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("positive"))
 
 
-@query("map_tokens", "SELECT item_id, token, tf AS weight FROM tf WHERE item_id < 50", "tf")
+@query("map_tokens", "SELECT item_id, token, tf AS weight FROM tf", "tf")
 def _(spark, sf):
     from .base import toks
 
-    packed = toks(spark, sf).where("item_id < 50").groupBy("item_id", "token").agg(F.count(F.lit(1)).cast("double").alias("c")).groupBy("item_id").agg(F.map_from_entries(F.collect_list(F.struct("token", "c"))).alias("m"))
+    packed = toks(spark, sf).groupBy("item_id", "token").agg(F.count(F.lit(1)).cast("double").alias("c")).groupBy("item_id").agg(F.map_from_entries(F.collect_list(F.struct("token", "c"))).alias("m"))
     return packed.select("item_id", F.explode("m").alias("token", "weight"))
 
 
-@query("json_props", "SELECT event_id, json_valid(props) AS valid FROM events WHERE event_id < 2000")
+@query("json_props", "SELECT event_id, json_valid(props) AS valid FROM events")
 def _(spark, sf):
-    return read_table(spark, sf, "events").where("event_id < 2000").select("event_id", F.try_parse_json("props").isNotNull().alias("valid"))
+    return read_table(spark, sf, "events").select("event_id", F.try_parse_json("props").isNotNull().alias("valid"))
 
 
 @query("decimal_revenue", "SELECT l_returnflag, CAST(sum(CAST(l_extendedprice AS DECIMAL(18, 2))) AS VARCHAR) AS total FROM lineitem GROUP BY 1")

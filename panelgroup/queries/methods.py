@@ -174,8 +174,7 @@ def _(spark, sf):
 
 @query("permutation_significance")
 def _(spark, sf):
-    s = tb.part_months(spark, sf).where("item_id <= 60")
-    return sg.permutation(s, si.pearson(s, min_overlap=3), draws=100)
+    return sg.permutation_tiles(tb.part_months(spark, sf), draws=100)
 
 
 @query("l1_pairs", "SELECT p, q, round(avg(abs(x - y)), 6) AS d, count(*) AS overlap FROM pairs GROUP BY 1, 2", "pairs")
@@ -240,12 +239,12 @@ def _(spark, sf):
 
 
 COSINE = "SELECT a.item_id AS p, b.item_id AS q, sum(a.u * b.u) AS r FROM unit a JOIN unit b ON a.token = b.token AND a.item_id < b.item_id GROUP BY 1, 2"
-UNIT = "unit AS (SELECT item_id, token, weight / norm AS u FROM tfidf JOIN (SELECT item_id, sqrt(sum(weight * weight)) AS norm FROM tfidf GROUP BY 1) USING (item_id) WHERE item_id <= 150)"
+UNIT = "unit AS (SELECT item_id, token, weight / norm AS u FROM tfidf JOIN (SELECT item_id, sqrt(sum(weight * weight)) AS norm FROM tfidf GROUP BY 1) USING (item_id))"
 
 
 @query("cosine_pairs", f", {UNIT} SELECT p, q, round(r, 6) AS r FROM ({COSINE})", "tfidf")
 def _(spark, sf):
-    return fe.cosine(fe.tfidf(toks(spark, sf)).where("item_id <= 150")).select("p", "q", *r6("r"))
+    return fe.cosine_tiles(fe.tfidf(toks(spark, sf))).select("p", "q", *r6("r"))
 
 
 @query("feature_gram", "SELECT x.token AS a, y.token AS b, round(sum(x.weight * y.weight), 4) AS s FROM tfidf x JOIN tfidf y ON x.item_id = y.item_id AND x.token <= y.token GROUP BY 1, 2", "tfidf")
@@ -260,8 +259,7 @@ def _(spark, sf):
 
 @query("text_neighbors", f", {UNIT}, c AS ({COSINE}) SELECT item_id, rank, other_id FROM (SELECT p AS item_id, q AS other_id, row_number() OVER (PARTITION BY p ORDER BY round(d, 9), q) AS rank FROM (SELECT p, q, 1e0 - r AS d FROM c UNION ALL SELECT q, p, 1e0 - r FROM c)) WHERE rank <= 20", "tfidf")
 def _(spark, sf):
-    c = fe.cosine(fe.tfidf(toks(spark, sf)).where("item_id <= 150"))
-    return si.top_k(c.select("p", "q", (F.lit(1.0) - F.col("r")).alias("d"))).select("item_id", F.col("rank").cast("long").alias("rank"), "other_id")
+    return fe.cosine_tiles(fe.tfidf(toks(spark, sf)), 20).select("item_id", F.col("rank").cast("long").alias("rank"), "other_id")
 
 
 # D: embedding and regression
@@ -393,7 +391,7 @@ def _(spark, sf):
 def _(spark, sf):
     from ..plans.neighbors import pls_missing_block
 
-    return pls_missing_block(tb.planted_months(spark, sf).where("item_id <= 150"), fe.tfidf(toks(spark, sf).where("item_id <= 150"), "binary"))
+    return pls_missing_block(tb.planted_months(spark, sf), fe.tfidf(toks(spark, sf), "binary"))
 
 
 @query("place_new_items", "SELECT item_id, group_id FROM (SELECT d.item_id, c.group_id, row_number() OVER (PARTITION BY d.item_id ORDER BY round(sum((d.x - c.m) * (d.x - c.m)), 9), c.group_id) AS r FROM dims d JOIN (SELECT group_id, dim, avg(x) AS m FROM dims WHERE item_id >= 30 GROUP BY 1, 2) c ON c.dim = d.dim WHERE d.item_id < 30 GROUP BY d.item_id, c.group_id) WHERE r = 1", "dims")
@@ -527,27 +525,20 @@ def _(spark, sf):
     return st.centroid_step(v.select("item_id", "t"), v.select("item_id", "group_id")).select("item_id", "group_id", *r6("d2"))
 
 
-TINY = "SELECT p, q, d FROM dist WHERE p BETWEEN 1 AND 24 AND q BETWEEN 1 AND 24"
-
-
-def _tiny(spark, sf):
-    return dist(spark, sf).where("p between 1 and 24 and q between 1 and 24")
-
-
-@query("pam_swap_gains", f""", t AS ({TINY}), tb AS (SELECT * FROM t UNION ALL SELECT q, p, d FROM t), it AS (SELECT DISTINCT p AS i FROM tb), tz AS (SELECT p, q, d FROM tb UNION ALL SELECT i, i, 0 FROM it),
+@query("pam_swap_gains", """, t AS (SELECT p, q, d FROM dist), tb AS (SELECT * FROM t UNION ALL SELECT q, p, d FROM t), it AS (SELECT DISTINCT p AS i FROM tb), tz AS (SELECT p, q, d FROM tb UNION ALL SELECT i, i, 0 FROM it),
  tr AS (SELECT g.g AS group_id, it.i AS candidate FROM (SELECT unnest(range(0, 3)) AS g) g, it WHERE it.i > 3), st AS (SELECT group_id, candidate, s.s AS slot, CASE WHEN s.s = group_id THEN candidate ELSE s.s + 1 END AS m FROM tr, (SELECT unnest(range(0, 3)) AS s) s),
  nr AS (SELECT group_id, candidate, p AS item_id, first(slot ORDER BY round(d, 9), slot) AS slot FROM st JOIN tz ON q = m GROUP BY 1, 2, 3)
  SELECT CAST(a.group_id AS INT) AS group_id, a.candidate, round(2 * sum(d), 6) AS cost FROM nr a JOIN nr b ON a.group_id = b.group_id AND a.candidate = b.candidate AND a.slot = b.slot AND a.item_id < b.item_id JOIN t ON t.p = a.item_id AND t.q = b.item_id GROUP BY 1, 2""", "dist")
 def _(spark, sf):
     medoids = spark.createDataFrame([(0, 1), (1, 2), (2, 3)], "group_id int, medoid long")
-    return st.pam_swaps(_tiny(spark, sf), medoids).select("group_id", "candidate", *r6("cost"))
+    return st.pam_swaps(dist(spark, sf), medoids).select("group_id", "candidate", *r6("cost"))
 
 
-@query("kl_swap_gains", f""", t AS ({TINY}), tb AS (SELECT * FROM t UNION ALL SELECT q, p, d FROM t), g AS (SELECT p AS i, p % 2 AS side, sum(CASE WHEN p % 2 = q % 2 THEN d ELSE -d END) AS g FROM tb GROUP BY 1)
+@query("kl_swap_gains", """, t AS (SELECT p, q, d FROM dist), tb AS (SELECT * FROM t UNION ALL SELECT q, p, d FROM t), g AS (SELECT p AS i, p % 2 AS side, sum(CASE WHEN p % 2 = q % 2 THEN d ELSE -d END) AS g FROM tb GROUP BY 1)
  SELECT a.i AS a, b.i AS b, round(2e0 * (a.g + b.g + 2e0 * d), 6) AS gain FROM g a JOIN g b ON a.side = 0 AND b.side = 1 JOIN tb ON tb.p = a.i AND tb.q = b.i""", "dist")
 def _(spark, sf):
-    d = _tiny(spark, sf)
-    halves = spark.range(1, 25).select(F.col("id").alias("item_id"), (F.col("id") % 2).cast("int").alias("group_id")).join(si.symmetric(d).select(F.col("p").alias("item_id")).distinct(), "item_id", "left_semi")
+    d = dist(spark, sf)
+    halves = si.symmetric(d).select(F.col("p").alias("item_id"), (F.col("p") % 2).cast("int").alias("group_id")).distinct()
     return st.swap_gains(d, halves).select("a", "b", *r6("gain"))
 
 

@@ -3,11 +3,17 @@
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from panelgroup.functions import grouping as g
+from panelgroup.operators import features as fe
+from panelgroup.operators import significance as sg
+from panelgroup.operators import similarity as si
 from panelgroup.plans import grouping as gr
 from panelgroup.plans.neighbors import nearest
 from panelgroup.queries import QUERIES
+from panelgroup.queries.base import dist, toks
+from panelgroup.sources import tables as tb
 
 N = 700
 
@@ -84,3 +90,64 @@ def test_kmeans_of_equal_points(spark):
     v = spark.createDataFrame([(i, [1.0, 2.0]) for i in range(6)], "item_id long, t array<double>")
     found, trace = gr.kmeans(v, 3)
     assert {r["group_id"] for r in found.collect()} == {0} and trace[-1] == 0
+
+
+SF2 = "/root/testdata/sf0.01"
+
+
+def test_text_pairs_of_all_parts(spark, sf):
+    f = fe.tfidf(toks(spark, sf))
+    want = {(r["p"], r["q"]): r["r"] for r in fe.cosine(f).collect()}
+    assert max(q for _, q in want) > 150
+    for got in (QUERIES["cosine_pairs"](spark, sf), fe.cosine_tiles(f, tile=40)):
+        own = {(r["p"], r["q"]): r["r"] for r in got.collect()}
+        assert own.keys() == want.keys() and all(abs(own[x] - want[x]) < 1e-6 for x in want)
+    near = triples(si.top_k(fe.cosine(f).select("p", "q", (1 - F.col("r")).alias("d"))))
+    assert triples(QUERIES["text_neighbors"](spark, sf)) == near == triples(fe.cosine_tiles(f, 20, tile=40))
+
+
+def test_tokens_without_weight_count_as_shared(spark):
+    f = spark.createDataFrame([(1, "a", 0.0), (1, "b", 1.0), (2, "a", 0.0), (2, "c", 1.0), (3, "b", 1.0)], "item_id long, token string, weight double")
+    assert sorted(map(tuple, fe.cosine_tiles(f).collect())) == sorted(map(tuple, fe.cosine(f).collect())) == [(1, 2, 0.0), (1, 3, 1.0)]
+
+
+def test_permutation_of_all_parts(spark, sf):
+    s = tb.part_months(spark, sf).where("item_id between 50 and 75")
+    key = lambda df: sorted(map(tuple, df.select("p", "q", "overlap", "p_upper", "sig").collect()))
+    want = key(sg.permutation(s, si.pearson(s, min_overlap=3), draws=20))
+    assert want and key(sg.permutation_tiles(s, draws=20, tile=7)) == want
+    assert QUERIES["permutation_significance"](spark, sf).agg(F.max("p")).first()[0] > 60
+
+
+def test_missing_regression_of_all_parts(spark, sf):
+    fitted = QUERIES["pls_missing"](spark, sf).select("item_id").distinct()
+    assert fitted.exceptAll(tb.planted_months(spark, sf).select("item_id").distinct()).isEmpty() and fitted.count() == tb.planted_months(spark, sf).select("item_id").distinct().count() > 150
+
+
+def test_steps_and_companions_take_all_rows(spark):
+    assert QUERIES["json_props"](spark, SF2).count() == 10_000
+    assert QUERIES["map_tokens"](spark, SF2).select("item_id").distinct().count() == 2000
+    assert QUERIES["kl_swap_gains"](spark, SF2).count() > 24 * 24
+
+
+def test_swaps_of_all_suppliers_but_medoids(spark, sf):
+    """Supplier 0 is a candidate too. Brute force over every swap, missing distances neither near nor costly."""
+    d = {}
+    for r in dist(spark, sf).collect():
+        d[r["p"], r["q"]] = d[r["q"], r["p"]] = r["d"]
+    items = sorted({p for p, _ in d})
+    assert 0 in items
+    want = {}
+    for group in range(3):
+        for c in set(items) - {1, 2, 3}:
+            medoids = [c if m == group + 1 else m for m in (1, 2, 3)]
+            slot = {i: min((round(0.0 if i == m else d[i, m], 9), s) for s, m in enumerate(medoids) if i == m or (i, m) in d)[1] for i in items if any(i == m or (i, m) in d for m in medoids)}
+            want[group, c] = sum(d.get((i, j), 0.0) for i in slot for j in slot if slot[i] == slot[j])
+    own = {(r["group_id"], r["candidate"]): r["cost"] for r in QUERIES["pam_swap_gains"](spark, sf).collect()}
+    assert own.keys() == want.keys() and all(own[x] == pytest.approx(want[x], abs=1e-6) for x in want)
+
+
+def test_document_groups_take_all_documents(spark):
+    docs = tb.read_table(spark, SF2, "documents", "doc_id", "text")
+    near = QUERIES["w18_document_groups"](spark, SF2).first()
+    assert near["pairs"] >= 5 * docs.where("doc_id >= 200").count()
