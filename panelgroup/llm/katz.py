@@ -4,8 +4,8 @@ Words are 64-bit hashes. Four narrow passes over the texts, each with at most on
 
 1. Word counts of the training texts, by a plain aggregate: c(w), their total N, the vocabulary size V, counts of counts.
 2. Pair counts. A task packs the pairs of some million tokens into one binary block per shard - the contexts once, then the
-   successors of each with their counts - and shards add up blocks by sorting. Pairs counted once
-   count as unseen, as in Katz's own model (parameter cutoff); the others keep a Good-Turing discounted count.
+   successors of each with their counts - and shards add up blocks by sorting. All pairs keep a Good-Turing discounted count,
+   those counted once too; with a cutoff, pairs counted that often or less count as unseen.
 3. Back-off weights, by joins and aggregates over the pair table: what the discounts free, over the unigram mass of the words
    never seen after the context. Weights are computed from the very probabilities that are used, so each context sums to one.
 4. Evaluation. Word values (log of back-off weight and of unigram probability) and pair corrections are dealt to the same shards as
@@ -211,8 +211,8 @@ def ranges(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return shift + np.arange(total)
 
 
-def pair_counts(train: DataFrame, hot: np.ndarray, shards: int) -> DataFrame:
-    """(w1, w2, c) of all pairs: w2 has 48 bits; a shard holds its own pairs only."""
+def pair_counts(train: DataFrame, hot: np.ndarray, shards: int, cutoff: int = 0) -> DataFrame:
+    """(w1, w2, c) of all pairs counted over `cutoff` times: w2 has 48 bits; a shard holds its own pairs only."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list[tuple]] = {}
@@ -237,7 +237,7 @@ def pair_counts(train: DataFrame, hot: np.ndarray, shards: int) -> DataFrame:
 
     def added(parts: list[tuple]) -> Iterator[pa.RecordBatch]:
         w1, w2, c = summed(parts)
-        seen = c > 1
+        seen = c > cutoff
         n = np.bincount(c[c <= KATZ_K + 1], minlength=KATZ_K + 2)[1:]
         # counts of counts travel in the same table, with a null successor
         yield pa.RecordBatch.from_pydict({
@@ -280,7 +280,7 @@ class Katz(NamedTuple):
     backoff: DataFrame | None  # w1, alpha
 
 
-def train(docs: DataFrame, all_bytes: int) -> Katz:
+def train(docs: DataFrame, all_bytes: int, cutoff: int = 0) -> Katz:
     """docs (text): the training texts; all_bytes: bytes of all texts to be scored, which sets the number of shards."""
     words = materialize(count_words(docs))
     stats = words.agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("v"), *[F.count(F.when(F.col("c") == r, 1)).alias(f"n{r}") for r in range(1, KATZ_K + 2)]).first()
@@ -297,7 +297,7 @@ def train(docs: DataFrame, all_bytes: int) -> Katz:
     words = words.withColumn("p", F.col("p") * scale)
     unknown = 1 - used * scale
 
-    counted = materialize(pair_counts(docs, hot, shards))
+    counted = materialize(pair_counts(docs, hot, shards, cutoff))
     release(docs.sparkSession)
     n = {int(r["w1"]): int(r["c"]) for r in counted.where("w2 is null").groupBy("w1").agg(F.sum("c").alias("c")).collect()}  # KATZ_K + 1 rows
     d = discounts(n)
@@ -460,9 +460,9 @@ def join48(w1: np.ndarray, w2: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32)) ^ w1
 
 
-def score_documents(docs: DataFrame, *, held_modulus: int = 5, held: int = 1) -> DataFrame:
+def score_documents(docs: DataFrame, *, held_modulus: int = 5, held: int = 1, cutoff: int = 0) -> DataFrame:
     """Learn from the documents whose fold is not `held`, score all."""
     fold = fold_of("doc_id", held_modulus)
     learned = docs.where(fold != held)
-    model = train(learned.select("text"), input_bytes(docs)[1])
+    model = train(learned.select("text"), input_bytes(docs)[1], cutoff)
     return evaluate(docs, model).select("doc_id", F.coalesce(fold == held, F.lit(False)).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")

@@ -188,6 +188,19 @@ def test_katz_contexts_sum_to_one(spark, docs):
         assert sum(own.values()) + r["alpha"] * (model.unknown + sum(q for w, q in short.items() if w not in own)) == pytest.approx(1)
 
 
+def test_katz_keeps_pairs_counted_once(docs, rows):
+    counts = {}
+    for d, t in rows:
+        if d is not None:
+            own = [b"<s>", *katz.tokens(t.encode() if t else None), b"</s>"]
+            for pair in zip(own, own[1:], strict=False):
+                counts[pair] = counts.get(pair, 0) + 1
+    learned = docs.where("doc_id is not null").select("text")
+    once = sum(c == 1 for c in counts.values())
+    assert once and katz.train(learned, 1000).pairs.count() == len(counts)
+    assert katz.train(learned, 1000, cutoff=1).pairs.count() == len(counts) - once
+
+
 def test_katz_rows(docs, rows):
     got = katz.score_documents(docs).collect()
     assert len(got) == len(rows) and sorted(r["n_tokens"] for r in got) == sorted(len((t or "").split()) + 1 for _, t in rows)
