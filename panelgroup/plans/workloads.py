@@ -58,7 +58,7 @@ def coherence(spark: SparkSession, sf: str, name: str = "planted") -> DataFrame:
     return sim.join(noun.select(F.col("i").alias("p"), F.col("n").alias("a")), "p").join(noun.select(F.col("i").alias("q"), F.col("n").alias("b")), "q").groupBy((F.col("a") == F.col("b")).alias("same_noun")).agg(F.avg("r").alias("mean_r"), F.count(F.lit(1)).alias("pairs"))
 
 
-def neighbor_study(spark: SparkSession, sf: str, name: str = "planted", *, dims: tuple[int, ...] = (2, 10), kinds: tuple[str, ...] = ("pls",), n_categories: int = 2, folds: int = 5, top: int = 20) -> DataFrame:
+def neighbor_study(spark: SparkSession, sf: str, name: str = "planted", *, dims: tuple[int, ...] = (2, 10), kinds: tuple[str, ...] = ("pls",), n_categories: int = 4, folds: int = 10, top: int = 20) -> DataFrame:
     """Overlap of the 20 nearest by predicted scores with the 20 nearest by sales, per category, method and number of dimensions.
 
     Scores are fitted on the training items of a fold only; held-out sales form nothing but the truth.
@@ -114,7 +114,7 @@ def component_study(spark: SparkSession, sf: str, most: int = 20) -> DataFrame:
     return spark.createDataFrame(rg.component_curve(m, most), "kind string, components int, error double")
 
 
-def convergence(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "twin", "kmedoids", "kernel", "spectral"), seeds: tuple[int, ...] = (1, 2, 3), gaps: tuple[float, ...] = (0, 0.2), n_categories: int = 1, per_group: int = 25, explore: float = 0.0, name: str = "planted") -> DataFrame:
+def convergence(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "twin", "kmedoids", "kernel", "spectral"), seeds: tuple[int, ...] = (1, 2, 3, 4, 5), gaps: tuple[float, ...] = (0, 0.2), n_categories: int = 1, per_group: int = 25, explore: float = 0.0, name: str = "planted") -> DataFrame:
     """(block, method, seed, gap, start, final, moves, largest, smallest, trace) from one initial grouping."""
     blocks = categories(spark, sf, n_categories)
     series = view(spark, sf, name)
@@ -124,7 +124,7 @@ def convergence(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("re
     return sizes.groupBy("block", "method", "seed", "gap").agg(F.first(F.element_at("trace", 1)).alias("start"), F.first(F.element_at("trace", -1)).alias("final"), F.first("moves").alias("moves"), F.max("n").alias("largest"), F.min("n").alias("smallest"), F.first("trace").alias("trace"))
 
 
-def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "kernel"), model: str = "seasonal", n_categories: int = 2, h: int = 6, name: str = "planted", min_size: int = 3) -> DataFrame:
+def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "kernel"), model: str = "seasonal", n_categories: int = 4, h: int = 6, name: str = "planted", min_size: int = 3) -> DataFrame:
     """(method, error, cells, missing, items): grouping learned on the training months only."""
     blocks = categories(spark, sf, n_categories)
     train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
@@ -142,7 +142,7 @@ def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = (
 
 def item_errors(spark: SparkSession, sf: str, method: str = "relocate", name: str = "planted", h: int = 6) -> DataFrame:
     """Log-binned item errors of one grouping method."""
-    blocks = categories(spark, sf, 2)
+    blocks = categories(spark, sf)
     train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
     runs = gr.by_block(block_distances(spark, sf, train, blocks), None, g.GroupingSpec(k=0, low=5, high=60, lam=0.5), methods=(method,), items_per_group=25)
     membership = runs.select("item_id", F.xxhash64("block", "group_id").alias("group_id"))

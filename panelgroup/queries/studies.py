@@ -34,11 +34,11 @@ def _(spark, sf):
 
 query("w1_curves")(lambda spark, sf: wl.curves(spark, sf))
 query("w1_coherence")(lambda spark, sf: wl.coherence(spark, sf))
-query("w2_neighbor_overlap")(lambda spark, sf: wl.neighbor_study(spark, sf, dims=(2,), n_categories=1, folds=2))
-query("w3_regressor_sweep")(lambda spark, sf: wl.neighbor_study(spark, sf, dims=(2, 5), kinds=("pls", "ridge", "lasso", "pcr"), n_categories=1, folds=2))
+query("w2_neighbor_overlap")(lambda spark, sf: wl.neighbor_study(spark, sf))
+query("w3_regressor_sweep")(lambda spark, sf: wl.neighbor_study(spark, sf, dims=(2, 5, 10, 20, 50), kinds=("pls", "ridge", "lasso", "pcr")))
 query("w4_component_curve")(lambda spark, sf: wl.component_study(spark, sf))
 query("w5_convergence_relocate")(lambda spark, sf: wl.convergence(spark, sf, methods=("relocate", "twin")))
-query("w6_convergence_baselines")(lambda spark, sf: wl.convergence(spark, sf, methods=("kmedoids", "kernel", "spectral", "random"), seeds=(1,)))
+query("w6_convergence_baselines")(lambda spark, sf: wl.convergence(spark, sf, methods=("kmedoids", "kernel", "spectral", "random")))
 query("w7_forecast_table")(lambda spark, sf: wl.forecast_study(spark, sf))
 query("w8_item_errors")(lambda spark, sf: wl.item_errors(spark, sf))
 query("w9_scaling")(lambda spark, sf: wl.scaling(spark, sf))

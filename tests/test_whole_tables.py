@@ -1,5 +1,7 @@
 """Queries look at every row of a table, also beyond the sizes of the smallest test data."""
 
+import inspect
+
 import numpy as np
 import pandas as pd
 import pytest
@@ -10,6 +12,7 @@ from panelgroup.operators import features as fe
 from panelgroup.operators import significance as sg
 from panelgroup.operators import similarity as si
 from panelgroup.plans import grouping as gr
+from panelgroup.plans import workloads as wl
 from panelgroup.plans.neighbors import nearest
 from panelgroup.queries import QUERIES
 from panelgroup.queries.base import dist, toks
@@ -151,3 +154,24 @@ def test_document_groups_take_all_documents(spark):
     docs = tb.read_table(spark, SF2, "documents", "doc_id", "text")
     near = QUERIES["w18_document_groups"](spark, SF2).first()
     assert near["pairs"] >= 5 * docs.where("doc_id >= 200").count()
+
+
+def test_studies_have_the_listed_categories_folds_dimensions_and_seeds(spark, sf, monkeypatch):
+    asked = {}
+    for study in ("neighbor_study", "convergence", "forecast_study"):
+        def spy(*args, study=study, real=inspect.signature(getattr(wl, study)), **kwargs):
+            bound = real.bind(*args, **kwargs)
+            bound.apply_defaults()
+            asked.setdefault(study, []).append(bound.arguments)
+
+        monkeypatch.setattr(wl, study, spy)
+    for name in ("w2_neighbor_overlap", "w3_regressor_sweep", "w5_convergence_relocate", "w6_convergence_baselines", "w7_forecast_table"):
+        QUERIES[name](spark, sf)
+    w2, w3 = asked["neighbor_study"]
+    assert w2["n_categories"] == w3["n_categories"] == 4 and w2["folds"] == w3["folds"] == 10 and w3["dims"] == (2, 5, 10, 20, 50)
+    assert all(len(x["seeds"]) >= 5 for x in asked["convergence"]) and asked["forecast_study"][0]["n_categories"] == 4
+
+
+def test_item_errors_of_four_categories(spark, sf):
+    parts = wl.categories(spark, sf).count()
+    assert wl.categories(spark, sf, 2).count() < QUERIES["w8_item_errors"](spark, sf).agg(F.sum("items")).first()[0] <= parts
