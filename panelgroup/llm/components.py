@@ -12,7 +12,7 @@ def components(links: DataFrame, *, max_rounds: int = 60) -> DataFrame:
     """links (a, b) of any orderable type -> (node, component): component is the least node reachable.
 
     Each round first hangs all larger neighbours of a node on the least node next to it, then all smaller ones. Stars don't
-    change once they are complete, so a fingerprint of the link table tells the end. A node's neighbours are never
+    change once they are complete, so a fingerprint of the link table tells the end; if it doesn't come within max_rounds, that is an error. A node's neighbours are never
     gathered: the least one comes from an aggregate with map-side combining, and a hot node's links stay many rows of a join, which
     adaptive execution splits.
     """
@@ -30,4 +30,6 @@ def components(links: DataFrame, *, max_rounds: int = 60) -> DataFrame:
         if now == before:
             break
         before = now
+    else:
+        raise RuntimeError(f"links not contracted after {max_rounds} rounds")
     return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("component"))).groupBy("node").agg(F.min("component").alias("component"))

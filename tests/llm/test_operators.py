@@ -390,3 +390,10 @@ def test_pipeline_stages(spark, tmp_path):
             assert 41 not in kept and 43 not in kept and (k < 1 or 40 not in kept)
             assert k < 3 or item not in kept[42]
     assert {r["doc_id"] for r in docs.collect()} == {*range(30), 42}
+
+
+def test_unfinished_components_are_an_error(spark):
+    path = spark.createDataFrame([(i, i + 1) for i in range(40)], "a long, b long")
+    with pytest.raises(RuntimeError):
+        components(path, max_rounds=1)
+    assert {r["component"] for r in components(path).collect()} == {0}
