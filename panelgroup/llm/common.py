@@ -8,6 +8,7 @@ import time
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -92,3 +93,17 @@ def input_bytes(df: DataFrame, column: str = "text") -> tuple[int, int]:
     """Rows and bytes of a text column, by one narrow aggregate."""
     row = df.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length(F.col(column))).alias("b")).first()
     return int(row["n"]), int(row["b"] or 0)
+
+
+def packed(*arrays: np.ndarray) -> bytes:
+    """Some arrays as one value; unpacked() needs their types."""
+    return np.array([len(a) for a in arrays], np.uint32).tobytes() + b"".join(np.ascontiguousarray(a).tobytes() for a in arrays)
+
+
+def unpacked(raw: bytes, *kinds) -> list[np.ndarray]:
+    sizes = np.frombuffer(raw, np.uint32, len(kinds))
+    at, out = 4 * len(kinds), []
+    for size, kind in zip(sizes.tolist(), kinds, strict=True):
+        out.append(np.frombuffer(raw, kind, size, at))
+        at += size * np.dtype(kind).itemsize
+    return out

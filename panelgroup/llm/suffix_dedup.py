@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import input_bytes, materialize, release, slices, text_bytes
+from .common import input_bytes, materialize, packed, release, slices, text_bytes, unpacked
 
 LENGTH, GRAM = 50, 20
 SPAN = LENGTH - GRAM + 1
@@ -112,19 +112,6 @@ def runs_of(texts: list[bytes]) -> Runs:
     return Runs(*parts, buffer, offset)
 
 
-def _packed(*arrays: np.ndarray) -> bytes:
-    return np.array([len(a) for a in arrays], np.uint32).tobytes() + b"".join(np.ascontiguousarray(a).tobytes() for a in arrays)
-
-
-def _unpacked(raw: bytes, *kinds) -> list[np.ndarray]:
-    sizes = np.frombuffer(raw, np.uint32, len(kinds))
-    at, out = 4 * len(kinds), []
-    for size, kind in zip(sizes.tolist(), kinds, strict=True):
-        out.append(np.frombuffer(raw, kind, size, at))
-        at += size * np.dtype(kind).itemsize
-    return out
-
-
 def _parcel(bucket: int, kind: int, payload: bytes) -> pa.RecordBatch:
     return pa.RecordBatch.from_pydict({"bucket": pa.array([bucket], pa.int32()), "kind": pa.array([kind], pa.int32()), "payload": pa.array([payload], pa.binary())})
 
@@ -169,7 +156,7 @@ def anchor_blocks(docs: DataFrame, shards: int, sample_mask: int) -> DataFrame:
         h, bucket = h[order], bucket[order]
         for s, at in _cut(((h >> np.uint64(8)) % np.uint64(shards)).astype(np.int64)):
             own, n = np.unique(bucket[at], return_counts=True)
-            yield _parcel(s, 0, _packed(h[at], own.astype(np.uint32), n.astype(np.uint32)))
+            yield _parcel(s, 0, packed(h[at], own.astype(np.uint32), n.astype(np.uint32)))
 
     return docs.select("bucket", "text").mapInArrow(run, PARCEL)
 
@@ -199,7 +186,7 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 yield from done(held)
                 held = []
             now = s
-            h, own, n = _unpacked(raw, np.uint64, np.uint32, np.uint32)
+            h, own, n = unpacked(raw, np.uint64, np.uint32, np.uint32)
             held.append((h, np.repeat(own, n).astype(np.int64)))
     if held:
         yield from done(held)
@@ -349,7 +336,7 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 if i not in digests:
                     digests[i] = digest(content[i], int(lead[i]))
             mins = [mixed.get(i, low[i : i + 1]) for i in own]
-            yield _parcel(b, 0, _packed(np.frombuffer(b"".join(digests[i] for i in own), np.uint8), hashes[own], np.array([len(m) for m in mins], np.uint8), np.concatenate(mins)))
+            yield _parcel(b, 0, packed(np.frombuffer(b"".join(digests[i] for i in own), np.uint8), hashes[own], np.array([len(m) for m in mins], np.uint8), np.concatenate(mins)))
 
     def window_minima(data: np.ndarray, offset: np.ndarray, lead: np.ndarray, group: np.ndarray, n: np.ndarray, first: np.ndarray) -> np.ndarray:
         """Least document of each window of each suffix."""
@@ -395,7 +382,7 @@ def _answers(raws: list[bytes]) -> tuple[np.ndarray, dict[bytes, np.ndarray]]:
     for raw in raws:
         if not raw:
             continue
-        names, h, n, mins = _unpacked(raw, np.uint8, np.uint64, np.uint8, np.int64)
+        names, h, n, mins = unpacked(raw, np.uint8, np.uint64, np.uint8, np.int64)
         hashes.append(h)
         names, at = names.tobytes(), 0
         for i, size in enumerate(n.tolist()):

@@ -174,37 +174,109 @@ def test_crf_separates_and_is_normalised(spark):
         assert equal[s] == pytest.approx(sum(v for y, v in w.items() if y[0] == y[1]) / z)
 
 
-def test_katz_contexts_sum_to_one(spark, docs):
-    train = docs.where("doc_id is not null").select("text")
-    model = katz.train(train, 1000)
-    p = {np.uint64(np.int64(r["w"])): r["p"] for r in model.words.collect()}
-    assert sum(p.values()) + model.unknown == pytest.approx(1)
-    short = {int(w) & int(katz.W2_MASK): q for w, q in p.items()}
-    seen = {}
-    for r in model.pairs.collect():
-        seen.setdefault(r["w1"], {})[r["w2"]] = r["p"]
-    for r in model.backoff.collect():
-        own = seen[r["w1"]]
-        assert sum(own.values()) + r["alpha"] * (model.unknown + sum(q for w, q in short.items() if w not in own)) == pytest.approx(1)
-
-
-def test_katz_keeps_pairs_counted_once(docs, rows):
-    counts = {}
+def katz_brute(rows, cutoff=0):
+    """Scores of all rows by the textbook formulas, learned from those with an id whose fold isn't 1: (id, n_tokens, n_known, N, base, score)."""
+    from collections import Counter
+    from math import log10
+    from zlib import crc32
+
+    words_of = lambda t: [*katz.tokens(t.encode() if t else None), "</s>"]
+    c1, c2 = Counter(), Counter()
     for d, t in rows:
-        if d is not None:
-            own = [b"<s>", *katz.tokens(t.encode() if t else None), b"</s>"]
-            for pair in zip(own, own[1:], strict=False):
-                counts[pair] = counts.get(pair, 0) + 1
-    learned = docs.where("doc_id is not null").select("text")
-    once = sum(c == 1 for c in counts.values())
-    assert once and katz.train(learned, 1000).pairs.count() == len(counts)
-    assert katz.train(learned, 1000, cutoff=1).pairs.count() == len(counts) - once
+        if d is not None and crc32(str(d).encode()) % 5 != 1:
+            own = words_of(t)
+            c1.update(own)
+            c2.update(zip(["<s>", *own], own, strict=False))
+    total, size = sum(c1.values()), len(c1)
+    d1, d2 = ([1.0, *katz.discounts(Counter(c.values()))] for c in (c1, c2))
+    cut = lambda c, d: c * (d[c] if c <= katz.KATZ_K else 1.0)
+    n = Counter(c1.values())
+    used = sum(cut(c, d1) for c in c1.values()) / total
+    scale = min(1.0, total / (total + 1) / used)
+    unseen = max(1.0, n[1] * (n[1] - 1) / (2 * (n[2] + 1)))
+    q = {w: cut(c, d1) / total * scale for w, c in c1.items()}
+    unknown = (1 - used * scale) / unseen
+    count = Counter()
+    for (a, _), c in c2.items():
+        count[a] += c
+    seen = {pair: cut(c, d2) / count[pair[0]] for pair, c in c2.items() if c > cutoff}
+    p_seen, q_seen = Counter(), Counter()
+    for (a, b), p in seen.items():
+        p_seen[a] += p
+        q_seen[a] += q[b]
+    alpha = {}
+    for a in count:
+        most = 1 - 0.5 / (count[a] + 0.5)
+        shrink = min(1.0, most / p_seen[a]) if p_seen[a] else 1.0
+        for pair in [x for x in seen if x[0] == a]:
+            seen[pair] *= shrink
+        alpha[a] = (1 - p_seen[a] * shrink) / (1 - q_seen[a])
+        assert sum(p for x, p in seen.items() if x[0] == a) + alpha[a] * (unknown * unseen + sum(v for w, v in q.items() if (a, w) not in seen)) == pytest.approx(1)
+    out = []
+    for d, t in rows:
+        own = words_of(t)
+        score = sum(log10(seen[a, b]) if (a, b) in seen else log10(alpha.get(a, 1.0) * q.get(b, unknown)) for a, b in zip(["<s>", *own], own, strict=False))
+        out.append((d, len(own), sum(w in c1 for w in own), total, sum(log10((c1[w] + 0.5) / (total + 0.5 * (size + 1))) for w in own), score))
+    return sorted(out, key=str), seen, alpha
+
+
+@pytest.mark.parametrize("cutoff", [0, 1])
+def test_katz_against_brute_force(docs, rows, cutoff, monkeypatch):
+    extra = [(200 + i, f"rare{i % 9} plate seldom{i} the w{i} w{i % 2} x") for i in range(30)]
+    some = docs.unionByName(made(docs.sparkSession, extra))
+    monkeypatch.setattr(katz, "HOT_SHARE", 1 / 20)  # some words are hot, some aren't
+    got = sorted(((r["doc_id"], r["n_tokens"], r["n_known"], r["train_tokens"], r["base_score"], r["score"]) for r in katz.score_documents(some, cutoff=cutoff).collect()), key=lambda x: str(x[:4]))
+    wanted, _, _ = katz_brute(rows + extra, cutoff)
+    wanted.sort(key=lambda x: str(x[:4]))
+    assert [x[:4] for x in got] == [x[:4] for x in wanted]
+    for x, y in zip(got, wanted, strict=True):
+        assert x[4:] == pytest.approx(y[4:], rel=1e-9)
+
+
+def test_katz_table_is_the_model(spark, docs, rows):
+    some = [(d, t) for d, t in rows if d is not None]
+    learned = made(spark, some).select("text")
+    for cutoff in (0, 1):
+        model = katz.train(learned, 1000, cutoff)
+        table = katz.probabilities(learned, model).collect()
+        coder, words = katz.Coder(), {}
+        for _, t in some:
+            for i in coder.codes(katz.tokens(t.encode() if t else None)):
+                w = int(np.uint64(coder.hashes[i]).view(np.int64))
+                words[w] = words.get(w, 0) + 1
+        seen, alpha = {}, {}
+        for r in table:
+            if r["word"] is None:
+                alpha[r["context"]] = r["p"]
+            else:
+                seen.setdefault(r["context"], {})[r["word"]] = r["p"]
+        q = {w: float(model.words.probability(np.array([c]))[0]) for w, c in words.items()} | {1: float(model.words.probability(np.array([len(some)]))[0])}
+        mass = model.words.unknown * model.words.unseen
+        assert sum(q.values()) + mass == pytest.approx(1)
+        assert set(alpha) == {*words, 2}
+        for a, weight in alpha.items():
+            own = seen.get(a, {})
+            assert sum(own.values()) + weight * (mass + sum(x for w, x in q.items() if w not in own)) == pytest.approx(1)
+
+
+def test_katz_prefers_known_text(spark, rows):
+    rng = random.Random(3)
+    usual = [(d, t) for d, t in rows if t and d is not None and len(t.split()) > 10]
+    model = katz.train(made(spark, usual[::2]).select("text"), 1000)
+    strange = [(1000 + i, " ".join("".join(rng.choice("bcdfgklm") for _ in range(7)) for _ in range(40))) for i in range(4)]
+    marked = made(spark, usual + strange).select("doc_id", "text", F.col("doc_id").isin([d for d, _ in usual[::2]]).alias("learned"))
+    rate = {r["doc_id"]: r["score"] / r["n_tokens"] for r in katz.evaluate(marked, model).collect()}
+    assert max(rate[d] for d, _ in strange) < min(x for d, x in rate.items() if d < 1000)
 
 
-def test_katz_rows(docs, rows):
+def test_katz_rows(spark, docs, rows):
     got = katz.score_documents(docs).collect()
     assert len(got) == len(rows) and sorted(r["n_tokens"] for r in got) == sorted(len((t or "").split()) + 1 for _, t in rows)
     assert all(np.isfinite(r["score"]) for r in got)
+    named = docs.withColumn("doc_id", F.concat(F.lit("d"), "doc_id"))
+    assert {r["doc_id"] for r in katz.score_documents(named).collect()} == {None if d is None else f"d{d}" for d, _ in rows}
+    unlearned = spark.createDataFrame([(None, "a b")], "doc_id long, text string")
+    assert [tuple(r) for r in katz.score_documents(unlearned).collect()] == [(None, False, 3, 0, 0, 0.0, 0.0)]
 
 
 def test_suffix_dedup(spark, docs, rows):
