@@ -371,6 +371,37 @@ def test_forest_finds_all_links():
     assert all((keys[i] == keys[j]).any() for i, j in zip(*np.nonzero(near), strict=True))
 
 
+def test_similar_documents(spark):
+    """Texts that share 0.8 of their five-word shingles are linked, texts that share under 0.7 aren't; no links to clean ones."""
+    rng = random.Random(12)
+    words = [f"w{i}" for i in range(3000)]
+    rows, family = [], {}
+    for i in range(60):
+        base = [rng.choice(words) for _ in range(rng.choice([6, 12, 60, 200, 900]))]
+        rows.append((10 * i, " ".join(base)))
+        for k in range(1, 4):
+            copy = list(base)
+            for _ in range(rng.randint(0, max(1, len(base) // 20))):
+                copy[rng.randrange(len(copy))] = rng.choice(words)
+            rows.append((10 * i + k, " ".join(copy).upper() if k == 2 else " ".join(copy)))
+    rows += [(9000, None), (9001, ""), (9002, "one"), (9003, "One"), (None, rows[0][1]), (0, rows[0][1])]
+    sets = {d: set(simhash.shingles(t.encode() if t else None, 5).tolist()) for d, t in rows if d is not None}
+    share = lambda a, b: len(sets[a] & sets[b]) / max(1, len(sets[a] | sets[b]))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(made(spark, rows)).collect()}
+    assert set(got) == {d for d, _ in rows}
+    ids = [d for d, _ in rows[:240]]
+    near = [(a, b) for a in ids for b in ids if a < b and share(a, b) >= 0.8]
+    caught = [got[a] == got[b] for a, b in near]
+    sure = [got[a] == got[b] for a, b in near if share(a, b) >= 0.87]
+    assert len(near) > 60 and all(sure) and np.mean(caught) > 0.93
+    for a in ids:
+        group = [b for b in ids if b != a and got[b] == got[a]]
+        assert not group or max(share(a, b) for b in group) > 0.7
+    assert got[9000] == got[9001] == 9000 and got[9002] == got[9003] == 9002 and got[None] == 0
+    kept = sorted((r["doc_id"] is None, r["doc_id"]) for r in simhash.keep_first(made(spark, rows)).select("doc_id").collect())
+    assert kept == sorted([(False, c) for c in set(got.values()) - {0}] + [(False, 0)] * 2 + [(True, None)])
+
+
 def test_components(spark):
     chain = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (101, 102), (5, 5)], "a long, b long")
     got = {r["node"]: r["component"] for r in components(chain).collect()}
@@ -448,7 +479,8 @@ def test_pipeline_stages(spark, tmp_path):
     sentence = lambda k: " ".join(rng.choice(words) for _ in range(k)) + "."
     clean = [(i, "\n".join(sentence(30) for _ in range(3))) for i in range(30)]
     item = sentence(14)
-    rows = [*clean, (40, clean[2][1]), (41, "123 456"), (42, sentence(40) + "\n" + item + "\n" + sentence(40)), (43, None)]
+    near = "Newly " + clean[3][1].replace("\n", " ")  # one long line, no copy of any line
+    rows = [*clean, (40, clean[2][1]), (41, "123 456"), (42, sentence(40) + "\n" + item + "\n" + sentence(40)), (43, None), (44, near)]
     spark.createDataFrame([(d, t, "en", "s", len(t) if t else None) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(str(tmp_path / "documents.parquet"))
     spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
     docs = spark.read.parquet(str(tmp_path / "documents.parquet"))
@@ -459,7 +491,7 @@ def test_pipeline_stages(spark, tmp_path):
             assert docs.columns == names
             kept = {r["doc_id"]: r["text"] for r in docs.collect()}
             assert all(kept.get(d) == t for d, t in clean)
-            assert 41 not in kept and 43 not in kept and (k < 1 or 40 not in kept)
+            assert 41 not in kept and 43 not in kept and (k < 1 or 40 not in kept) and (44 in kept) == (k < 2)
             assert k < 3 or item not in kept[42]
     assert {r["doc_id"] for r in docs.collect()} == {*range(30), 42}
 
