@@ -8,9 +8,9 @@ stands for the run of windows around it (a sixteenth of all positions).
 1. Anchors. Blocks of anchor hashes, 8 bytes each, go to shards, which find those that two documents share. Only these matter further.
 2. Suffixes. Every bucket of documents sends the suffix material of its shared anchors - the bytes around them - once per
    distinct content with its least document, to the range of its leading bytes; the splitters between ranges are sampled from anchors.
-3. Local sort. A range is sorted by multikey quicksort, eight bytes a level and only where keys still tie, and equal windows get
-   the least document that has them. All suffixes with equal leading grams fall between the same two splitters, so the comparison across a
-   boundary is settled by the splitters themselves: no run of equal windows crosses one.
+3. Local sort. A range, one task, is sorted by multikey quicksort, eight bytes a level and only where keys still tie; runs of equal suffixes
+   and of equal windows stand together and get the least document that has them. Equal leading grams fall between the same two splitters;
+   the last suffix of a range is compared with the first of the next one, so a run that crosses a boundary would be found.
 4. Removal. Ranges answer the buckets that asked; each bucket walks its texts again and cuts what a smaller document has.
 
 Content that very many documents share is collapsed per bucket before it moves, both ways, so no range gets a row per document of a hot
@@ -41,6 +41,8 @@ SPAN = LENGTH - GRAM + 1
 PIECE = 8 << 20
 SHARD_BYTES = 16 << 20
 NO_ID = (1 << 63) - 1
+#: Bucket numbers of parcels that are for no bucket: sampled leading grams, least and largest gram of a range.
+SAMPLE, EDGE = -1, -2
 _BYTE = np.random.default_rng(5077).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = 0x9E3779B97F4A7C15
 _POSITION = np.uint64((1 << 28) - 1)
@@ -148,7 +150,7 @@ def anchor_blocks(docs: DataFrame, shards: int, sample_mask: int) -> DataFrame:
         if held:
             yield from flush(held)
         if grams:
-            yield _parcel(-1, 0, b"".join(grams))
+            yield _parcel(SAMPLE, 0, b"".join(grams))
 
     def flush(held: list) -> Iterator[pa.RecordBatch]:
         h, bucket = (np.concatenate(x) for x in zip(*held, strict=True))
@@ -256,25 +258,26 @@ def _by_bucket(batches: Iterator[pa.RecordBatch], ready) -> Iterator[tuple]:
             yield bucket, table[0] if table else ready([b""]), slices(part, "payload", 1 << 20)
 
 
-def multikey_classes(words: list[np.ndarray]) -> np.ndarray:
-    """Class of each key, equal keys alike: quicksort level by level, where only keys that still tie are looked at again."""
+def multikey_order(words: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """The order of some keys, given symbol by symbol (eight bytes each), and flags of those that differ from the one before.
+
+    Multikey quicksort: a level sorts by its symbol within each run of keys that tie so far; keys that stand alone are looked at no more.
+    """
     n = len(words[0])
-    classes = np.zeros(n, np.int64)
-    active = np.arange(n)
-    new = 1
+    order, new = np.arange(n), np.zeros(n, bool)
+    new[:1] = True
+    at = order.copy()  # places in runs of two keys or more
     for word in words:
-        order = active[np.lexsort((word[active], classes[active]))]
-        c, w = classes[order], word[order]
-        first = np.ones(len(order), bool)
-        first[1:] = (c[1:] != c[:-1]) | (w[1:] != w[:-1])
-        number = np.cumsum(first)
-        classes[order] = new + number
-        new += int(number[-1]) + 1 if len(number) else 0
-        alone = first & np.append(first[1:], True)
-        active = order[~alone]
-        if not len(active):
+        run = np.cumsum(new)[at]
+        own = order[at]
+        own = own[np.lexsort((word[own], run))]
+        order[at] = own
+        new[at[1:]] |= (word[own[1:]] != word[own[:-1]]) & (run[1:] == run[:-1])
+        alone = new & np.append(new[1:], True)
+        at = np.flatnonzero(~alone)
+        if not len(at):
             break
-    return classes
+    return order, new
 
 
 def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -289,7 +292,7 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     def words(data: np.ndarray, at: np.ndarray, length: int) -> list[np.ndarray]:
         return [big_endian(data, at + i, min(8, length - i)) for i in range(0, length, 8)]
 
-    def done(rows: list) -> Iterator[pa.RecordBatch]:
+    def done(spot: int, rows: list) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(rows)
         rows.clear()
         asked, bucket, most = (table.column(c).to_pylist() if c == "content" else table.column(c).to_numpy() for c in ("content", "bucket", "most"))
@@ -305,9 +308,12 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sizes = np.array([len(c) for c in content], np.int64)
         offset = np.concatenate(([0], np.cumsum(sizes)[:-1]))
         data = np.frombuffer(b"".join(content) + bytes(8), np.uint8)
-        group = multikey_classes(words(data, offset + lead, GRAM))
-        order = np.argsort(group, kind="stable")
-        starts = np.flatnonzero(np.concatenate(([True], np.diff(group[order]) != 0)))
+        order, new = multikey_order(words(data, offset + lead, GRAM))
+        group = np.empty(len(order), np.int64)
+        group[order] = np.cumsum(new)
+        starts = np.flatnonzero(new)
+        edge = [data[p : p + GRAM].tobytes() for p in (offset + lead)[order[[0, -1]]]]
+        yield _parcel(EDGE, int(spot), b"".join(edge))
         ends = np.append(starts[1:], len(order))
         # windows matter only where a gram has different surroundings
         varied = np.flatnonzero(ends - starts > 1)
@@ -343,9 +349,8 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         each = np.repeat(np.arange(len(n)), n)
         j = np.arange(len(each)) - (np.cumsum(n) - n)[each]
         shift = (group[each] * 64 + lead[each] - j).astype(np.uint64)
-        classes = multikey_classes([shift, *words(data, offset[each] + j, LENGTH)])
-        by = np.argsort(classes, kind="stable")
-        cut = np.flatnonzero(np.concatenate(([True], np.diff(classes[by]) != 0)))
+        by, new = multikey_order([shift, *words(data, offset[each] + j, LENGTH)])
+        cut = np.flatnonzero(new)
         value = np.empty(len(each), np.int64)
         value[by] = np.repeat(np.minimum.reduceat(first[each][by], cut), np.diff(np.append(cut, len(by))))
         return value
@@ -365,12 +370,12 @@ def _ranged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if s == e:
                 continue
             if key[s] != now and held:
-                yield from done(held)
+                yield from done(now, held)
                 held = []
             now = key[s]
             held.append(batch.slice(s, e - s))
     if held:
-        yield from done(held)
+        yield from done(now, held)
 
 
 def digest(content: bytes, lead: int) -> bytes:
@@ -429,16 +434,17 @@ def remove_repeats(docs: DataFrame, *, with_text: bool = False) -> DataFrame:
     mask = 1
     while size / 16 / mask > 32 * parts:
         mask *= 2
-    first = materialize(anchor_blocks(own, parts, mask - 1).repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_first_pass, PARCEL))
-    sampled = b"".join(bytes(r["payload"]) for r in first.where("bucket = -1").select("payload").collect())  # about 32 grams a shard
-    grams = sorted({sampled[i : i + GRAM] for i in range(0, len(sampled), GRAM)})
-    splitters = spark.sparkContext.broadcast([grams[i * len(grams) // parts] for i in range(1, parts)] if grams else [])
+    first = materialize(anchor_blocks(own, parts, mask - 1).repartitionById(parts, F.pmod("bucket", F.lit(parts))).sortWithinPartitions("bucket").mapInArrow(_first_pass, PARCEL))
+    sampled = b"".join(bytes(r["payload"]) for r in first.where(F.col("bucket") == SAMPLE).select("payload").collect())  # about 32 grams a shard
+    grams = sorted(sampled[i : i + GRAM] for i in range(0, len(sampled), GRAM))  # frequent ones count as often as they were met
+    splitters = spark.sparkContext.broadcast(sorted({grams[i * len(grams) // parts] for i in range(1, parts)}) if grams else [])
     release(spark)
 
     texts = own.select("bucket", F.lit(1).alias("kind"), F.col("text").alias("payload"), "doc_id")
-    beside = lambda parcels: parcels.withColumn("doc_id", F.lit(None).cast("long")).unionByName(texts).repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
-    second = materialize(suffix_parcels(beside(first.where("bucket >= 0")), splitters).repartition(parts, "range").sortWithinPartitions("range").mapInArrow(_ranged, PARCEL))
+    beside = lambda parcels: parcels.withColumn("doc_id", F.lit(None).cast("long")).unionByName(texts).repartitionById(parts, F.col("bucket")).sortWithinPartitions("bucket", "kind")
+    second = materialize(suffix_parcels(beside(first.where("bucket >= 0")), splitters).repartitionById(parts, F.col("range")).mapInArrow(_ranged, PARCEL))
     release(spark)
+    compare_boundaries(second.where(F.col("bucket") == EDGE))
 
     fields = [T.StructField("doc_id", T.LongType()), *[T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType())]
     extra = [T.StructField("spans", T.ArrayType(T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())]))), T.StructField("kept", T.BinaryType())]
@@ -454,7 +460,15 @@ def remove_repeats(docs: DataFrame, *, with_text: bool = False) -> DataFrame:
                     out |= {"spans": pa.array([[{"a": a, "b": b} for a, b in s] for s in spans], pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))), "kept": pa.array(kept, pa.binary())}
                 yield pa.RecordBatch.from_pydict(out)
 
-    return beside(second).mapInArrow(cut, T.StructType(fields + extra if with_text else fields))
+    return beside(second.where("bucket >= 0")).mapInArrow(cut, T.StructType(fields + extra if with_text else fields))
+
+
+def compare_boundaries(edges: DataFrame) -> None:
+    """The largest gram of a range is less than the least one of the next: else a run of equal suffixes would lie in both."""
+    low, high = F.substring("payload", GRAM + 1, GRAM).alias("largest"), F.substring("payload", 1, GRAM).alias("least")
+    beside = edges.select((F.col("kind") + 1).alias("next"), low).join(edges.select(F.col("kind").alias("next"), high), "next")
+    if not beside.where("largest >= least").isEmpty():
+        raise AssertionError("a run of equal suffixes crosses a boundary")
 
 
 def _first_pass(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -470,4 +484,4 @@ def _first_pass(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     samples: list[bytes] = []
     yield from _shared(blocks())
     for raw in samples:
-        yield _parcel(-1, 0, raw)
+        yield _parcel(SAMPLE, 0, raw)

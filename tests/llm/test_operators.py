@@ -304,6 +304,23 @@ def test_suffix_dedup(spark, docs, rows):
     assert sorted(map(tuple, suffix_dedup.remove_repeats(made(spark, ties)).collect()), key=str) == brute(ties)
 
 
+def test_multikey_order():
+    rng = random.Random(2)
+    keys = [bytes(rng.choice(b"ab") for _ in range(16)) for _ in range(300)] + [b"a" * 16] * 5
+    words = [np.array([int.from_bytes(k[i : i + 8], "big") for k in keys], np.uint64) for i in (0, 8)]
+    order, new = suffix_dedup.multikey_order(words)
+    got = [keys[i] for i in order]
+    assert got == sorted(keys) and new.tolist() == [i == 0 or got[i] != got[i - 1] for i in range(len(got))]
+    assert suffix_dedup.multikey_order([np.zeros(0, np.uint64)])[0].size == 0
+
+
+def test_boundaries_are_compared(spark):
+    edge = lambda a, b: bytearray(a * 20 + b * 20)
+    suffix_dedup.compare_boundaries(spark.createDataFrame([(0, edge(b"a", b"c")), (1, edge(b"d", b"e"))], "kind int, payload binary"))
+    with pytest.raises(AssertionError):
+        suffix_dedup.compare_boundaries(spark.createDataFrame([(0, edge(b"a", b"c")), (1, edge(b"c", b"e"))], "kind int, payload binary"))
+
+
 def test_secret_spans(spark):
     cases = {1: "éé password = 'abcDEF123' x token=token: abcdefgh", 2: "AKIA" + "A" * 16 + " " + "f" * 24 + "g" + "0" * 23, 3: None, 4: "", 5: 'API_KEY": "zzzzzz" sk_live_' + "q" * 30, 6: "🙂 secret:abcde secret:abcdef"}
     versions = secret_scan.versions_of(made(spark, [*cases.items(), (7, cases[1])]))
