@@ -37,8 +37,8 @@ from .common import LOWER_TABLE, discard, fold_of, input_bytes, materialize, pac
 
 END, BEGIN = np.uint64(1), np.uint64(2)
 HOT_SHARE = 1 / 2000
-BLOCK_TOKENS, BLOCK_DOCS = 1_500_000, 60_000
-SHARD_BYTES = 24 << 20
+BLOCK_TOKENS, BLOCK_DOCS = 1_000_000, 60_000
+SHARD_BYTES = 20 << 20
 KATZ_K = 5
 PARCEL = T.StructType([T.StructField("shard", T.IntegerType()), T.StructField("kind", T.IntegerType()), T.StructField("block", T.BinaryType())])
 #: Kinds of parcels: counts of second words, pairs with their documents, ids and lengths of a block's documents.
