@@ -1,41 +1,53 @@
 """Line deduplication by a segment-partition edit join over all lines of all documents.
 
-Two lines are linked if they are equal, or if both have NEAR_BYTES bytes or more and one edit (insertion, deletion or substitution of a
-byte) turns one into the other. Lines in one class of links are copies; of a class the first line by (doc_id, line number) stays.
-
-Threshold one means two segments: an edit leaves the left or the right segment intact. A line of n bytes is indexed by both its segments under
-length n, and probes the indexes of lengths n and n - 1 with its leading and its trailing bytes, so four keys cover every pair.
-
-1. One narrow pass names lines by a 128-bit hash and writes their occurrences with the four keys; equal lines collapse.
-2. Keys that two different lines share are found by an aggregate; only the texts of such lines are fetched.
-3. Groups of a key are joined where they lie: inside, segments of what the key leaves open split them again until few lines are left, and
-   what remains is verified with a banded bit-parallel edit distance. Groups over GROUP_MOST lines are split over the cluster in the same way, in
-   rounds, before any task holds them; each round halves the open part, so near copies that differ in different places part quickly.
-4. Links, not pairs, leave a group; classes come from star contractions on DataFrames.
+Two lines are linked if they are equal, or if at most allowed(length of the shorter one) edits (insertion, deletion or substitution of a
+code point) turn one into the other: one for each NEAR_CHARS code points, `threshold` (MOST) at most. Lines in one class of links are copies;
+of a class the first line by (doc_id, line number) stays.
+
+t edits leave one of t + 1 segments intact. A line is indexed under its length by its own segments; a line up to t longer probes that index with the
+substrings that can stand for a segment: those that leave neither side more edits than are left for it.
+
+1. One narrow pass names lines by a 128-bit hash and writes their occurrences; another one writes the keys of the lines that a task meets, each line once.
+2. Keys that two different lines share, one of them indexed, are found by an aggregate; only the texts of such lines are fetched.
+3. Groups of a key are joined where they lie: inside, the same partition of what the key leaves open splits them again as long as that
+   leaves fewer pairs, and what remains is verified with a banded bit-parallel edit distance. Groups over GROUP_MOST lines are split over the
+   cluster in the same way, in rounds, before any task holds them; parts that a round doesn't halve - lines close to each other - are split no
+   further up to TIGHT_MOST lines.
+4. A group yields links that span its classes, never all its pairs; classes come from star contractions on DataFrames.
+5. Which lines go is decided per distinct line; occurrences of lines that hold over HOT_SHARE of all meet it by a broadcast (1/HOT_SHARE rows at
+   most), the others by a shuffle, so no task gets a hot line.
 
 Defined results: null and empty texts have no lines; lines without a word are kept and not counted; rows with one id are one document whose
-lines may repeat; a null id comes after all others.
+lines may repeat; a null id comes after all others; ids are of any type that has an order.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import materialize, slices, text_bytes
+from .common import discard, materialize, slices, text_bytes
 from .components import components
 
-NEAR_BYTES = 20
-GROUP_MOST = 4096
+#: Code points of a line for each edit, and edits at most.
+NEAR_CHARS, MOST = 20, 2
+GROUP_MOST, TIGHT_MOST = 4096, 65536
 FEW = 6
+HOT_SHARE = 1 / 1000
+HELD_LINES = 200_000
+
+
+def allowed(length: int, threshold: int = MOST) -> int:
+    return min(threshold, length // NEAR_CHARS)
 
 
-def edit_distance(a: bytes, b: bytes, most: int = 1) -> int:
-    """Edit distance of bytes, most + 1 if larger: bit-parallel over a band around the diagonal."""
+def edit_distance(a: str, b: str, most: int = 1) -> int:
+    """Edit distance, most + 1 if larger: bit-parallel over a band around the diagonal."""
     if abs(len(a) - len(b)) > most:
         return most + 1
     at, end = 0, min(len(a), len(b))
@@ -47,10 +59,10 @@ def edit_distance(a: bytes, b: bytes, most: int = 1) -> int:
     a, b = a[at : len(a) - tail], b[at : len(b) - tail]
     if not a or not b:
         return min(most + 1, len(a) + len(b))
-    # one column per byte of b; matches count only inside the band of 2 * most + 1 rows that a cheap path can use
+    # one column per character of b; matches count only inside the band of 2 * most + 1 rows that a cheap path can use
     width = len(a)
     full = (1 << width) - 1
-    masks: dict[int, int] = {}
+    masks: dict[str, int] = {}
     for i, x in enumerate(a):
         masks[x] = masks.get(x, 0) | 1 << i
     band = (1 << 2 * most + 1) - 1
@@ -79,166 +91,284 @@ def line_hash(line: bytes) -> bytes:
     return xxhash.xxh3_128_digest(line)
 
 
-def keys_of(line: bytes) -> tuple[int, int, int, int]:
-    """Left and right segment under the own length, leading and trailing bytes for lines one byte shorter."""
+def places(n: int, base: int, t: int) -> Iterator[tuple[int, int, int]]:
+    """(segment, start, size) in a text of n: where a segment of an indexed text of `base`, cut into t + 1, can lie if t edits lead from one to the other."""
+    size, longer = divmod(base, t + 1)
+    start, shift = 0, n - base
+    for i in range(t + 1):
+        own = size + (i >= t + 1 - longer)
+        low = max(start - i, start + shift - (t - i), 0)
+        high = min(start + i, start + shift + (t - i), n - own)
+        for at in range(low, high + 1):
+            yield i, at, own
+        start += own
+
+
+def keys_of(line: str, threshold: int = MOST) -> dict[int, tuple[bool, int, int, int, int]]:
+    """key -> (own: the line is indexed under it, edits, length of the indexed line, start, size) for all indexes that the line belongs to or probes."""
     import xxhash
 
-    h = lambda side, n, part: int.from_bytes(xxhash.xxh3_64_digest(side + n.to_bytes(8, "little") + part), "little", signed=True)
-    n = len(line)
-    cut, cut1 = n // 2, (n - 1) // 2
-    return h(b"l", n, line[:cut]), h(b"r", n, line[cut:]), h(b"l", n - 1, line[:cut1]), h(b"r", n - 1, line[cut1 + 1 :])
+    n, out = len(line), {}
+    for base in range(max(0, n - threshold), n + 1):
+        t = allowed(base, threshold)
+        if not t or n - base > t:
+            continue
+        prefix = base.to_bytes(8, "little")
+        for i, at, size in places(n, base, t):
+            key = int.from_bytes(xxhash.xxh3_64_digest(prefix + bytes([i]) + line[at : at + size].encode("utf-8", "surrogatepass")), "little", signed=True)
+            own = base == n
+            if key not in out or own and not out[key][0]:
+                out[key] = (own, t, base, at, size)
+    return out
+
+
+def opened(text: str, place: tuple[bool, int, int, int, int]) -> tuple[str, int, int]:
+    """What a key leaves open of a line, the length of that in the indexed line, and the edits."""
+    _, t, base, at, size = place
+    return text[:at] + text[at + size :], base - size, t
+
+
+def _lines(text: bytes | None) -> Iterator[tuple[int, bytes]]:
+    return ((i, line) for i, line in enumerate(text.split(b"\n")) if line.strip()) if text else iter(())
 
 
 def occurrences(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no from 0, line: hash, near: takes part in the edit join, k0..k3) of each line with a word."""
-    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("line_no", T.IntegerType()), T.StructField("line", T.BinaryType()), T.StructField("near", T.BooleanType()), *[T.StructField(f"k{i}", T.LongType()) for i in range(4)]])
+    """(doc_id, line_no from 0, line: hash) of each line with a word."""
+    schema = T.StructType([T.StructField("doc_id", docs.schema["doc_id"].dataType), T.StructField("line_no", T.IntegerType()), T.StructField("line", T.BinaryType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole):
+                row, number, name = [], [], []
+                for k, t in enumerate(batch.column("text").to_pylist()):
+                    for i, line in _lines(t):
+                        row.append(k)
+                        number.append(i)
+                        name.append(line_hash(line))
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(row, pa.int64())), pa.array(number, pa.int32()), pa.array(name, pa.binary())], names=schema.names)
+
+    return docs.select("doc_id", text_bytes().alias("text")).mapInArrow(run, schema)
+
+
+def line_keys(docs: DataFrame, threshold: int) -> DataFrame:
+    """(line, own keys, probes) of the distinct lines that are long enough to have near copies."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[bytes] = set()
         for whole in batches:
             for batch in slices(whole):
                 rows = []
-                for d, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                    for i, line in enumerate(t.split(b"\n") if t else ()):
-                        if line.strip():
-                            near = len(line) >= NEAR_BYTES
-                            rows.append((d, i, line_hash(line), near, *(keys_of(line) if near else (None,) * 4)))
-                columns = list(zip(*rows, strict=True)) or [()] * 8
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.int64(), pa.int32(), pa.binary(), pa.bool_(), *[pa.int64()] * 4), strict=True)], names=schema.names)
+                for t in batch.column("text").to_pylist():
+                    for _, line in _lines(t):
+                        if len(line) >= NEAR_CHARS and (name := line_hash(line)) not in seen:
+                            seen.add(name)
+                            keys = keys_of(line.decode("utf-8", "replace"), threshold)
+                            rows.append((name, [k for k, v in keys.items() if v[0]], [k for k, v in keys.items() if not v[0]]))
+                if len(seen) > HELD_LINES:
+                    seen.clear()
+                columns = list(zip(*rows, strict=True)) or [()] * 3
+                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.binary()), *[pa.array(c, pa.list_(pa.int64())) for c in columns[1:]]], names=["line", "own", "probes"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_bytes().alias("text")).mapInArrow(run, schema)
+    return docs.select(text_bytes().alias("text")).mapInArrow(run, "line binary, own array<long>, probes array<long>").dropDuplicates(["line"])
 
 
 def _live(rows: DataFrame) -> DataFrame:
-    """Rows (key, own: indexed under the key) of keys that hold two lines or more, one of them indexed, with the count n."""
-    n = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.max("own").alias("any")).where("n > 1 and any = 1").select("key", "n")
-    return rows.join(n, "key")
+    """The keys (key, n lines) of rows (key, own) that two lines or more have, one of them as its own."""
+    return rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.max("own").alias("any")).where("n > 1 and any").select("key", "n")
 
 
-def shared_lines(occ: DataFrame, docs: DataFrame) -> DataFrame:
-    """(key, side, base, own, n, line, rest) of lines that share a key with another line; rest is what the key leaves open."""
-    distinct = occ.where("near").groupBy("line").agg(*[F.max(f"k{i}").alias(f"k{i}") for i in range(4)])
-    entry = lambda i: F.struct(F.col(f"k{i}").alias("key"), F.lit(i % 2).alias("side"), F.lit(1 if i < 2 else 0).alias("own"))
-    keys = distinct.select("line", F.inline(F.array(*[entry(i) for i in range(4)])))
-    live = materialize(_live(keys))
+def shared_lines(docs: DataFrame, occ: DataFrame, threshold: int) -> DataFrame:
+    """(key, own, n, text) of lines that share a key with another line."""
+    lines = materialize(line_keys(docs, threshold))
+    entry = lambda c, own: F.transform(c, lambda k: F.struct(k.alias("key"), F.lit(own).alias("own")))
+    keys = lines.select("line", F.inline(F.concat(entry("own", True), entry("probes", False))))
+    live = materialize(keys.join(_live(keys.select("key", "own")), "key"))
+    discard(lines)
     wanted = live.select("line").distinct()
     # each such line is fetched from its first place
-    places = occ.where("near").select("line", F.struct("doc_id", "line_no").alias("at")).join(wanted, "line").groupBy("line").agg(F.min("at").alias("at"))
-    by_doc = places.groupBy("at.doc_id").agg(F.collect_set("at.line_no").alias("numbers"))
-    joined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_bytes().alias("text")).alias("d").join(by_doc.alias("p"), F.col("d.doc_id").eqNullSafe(F.col("p.doc_id"))).select("text", "numbers")
+    places_of = occ.join(wanted, "line").groupBy("line").agg(F.min(F.struct("doc_id", "line_no")).alias("at"))
+    by_doc = places_of.groupBy("at.doc_id").agg(F.collect_set("at.line_no").alias("numbers"))
+    joined = docs.select("doc_id", text_bytes().alias("text")).alias("d").join(by_doc.alias("p"), F.col("d.doc_id").eqNullSafe(F.col("p.doc_id"))).select("text", "numbers")
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
-                lines = [line for t, n in zip(batch.column("text").to_pylist(), batch.column("numbers").to_pylist(), strict=True) if t for i, line in enumerate(t.split(b"\n")) if i in set(n)]
-                yield pa.RecordBatch.from_pydict({"line": pa.array([line_hash(x) for x in lines], pa.binary()), "bytes": pa.array(lines, pa.binary())})
+                found = []
+                for t, numbers in zip(batch.column("text").to_pylist(), batch.column("numbers").to_pylist(), strict=True):
+                    asked = set(numbers)
+                    found += [line for i, line in _lines(t) if i in asked]
+                yield pa.RecordBatch.from_pydict({"line": pa.array([line_hash(x) for x in found], pa.binary()), "text": pa.array([x.decode("utf-8", "replace") for x in found], pa.string())})
 
-    texts = joined.mapInArrow(fetch, "line binary, bytes binary").dropDuplicates(["line"])
-    size = F.octet_length("bytes")
-    base = size - 1 + F.col("own")  # length under which the key stands
-    cut = F.floor(base / 2).cast("int")
-    rest = F.when(F.col("side") == 0, F.expr("substring(bytes, cut + 1)")).otherwise(F.expr("substring(bytes, 1, octet_length(bytes) - (base - cut))"))
-    return live.join(texts, "line").withColumn("base", base).withColumn("cut", cut).select("key", "own", "n", "line", F.when(F.col("side") == 0, F.col("base") - F.col("cut")).otherwise(F.col("cut")).alias("base"), rest.alias("rest"))
+    texts = joined.mapInArrow(fetch, "line binary, text string").dropDuplicates(["line"])
+    return live.join(texts, "line").select("key", "own", "n", "line", "text")
 
 
-def split_groups(hot: DataFrame) -> DataFrame:
-    """One more round of segments over what large groups leave open."""
-    cut = F.floor(F.col("base") / 2).cast("int")
-    rows = hot.withColumn("cut", cut)
-    left = F.struct(F.xxhash64("key", F.lit(0), F.expr("substring(rest, 1, cut)")).alias("key"), (F.col("base") - F.col("cut")).alias("base"), F.expr("substring(rest, cut + 1)").alias("rest"))
-    right = F.struct(F.xxhash64("key", F.lit(1), F.expr("substring(rest, octet_length(rest) - (base - cut) + 1)")).alias("key"), F.col("cut").alias("base"), F.expr("substring(rest, 1, octet_length(rest) - (base - cut))").alias("rest"))
-    return _live(rows.select("own", "line", F.inline(F.array(left, right)))).select("key", "own", "n", "line", "base", "rest")
+GROUP = "key long, own boolean, line binary, text string, rest string, base int, t int, before long"
 
 
-def group_links(rows: list[tuple[int, bytes, bytes]], base: int) -> set[tuple[bytes, bytes]]:
-    """Links among (own, line, rest) of one key."""
+def split_groups(hot: DataFrame, threshold: int) -> DataFrame:
+    """One more round of segments over what large groups leave open; `before` is the size of the group that a part comes from."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        for batch in batches:
+            out = []
+            for key, own, line, text, rest, base, t, n in zip(*(batch.column(c).to_pylist() for c in ("key", "own", "line", "text", "rest", "base", "t", "n")), strict=True):
+                if rest is None:
+                    rest, base, t = opened(text, keys_of(text, threshold)[key])
+                done: dict[int, tuple] = {}
+                prefix = key.to_bytes(8, "little", signed=True)
+                for i, at, size in places(len(rest), base, t):
+                    name = int.from_bytes(xxhash.xxh3_64_digest(prefix + bytes([i]) + rest[at : at + size].encode("utf-8", "surrogatepass")), "little", signed=True)
+                    done.setdefault(name, (name, own, line, text, rest[:at] + rest[at + size :], base - size, t, n))
+                out += done.values()
+            columns = list(zip(*out, strict=True)) or [()] * 8
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.int64(), pa.bool_(), pa.binary(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int64()), strict=True)], names=["key", "own", "line", "text", "rest", "base", "t", "before"])
+
+    rows = hot.mapInArrow(run, GROUP)
+    return rows.join(_live(rows.select("key", "own")), "key")
+
+
+def spanned(rows: list[tuple], threshold: int) -> Iterator[tuple[bytes, bytes]]:
+    """Links that span the classes among (own, line, text, ...): letter counts discard, the edit distance verifies."""
+    near = lambda x, y: edit_distance(x, y, k := allowed(min(len(x), len(y)), threshold)) <= k
+    pair = lambda i, j: (rows[i][1], rows[j][1]) if rows[i][1] < rows[j][1] else (rows[j][1], rows[i][1])
+    if len(rows) <= FEW:
+        yield from (pair(i, j) for i in range(len(rows)) for j in range(i) if rows[i][1] != rows[j][1] and near(rows[i][2], rows[j][2]))
+        return
+    counts = np.stack([np.bincount(np.frombuffer(x[2].encode("utf-32-le", "surrogatepass"), np.uint32) % 32, minlength=32) for x in rows]).astype(np.int16)
+    left = np.ones(len(rows), bool)
+    for root in range(len(rows)):
+        if not left[root]:
+            continue
+        left[root] = False
+        todo = [root]
+        while todo:
+            i = todo.pop()
+            others = np.flatnonzero(left)
+            others = others[np.abs(counts[others] - counts[i]).sum(1) <= 2 * threshold]  # an edit changes two counts by one at most
+            for j in others.tolist():
+                if near(rows[i][2], rows[j][2]):
+                    left[j] = False
+                    todo.append(j)
+                    if rows[i][1] != rows[j][1]:
+                        yield pair(i, j)
+
+
+def group_links(rows: list[tuple[bool, bytes, str, str]], base: int, t: int, threshold: int = MOST) -> set[tuple[bytes, bytes]]:
+    """Links that span the classes among (own, line, text, what is open) of one key. Groups are split as long as that leaves fewer pairs."""
     out: set[tuple[bytes, bytes]] = set()
     todo = [(rows, base)]
     while todo:
         some, n = todo.pop()
-        if len(some) <= FEW or n <= 1:
-            for i, (own, a, x) in enumerate(some):
-                for own_b, b, y in some[:i]:
-                    if (own or own_b) and a != b and edit_distance(x, y) <= 1:
-                        out.add((a, b) if a < b else (b, a))
-            continue
-        cut = n // 2
-        parts: dict[tuple[int, bytes], list] = {}
-        for own, line, rest in some:
-            parts.setdefault((0, rest[:cut]), []).append((own, line, rest[cut:]))
-            edge = len(rest) - (n - cut)
-            parts.setdefault((1, rest[edge:]), []).append((own, line, rest[:edge]))
-        todo += [(p, n - cut if side == 0 else cut) for (side, _), p in parts.items() if len(p) > 1 and any(own for own, *_ in p)]
+        if len(some) > FEW and n > t:
+            parts: dict[tuple[int, str], dict] = {}
+            sizes: dict[int, int] = {}
+            for own, line, text, rest in some:
+                for i, at, size in places(len(rest), n, t):
+                    parts.setdefault((i, rest[at : at + size]), {}).setdefault(line, (own, line, text, rest[:at] + rest[at + size :]))
+                    sizes[i] = size
+            live = [(list(p.values()), n - sizes[i]) for (i, _), p in parts.items() if len(p) > 1 and any(own for own, *_ in p.values())]
+            if 2 * sum(len(p) ** 2 for p, _ in live) <= len(some) ** 2:
+                todo += live
+                continue
+        out.update(spanned(some, threshold))
     return out
 
 
-def _join_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by key; one group of at most GROUP_MOST lines is held."""
-
-    def done() -> pa.RecordBatch:
-        found = sorted(group_links(held, base))
-        return pa.RecordBatch.from_pydict({"a": pa.array([a for a, _ in found], pa.binary()), "b": pa.array([b for _, b in found], pa.binary())})
-
-    now, base, held = None, 0, []
-    for batch in batches:
-        for key, own, n, line, rest in zip(*(batch.column(c).to_pylist() for c in ("key", "own", "base", "line", "rest")), strict=True):
-            if key != now:
-                if len(held) > 1:
-                    yield done()
-                now, base, held = key, n, []
-            held.append((own, line, rest))
-    if len(held) > 1:
-        yield done()
-
-
-def near_links(occ: DataFrame, docs: DataFrame, group_most: int = GROUP_MOST) -> DataFrame:
-    """(a, b): all pairs of different lines within one edit."""
-    rows = materialize(shared_lines(occ, docs))
-    small = rows.where((F.col("n") <= group_most) | (F.col("base") <= 1))
+def _join_groups(threshold: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by key; one group is held."""
+
+        def done() -> pa.RecordBatch:
+            base, t = held[0][4:]
+            if len(held) > FEW and held[0][3] is None:
+                for k, (own, line, text, *_) in enumerate(held):
+                    rest, base, t = opened(text, keys_of(text, threshold)[now])
+                    held[k] = (own, line, text, rest)
+            found = sorted(group_links([x[:4] for x in held], base or 0, t or 0, threshold))
+            return pa.RecordBatch.from_pydict({"a": pa.array([a for a, _ in found], pa.binary()), "b": pa.array([b for _, b in found], pa.binary())})
+
+        now, held = None, []
+        for batch in batches:
+            for key, *row in zip(*(batch.column(c).to_pylist() for c in ("key", "own", "line", "text", "rest", "base", "t")), strict=True):
+                if key != now:
+                    if len(held) > 1:
+                        yield done()
+                    now, held = key, []
+                held.append(tuple(row))
+        if len(held) > 1:
+            yield done()
+
+    return run
+
+
+def near_links(docs: DataFrame, occ: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
+    """(a, b): all pairs of different lines within the edits that their length allows."""
+    none = lambda kind: F.lit(None).cast(kind)
+    rows = materialize(shared_lines(docs, occ, threshold).select("key", "own", "n", "line", "text", none("string").alias("rest"), none("int").alias("base"), none("int").alias("t"), none("long").alias("before")))
+    # parts that a round didn't halve are lines close to each other, which a task spans quickly
+    close = (F.col("n") <= TIGHT_MOST) & (2 * F.col("n") > F.col("before"))
+    fits = (F.col("n") <= group_most) | F.coalesce((F.col("base") <= F.col("t")) | close, F.lit(False))
+    small = rows.where(fits)
     while True:
-        hot = rows.where((F.col("n") > group_most) & (F.col("base") > 1))
+        hot = rows.where(~fits)
         if hot.isEmpty():
             break
-        rows = materialize(split_groups(hot))
-        small = small.unionByName(rows.where((F.col("n") <= group_most) | (F.col("base") <= 1)))
-    columns = small.select("key", "own", "base", "line", "rest")
-    found = columns.repartition("key").sortWithinPartitions("key").mapInArrow(_join_groups, "a binary, b binary").distinct()
-    return materialize(found)
+        rows = materialize(split_groups(hot, threshold))
+        small = small.unionByName(rows.where(fits))
+    columns = small.select("key", "own", "line", "text", "rest", "base", "t")
+    return materialize(columns.repartition("key").sortWithinPartitions("key").mapInArrow(_join_groups(threshold), "a binary, b binary").distinct())
 
 
-def classified(docs: DataFrame, group_most: int = GROUP_MOST) -> tuple[DataFrame, DataFrame]:
-    """(occurrences with line_class and whether the line goes, links between different lines)."""
+def classified(docs: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
+    """Occurrences of lines whose class has several: doc_id, line_no, line, line_class, near (the class has different lines), goes."""
     occ = materialize(occurrences(docs))
-    links = near_links(occ, docs, group_most)
-    classes = components(links)
-    named = occ.select("doc_id", "line_no", "line").join(classes.withColumnRenamed("node", "line"), "line", "left").select("doc_id", "line_no", "line", F.coalesce("component", "line").alias("line_class"))
-    # a null id sorts last
-    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "line_no")
-    repeated = named.groupBy("line_class").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n"), F.min("line").alias("low"), F.max("line").alias("high")).where("n > 1").select("line_class", "first", (F.col("low") != F.col("high")).alias("mixed"))
+    links = near_links(docs, occ, threshold, group_most)
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "line_no")  # a null id sorts last
+    lines = occ.groupBy("line").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first"))
+    named = lines.join(components(links).withColumnRenamed("node", "line"), "line", "left").select("line", "n", "first", F.coalesce("component", "line").alias("line_class"), F.col("component").isNotNull().alias("near"))
+    several = named.groupBy("line_class").agg(F.sum("n").alias("all"), F.min("first").alias("first")).where("all > 1")
+    verdict = materialize(named.select("line", "n", "line_class", "near").join(several.select("line_class", "first"), "line_class"))
+    total = occ.count()
+    hot = verdict.where(F.col("n") > total * HOT_SHARE).drop("n")  # under 1 / HOT_SHARE rows
+    met = occ.join(F.broadcast(hot), "line").unionByName(occ.join(F.broadcast(hot.select("line")), "line", "left_anti").join(verdict.where(F.col("n") <= total * HOT_SHARE).drop("n"), "line"))
     first = F.col("first")
     goes = ~(first["doc_id"].eqNullSafe(F.col("doc_id")) & (first["line_no"] == F.col("line_no")))
-    out = named.join(repeated, "line_class").select("doc_id", "line_no", "line", "line_class", F.coalesce(goes, F.lit(False)).alias("goes"))
-    return out, links
+    return met.select("doc_id", "line_no", "line", "line_class", "near", goes.alias("goes"))
 
 
-def report(docs: DataFrame, group_most: int = GROUP_MOST) -> DataFrame:
-    """doc_id, n_lines, n_removed, n_links (of its lines to different lines), removed (line numbers, comma-joined): one row per id."""
-    placed, links = classified(docs, group_most)
-    degree = links.select(F.explode(F.array("a", "b")).alias("line")).groupBy("line").agg(F.count(F.lit(1)).alias("links"))
-    marked = placed.join(degree, "line", "left")
-    per = marked.groupBy("doc_id").agg(F.count(F.when(F.col("goes"), 1)).alias("n_removed"), F.sum(F.coalesce("links", F.lit(0))).alias("n_links"), F.array_join(F.array_sort(F.collect_list(F.when(F.col("goes"), F.col("line_no")))), ",").alias("removed"))
+def report(docs: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
+    """doc_id, n_lines, n_removed, n_links (its lines that are linked to different lines), removed (line numbers, comma-joined): one row per id."""
+    marked = classified(docs, threshold, group_most)
+    per = marked.groupBy("doc_id").agg(F.count(F.when(F.col("goes"), 1)).alias("n_removed"), F.count(F.when(F.col("near"), 1)).alias("n_links"), F.array_join(F.array_sort(F.collect_list(F.when(F.col("goes"), F.col("line_no")))), ",").alias("removed"))
     lines = docs.select("doc_id", F.size(F.filter(F.split(F.coalesce("text", F.lit("")), "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))).cast("long").alias("n"))
     all_docs = lines.groupBy("doc_id").agg(F.sum("n").alias("n_lines"))
     return all_docs.alias("d").join(per.alias("p"), F.col("d.doc_id").eqNullSafe(F.col("p.doc_id")), "left").select("d.doc_id", "n_lines", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("removed", F.lit("")).alias("removed"))
 
 
-def remove_repeated_lines(docs: DataFrame, group_most: int = GROUP_MOST) -> DataFrame:
+def remove_repeated_lines(docs: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
     """Documents without the lines that an earlier one has; documents that lose all their lines go. Columns as in docs; n_chars follows the text."""
-    placed, _ = classified(docs, group_most)
-    gone = placed.where("goes").groupBy("doc_id").agg(F.sort_array(F.collect_set("line_no")).alias("gone"))
+    gone = classified(docs, threshold, group_most).where("goes").groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
     names = docs.columns
     joined = docs.alias("d").join(gone.withColumnRenamed("doc_id", "gone_id").alias("g"), F.col("d.doc_id").eqNullSafe(F.col("g.gone_id")), "left")
-    left = F.filter(F.split("text", "\n", -1), lambda line, i: ~F.array_contains(F.col("gone"), i))
-    new = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
-    rows = joined.select(*[F.col(f"d.`{c}`") for c in names if c != "text"], new.alias("text"), F.col("gone").isNotNull().alias("was_cut"))
-    rows = rows.where(~F.col("was_cut") | F.col("text").rlike(r"[^\x20\x09-\x0D]"))
-    return rows.select(*[F.length("text").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in names])
+    # the columns travel by place, so clashing names do no harm
+    rows = joined.select(*[text_bytes("d.text").alias(f"c{k}") if c == "text" else F.col(f"d.`{c}`").alias(f"c{k}") for k, c in enumerate(names)], F.col("g.gone"))
+    at = names.index("text")
+    schema = T.StructType([T.StructField(f"c{k}", T.BinaryType() if k == at else f.dataType) for k, f in enumerate(docs.schema)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text, keep = batch.column(at).to_pylist(), np.ones(batch.num_rows, bool)
+            for k, numbers in enumerate(batch.column("gone").to_pylist()):
+                if numbers:
+                    drop = set(numbers)
+                    text[k] = b"\n".join(line for i, line in enumerate(text[k].split(b"\n")) if i not in drop)
+                    keep[k] = bool(text[k].strip())
+            columns = [pa.array(text, pa.binary()) if k == at else batch.column(k) for k in range(len(names))]
+            yield pa.RecordBatch.from_arrays(columns, names=schema.names).filter(pa.array(keep))
+
+    done = rows.mapInArrow(run, schema)
+    text = F.col(f"c{at}").cast("string")
+    return done.select(*[text.alias(c) if k == at else F.length(text).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"c{k}").alias(c) for k, c in enumerate(names)])

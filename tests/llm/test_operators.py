@@ -438,18 +438,43 @@ def levenshtein(a, b):
 def test_banded_distance():
     rng = random.Random(6)
     for _ in range(2000):
-        a, b = (bytes(rng.choice(b"abc") for _ in range(rng.randint(0, 9))) for _ in range(2))
+        a, b = ("".join(rng.choice("abé") for _ in range(rng.randint(0, 9))) for _ in range(2))
         assert all(line_dedup.edit_distance(a, b, m) == min(m + 1, levenshtein(a, b)) for m in (1, 2, 3))
 
 
-@pytest.mark.parametrize("group_most", [4096, 3])
-def test_line_dedup(spark, group_most):
+def test_near_lines_share_a_key(monkeypatch):
+    """The indexed line and the probing line of every pair within the threshold have a key in common, and so has what such a key leaves open."""
+    monkeypatch.setattr(line_dedup, "NEAR_CHARS", 4)
+    rng = random.Random(9)
+    near = 0
+    for _ in range(4000):
+        a = "".join(rng.choice("abé") for _ in range(rng.randint(4, 16)))
+        b = list(a)
+        for _ in range(rng.randint(1, 3)):
+            p = rng.randrange(len(b) + 1)
+            b[p : p + rng.randint(0, 1)] = rng.choice(["x", "", "a", "ab"])
+        b = "".join(b)
+        short, long = sorted((a, b), key=len)
+        k = line_dedup.allowed(len(short), 3)
+        if k and levenshtein(a, b) <= k:
+            near += 1
+            x, y = line_dedup.keys_of(short, 3), line_dedup.keys_of(long, 3)
+            assert any(own[0] and key in y for key, own in x.items())
+            rows = [(key in x and x[key][0], n, t, line_dedup.opened(t, keys[key])[0]) for key in x.keys() & y.keys() if x[key][0] for n, t, keys in ((b"s", short, x), (b"l", long, y))]
+            assert rows and line_dedup.group_links([(True, b"s", short, ""), (True, b"l", long, "")], 0, 0, 3) == {(b"l", b"s")}
+    assert near > 1000
+
+
+@pytest.mark.parametrize(("group_most", "threshold", "few"), [(4096, 1, 6), (3, 2, 6), (4096, 3, 2)])
+def test_line_dedup(spark, group_most, threshold, few, monkeypatch):
+    monkeypatch.setattr(line_dedup, "FEW", few)
+    monkeypatch.setattr(line_dedup, "HOT_SHARE", 1 / 30)
     rng = random.Random(7)
-    base = ["".join(rng.choice("abcdefgh é") for _ in range(rng.randint(18, 50))) for _ in range(15)]
+    base = ["".join(rng.choice("abcdefgh é") for _ in range(rng.randint(18, 50 if threshold < 3 else 70))) for _ in range(15)]
 
     def changed(s):
         s = list(s)
-        for _ in range(rng.choice([0, 0, 1, 1, 2])):
+        for _ in range(rng.choice([0, 0, 1, 1, 2, 3])):
             p = rng.randrange(len(s))
             s[p : p + rng.randint(0, 1)] = rng.choice(["x", "", "é"])
         return "".join(s)
@@ -466,7 +491,9 @@ def test_line_dedup(spark, group_most):
 
     for i, a in enumerate(lines):
         for b in lines[:i]:
-            if min(len(a), len(b)) >= line_dedup.NEAR_BYTES and abs(len(a) - len(b)) < 2 and levenshtein(a, b) <= 1:
+            x, y = a.decode(), b.decode()
+            k = line_dedup.allowed(min(len(x), len(y)), threshold)
+            if k and abs(len(x) - len(y)) <= k and levenshtein(x, y) <= k:
                 parent[root(a)] = root(b)
     first, order = {}, lambda d, i: (d is None, d or 0, i)
     for d, i, x in occ:
@@ -477,9 +504,9 @@ def test_line_dedup(spark, group_most):
         if order(d, i) != first[root(x)]:
             want[d][1].append(i)
     df = made(spark, rows)
-    got = {r["doc_id"]: (r["n_lines"], r["removed"]) for r in line_dedup.report(df, group_most).collect()}
+    got = {r["doc_id"]: (r["n_lines"], r["removed"]) for r in line_dedup.report(df, threshold, group_most).collect()}
     assert got == {d: (n, ",".join(map(str, x))) for d, (n, x) in want.items()}
-    kept = line_dedup.remove_repeated_lines(df, group_most)
+    kept = line_dedup.remove_repeated_lines(df, threshold, group_most)
     assert kept.columns == df.columns
     for r in kept.collect():
         gone = set(want[r["doc_id"]][1])
