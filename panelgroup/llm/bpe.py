@@ -1,15 +1,17 @@
 """BPE encoding and decoding with content-defined chunk reuse.
 
 A rolling hash over the bytes cuts every text where the content says so, thus equal passages fall into equal chunks wherever
-they stand. A task encodes a chunk the first time it meets it and then reuses the result. A chunk's result is exact only between
-its first and its last white space: the tokenizer treats white-space-delimited pieces independently, so these agree with
-those of any surrounding text. The open ends of two neighbours are joined and encoded again; a chunk without white space is
-all open end, so the repair grows over further chunks until both its sides stand at white space - from
-there on the result agrees exactly with that of the whole text.
+they stand. A task encodes a chunk whole the first time it meets it, whatever document holds it, and then reuses its ids.
 
-Pieces themselves are memorised too. Both memories have a bound and start afresh when full, so a task's memory is bounded and no
-text crosses the network: encoding is a narrow pass. The price is that a chunk is encoded once in a task, not once in the cluster;
-a cluster-wide table of chunks would need the whole text to be shuffled.
+A cut can fall inside a word, so the ids at both ends of a chunk may be others than in the text. Where a chunk's ids are certain is found by
+encoding its end (its start) by itself, from a white space on: if that gives exactly the ids with which the chunk ends, these are cut off;
+else the end grows by another piece and is encoded again until they agree. The open ends of two neighbours are then joined and
+encoded anew; a chunk without white space is all open end, so the repair grows over further chunks until both its sides stand
+at white space. The tokenizer treats white-space-delimited pieces independently (checked in its file; else texts are encoded whole).
+
+The memories of chunks and of repairs are bounded in bytes and start afresh when full, and no text crosses the network: encoding is a
+narrow pass. The price is that a chunk is encoded once in a task, not once in the cluster; a cluster-wide table of chunks would need
+the whole text to be shuffled.
 
 Defined results: null texts count as empty, and have no ids; the rest holds for texts of any length.
 """
@@ -19,8 +21,6 @@ from __future__ import annotations
 import hashlib
 import json
 import os
-import re
-from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,8 +32,8 @@ from .common import slices, text_bytes
 
 #: Mean chunk length in bytes is 2 ** CUT_BITS beyond the least length, MOST the largest.
 CUT_BITS, LEAST, MOST, REACH = 8, 64, 4096, 16
-MEMORY = 500_000
-CHUNK_BYTES = 16 << 20
+#: Bytes of text whose ids are kept, of chunks and of ends and repairs each.
+MEMORY = 16 << 20
 _GEAR = np.random.default_rng(20240229).integers(0, 1 << 63, 256, dtype=np.uint64)
 
 
@@ -66,13 +66,8 @@ def cut_points(text: bytes) -> list[int]:
     return out
 
 
-#: What the tokenizer's own splitter makes of ASCII letters, digits and signs once they are in lower case.
-ASCII_PARTS = re.compile(rb"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^a-z0-9]+")
-MARKS = b".,;:!?"
-
-
 class ChunkCoder:
-    """Encodes texts; ids are kept as packed 32-bit integers until a document is complete."""
+    """Encodes texts by chunks that are kept; ids are packed 32-bit integers until a document is complete."""
 
     def __init__(self, path: str, memory: int = MEMORY):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
@@ -86,114 +81,101 @@ class ChunkCoder:
         self.separable = spec.get("decoder") is None and (spec.get("model") or {}).get("end_of_word_suffix") == "</w>" and "[^\\s" in json.dumps(spec.get("pre_tokenizer") or {}).replace("\\\\", "\\")
         n = self.tokenizer.get_vocab_size(with_added_tokens=True)
         self.names = [self.tokenizer.id_to_token(i) or "" for i in range(n)]
-        self.closing = np.array([name.endswith("</w>") for name in self.names])
         self.numbers = [str(i) for i in range(n)]
         self.memory = memory
-        self.parts: dict[bytes, bytes] = {}
-        self.pieces: dict[bytes, bytes] = {}
         self.chunks: dict[bytes, tuple] = {}
-        self.held = self.reused = self.encoded = self.repaired = 0
+        self.chunk_bytes = 0
+        self.pieces: dict[bytes, bytes] = {}
+        self.piece_bytes = 0
+        self.reused = self.encoded = self.repaired = 0
 
     def whole(self, text: str) -> tuple[list[int], str]:
         ids = self.tokenizer.encode(text, add_special_tokens=False).ids
         return ids, self.tokenizer.decode(ids, skip_special_tokens=False)
 
-    def learn(self, texts: list[bytes]) -> None:
-        """Encode all pieces of some texts that are not in memory yet, in few calls of the library."""
-        self._learn(set(b"\n".join(texts).split()))
+    def _encoded(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of each text as packed 32-bit integers, by one call of the library."""
+        return [np.array(e.ids, np.uint32).tobytes() for e in self.tokenizer.encode_batch_fast([t.decode("utf-8", "replace") for t in texts], add_special_tokens=False)]
 
-    def _learn(self, words: set[bytes]) -> None:
-        new = [w for w in words if w not in self.pieces]
-        if len(self.pieces) + len(new) > self.memory:
+    def _learn(self, pieces: set[bytes]) -> None:
+        """Ids of ends and repairs that aren't in memory."""
+        if self.piece_bytes > self.memory:
             self.pieces.clear()
-            new = list(words)
-        cut = [self.split(w) for w in new]
-        needed = {x for parts in cut for x in parts}
-        if len(self.parts) + len(needed) > self.memory:
-            self.parts.clear()
-        missing = [x for x in needed if x not in self.parts]
-        single = [x for x in missing if x.isascii() and b"<|" not in x]  # each is one pre-token, so one end-of-word token closes it
-        for at in range(0, len(single), 4096):
-            some = single[at : at + 4096]
-            ids = np.array(self.tokenizer.encode(b"\n".join(some).decode(), add_special_tokens=False).ids, np.uint32)
-            ends = (np.flatnonzero(self.closing[ids]) + 1) * 4
-            if len(ends) != len(some):
-                raise AssertionError("the tokenizer closes words in another way")
-            packed, start = ids.tobytes(), 0
-            for x, end in zip(some, ends.tolist(), strict=True):
-                self.parts[x] = packed[start:end]
-                start = end
-        other = [x for x in missing if x not in self.parts]
-        for at in range(0, len(other), 4096):
-            some = other[at : at + 4096]
-            for x, e in zip(some, self.tokenizer.encode_batch_fast([x.decode() for x in some], add_special_tokens=False), strict=True):
-                self.parts[x] = array("I", e.ids).tobytes()
-        get = self.parts.__getitem__
-        for w, parts in zip(new, cut, strict=True):
-            self.pieces[w] = get(parts[0]) if len(parts) == 1 else b"".join(map(get, parts))
-
-    @staticmethod
-    def split(word: bytes) -> list[bytes]:
-        """Parts of a piece that the tokenizer treats independently and alike in either case."""
-        if b"<|" in word:  # may hold a special token
-            return [word]
-        if word.isascii():
-            return ASCII_PARTS.findall(word.lower())
-        core = word.rstrip(MARKS)
-        if core and len(core) < len(word) and core.decode()[-1].lower()[-1:].isalpha():
-            return [core, word[len(core) :]]
-        return [word]
-
-    def _pieces(self, words: list[bytes]) -> list[bytes]:
-        try:
-            return [self.pieces[w] for w in words]
-        except KeyError:
-            self._learn(set(words))
-            return [self.pieces[w] for w in words]
-
-    def _chunk(self, chunk: bytes) -> tuple:
-        """(open start, ids of the exact part or None, open end); without white space all of it is open."""
-        found = self.chunks.get(chunk)
-        if found is not None:
-            self.reused += 1
-            return found
-        self.encoded += 1
-        words = chunk.split()
-        head = b"" if chunk[:1].isspace() else words.pop(0) if words else b""
+            self.piece_bytes = 0
+        new = [p for p in pieces if p not in self.pieces]
+        self.pieces.update(zip(new, self._encoded(new), strict=True))
+        self.piece_bytes += sum(map(len, new))
+
+    def _of(self, piece: bytes) -> bytes:
+        found = self.pieces.get(piece) if piece else b""
+        return self._encoded([piece])[0] if found is None else found
+
+    def _exact(self, chunk: bytes, ids: bytes) -> tuple[bytes, bytes | None, bytes]:
+        """(open start, certain ids or None, open end); without white space all of it is open."""
+        head = b"" if chunk[:1].isspace() else chunk.split(None, 1)[0]
         if len(head) == len(chunk):
-            made = (chunk, None, b"")
-        else:
-            tail = b"" if chunk[-1:].isspace() or not words else words.pop()
-            made = (head, b"".join(self._pieces(words)), tail)
-        self.held += len(chunk)
-        if self.held > CHUNK_BYTES:
+            return chunk, None, b""
+        tail = b"" if chunk[-1:].isspace() else chunk.rsplit(None, 1)[-1]
+        first, last = self._of(head), self._of(tail)
+        pieces = 1
+        while not (ids.startswith(first) and ids.endswith(last) and len(first) + len(last) <= len(ids)):
+            # no agreement: both ends grow until they agree or meet
+            pieces *= 2
+            words = chunk.split()
+            if 2 * pieces >= len(words):
+                return chunk, None, b""
+            grown = [chunk[: len(chunk) - len(chunk.split(None, pieces)[-1])].rstrip(), chunk[len(chunk.rsplit(None, pieces)[0]) :].lstrip()]
+            head, tail = grown[0] if head else b"", grown[1] if tail else b""
+            first, last = self._of(head), self._of(tail)
+        return head, ids[len(first) : len(ids) - len(last)], tail
+
+    def _add(self, chunks: list[bytes]) -> None:
+        """Encode the chunks that aren't in memory, and find their certain parts."""
+        if self.chunk_bytes > self.memory:
             self.chunks.clear()
-            self.held = len(chunk)
-        self.chunks[chunk] = made
-        return made
-
-    def _repair(self, window: bytes) -> bytes:
-        """A join, widened to white space on both sides, encoded anew."""
-        self.repaired += 1
-        return b"".join(self._pieces(window.split()))
-
-    def encode(self, text: bytes) -> np.ndarray:
+            self.chunk_bytes = 0
+        new = [c for c in dict.fromkeys(chunks) if c not in self.chunks]
+        self.encoded += len(new)
+        self.reused += len(chunks) - len(new)
+        ends = set()
+        for c in new:
+            if not c[:1].isspace():
+                ends.add(c.split(None, 1)[0])
+            if not c[-1:].isspace():
+                ends.add(c.rsplit(None, 1)[-1])
+        self._learn(ends)
+        for c, ids in zip(new, self._encoded(new), strict=True):
+            self.chunks[c] = self._exact(c, ids)
+            self.chunk_bytes += len(c)
+
+    def encode(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Ids of some texts; their chunks are encoded together."""
         if not self.separable:
-            return np.array(self.whole(text.decode())[0], np.uint32)
-        parts: list[bytes] = []
-        open_end, at = b"", 0
-        for end in cut_points(text):
-            head, exact, tail = self._chunk(text[at:end])
-            at = end
-            open_end += head
-            if exact is not None:
-                if open_end:
-                    parts.append(self._repair(open_end))
-                parts.append(exact)
-                open_end = tail
-        if open_end:
-            parts.append(self._repair(open_end))
-        return np.frombuffer(b"".join(parts), np.uint32)
+            return [np.array(self.whole(t.decode())[0], np.uint32) for t in texts]
+        cut = []
+        for t in texts:
+            ends = cut_points(t)
+            cut.append([t[a:b] for a, b in zip([0, *ends], ends, strict=False)])
+        self._add([c for chunks in cut for c in chunks])
+        laid = []  # per text: ids, or an open stretch that is to be encoded anew
+        for chunks in cut:
+            parts: list[tuple[bool, bytes]] = []
+            stretch: list[bytes] = []
+            for c in chunks:
+                head, exact, tail = self.chunks[c]
+                stretch.append(head)
+                if exact is not None:
+                    if joined := b"".join(stretch):
+                        parts.append((True, joined))
+                    parts.append((False, exact))
+                    stretch = [tail]
+            if joined := b"".join(stretch):
+                parts.append((True, joined))
+            laid.append(parts)
+        repairs = [p for parts in laid for stale, p in parts if stale]
+        self.repaired += len(repairs)
+        self._learn(set(repairs))
+        return [np.frombuffer(b"".join(self.pieces[p] if stale else p for stale, p in parts), np.uint32) for parts in laid]
 
     def written(self, ids: np.ndarray) -> tuple[str, str]:
         """Decimal ids and decoded text."""
@@ -213,8 +195,7 @@ def encode_documents(docs: DataFrame, path: str, *, with_ids: bool = False, with
         for whole in batches:
             for batch in slices(whole):
                 texts = [t or b"" for t in batch.column("text").to_pylist()]
-                coder.learn(texts)
-                ids = [coder.encode(t) for t in texts]
+                ids = coder.encode(texts)
                 rows = [coder.written(x) for x in ids]
                 out = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array([len(x) for x in ids], pa.int64()), "ids_sha256": pa.array([sha(r[0]) for r in rows], pa.string()), "decoded_sha256": pa.array([sha(r[1]) for r in rows], pa.string())}
                 if with_ids:

@@ -111,19 +111,22 @@ def test_language_mixture(spark):
 def test_chunks_encode_as_the_library_does():
     from panelgroup import _tokenizer_assets
 
-    coder = bpe.ChunkCoder(_tokenizer_assets.path("word_bpe_49k.json"), memory=64)
+    coder = bpe.ChunkCoder(_tokenizer_assets.path("word_bpe_49k.json"), memory=640)
     rng = random.Random(3)
-    signs = [" ", "\n", "\t", "\x0b", "\x1c", "\x85", " ", "a", "B", "é", "Σ", "İ", "<|endoftext|>", "<|startoftext|>", "'s", "'", "1", "日本", "!", "..", "ß", "​", "🙂", "가", "\x7f", "xyz"]
-    for _ in range(400):
-        t = "".join(rng.choice(signs) for _ in range(rng.randint(0, 260)))
-        ids, decoded = coder.whole(t)
-        assert coder.written(coder.encode(t.encode())) == (" ".join(map(str, ids)), decoded)
+    signs = [" ", "\n", "\t", "\x0b", "\x1c", "\x85", " ", "a", "B", "é", "Σ", "İ", "<|endoftext|>", "<|startoftext|>", "'s", "'", "1", "日本", "!", "..", "ß", "​", "🙂", "가", "\x7f", "xyz"]
+    some = ["".join(rng.choice(signs) for _ in range(rng.randint(0, 260))) for _ in range(400)]
+    some += ["".join(rng.choice(signs[7:]) for _ in range(3000)), "e" * 9000, "", "e\u0301" * 200, ("e " + "\u0301") * 200]
+    for at in range(0, len(some), 7):
+        for t, ids in zip(some[at : at + 7], coder.encode([x.encode() for x in some[at : at + 7]]), strict=True):
+            wanted, decoded = coder.whole(t)
+            assert coder.written(ids) == (" ".join(map(str, wanted)), decoded)
+    assert coder.repaired and coder.encoded
     same = " ".join(rng.choice(["shared", "passage", "of", "words", "été"]) + str(i) for i in range(400)).encode()
     coder = bpe.ChunkCoder(_tokenizer_assets.path("word_bpe_49k.json"))
-    coder.encode(b"one " + same)
-    before = coder.reused
-    coder.encode(b"another start " + same)
-    assert coder.reused > before
+    coder.encode([b"one " + same])
+    before = coder.encoded
+    coder.encode([b"another start " + same])
+    assert coder.encoded - before < before / 3 and coder.reused > before / 2  # only the chunks at its start are new
     assert b"".join(same[a:b] for a, b in zip([0, *bpe.cut_points(same)], bpe.cut_points(same), strict=False)) == same
 
 
