@@ -32,8 +32,8 @@ from .common import slices, text_bytes
 
 #: Mean chunk length in bytes is 2 ** CUT_BITS beyond the least length, MOST the largest.
 CUT_BITS, LEAST, MOST, REACH = 8, 64, 4096, 16
-#: Bytes of text whose ids are kept, of chunks and of ends and repairs each.
-MEMORY = 16 << 20
+#: About as many bytes are kept of chunks, and of ends and repairs, ids and Python's own share included.
+MEMORY = 32 << 20
 _GEAR = np.random.default_rng(20240229).integers(0, 1 << 63, 256, dtype=np.uint64)
 
 
@@ -104,7 +104,7 @@ class ChunkCoder:
             self.piece_bytes = 0
         new = [p for p in pieces if p not in self.pieces]
         self.pieces.update(zip(new, self._encoded(new), strict=True))
-        self.piece_bytes += sum(map(len, new))
+        self.piece_bytes += sum(150 + 5 * len(p) for p in new)
 
     def _of(self, piece: bytes) -> bytes:
         found = self.pieces.get(piece) if piece else b""
@@ -146,7 +146,7 @@ class ChunkCoder:
         self._learn(ends)
         for c, ids in zip(new, self._encoded(new), strict=True):
             self.chunks[c] = self._exact(c, ids)
-            self.chunk_bytes += len(c)
+            self.chunk_bytes += 300 + 3 * len(c)
 
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
         """Ids of some texts; their chunks are encoded together."""

@@ -111,7 +111,7 @@ def test_language_mixture(spark):
 def test_chunks_encode_as_the_library_does():
     from panelgroup import _tokenizer_assets
 
-    coder = bpe.ChunkCoder(_tokenizer_assets.path("word_bpe_49k.json"), memory=640)
+    coder = bpe.ChunkCoder(_tokenizer_assets.path("word_bpe_49k.json"), memory=6400)
     rng = random.Random(3)
     signs = [" ", "\n", "\t", "\x0b", "\x1c", "\x85", " ", "a", "B", "é", "Σ", "İ", "<|endoftext|>", "<|startoftext|>", "'s", "'", "1", "日本", "!", "..", "ß", "​", "🙂", "가", "\x7f", "xyz"]
     some = ["".join(rng.choice(signs) for _ in range(rng.randint(0, 260))) for _ in range(400)]
