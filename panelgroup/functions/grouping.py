@@ -69,9 +69,17 @@ class Points:
         return np.concatenate([np.sqrt(np.maximum(xx[i : i + step, None] + xx[None] - 2 * x[i : i + step] @ x.T, 0)) @ m for i in range(0, len(x), step)])
 
 
+def product(d, m: np.ndarray, most: int = 1 << 22) -> np.ndarray:
+    """d @ m in double precision; 32-bit distances are widened some rows at a time."""
+    if not isinstance(d, np.ndarray) or d.dtype != np.float32:
+        return d @ m
+    step = max(1, most // max(1, len(d)))
+    return np.concatenate([d[i : i + step].astype(float) @ m for i in range(0, len(d), step)]) if len(d) else np.zeros((0, m.shape[1]))
+
+
 def cost(d: np.ndarray, member: np.ndarray) -> float:
     m = member.astype(float)
-    return float((m * (d @ m)).sum())
+    return float((m * product(d, m)).sum())
 
 
 def min_quality(counts: np.ndarray, member: np.ndarray) -> np.ndarray:
@@ -150,7 +158,7 @@ class _State:
     def __init__(self, d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: GroupingSpec):
         self.d, self.counts, self.spec = d, counts, spec
         self.member = member.copy()
-        self.sums = d @ member.astype(float)
+        self.sums = product(d, member.astype(float))
         self.sizes = member.sum(0)
         self.slots = member.astype(np.int64).T @ counts
         self.cost = float((self.member * self.sums).sum())
@@ -208,7 +216,9 @@ def relocate(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Groupi
     rng = np.random.default_rng(int(hashlib.md5(f"relocate:{spec.seed}".encode()).hexdigest()[:12], 16))
     out = Result(member, [state.cost])
     mark = state.cost
-    charge = lambda: spec.lam * (int(state.member.sum()) - n)
+    # memberships beyond one per item are charged; only drops change their number
+    charge = lambda: spec.lam * (int(state.member.sum()) - n) if spec.allow_drop else 0.0
+    out.trace[0] += charge()
     for it in range(1, spec.max_iter + 1):
         source = _sources(state.member, rng)
         weight, target = state.offers(source)
@@ -231,7 +241,7 @@ def relocate(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Groupi
         cool[i] = rest
         out.moves += 1
         if out.moves % spec.trace_every == 0:
-            out.trace.append(state.cost + charge() * 0)
+            out.trace.append(state.cost + charge())
         if it % spec.window == 0:
             if mark - state.cost < spec.tol * max(1.0, abs(mark)):
                 break
@@ -248,7 +258,7 @@ def best_prefix(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Gro
         locked = np.zeros(len(d), bool)
         done: list[tuple[int, int, int]] = []
         gains: list[float] = []
-        best, best_at = 0.0, 0
+        best, best_at, total = 0.0, 0, 0.0
         while not locked.all() and len(done) < len(d):
             source = state.member.argmax(1)
             gain, target = state.offers(source, keep_negative=True)
@@ -261,10 +271,9 @@ def best_prefix(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Gro
             locked[i] = True
             done.append((i, int(source[i]), int(target[i])))
             gains.append(before - state.cost)
-            if sum(gains) > best + 1e-12:
-                best, best_at = sum(gains), len(gains)
-            if len(gains) - best_at > max(50, len(d) // 4):  # the prefix won't be beaten by a long run of losses
-                break
+            total += gains[-1]
+            if total > best + 1e-12:
+                best, best_at = total, len(gains)
         if best <= spec.tol * max(1.0, out.trace[-1]):
             break
         for (i, a, b), g in zip(done[:best_at], gains, strict=False):
@@ -282,7 +291,7 @@ def medoids_of(d: np.ndarray, label: np.ndarray, k: int, candidates: str = "memb
         own = np.flatnonzero(label == c)
         if own.size:
             pool = own if candidates == "members" else np.arange(len(d))
-            out[c] = pool[d[np.ix_(pool, own)].sum(1).round(9).argmin()]
+            out[c] = pool[d[np.ix_(pool, own)].sum(1, dtype=float).round(9).argmin()]
     return out
 
 
@@ -340,7 +349,7 @@ def kernighan_lin(d: np.ndarray, in_a: np.ndarray, passes: int = 20) -> tuple[np
         swaps, gain, best, best_at = [], 0.0, 0.0, 0
         while (free & s).any() and (free & ~s).any():
             a, b = np.flatnonzero(free & s), np.flatnonzero(free & ~s)
-            to_a, to_b = d[:, s].sum(1), d[:, ~s].sum(1)
+            to_a, to_b = d[:, s].sum(1, dtype=float), d[:, ~s].sum(1, dtype=float)
             g = 2 * ((to_a - to_b)[a][:, None] + (to_b - to_a)[b][None, :] + 2 * d[np.ix_(a, b)])
             i, j = np.unravel_index(g.argmax(), g.shape)
             x, y = int(a[i]), int(b[j])
@@ -386,9 +395,26 @@ def spectral(affinity: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
 
 
 def farthest_label(x: np.ndarray, k: int) -> np.ndarray:
-    d = np.sqrt(np.maximum(((x[:, None] - x[None]) ** 2).sum(-1), 0)) if len(x) <= 3000 else None
-    seeds = farthest_first(d, k) if d is not None else list(range(k))
-    return ((x[:, None] - x[seeds][None]) ** 2).sum(-1).argmin(1)
+    """Nearest of k far-apart rows, whose distances are computed as they are chosen: k passes over the rows, no matrix."""
+    nearest, label = np.full(len(x), np.inf), np.zeros(len(x), np.int64)
+    seed = 0
+    for c in range(min(k, len(x))):
+        own = ((x - x[seed]) ** 2).sum(1)
+        closer = own < nearest
+        nearest[closer], label[closer] = own[closer], c
+        seed = int(nearest.argmax())
+    return label
+
+
+def bisections(d: np.ndarray, k: int, passes: int = 20) -> tuple[np.ndarray, list[float]]:
+    """k groups of about equal size by halving the largest one again and again, each half improved by swaps; the within cost after each cut."""
+    label, trace = np.zeros(len(d), np.int64), []
+    for new in range(1, min(k, len(d))):
+        own = np.flatnonzero(label == np.bincount(label).argmax())
+        part, _ = kernighan_lin(np.asarray(d[np.ix_(own, own)], float), np.arange(len(own)) % 2 == 0, passes)
+        label[own[~part]] = new
+        trace.append(cost(d, one_hot(label, k)))
+    return label, trace
 
 
 def kmeans(x: np.ndarray, label: np.ndarray, k: int, max_iter: int = 100) -> tuple[np.ndarray, list[float]]:

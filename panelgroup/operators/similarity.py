@@ -38,8 +38,7 @@ def pearson(series: DataFrame, block: str | None = None, min_overlap: int = 3) -
 def spearman(series: DataFrame, block: str | None = None, min_overlap: int = 3, scope: str = "series") -> DataFrame:
     """Pearson of ranks: over each whole series (scope 'series'), or over the pair's common periods ('pair')."""
     if scope == "series":
-        ranked = mid_ranks(series)
-        return pearson(ranked if block is None else ranked.join(series.select("item_id", block).distinct(), "item_id"), block, min_overlap)
+        return pearson(ranked(series, block), block, min_overlap)
     rows = common_periods(series, block)
     pair = ["p", "q"]
     rank = lambda c: F.rank().over(Window.partitionBy(*pair).orderBy(c)) + (F.count(F.lit(1)).over(Window.partitionBy(*pair, c)) - 1) / 2
@@ -47,36 +46,62 @@ def spearman(series: DataFrame, block: str | None = None, min_overlap: int = 3,
     return ranks.groupBy(*pair).agg(correlation("x", "y").alias("r"), F.count(F.lit(1)).alias("overlap"), F.max("x").alias("x1"), F.min("x").alias("x0"), F.max("y").alias("y1"), F.min("y").alias("y0")).where(F.col("overlap") >= min_overlap).select("p", "q", F.when((F.col("x0") < F.col("x1")) & (F.col("y0") < F.col("y1")), F.col("r")).alias("r"), "overlap")
 
 
-def pair_blocks(series: DataFrame, tile: int = 512, min_overlap: int = 3, kind: str = "pearson") -> DataFrame:
-    """Pearson, or Spearman with series-wide ranks, by tiles of items: every tile pair is one task with masked matrix products."""
-    source = mid_ranks(series) if kind == "spearman" else series
-    number = source.select("item_id").distinct().withColumn("tile", F.pmod(F.xxhash64("item_id"), F.lit(1 << 20)))
-    tiles = max(1, -(-number.count() // tile))
-    packed = source.groupBy("item_id").agg(F.sort_array(F.collect_list(F.struct("period", "value"))).alias("cells")).withColumn("tile", F.pmod(F.xxhash64("item_id"), F.lit(tiles)).cast("int"))
-    left = packed.select("item_id", "cells", F.explode(F.expr(f"transform(sequence(0, {tiles - 1}), t -> struct(least(tile, t) as a, greatest(tile, t) as b))")).alias("pair"), "tile").select("pair.*", "tile", "item_id", "cells")
-
-    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        a, b = key
-        side = {t: rows[rows.tile == t].sort_values("item_id") for t in {a, b}}
-        x, y = side[a], side[b]
-        if not len(x) or not len(y):
-            return pd.DataFrame({"p": [], "q": [], "r": [], "overlap": []}).astype({"p": "int64", "q": "int64", "r": "float64", "overlap": "int64"})
-        periods = np.unique([c["period"] for own in rows.cells for c in own])
-        dense = {t: _dense(side[t].cells, periods) for t in side}
-        r, n = masked_correlation(dense[a], dense[b])
-        p, q = x.item_id.to_numpy(), y.item_id.to_numpy()
+def _tile_pairs(series: DataFrame, tile: int, block: str | None) -> DataFrame:
+    """(block, a, b, tile, item_id, periods, values): each item with every tile of its block, for the pairs of tiles a <= b."""
+    source = _blocked(series, block)
+    packed = source.groupBy("block", "item_id").agg(F.sort_array(F.collect_list(F.struct("period", "value"))).alias("cells"))
+    tiles = packed.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / tile).cast("int").alias("tiles"))
+    rows = packed.join(tiles, "block").withColumn("tile", F.pmod(F.xxhash64("item_id"), F.col("tiles")).cast("int"))
+    pairs = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.struct(F.least("tile", t).alias("a"), F.greatest("tile", t).alias("b")))
+    return rows.select("block", F.explode(pairs).alias("pair"), "tile", "item_id", F.col("cells.period").alias("periods"), F.col("cells.value").alias("values")).select("block", "pair.*", "tile", "item_id", "periods", "values")
+
+
+def _tile_correlation(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Items of tile a and of tile b, their correlations and common periods (rows of one pair of tiles)."""
+    a, b = rows.a.iloc[0], rows.b.iloc[0]
+    side = {t: rows[rows.tile == t].sort_values("item_id") for t in {a, b}}
+    periods = np.unique(np.concatenate(rows.periods.to_numpy()))
+    dense = {t: _dense(own, periods) for t, own in side.items()}
+    r, n = masked_correlation(dense[a], dense[b])
+    return side[a].item_id.to_numpy(), side[b].item_id.to_numpy(), r, n
+
+
+def pair_blocks(series: DataFrame, tile: int = 512, min_overlap: int = 3, kind: str = "pearson", block: str | None = None) -> DataFrame:
+    """Pearson, or Spearman with series-wide ranks, by tiles of a block's items: every pair of tiles is one task with masked matrix products. (p, q, r, overlap)"""
+    left = _tile_pairs(ranked(series, block) if kind == "spearman" else series, tile, block)
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        p, q, r, n = _tile_correlation(rows)
         i, j = np.nonzero(n >= min_overlap)
-        keep = p[i] < q[j] if a == b else np.ones(len(i), bool)
-        i, j = i[keep], j[keep]
+        if rows.a.iloc[0] == rows.b.iloc[0]:
+            keep = p[i] < q[j]
+            i, j = i[keep], j[keep]
         return pd.DataFrame({"p": np.minimum(p[i], q[j]), "q": np.maximum(p[i], q[j]), "r": r[i, j], "overlap": n[i, j].astype(np.int64)})
 
-    return left.groupBy("a", "b").applyInPandas(run, "p long, q long, r double, overlap long").withColumn("r", F.nanvl("r", F.lit(None).cast("double")))
+    return left.groupBy("block", "a", "b").applyInPandas(run, "p long, q long, r double, overlap long").withColumn("r", F.nanvl("r", F.lit(None).cast("double")))
+
+
+def distance_tiles(series: DataFrame, block: str, tile: int = 512, min_overlap: int = 3, kind: str = "spearman") -> DataFrame:
+    """(block, p, q, d): 1 - correlation of the items p with the items q of a pair of tiles as packed 32-bit floats, NaN where the overlap is too small."""
+    left = _tile_pairs(ranked(series, block) if kind == "spearman" else series, tile, block)
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        p, q, r, n = _tile_correlation(rows)
+        return pd.DataFrame({"block": [rows.block.iloc[0]], "p": [p], "q": [q], "d": [np.where(n >= min_overlap, 1 - r, np.nan).astype(np.float32).tobytes()]})
+
+    return left.withColumn("block", F.col("block").cast("string")).groupBy("block", "a", "b").applyInPandas(run, "block string, p array<long>, q array<long>, d binary")
+
+
+def ranked(series: DataFrame, block: str | None = None) -> DataFrame:
+    """Series-wide mid ranks, with the block's column kept."""
+    found = mid_ranks(series)
+    return found if block is None else found.join(series.select("item_id", block).distinct(), "item_id")
 
 
-def _dense(cells, periods: np.ndarray) -> np.ndarray:
-    out = np.full((len(cells), len(periods)), np.nan)
-    for i, own in enumerate(cells):
-        out[i, np.searchsorted(periods, [c["period"] for c in own])] = [c["value"] for c in own]
+def _dense(rows: pd.DataFrame, periods: np.ndarray) -> np.ndarray:
+    out = np.full((len(rows), len(periods)), np.nan)
+    for i, (own, values) in enumerate(zip(rows.periods, rows["values"], strict=True)):
+        out[i, np.searchsorted(periods, own)] = values
     return out
 
 
@@ -115,7 +140,9 @@ def to_distance(sim: DataFrame, kind: str = "one_minus", min_overlap: int = 3, n
 
 
 def symmetric(distance: DataFrame) -> DataFrame:
-    return distance.select("p", "q", "d").unionByName(distance.select(F.col("q").alias("p"), F.col("p").alias("q"), "d"))
+    """Both orders of each pair, from one pass over the pairs."""
+    p, q, d = F.col("p"), F.col("q"), F.col("d")
+    return distance.select(F.inline(F.array(F.struct(p.alias("p"), q.alias("q"), d.alias("d")), F.struct(q.alias("p"), p.alias("q"), d.alias("d")))))
 
 
 def euclid(scores: DataFrame, item: str = "item_id", vector: str = "t", block: str | None = None) -> DataFrame:

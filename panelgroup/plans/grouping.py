@@ -10,19 +10,36 @@ from pyspark.sql import functions as F
 from ..functions import grouping as g
 from .steps import unit
 
-#: Items whose dense distances one task may hold: 4 bytes each, so 1.6 GB at most.
-BLOCK_ITEMS = 20_000
-METHODS = ("relocate", "twin", "kmedoids", "pam", "kernel", "spectral", "random", "initial")
+#: Items of a block: its matrix has 4 bytes for a pair, 0.9 GB at most, and the tiles that it comes from hold half of that again.
+BLOCK_ITEMS = 15_000
+METHODS = ("relocate", "twin", "kmedoids", "pam", "kernighan_lin", "kernel", "kernel_repaired", "spectral", "random", "initial")
 
 
 def block_distance(items: np.ndarray, p: np.ndarray, q: np.ndarray, d: np.ndarray, na: float = 1.0) -> np.ndarray:
-    out = np.full((len(items), len(items)), na)
+    """Dense 32-bit distances from pairs; pairs that are absent are na apart."""
+    out = np.full((len(items), len(items)), na, np.float32)
     np.fill_diagonal(out, 0.0)
     i, j = np.searchsorted(items, p), np.searchsorted(items, q)
     out[i, j] = out[j, i] = d
     return out
 
 
+def from_tiles(rows: pd.DataFrame, na: float = 1.0) -> tuple[np.ndarray, np.ndarray]:
+    """(items, dense 32-bit distances) of a block from its tiles, each written in place."""
+    items = np.unique(np.concatenate([*rows.p, *rows.q]))
+    if len(items) > BLOCK_ITEMS:
+        raise ValueError(f"block {rows.block.iloc[0]} has {len(items)} items")
+    out = np.empty((len(items), len(items)), np.float32)
+    for p, q, raw in zip(rows.p, rows.q, rows.d, strict=True):
+        i, j = np.searchsorted(items, p), np.searchsorted(items, q)
+        d = np.frombuffer(raw, np.float32).reshape(len(p), len(q))
+        d = np.where(np.isnan(d), np.float32(na), d)
+        out[np.ix_(i, j)] = d
+        out[np.ix_(j, i)] = d.T
+    np.fill_diagonal(out, 0.0)
+    return items, out
+
+
 def run_method(method: str, d: np.ndarray, counts: np.ndarray, spec: g.GroupingSpec, start: np.ndarray | None = None) -> g.Result:
     """All methods from the same start: far-apart medoids filled in phases, unless one is given."""
     if start is None:
@@ -38,8 +55,15 @@ def run_method(method: str, d: np.ndarray, counts: np.ndarray, spec: g.GroupingS
     if method == "pam":
         medoids, best, trace = g.pam(d, [int(m) for m in g.medoids_of(d, label, spec.k) if m >= 0])
         return g.Result(g.one_hot(best, spec.k), [g.cost(d, start), *trace], len(trace))
-    if method == "kernel":
+    if method == "kernighan_lin":
+        best, trace = g.bisections(d, spec.k)
+        return g.Result(g.one_hot(best, spec.k), [g.cost(d, start), *trace], len(trace))
+    if method in ("kernel", "kernel_repaired"):
         best, it = g.kernel_kmeans(np.clip(1 - d / 2, 0, 1), label, spec.k)
+        if method == "kernel_repaired":
+            best = g.repair_sizes(d, best, spec.low, spec.high)
+            k = int(best.max()) + 1
+            return g.Result(g.one_hot(best, k), [g.cost(d, start), g.cost(d, g.one_hot(best, k))], it)
         return g.Result(g.one_hot(best, spec.k), [g.cost(d, start), g.cost(d, g.one_hot(best, spec.k))], it)
     if method == "spectral":
         best = g.spectral(np.clip(1 - d / 2, 0, 1), spec.k, spec.seed)
@@ -47,40 +71,45 @@ def run_method(method: str, d: np.ndarray, counts: np.ndarray, spec: g.GroupingS
     return g.Result(start, [g.cost(d, start)], 0)
 
 
-def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec, *, methods: tuple[str, ...] = ("relocate",), seeds: tuple[int, ...] = (1,), gaps: tuple[float, ...] = (0,), items_per_group: int | None = None) -> DataFrame:
-    """Groups of every block, in one task per block and run; distance (block, p, q, d), series (block, item_id, period) for quality.
+def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec, *, methods: tuple[str, ...] = ("relocate",), seeds: tuple[int, ...] = (1,), gaps: tuple[float, ...] = (0,), items_per_group: int | None = None, trials: int = 1) -> DataFrame:
+    """Groups of every block, in one task per block; distance (block, p, q, d): pairs of items, or tiles of similarity.distance_tiles();
+    series (block, item_id, period) for quality.
 
     Returns (block, method, seed, gap, item_id, group_id, moves, trace array<double>). A block over BLOCK_ITEMS items is refused: use batched().
-    With items_per_group, k follows the block's size.
+    With items_per_group, k follows the block's size. With trials, a seeded run starts so many times, from `trials` seeds of its own, and the best result counts.
     """
-    runs = distance.sparkSession.createDataFrame([(m, s, float(x)) for m in methods for s in (seeds if m in ("relocate", "random") else seeds[:1]) for x in (gaps if m == "relocate" else gaps[:1])], "method string, seed int, gap double")
-    pairs = distance.groupBy("block").agg(F.collect_list(F.struct("p", "q", "d")).alias("pairs"))
-    if series is not None:
-        slots = series.groupBy("block", "item_id", (F.col("period") % spec.cycle).alias("slot")).agg(F.count(F.lit(1)).alias("n"))
-        pairs = pairs.join(slots.groupBy("block").agg(F.collect_list(F.struct("item_id", "slot", "n")).alias("slots")), "block", "left")
-    else:
-        pairs = pairs.withColumn("slots", F.lit(None).cast("array<struct<item_id:long,slot:int,n:long>>"))
-    todo = pairs.crossJoin(F.broadcast(runs))
-
-    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        row = rows.iloc[0]
-        p, q, d = (np.array([x[c] for x in row.pairs]) for c in "pqd")
-        items = np.unique(np.concatenate((p, q)))
-        if len(items) > BLOCK_ITEMS:
-            raise ValueError(f"block {key[0]} has {len(items)} items")
-        dense = block_distance(items, p, q, d)
+    runs = [(m, s, float(x)) for m in methods for s in (seeds if m in ("relocate", "random") else seeds[:1]) for x in (gaps if m == "relocate" else gaps[:1])]
+    tiled = dict(distance.dtypes)["d"] == "binary"
+
+    def solve(rows: pd.DataFrame, slots: pd.DataFrame) -> pd.DataFrame:
+        if not len(rows):
+            return pd.DataFrame({c: [] for c in ("block", "method", "seed", "gap", "item_id", "group_id", "moves", "trace")})
+        if tiled:
+            items, dense = from_tiles(rows)
+        else:
+            items = np.unique(np.concatenate((rows.p, rows.q)))
+            if len(items) > BLOCK_ITEMS:
+                raise ValueError(f"block {rows.block.iloc[0]} has {len(items)} items")
+            dense = block_distance(items, rows.p.to_numpy(), rows.q.to_numpy(), rows.d.to_numpy())
         counts = np.zeros((len(items), spec.cycle), np.int64)
-        for x in row.slots if row.slots is not None else ():
-            at = np.searchsorted(items, x["item_id"])
-            if at < len(items) and items[at] == x["item_id"]:
-                counts[at, x["slot"]] = x["n"]
-        own = g.with_options(spec, seed=int(row.seed), gap=float(row.gap), k=spec.k if items_per_group is None else max(2, len(items) // items_per_group))
-        done = run_method(row.method, dense, counts, own)
-        i, c = np.nonzero(done.member)
-        n = len(i)
-        return pd.DataFrame({"block": [str(key[0])] * n, "method": [row.method] * n, "seed": [int(row.seed)] * n, "gap": [float(row.gap)] * n, "item_id": items[i], "group_id": c, "moves": [done.moves] * n, "trace": [done.trace] * n})
-
-    return todo.groupBy("block", "method", "seed", "gap").applyInPandas(run, "block string, method string, seed int, gap double, item_id long, group_id int, moves long, trace array<double>")
+        own = slots[np.isin(slots.item_id, items)]
+        counts[np.searchsorted(items, own.item_id), own.slot.to_numpy(int)] = own.n
+        out = []
+        for method, seed, gap in runs:
+            k = spec.k if items_per_group is None else max(2, len(items) // items_per_group)
+            tried = [run_method(method, dense, counts, g.with_options(spec, seed=s, gap=gap, k=k)) for s in (range(seed * trials, (seed + 1) * trials) if trials > 1 else (seed,))]
+            done = min(tried, key=lambda r: g.cost(dense, r.member))
+            i, c = np.nonzero(done.member)
+            n = len(i)
+            out.append(pd.DataFrame({"block": [str(rows.block.iloc[0])] * n, "method": [method] * n, "seed": [seed] * n, "gap": [gap] * n, "item_id": items[i], "group_id": c, "moves": [done.moves] * n, "trace": [done.trace] * n}))
+        return pd.concat(out)
+
+    schema = "block string, method string, seed int, gap double, item_id long, group_id int, moves long, trace array<double>"
+    if series is None:
+        none = pd.DataFrame({"item_id": np.zeros(0, np.int64), "slot": np.zeros(0, np.int64), "n": np.zeros(0, np.int64)})
+        return distance.groupBy("block").applyInPandas(lambda rows: solve(rows, none), schema)
+    slots = series.select(F.col("block").cast("string").alias("block"), "item_id", (F.col("period") % spec.cycle).alias("slot")).groupBy("block", "item_id", "slot").agg(F.count(F.lit(1)).alias("n"))
+    return distance.withColumn("block", F.col("block").cast("string")).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(solve, schema)
 
 
 def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds: int = 60, per_round: int | None = None, seed: int = 1, tol: float = 1e-6) -> tuple[DataFrame, list[tuple[int, float, int]]]:

@@ -43,9 +43,10 @@ def weights(distance: DataFrame, membership: DataFrame, series: DataFrame, low:
     sums = item_group_sums(distance, membership)
     sizes = membership.groupBy("group_id").agg(F.count(F.lit(1)).alias("n"))
     own = sums.join(membership.select("item_id", F.col("group_id").alias("old_group")), "item_id")
-    best = own.where("group_id <> old_group").groupBy("item_id", "old_group").agg(F.min(F.struct(F.round("total", 9).alias("t"), "group_id")).alias("b"))
-    here = own.where("group_id = old_group").select("item_id", "old_group", F.col("total").alias("t_old"))
-    rows = best.join(here, ["item_id", "old_group"]).select("item_id", "old_group", F.col("b.group_id").alias("new_group"), (F.col("t_old") - F.col("b.t")).alias("gain"))
+    # one pass over the sums: the best other group, and the own one
+    other, here = F.col("group_id") != F.col("old_group"), F.col("group_id") == F.col("old_group")
+    best = own.groupBy("item_id", "old_group").agg(F.min(F.when(other, F.struct(F.round("total", 9).alias("t"), "group_id"))).alias("b"), F.max(F.when(here, F.col("total"))).alias("t_old")).where("b is not null and t_old is not null")
+    rows = best.select("item_id", "old_group", F.col("b.group_id").alias("new_group"), (F.col("t_old") - F.col("b.t")).alias("gain"))
     rows = rows.join(sizes.select(F.col("group_id").alias("old_group"), F.col("n").alias("n_old")), "old_group").join(sizes.select(F.col("group_id").alias("new_group"), F.col("n").alias("n_new")), "new_group")
     ok = (F.col("n_old") > low) & (F.col("n_new") < high) & (F.col("gain") > 0)
     if need > 0:
@@ -143,10 +144,14 @@ def swap_gains(distance: DataFrame, halves: DataFrame) -> DataFrame:
 
 def kernel_step(affinity: DataFrame, membership: DataFrame, shift: float = 0.0) -> DataFrame:
     """(item_id, group_id): one step of weighted kernel k-means for the normalised cut; affinity (p, q, a) holds p < q, and each item is 1 to itself."""
+    from ..sources.scratch import checkpointed
+
     items = membership.select("item_id")
-    both = affinity.select("p", "q", "a").unionByName(affinity.select(F.col("q").alias("p"), F.col("p").alias("q"), "a")).unionByName(items.select(F.col("item_id").alias("p"), F.col("item_id").alias("q"), F.lit(1.0).alias("a")))
-    degree = both.groupBy("p").agg(F.sum("a").alias("w"))
-    to = both.join(membership.select(F.col("item_id").alias("q"), "group_id"), "q").groupBy("p", "group_id").agg(F.sum("a").alias("to"))
+    own = items.select(F.col("item_id").alias("p"), F.col("item_id").alias("q"), F.lit(1.0).alias("d"))
+    both = symmetric(affinity.select("p", "q", F.col("a").alias("d"))).unionByName(own)
+    # items x groups, read three times below
+    to = checkpointed(both.join(membership.select(F.col("item_id").alias("q"), "group_id"), "q").groupBy("p", "group_id").agg(F.sum("d").alias("to")))
+    degree = to.groupBy("p").agg(F.sum("to").alias("w"))
     size = membership.join(degree, F.col("item_id") == F.col("p")).groupBy("group_id").agg(F.sum("w").alias("size"))
     inner = to.join(membership.select(F.col("item_id").alias("p"), "group_id"), ["p", "group_id"]).groupBy("group_id").agg(F.sum("to").alias("inner"))
     groups = size.join(inner, "group_id")

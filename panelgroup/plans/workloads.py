@@ -34,12 +34,9 @@ def categories(spark: SparkSession, sf: str, n: int = 4) -> DataFrame:
     return part.join(F.broadcast(top), "p_type").select(F.col("p_partkey").alias("item_id"), F.col("p_type").alias("block"))
 
 
-def block_distances(spark: SparkSession, sf: str, series: DataFrame, blocks: DataFrame, kind: str = "spearman", min_overlap: int = 6) -> DataFrame:
-    """(block, p, q, d) for pairs of one block: ranked series, one equi-join on (block, period)."""
-    ranked = se.mid_ranks(series) if kind == "spearman" else series
-    sim = si.pearson(ranked.join(blocks, "item_id"), "block", min_overlap)
-    first = blocks.withColumnRenamed("item_id", "p")
-    return si.to_distance(sim, min_overlap=min_overlap).join(first, "p").select("block", "p", "q", "d")
+def block_tiles(series: DataFrame, blocks: DataFrame, kind: str = "spearman", min_overlap: int = 6) -> DataFrame:
+    """Distances within each block as packed tiles."""
+    return si.distance_tiles(series.join(blocks, "item_id"), "block", min_overlap=min_overlap, kind=kind)
 
 
 def curves(spark: SparkSession, sf: str, noun: str = "ring", items: int = 12) -> DataFrame:
@@ -119,7 +116,7 @@ def convergence(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("re
     blocks = categories(spark, sf, n_categories)
     series = view(spark, sf, name)
     spec = g.GroupingSpec(k=0, low=5, high=60, explore=explore, lam=0.5)
-    runs = gr.by_block(block_distances(spark, sf, series, blocks), series.join(blocks, "item_id"), spec, methods=methods, seeds=seeds, gaps=gaps, items_per_group=per_group)
+    runs = gr.by_block(block_tiles(series, blocks), series.join(blocks, "item_id"), spec, methods=methods, seeds=seeds, gaps=gaps, items_per_group=per_group)
     sizes = runs.groupBy("block", "method", "seed", "gap", "group_id").agg(F.count(F.lit(1)).alias("n"), F.first("trace").alias("trace"), F.first("moves").alias("moves"))
     return sizes.groupBy("block", "method", "seed", "gap").agg(F.first(F.element_at("trace", 1)).alias("start"), F.first(F.element_at("trace", -1)).alias("final"), F.first("moves").alias("moves"), F.max("n").alias("largest"), F.min("n").alias("smallest"), F.first("trace").alias("trace"))
 
@@ -129,7 +126,7 @@ def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = (
     blocks = categories(spark, sf, n_categories)
     train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
     spec = g.GroupingSpec(k=0, low=5, high=60, lam=0.5)
-    runs = gr.by_block(block_distances(spark, sf, train, blocks), train.join(blocks, "item_id"), spec, methods=methods, items_per_group=25).persist()
+    runs = gr.by_block(block_tiles(train, blocks), train.join(blocks, "item_id"), spec, methods=methods, items_per_group=25).persist()
     out = None
     for m in methods:
         membership = runs.where(F.col("method") == m).select("item_id", F.xxhash64("block", "group_id").alias("group_id"))
@@ -144,7 +141,7 @@ def item_errors(spark: SparkSession, sf: str, method: str = "relocate", name: st
     """Log-binned item errors of one grouping method."""
     blocks = categories(spark, sf)
     train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
-    runs = gr.by_block(block_distances(spark, sf, train, blocks), None, g.GroupingSpec(k=0, low=5, high=60, lam=0.5), methods=(method,), items_per_group=25)
+    runs = gr.by_block(block_tiles(train, blocks), None, g.GroupingSpec(k=0, low=5, high=60, lam=0.5), methods=(method,), items_per_group=25)
     membership = runs.select("item_id", F.xxhash64("block", "group_id").alias("group_id"))
     return ac.error_histogram(ac.item_error(fo.run(train, membership, cut, h), actual))
 
@@ -189,8 +186,7 @@ def choose_k(spark: SparkSession, sf: str, ks: tuple[int, ...] = (1, 2, 4, 8)) -
 def initial_ablation(spark: SparkSession, sf: str) -> DataFrame:
     """Moves and final cost from far-apart medoids against a random start."""
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        items = np.unique(np.concatenate((rows.p, rows.q)))
-        d = gr.block_distance(items, rows.p.to_numpy(), rows.q.to_numpy(), rows.d.to_numpy())
+        items, d = gr.from_tiles(rows)
         counts = np.zeros((len(items), 12), np.int64)
         out = []
         for seed in (1, 2, 3):
@@ -200,7 +196,7 @@ def initial_ablation(spark: SparkSession, sf: str) -> DataFrame:
                 out.append((name, seed, done.moves, g.cost(d, start), g.cost(d, done.member)))
         return pd.DataFrame(out, columns=["start", "seed", "moves", "cost_start", "cost_final"])
 
-    return block_distances(spark, sf, view(spark, sf, "planted"), categories(spark, sf, 1)).groupBy("block").applyInPandas(run, "start string, seed int, moves long, cost_start double, cost_final double")
+    return block_tiles(view(spark, sf, "planted"), categories(spark, sf, 1)).groupBy("block").applyInPandas(run, "start string, seed int, moves long, cost_start double, cost_final double")
 
 
 def outlier_study(spark: SparkSession, sf: str) -> DataFrame:

@@ -93,7 +93,7 @@ def sm(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def sim(spark: SparkSession, sf: str) -> DataFrame:
-    return si.pearson(sm(spark, sf))
+    return si.pair_blocks(sm(spark, sf))
 
 
 def dist(spark: SparkSession, sf: str) -> DataFrame:

@@ -526,7 +526,7 @@ def _(spark, sf):
 
 
 @query("pam_swap_gains", """, t AS (SELECT p, q, d FROM dist), tb AS (SELECT * FROM t UNION ALL SELECT q, p, d FROM t), it AS (SELECT DISTINCT p AS i FROM tb), tz AS (SELECT p, q, d FROM tb UNION ALL SELECT i, i, 0 FROM it),
- tr AS (SELECT g.g AS group_id, it.i AS candidate FROM (SELECT unnest(range(0, 3)) AS g) g, it WHERE it.i > 3), st AS (SELECT group_id, candidate, s.s AS slot, CASE WHEN s.s = group_id THEN candidate ELSE s.s + 1 END AS m FROM tr, (SELECT unnest(range(0, 3)) AS s) s),
+ tr AS (SELECT g.g AS group_id, it.i AS candidate FROM (SELECT unnest(range(0, 3)) AS g) g, it WHERE it.i NOT IN (1, 2, 3)), st AS (SELECT group_id, candidate, s.s AS slot, CASE WHEN s.s = group_id THEN candidate ELSE s.s + 1 END AS m FROM tr, (SELECT unnest(range(0, 3)) AS s) s),
  nr AS (SELECT group_id, candidate, p AS item_id, first(slot ORDER BY round(d, 9), slot) AS slot FROM st JOIN tz ON q = m GROUP BY 1, 2, 3)
  SELECT CAST(a.group_id AS INT) AS group_id, a.candidate, round(2 * sum(d), 6) AS cost FROM nr a JOIN nr b ON a.group_id = b.group_id AND a.candidate = b.candidate AND a.slot = b.slot AND a.item_id < b.item_id JOIN t ON t.p = a.item_id AND t.q = b.item_id GROUP BY 1, 2""", "dist")
 def _(spark, sf):
