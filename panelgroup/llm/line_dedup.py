@@ -177,8 +177,14 @@ def _live(rows: DataFrame) -> DataFrame:
     return rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.max("own").alias("any")).where("n > 1 and any").select("key", "n")
 
 
-def shared_lines(docs: DataFrame, occ: DataFrame, threshold: int) -> DataFrame:
-    """(key, own, n, text) of lines that share a key with another line."""
+def first_places(occ: DataFrame) -> DataFrame:
+    """(line, n occurrences, first: place of the first one) of each distinct line."""
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "line_no")  # a null id sorts last
+    return occ.groupBy("line").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first"))
+
+
+def shared_lines(docs: DataFrame, distinct: DataFrame, threshold: int) -> DataFrame:
+    """(key, own, n, text) of lines that share a key with another line; distinct: first_places()."""
     lines = materialize(line_keys(docs, threshold))
     entry = lambda c, own: F.transform(c, lambda k: F.struct(k.alias("key"), F.lit(own).alias("own")))
     keys = lines.select("line", F.inline(F.concat(entry("own", True), entry("probes", False))))
@@ -186,8 +192,7 @@ def shared_lines(docs: DataFrame, occ: DataFrame, threshold: int) -> DataFrame:
     discard(lines)
     wanted = live.select("line").distinct()
     # each such line is fetched from its first place
-    places_of = occ.join(wanted, "line").groupBy("line").agg(F.min(F.struct("doc_id", "line_no")).alias("at"))
-    by_doc = places_of.groupBy("at.doc_id").agg(F.collect_set("at.line_no").alias("numbers"))
+    by_doc = distinct.join(wanted, "line").groupBy("first.doc_id").agg(F.collect_set("first.line_no").alias("numbers"))
     joined = docs.select("doc_id", text_bytes().alias("text")).alias("d").join(by_doc.alias("p"), F.col("d.doc_id").eqNullSafe(F.col("p.doc_id"))).select("text", "numbers")
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -304,10 +309,10 @@ def _join_groups(threshold: int):
     return run
 
 
-def near_links(docs: DataFrame, occ: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
+def near_links(docs: DataFrame, distinct: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
     """(a, b): all pairs of different lines within the edits that their length allows."""
     none = lambda kind: F.lit(None).cast(kind)
-    rows = materialize(shared_lines(docs, occ, threshold).select("key", "own", "n", "line", "text", none("string").alias("rest"), none("int").alias("base"), none("int").alias("t"), none("long").alias("before")))
+    rows = materialize(shared_lines(docs, distinct, threshold).select("key", "own", "n", "line", "text", none("string").alias("rest"), none("int").alias("base"), none("int").alias("t"), none("long").alias("before")))
     # parts that a round didn't halve are lines close to each other, which a task spans quickly
     close = (F.col("n") <= TIGHT_MOST) & (2 * F.col("n") > F.col("before"))
     fits = (F.col("n") <= group_most) | F.coalesce((F.col("base") <= F.col("t")) | close, F.lit(False))
@@ -325,9 +330,8 @@ def near_links(docs: DataFrame, occ: DataFrame, threshold: int = MOST, group_mos
 def classified(docs: DataFrame, threshold: int = MOST, group_most: int = GROUP_MOST) -> DataFrame:
     """Occurrences of lines whose class has several: doc_id, line_no, line, line_class, near (the class has different lines), goes."""
     occ = materialize(occurrences(docs))
-    links = near_links(docs, occ, threshold, group_most)
-    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "line_no")  # a null id sorts last
-    lines = occ.groupBy("line").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first"))
+    lines = materialize(first_places(occ))
+    links = near_links(docs, lines, threshold, group_most)
     named = lines.join(components(links).withColumnRenamed("node", "line"), "line", "left").select("line", "n", "first", F.coalesce("component", "line").alias("line_class"), F.col("component").isNotNull().alias("near"))
     several = named.groupBy("line_class").agg(F.sum("n").alias("all"), F.min("first").alias("first")).where("all > 1")
     verdict = materialize(named.select("line", "n", "line_class", "near").join(several.select("line_class", "first"), "line_class"))
