@@ -13,7 +13,10 @@ import numpy as np
 
 @dataclass(frozen=True)
 class GroupingSpec:
-    """k groups of low..high items; need: least f; lam: charge for an extra membership; gap: rounds an item rests after a move (int, or share of n)."""
+    """k groups of low..high items; need: least f; lam: charge for an extra membership; gap: rounds an item rests after a move (int, or share of n).
+
+    pair_moves: exchange two items where no single move gains any more; audit: check every rule after every move.
+    """
 
     k: int
     low: int = 1
@@ -30,6 +33,8 @@ class GroupingSpec:
     seed: int = 1
     cycle: int = 12
     trace_every: int = 1
+    pair_moves: bool = False
+    audit: bool = False
 
 
 @dataclass
@@ -37,6 +42,7 @@ class Result:
     member: np.ndarray
     trace: list[float] = field(default_factory=list)
     moves: int = 0
+    broken: int = 0  # moves after which a rule did not hold (counted with audit)
 
 
 def uniform(seed: int, *parts) -> float:
@@ -198,6 +204,30 @@ class _State:
             self.slots[b] += self.counts[i]
 
 
+    def holds(self) -> bool:
+        spec = self.spec
+        sizes = self.member.sum(0)
+        return bool((sizes == self.sizes).all() and (sizes >= spec.low).all() and (sizes <= spec.high).all() and self.member.any(1).all() and (spec.need <= 0 or min_quality(self.counts, self.member).min() >= spec.need))
+
+    def exchange(self) -> tuple[int, int, int, int] | None:
+        """The exchange of two items of different groups (i, j, group of i, group of j) that gains most and keeps the quality; items in one group only."""
+        n, one = len(self.d), self.member.sum(1) == 1
+        own = self.member.argmax(1)
+        here = self.sums[np.arange(n), own]
+        away = self.sums[:, own]  # of i to the group of j
+        gain = here[:, None] - away + here[None] - away.T + 2 * np.asarray(self.d, float)
+        gain[(own[:, None] == own[None]) | ~one[:, None] | ~one[None]] = -np.inf
+        for at in np.argsort(-gain, axis=None, kind="stable")[: 4 * n]:
+            i, j = int(at) // n, int(at) % n
+            if gain[i, j] <= 1e-9:
+                return None
+            a, b = int(own[i]), int(own[j])
+            change = self.counts[j] - self.counts[i]
+            if self.spec.need <= 0 or min((self.slots[a] + change).min(), (self.slots[b] - change).min()) >= self.spec.need:
+                return i, j, a, b
+        return None
+
+
 def _sources(member: np.ndarray, rng: np.random.Generator) -> np.ndarray:
     """One of each item's groups, drawn anew: an item in one group has no choice."""
     single = member.argmax(1)
@@ -228,6 +258,13 @@ def relocate(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Groupi
         cool = np.maximum(cool - 1, 0)
         if total <= 1e-12:
             if not frozen.any() or weight.sum() <= 1e-12:
+                if spec.pair_moves and (pair := state.exchange()):
+                    i, j, a, b = pair
+                    state.move(i, a, b)
+                    state.move(j, b, a)
+                    out.moves += 1
+                    out.trace.append(state.cost + charge())
+                    continue
                 break
             continue
         if spec.explore and rng.random() < spec.explore:
@@ -240,6 +277,8 @@ def relocate(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: Groupi
         state.move(i, int(source[i]), int(target[i]))
         cool[i] = rest
         out.moves += 1
+        if spec.audit:
+            out.broken += not state.holds()
         if out.moves % spec.trace_every == 0:
             out.trace.append(state.cost + charge())
         if it % spec.window == 0:
@@ -318,23 +357,32 @@ def one_hot(label: np.ndarray, k: int) -> np.ndarray:
 
 
 def pam(d: np.ndarray, medoids: list[int], max_iter: int = 50) -> tuple[list[int], np.ndarray, list[float]]:
-    """Swaps of a medoid and another item that lower the within-group cost most, until none does."""
+    """Swaps of a medoid and another item that lower the within-group cost most, until none does. All candidates of a slot are measured at once: those
+    nearer to a candidate than to every other medoid leave their group for the candidate's."""
     medoids = list(medoids)
-    k = len(medoids)
+    k, n = len(medoids), len(d)
     label = d[:, medoids].argmin(1)
     trace = [cost(d, one_hot(label, k))]
     for _ in range(max_iter):
         best = (trace[-1] - 1e-9, -1, -1)
         for slot in range(k):
-            for x in range(len(d)):
-                if x not in medoids:
-                    trial = [*medoids[:slot], x, *medoids[slot + 1 :]]
-                    c = cost(d, one_hot(d[:, trial].argmin(1), k))
-                    best = min(best, (c, slot, x))
+            others = [m for i, m in enumerate(medoids) if i != slot]
+            place = np.array([i for i in range(k) if i != slot], np.int64)
+            if others:
+                own = d[:, others].argmin(1)
+                near, inside = d[np.arange(n), np.array(others)[own]], np.where(own[:, None] == own[None], d, 0.0)
+                joins = ((d < near[:, None]) | ((d == near[:, None]) & (slot < place[own])[:, None])).astype(float)
+            else:
+                inside, joins = np.zeros_like(d), np.ones((n, n))
+            rest = inside.sum(1)
+            total = rest.sum() - 2 * rest @ joins + (joins * ((inside + d) @ joins)).sum(0)
+            total[medoids] = np.inf
+            x = int(total.argmin())
+            best = min(best, (float(total[x]), slot, x))
         if best[1] < 0:
             break
         medoids[best[1]] = best[2]
-        trace.append(best[0])
+        trace.append(cost(d, one_hot(d[:, medoids].argmin(1), k)))
     return medoids, d[:, medoids].argmin(1), trace
 
 

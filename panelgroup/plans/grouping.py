@@ -53,7 +53,7 @@ def run_method(method: str, d: np.ndarray, counts: np.ndarray, spec: g.GroupingS
         best, trace = g.kmedoids(d, label, spec.k)
         return g.Result(g.one_hot(best, spec.k), [g.cost(d, start), *[c for _, c in trace]], len(trace))
     if method == "pam":
-        medoids, best, trace = g.pam(d, [int(m) for m in g.medoids_of(d, label, spec.k) if m >= 0])
+        medoids, best, trace = g.pam(np.asarray(d, float), [int(m) for m in g.medoids_of(d, label, spec.k) if m >= 0])
         return g.Result(g.one_hot(best, spec.k), [g.cost(d, start), *trace], len(trace))
     if method == "kernighan_lin":
         best, trace = g.bisections(d, spec.k)

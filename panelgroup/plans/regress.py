@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import regression
+from ..functions.factors import coefficients
 from .embedding import MOST_TOKENS, project, symmetric_from
 
 
@@ -71,19 +72,6 @@ class Moments:
         return sum(self.s[f] for f in used) - n * np.outer(mx, mx), sum(self.c[f] for f in used) - n * np.outer(mx, my), mx, my
 
 
-def coefficients(kind: str, s: np.ndarray, c: np.ndarray, *, components: int = 5, alpha: float = 1.0) -> np.ndarray:
-    if kind == "pls":
-        path = regression.pls(s, c, components)
-        return path[-1] if path else np.zeros_like(c)
-    if kind == "pcr":
-        return regression.pcr(s, c, components)
-    if kind == "ridge":
-        return regression.ridge(s, c, alpha)
-    if kind == "lasso":
-        return regression.lasso(s, c, alpha)
-    return regression.ols(s, c)
-
-
 def fit(kind: str, moments: Moments, left_out: int | None = None, **options) -> tuple[dict, np.ndarray]:
     """(coefficients per token, intercept)."""
     s, c, mx, my = moments.train(left_out)
@@ -124,5 +112,12 @@ def best_components(curve: list[tuple[str, int, float]], kind: str) -> int:
     return min((e, k) for name, k, e in curve if name == kind)[1]
 
 
+def choose_components(moments: Moments, most: int, kinds: tuple[str, ...] = ("pls", "pcr")) -> list[tuple[str, int, float, bool]]:
+    """(kind, components, error, chosen): the number of components with the least held-out error of each kind."""
+    curve = component_curve(moments, most, kinds)
+    best = {kind: best_components(curve, kind) for kind in kinds}
+    return [(kind, k, e, best[kind] == k) for kind, k, e in curve]
+
+
 def symmetric_tokens(rows: list, tokens: list) -> np.ndarray:
     return symmetric_from(rows, tokens)

@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import factors
 from ..functions import grouping as g
 from ..operators import accuracy as ac
 from ..operators import features as fe
@@ -14,6 +15,7 @@ from ..operators import objective as ob
 from ..operators import series as se
 from ..operators import similarity as si
 from ..sources import tables as tb
+from ..sources.scratch import checkpointed
 from . import embedding as em
 from . import forecast as fo
 from . import grouping as gr
@@ -55,46 +57,67 @@ def coherence(spark: SparkSession, sf: str, name: str = "planted") -> DataFrame:
     return sim.join(noun.select(F.col("i").alias("p"), F.col("n").alias("a")), "p").join(noun.select(F.col("i").alias("q"), F.col("n").alias("b")), "q").groupBy((F.col("a") == F.col("b")).alias("same_noun")).agg(F.avg("r").alias("mean_r"), F.count(F.lit(1)).alias("pairs"))
 
 
+def block_features(spark: SparkSession, sf: str, items: DataFrame) -> DataFrame:
+    """(item_id, token, weight): binary features of some parts, weighted over them."""
+    return fe.tfidf(fe.part_tokens(tb.read_table(spark, sf, "part")).join(items.select("item_id"), "item_id", "left_semi"), "binary")
+
+
+def dense_block(series: pd.DataFrame, features: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(ids, values (items, periods) with NaN, features (items, tokens)) of a block's long rows."""
+    ids, periods = np.unique(series.item_id), np.unique(series.period)
+    y = np.full((len(ids), len(periods)), np.nan)
+    y[np.searchsorted(ids, series.item_id), np.searchsorted(periods, series.period)] = series["value"]
+    own = features[np.isin(features.item_id, ids)]
+    token, names = pd.factorize(own.token, sort=True)
+    x = np.zeros((len(ids), len(names)))
+    x[np.searchsorted(ids, own.item_id), token] = own.weight
+    return ids, y, x
+
+
+def by_category(spark: SparkSession, sf: str, series: DataFrame, blocks: DataFrame, min_obs: int = 12) -> tuple[DataFrame, DataFrame]:
+    """Centred series of consistent sellers, (block, item_id, period, value, fold), and their features, (block, item_id, token, weight)."""
+    own = se.center(series.join(blocks.select("item_id"), "item_id", "left_semi"), scale=True)
+    seen = se.consistent_sellers(own, min_obs, min_obs).select("item_id").join(blocks, "item_id")
+    own = own.join(seen, "item_id").join(rg.folds(seen), "item_id").select("block", "item_id", "period", "value", "fold")
+    return own, block_features(spark, sf, blocks).join(seen, "item_id").select("block", "item_id", "token", "weight")
+
+
 def neighbor_study(spark: SparkSession, sf: str, name: str = "planted", *, dims: tuple[int, ...] = (2, 10), kinds: tuple[str, ...] = ("pls",), n_categories: int = 4, folds: int = 10, top: int = 20) -> DataFrame:
     """Overlap of the 20 nearest by predicted scores with the 20 nearest by sales, per category, method and number of dimensions.
 
-    Scores are fitted on the training items of a fold only; held-out sales form nothing but the truth.
+    One task per category and fold, with the category's rows; scores are fitted on the training items of a fold only, held-out sales form nothing but
+    the truth.
     """
-    blocks = categories(spark, sf, n_categories).collect()
-    series = view(spark, sf, name)
-    part = tb.read_table(spark, sf, "part")
-    rows = []
-    for block in sorted({r["block"] for r in blocks}):
-        ids = spark.createDataFrame([(r["item_id"],) for r in blocks if r["block"] == block], "item_id long")
-        own = se.center(series.join(F.broadcast(ids), "item_id"), scale=True).persist()
-        seen = se.history(own).where("n_obs >= 12").select("item_id")
-        own = own.join(seen, "item_id").persist()
-        truth = si.top_k(si.to_distance(si.pearson(own, min_overlap=6), min_overlap=6), top).persist()
-        x = fe.tfidf(fe.part_tokens(part.join(ids, part.p_partkey == ids.item_id).drop("item_id")), "binary").join(seen, "item_id").persist()
-        text = si.top_k(fe.cosine(x).select("p", "q", (F.lit(1.0) - F.col("r")).alias("d")), top)
-        rows.append((block, "text", 0, *_mean(si.overlap(text, truth))))
-        fold = rg.folds(seen, folds)
-        for r in dims:
-            parts: dict[str, DataFrame] = {}
-            for f in range(folds):
-                train = own.join(fold.where(F.col("fold") != f), "item_id").drop("fold")
-                scores = em.ppca(train, r, iters=8)[0]
-                m = rg.Moments(*rg.crossproducts(x, scores))
-                for kind in kinds:
-                    held = rg.predict(x, *rg.fit(kind, m, components=min(8, len(m.tokens)), alpha=1.0 if kind != "lasso" else 0.02)).join(fold.where(F.col("fold") == f).select("item_id"), "item_id").withColumn("held", F.lit(True))
-                    both = held.unionByName(scores.withColumn("held", F.lit(False)))
-                    pairs = both.alias("a").where("a.held").join(both.alias("b"), F.col("a.item_id") != F.col("b.item_id"))
-                    gap = F.aggregate(F.zip_with("a.t", "b.t", lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, v: s + v)
-                    d = pairs.select(F.col("a.item_id").alias("item_id"), F.col("b.item_id").alias("other_id"), F.sqrt(gap).alias("d"))
-                    parts[kind] = d if kind not in parts else parts[kind].unionByName(d)
-            for kind, d in parts.items():
-                from pyspark.sql import Window
-
-                best = d.withColumn("rank", F.row_number().over(Window.partitionBy("item_id").orderBy(F.round("d", 9), "other_id"))).where(F.col("rank") <= top)
-                rows.append((block, kind, r, *_mean(si.overlap(best, truth))))
-        for df in (own, truth, x):
-            df.unpersist()
-    return spark.createDataFrame([(b, k, r, float(m or 0), float(s or 0), int(n)) for b, k, r, m, s, n in rows], "block string, method string, dims int, overlap double, standard_error double, n long")
+    series, features = by_category(spark, sf, view(spark, sf, name), categories(spark, sf, n_categories))
+    out_of = F.explode(F.sequence(F.lit(0), F.lit(folds - 1))).alias("left_out")
+    y, x = series.withColumn("fold", F.col("fold") % folds).select("*", out_of), features.select(F.col("block").alias("in_block"), "item_id", "token", "weight", out_of)
+
+    def run(key: tuple, own: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
+        rows = []
+        if len(own) and (own.fold == key[1]).any():
+            ids, y, x = dense_block(own, known)
+            held = np.isin(ids, own.item_id[own.fold == key[1]])
+            rows = factors.neighbour_fold(ids, y, x, held, si.masked_correlation, dims, kinds, top, 6)
+        return pd.DataFrame([(str(key[0]), *r) for r in rows], columns=["block", "method", "dims", "item_id", "overlap"])
+
+    found = y.groupBy("block", "left_out").cogroup(x.groupBy("in_block", "left_out")).applyInPandas(run, "block string, method string, dims int, item_id long, overlap long")
+    return found.groupBy("block", "method", "dims").agg(F.avg("overlap").alias("overlap"), (F.stddev_samp("overlap") / F.sqrt(F.count("overlap"))).alias("standard_error"), F.count("overlap").alias("n"))
+
+
+def choose_r(spark: SparkSession, sf: str, dims: tuple[int, ...] = (1, 2, 3, 5, 8), n_categories: int = 4, name: str = "planted") -> DataFrame:
+    """(block, r, error, chosen): the number of score dimensions by cross-validation over the md5 folds, one task per category."""
+    series, features = by_category(spark, sf, view(spark, sf, name), categories(spark, sf, n_categories))
+
+    def run(key: tuple, own: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
+        rows = []
+        if len(own):
+            ids, y, x = dense_block(own, known)
+            fold = own.drop_duplicates("item_id").set_index("item_id").fold.reindex(ids).to_numpy()
+            rows = factors.held_out_cells(y, x, fold, dims)
+        best = min(rows, key=lambda r: (r[1], r[0]))[0] if rows else None
+        return pd.DataFrame([(str(key[0]), r, e, r == best) for r, e in rows], columns=["block", "r", "error", "chosen"])
+
+    return series.groupBy("block").cogroup(features.withColumnRenamed("block", "in_block").groupBy("in_block")).applyInPandas(run, "block string, r int, error double, chosen boolean")
 
 
 def _mean(values: DataFrame) -> tuple:
@@ -121,20 +144,27 @@ def convergence(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("re
     return sizes.groupBy("block", "method", "seed", "gap").agg(F.first(F.element_at("trace", 1)).alias("start"), F.first(F.element_at("trace", -1)).alias("final"), F.first("moves").alias("moves"), F.max("n").alias("largest"), F.min("n").alias("smallest"), F.first("trace").alias("trace"))
 
 
-def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "kernel"), model: str = "seasonal", n_categories: int = 4, h: int = 6, name: str = "planted", min_size: int = 3) -> DataFrame:
-    """(method, error, cells, missing, items): grouping learned on the training months only."""
+def forecast_study(spark: SparkSession, sf: str, *, methods: tuple[str, ...] = ("relocate", "kernel"), models: tuple[str, ...] = ("seasonal", "var", "dlm"), views: tuple[str, ...] = ("planted", "raw"), n_categories: int = 4, h: int = 6, min_size: int = 5) -> DataFrame:
+    """(view, block, model, method, error, cells, missing, items, gain): grouping learned on the training months only; groups too small to be
+    modelled are left out; gain is the share of the last method's error that a method saves."""
     blocks = categories(spark, sf, n_categories)
-    train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
-    spec = g.GroupingSpec(k=0, low=5, high=60, lam=0.5)
-    runs = gr.by_block(block_tiles(train, blocks), train.join(blocks, "item_id"), spec, methods=methods, items_per_group=25).persist()
     out = None
-    for m in methods:
-        membership = runs.where(F.col("method") == m).select("item_id", F.xxhash64("block", "group_id").alias("group_id"))
-        kept = fo.modelled_items(membership, train, min_size, 50)
-        f = fo.run(train, kept, cut, h, model)
-        row = ac.aggregate_error(f, actual.join(f.select("item_id").distinct(), "item_id", "left_semi")).crossJoin(F.broadcast(kept.agg(F.countDistinct("item_id").alias("items")))).withColumn("method", F.lit(m))
-        out = row if out is None else out.unionByName(row)
-    return out.select("method", "error", "cells", "missing", "items")
+    for name in views:
+        train, actual, cut = fo.holdout(view(spark, sf, name).join(blocks.select("item_id"), "item_id"), h)
+        runs = checkpointed(gr.by_block(block_tiles(train, blocks), train.join(blocks, "item_id"), g.GroupingSpec(k=0, low=5, high=60, lam=0.5), methods=methods, items_per_group=25).select("block", "method", "item_id", "group_id"))
+        for method in methods:
+            membership = runs.where(F.col("method") == method).select("item_id", F.xxhash64("block", "group_id").alias("group_id"))
+            kept = fo.modelled_items(membership, train, min_size, 50)
+            items = kept.select("item_id").distinct().join(blocks, "item_id").groupBy("block").agg(F.count(F.lit(1)).alias("items"))
+            for model in models:
+                cells = actual.join(kept.select("item_id").distinct(), "item_id", "left_semi").join(fo.run(train, kept, cut, h, model), ["item_id", "step"], "left").join(blocks, "item_id")
+                known = F.col("yhat").isNotNull()
+                row = cells.groupBy("block").agg(F.try_divide(F.sum(F.when(known, F.abs(F.col("yhat") - F.col("y")))), F.sum(F.when(known, F.col("y")))).alias("error"), F.count("yhat").alias("cells"), F.count(F.when(~known, 1)).alias("missing")).join(items, "block")
+                row = row.select(F.lit(name).alias("view"), "block", F.lit(model).alias("model"), F.lit(method).alias("method"), "error", "cells", "missing", "items")
+                out = row if out is None else out.unionByName(row)
+    out = checkpointed(out)
+    against = out.where(F.col("method") == methods[-1]).select("view", "block", "model", F.col("error").alias("base"))
+    return out.join(against, ["view", "block", "model"], "left").withColumn("gain", F.when(F.col("method") != methods[-1], F.try_divide(F.col("base") - F.col("error"), F.col("base")))).drop("base")
 
 
 def item_errors(spark: SparkSession, sf: str, method: str = "relocate", name: str = "planted", h: int = 6) -> DataFrame:
@@ -170,17 +200,45 @@ def scaling(spark: SparkSession, sf: str, smallest: int = 100) -> DataFrame:
     return points(spark, sf).withColumn("block", F.lit(0)).groupBy("block").applyInPandas(run, "n long, moves long, seconds_per_move double")
 
 
-def choose_k(spark: SparkSession, sf: str, ks: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
-    """Objective per useful data for each k, groups found by relocation on the suppliers' months."""
+def choose_k(spark: SparkSession, sf: str, ks: tuple[int, ...] = (1, 2, 4, 8, 16, 32)) -> DataFrame:
+    """Objective per useful data for each k up to the number of items, from one group for all to one for each; groups found by relocation on the
+    suppliers' months."""
     s = tb.supplier_weeks(spark, sf, "month")
-    d = si.to_distance(si.pearson(s)).withColumn("block", F.lit("all"))
+    d = checkpointed(si.to_distance(si.pair_blocks(s)).withColumn("block", F.lit("all")))
     items = s.select("item_id").distinct()
+    n = items.count()
     trials = [(1, items.withColumn("group_id", F.lit(0)))]
     for k in ks:
-        if k > 1:
+        if 1 < k < n:
             runs = gr.by_block(d, None, g.GroupingSpec(k=k, low=1, lam=0.5, max_iter=3000, trace_every=1000))
-            trials.append((k, runs.select("item_id", "group_id")))
-    return ob.choose_k(trials, s, d)
+            trials.append((k, checkpointed(runs.select("item_id", "group_id"))))
+    if n > 1:
+        trials.append((n, items.withColumn("group_id", F.col("item_id").cast("int"))))
+    return ob.choose_k(trials, s, d.drop("block"))
+
+
+def soundness(spark: SparkSession, sf: str, *, seeds: tuple[int, ...] = (1, 2, 3, 4, 5), gaps: tuple[float, ...] = (0, 0.2), need: int = 2, n_categories: int = 4) -> DataFrame:
+    """(block, seed, gap, moves, rises, infeasible): moves after which the cost was higher, or a size, quality or cover rule broken; none is expected."""
+    blocks = categories(spark, sf, n_categories)
+    series = view(spark, sf, "planted")
+    slots = series.join(blocks, "item_id").groupBy("block", "item_id", (F.col("period") % 12).alias("slot")).agg(F.count(F.lit(1)).alias("n"))
+
+    def run(rows: pd.DataFrame, slots: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        if len(rows):
+            items, d = gr.from_tiles(rows)
+            counts = np.zeros((len(items), 12), np.int64)
+            own = slots[np.isin(slots.item_id, items)]
+            counts[np.searchsorted(items, own.item_id), own.slot.to_numpy(int)] = own.n
+            for seed in seeds:
+                for gap in gaps:
+                    spec = g.GroupingSpec(k=max(2, len(items) // 25), low=5, high=60, need=need, lam=0.5, seed=seed, gap=gap, audit=True)
+                    done = g.relocate(d, g.initial_groups(d, counts, spec), counts, spec)
+                    rises = int((np.diff(done.trace) > 1e-6 * max(1.0, done.trace[0])).sum())
+                    out.append((str(rows.block.iloc[0]), seed, float(gap), done.moves, rises, done.broken))
+        return pd.DataFrame(out, columns=["block", "seed", "gap", "moves", "rises", "infeasible"])
+
+    return block_tiles(series, blocks).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(run, "block string, seed int, gap double, moves long, rises long, infeasible long")
 
 
 def initial_ablation(spark: SparkSession, sf: str) -> DataFrame:
@@ -217,25 +275,55 @@ def outlier_study(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame(rows, "kind string, overlap double")
 
 
-def cold_start(spark: SparkSession, sf: str, h: int = 6) -> DataFrame:
-    """Parts of md5 fold 0 have no sales; groups are chosen by predicted scores, by chance, or there is one for all. Error of the group's index times the
-    true level, so only the shape is judged."""
-    series = view(spark, sf, "planted").persist()
+def cold_start(spark: SparkSession, sf: str, *, n_categories: int = 4, r: int = 3, top: int = 20) -> DataFrame:
+    """Parts of md5 fold 0 have no sales. The others are grouped by relocation; a new part gets the season and level of reference items:
+
+    learned   the group nearest to its predicted scores, in its category
+    text      the `top` known parts of its category with the most similar features
+    category, all   every known part of its category, or of all
+    chance    a group of its category drawn by hash
+
+    (how, error: summed absolute error over summed sales of the hidden parts, items). Nothing of the hidden sales is used.
+    """
+    blocks = categories(spark, sf, n_categories)
+    series = view(spark, sf, "planted").join(blocks, "item_id")
     fold = rg.folds(series.select("item_id").distinct())
-    known = series.join(fold.where("fold <> 0").select("item_id"), "item_id")
-    new = fold.where("fold = 0").select("item_id")
-    x = fe.tfidf(fe.part_tokens(tb.read_table(spark, sf, "part")), "binary")
-    scores = em.ppca(se.center(known, scale=True), 2, iters=8)[0].persist()
+    new = checkpointed(fold.where("fold = 0").select("item_id").join(blocks, "item_id"))
+    known = series.join(fold.where("fold <> 0").select("item_id"), "item_id", "left_semi")
+    spec = g.GroupingSpec(k=0, low=5, high=60, lam=0.5, trace_every=1000)
+    runs = gr.by_block(block_tiles(known.drop("block"), blocks), None, spec, items_per_group=25)
+    groups = checkpointed(runs.select("block", "item_id", F.xxhash64("block", "group_id").alias("group_id")))
+    x = block_features(spark, sf, blocks)
+    scores = em.ppca(se.center(known.drop("block"), scale=True), r, iters=8)[0]
+    scores = checkpointed(scores)
     predicted = rg.predict(x, *rg.fit("pls", rg.Moments(*rg.crossproducts(x, scores)), components=8)).join(new, "item_id")
-    start = scores.select("item_id", F.floor((F.atan2(F.col("t")[1], F.col("t")[0]) / F.lit(np.pi) + 1) * 3.999).cast("int").alias("group_id"))
-    placed = place_new_items(predicted, scores, start).withColumn("how", F.lit("learned"))
-    chance = new.select("item_id", F.pmod(F.xxhash64("item_id"), F.lit(8)).cast("int").alias("group_id"), F.lit("chance").alias("how"))
-    mean = known.groupBy("item_id").agg(F.avg("value").alias("m"))
-    index = known.join(mean, "item_id").join(start, "item_id").groupBy("group_id", (F.col("period") % 12).alias("slot")).agg(F.avg(F.col("value") / F.col("m")).alias("idx"))
-    actual = series.join(new, "item_id")
-    level = actual.groupBy("item_id").agg(F.avg("value").alias("level"))
-    rows = placed.unionByName(chance).join(actual, "item_id").join(level, "item_id").withColumn("slot", F.col("period") % 12).join(index, ["group_id", "slot"])
-    return rows.groupBy("how").agg((F.sum(F.abs(F.col("idx") * F.col("level") - F.col("value"))) / F.sum("value")).alias("error"), F.countDistinct("item_id").alias("items"))
+    centre = scores.join(groups, "item_id").groupBy("block", "group_id").agg(F.array(*[F.avg(F.col("t")[i]) for i in range(r)]).alias("c"))
+    gap = F.aggregate(F.zip_with("t", "c", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda a, b: a + b)
+    learned = predicted.join(centre, "block").groupBy("item_id").agg(F.min_by("group_id", F.struct(F.round(gap, 9), "group_id")).alias("key"))
+    choice = groups.select("block", "group_id").distinct().groupBy("block").agg(F.sort_array(F.collect_list("group_id")).alias("g"))
+    chance = new.join(choice, "block").select("item_id", F.element_at("g", (F.pmod(F.xxhash64("item_id"), F.size("g")) + 1).cast("int")).alias("key"))
+    # the season of a set of reference items is the mean of value over item mean, its level the mean of item means
+    mean = known.groupBy("item_id").agg(F.avg("value").alias("m")).where("m > 0")
+    cells = known.join(mean, "item_id").select("item_id", "block", (F.col("period") % 12).alias("slot"), (F.col("value") / F.col("m")).alias("ratio"), "m")
+    profile = lambda rows, key: rows.groupBy(key, "slot").agg(F.avg("ratio").alias("idx")).join(rows.select(key, "item_id", "m").distinct().groupBy(key).agg(F.avg("m").alias("level")), key)
+    actual = series.join(new.select("item_id"), "item_id", "left_semi").select("item_id", "block", (F.col("period") % 12).alias("slot"), "value")
+    of_groups = profile(cells.join(groups.select("item_id", "group_id"), "item_id"), "group_id").withColumnRenamed("group_id", "key")
+    near = fe.cosine_tiles(x, top * 2).join(blocks.select(F.col("item_id").alias("other_id"), F.col("block").alias("b")), "other_id").join(new, "item_id").where("b = block").join(groups.select(F.col("item_id").alias("other_id")), "other_id", "left_semi").where(F.col("rank") <= top * 2).select(F.col("item_id").alias("key"), F.col("other_id").alias("item_id"))
+    by_text = profile(cells.join(near, "item_id"), "key")
+    sets = {
+        "learned": actual.join(learned, "item_id").join(of_groups, ["key", "slot"], "left"),
+        "text": actual.withColumn("key", F.col("item_id")).join(by_text, ["key", "slot"], "left"),
+        "category": actual.withColumn("key", F.col("block")).join(profile(cells.withColumn("key", F.col("block")), "key"), ["key", "slot"], "left"),
+        "all": actual.withColumn("key", F.lit(0)).join(profile(cells.withColumn("key", F.lit(0)), "key"), ["key", "slot"], "left"),
+        "chance": actual.join(chance, "item_id").join(of_groups, ["key", "slot"], "left"),
+    }
+    fallback = cells.groupBy().agg(F.avg("m").alias("overall"))
+    out = None
+    for how, rows in sets.items():
+        yhat = F.coalesce(F.col("idx") * F.col("level"), F.col("level"), F.col("overall"))
+        row = rows.crossJoin(F.broadcast(fallback)).agg((F.sum(F.abs(yhat - F.col("value"))) / F.sum("value")).alias("error"), F.countDistinct("item_id").alias("items")).select(F.lit(how).alias("how"), "error", "items")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 def batched_against_block(spark: SparkSession, sf: str, k: int = 8) -> DataFrame:

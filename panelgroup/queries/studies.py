@@ -38,10 +38,12 @@ query("w2_neighbor_overlap")(lambda spark, sf: wl.neighbor_study(spark, sf))
 query("w3_regressor_sweep")(lambda spark, sf: wl.neighbor_study(spark, sf, dims=(2, 5, 10, 20, 50), kinds=("pls", "ridge", "lasso", "pcr")))
 query("w4_component_curve")(lambda spark, sf: wl.component_study(spark, sf))
 query("w5_convergence_relocate")(lambda spark, sf: wl.convergence(spark, sf, methods=("relocate", "twin")))
-query("w6_convergence_baselines")(lambda spark, sf: wl.convergence(spark, sf, methods=("kmedoids", "kernel", "spectral", "random")))
+query("w6_convergence_baselines")(lambda spark, sf: wl.convergence(spark, sf, methods=("kmedoids", "kernel", "kernel_repaired", "spectral", "random")))
+query("w6_swap_methods")(lambda spark, sf: wl.convergence(spark, sf, methods=("pam", "kernighan_lin")))
 query("w7_forecast_table")(lambda spark, sf: wl.forecast_study(spark, sf))
 query("w8_item_errors")(lambda spark, sf: wl.item_errors(spark, sf))
 query("w9_scaling")(lambda spark, sf: wl.scaling(spark, sf))
+query("w10_soundness")(lambda spark, sf: wl.soundness(spark, sf))
 query("w11_choose_k")(lambda spark, sf: wl.choose_k(spark, sf))
 query("w12_explore")(lambda spark, sf: wl.convergence(spark, sf, methods=("relocate",), gaps=(0,), explore=0.05).drop("trace"))
 query("w13_initial_ablation")(lambda spark, sf: wl.initial_ablation(spark, sf))
@@ -51,3 +53,12 @@ query("w16_batched_vs_block")(lambda spark, sf: wl.batched_against_block(spark,
 query("w17_embedding_groups")(lambda spark, sf: wl.embedding_groups(spark, sf))
 query("w18_document_groups")(lambda spark, sf: wl.document_groups(spark, sf))
 query("lsh_recall")(lambda spark, sf: wl.lsh_recall(spark, sf))
+query("choose_r")(lambda spark, sf: wl.choose_r(spark, sf))
+
+
+@query("trials_best_kept")
+def _(spark, sf):
+    """Five starts by chance, of which the one with the least cost counts."""
+    d = dist(spark, sf).withColumn("block", F.lit("all"))
+    runs = gr.by_block(d, None, GroupingSpec(k=2, low=2, lam=0.5, trace_every=100), methods=("random", "relocate"), trials=5)
+    return runs.groupBy("method").agg(F.min(F.element_at("trace", -1)).alias("final"), F.countDistinct("item_id").alias("items"))
