@@ -21,6 +21,7 @@ from __future__ import annotations
 import hashlib
 import json
 import os
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,7 +32,7 @@ from pyspark.sql import types as T
 from .common import slices, text_bytes
 
 #: Mean chunk length in bytes is 2 ** CUT_BITS beyond the least length, MOST the largest.
-CUT_BITS, LEAST, MOST, REACH = 8, 64, 4096, 16
+CUT_BITS, LEAST, MOST, REACH = 9, 64, 4096, 16
 #: About as many bytes are kept of chunks, and of ends and repairs, ids and Python's own share included.
 MEMORY = 32 << 20
 _GEAR = np.random.default_rng(20240229).integers(0, 1 << 63, 256, dtype=np.uint64)
@@ -50,7 +51,7 @@ def cut_points(text: bytes) -> list[int]:
         nxt[step:] += h[:-step] << np.uint64(step)
         h = nxt
         step *= 2
-    at = np.flatnonzero((h >> np.uint64(REACH - 8)) & np.uint64((1 << CUT_BITS) - 1) == 0) + 1
+    at = np.flatnonzero((h >> np.uint64(REACH - CUT_BITS)) & np.uint64((1 << CUT_BITS) - 1) == 0) + 1
     at = at[(at < n)]
     at = at[(data[at] & 0xC0) != 0x80] if at.size else at
     out, last = [], 0
@@ -79,6 +80,7 @@ class ChunkCoder:
         spec = json.loads(self.tokenizer.to_str())
         #: Pieces between white space are independent if a pre-tokenizer drops white space and nothing later joins pieces.
         self.separable = spec.get("decoder") is None and (spec.get("model") or {}).get("end_of_word_suffix") == "</w>" and "[^\\s" in json.dumps(spec.get("pre_tokenizer") or {}).replace("\\\\", "\\")
+        self.lighter = self._lighter(spec)
         n = self.tokenizer.get_vocab_size(with_added_tokens=True)
         self.names = [self.tokenizer.id_to_token(i) or "" for i in range(n)]
         self.numbers = [str(i) for i in range(n)]
@@ -93,9 +95,35 @@ class ChunkCoder:
         ids = self.tokenizer.encode(text, add_special_tokens=False).ids
         return ids, self.tokenizer.decode(ids, skip_special_tokens=False)
 
+    def _lighter(self, spec: dict) -> tuple | None:
+        """The tokenizer without the normalising steps that change nothing: for texts in ASCII (in lower case), and for texts that are composed already.
+
+        White space never reaches a token here, so how it is normalised doesn't matter; texts that may hold an added token go to the whole tokenizer.
+        """
+        steps = (spec.get("normalizer") or {}).get("normalizers") or []
+        if not self.separable or [x["type"] for x in steps] != ["NFC", "Replace", "Lowercase"] or steps[1]["pattern"] != {"Regex": "\\s+"} or any(not x["content"].startswith("<|") for x in spec["added_tokens"]):
+            return None
+        from tokenizers import Tokenizer
+
+        return tuple(Tokenizer.from_str(json.dumps(spec | {"normalizer": n})) for n in (None, {"type": "Lowercase"}))
+
     def _encoded(self, texts: list[bytes]) -> list[bytes]:
-        """Ids of each text as packed 32-bit integers, by one call of the library."""
-        return [np.array(e.ids, np.uint32).tobytes() for e in self.tokenizer.encode_batch_fast([t.decode("utf-8", "replace") for t in texts], add_special_tokens=False)]
+        """Ids of each text as packed 32-bit integers, by a call of the library for each kind of text."""
+        kinds: tuple[list, ...] = ([], [], [])
+        for i, t in enumerate(texts):
+            if self.lighter is None or b"<|" in t:
+                kinds[2].append((i, t.decode("utf-8", "replace")))
+            elif t.isascii():
+                kinds[0].append((i, t.lower().decode()))
+            else:
+                text = t.decode("utf-8", "replace")
+                kinds[1 if unicodedata.is_normalized("NFC", text) else 2].append((i, text))
+        out: list[bytes] = [b""] * len(texts)
+        for some, tokenizer in zip(kinds, (*(self.lighter or (None, None)), self.tokenizer), strict=True):
+            if some:
+                for (i, _), e in zip(some, tokenizer.encode_batch_fast([t for _, t in some], add_special_tokens=False), strict=True):
+                    out[i] = np.array(e.ids, np.uint32).tobytes()
+        return out
 
     def _learn(self, pieces: set[bytes]) -> None:
         """Ids of ends and repairs that aren't in memory."""
