@@ -145,11 +145,32 @@ def symmetric(distance: DataFrame) -> DataFrame:
     return distance.select(F.inline(F.array(F.struct(p.alias("p"), q.alias("q"), d.alias("d")), F.struct(q.alias("p"), p.alias("q"), d.alias("d")))))
 
 
-def euclid(scores: DataFrame, item: str = "item_id", vector: str = "t", block: str | None = None) -> DataFrame:
-    """(p, q, d) between vectors of one block."""
-    s = scores.select(F.col(item).alias("i"), F.col(vector).cast("array<double>").alias("v"), (F.col(block) if block else F.lit(0)).alias("block"))
-    gap = F.aggregate(F.zip_with("a.v", "b.v", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
-    return s.alias("a").join(s.alias("b"), (F.col("a.block") == F.col("b.block")) & (F.col("a.i") < F.col("b.i"))).select(F.col("a.i").alias("p"), F.col("b.i").alias("q"), F.sqrt(gap).alias("d"))
+def euclid(scores: DataFrame, item: str = "item_id", vector: str = "t", block: str | None = None, tile: int = 1024) -> DataFrame:
+    """(p, q, d) between vectors of one block, by tiles of items: every pair of tiles is one task, so no block is one key of a join."""
+    s = scores.select(F.col(item).alias("item_id"), F.col(vector).cast("array<double>").alias("v"), (F.col(block).cast("string") if block else F.lit("")).alias("block"))
+    tiles = s.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / tile).cast("int").alias("tiles"))
+    rows = s.join(tiles, "block").withColumn("tile", F.pmod(F.xxhash64("item_id"), F.col("tiles")).cast("int"))
+    pairs = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.struct(F.least("tile", t).alias("a"), F.greatest("tile", t).alias("b")))
+    dealt = rows.select("block", "item_id", "v", "tile", F.explode(pairs).alias("pair")).select("block", "pair.*", "tile", "item_id", "v")
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        a, b = (rows[rows.tile == t.iloc[0]] for t in (rows.a, rows.b))
+        p, q, out = a.item_id.to_numpy(), b.item_id.to_numpy(), []
+        if len(p) and len(q):
+            x, y = np.stack(a.v.to_numpy()), np.stack(b.v.to_numpy())
+            for i in range(len(p)):
+                j = np.flatnonzero(q > p[i]) if rows.a.iloc[0] == rows.b.iloc[0] else np.arange(len(q))
+                out.append(pd.DataFrame({"p": np.minimum(p[i], q[j]), "q": np.maximum(p[i], q[j]), "d": np.sqrt(((y[j] - x[i]) ** 2).sum(1))}))
+        return pd.concat(out) if out else pd.DataFrame({"p": np.zeros(0, np.int64), "q": np.zeros(0, np.int64), "d": np.zeros(0)})
+
+    return dealt.groupBy("block", "a", "b").applyInPandas(run, "p long, q long, d double")
+
+
+def descriptor_distance(descriptors: DataFrame, columns: tuple[str, ...] = ("mean", "deviation", "trend", "lag_corr")) -> DataFrame:
+    """(p, q, d): L2 distance of standardised descriptors; a null or constant one counts nothing. The alternative that loses the shape of a series."""
+    ends = descriptors.agg(*[f(c).alias(f"{n}_{c}") for c in columns for n, f in (("m", F.avg), ("s", F.stddev_pop))])
+    score = lambda c: F.coalesce(F.try_divide(F.col(c) - F.col(f"m_{c}"), F.col(f"s_{c}")), F.lit(0.0))
+    return euclid(descriptors.crossJoin(F.broadcast(ends)).select("item_id", F.array(*[score(c) for c in columns]).alias("t")))
 
 
 def top_k(distance: DataFrame, k: int = 20) -> DataFrame:

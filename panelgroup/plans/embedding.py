@@ -94,6 +94,21 @@ def _posterior(w: np.ndarray, mu: np.ndarray, var: float, at: np.ndarray, y: np.
     return inverse @ wo.T @ (y - mu[at]), var * inverse
 
 
+def gram_error(series: DataFrame, scores: DataFrame) -> DataFrame:
+    """One row, error: share of the series' Gram matrix over items, in the Frobenius norm, that the scores' Gram matrix misses.
+
+    Items never meet: |Y Y'|, <Y Y', T T'> and |T T'| are the norms of the period and score cross-products Y'Y, Y'T and T'T. series: complete, centred.
+    """
+    t = scores.select("item_id", F.posexplode("t").alias("dim", "x"))
+    y = series.select("item_id", "period", "value")
+    yy = y.alias("a").join(y.alias("b"), F.col("a.item_id") == F.col("b.item_id")).groupBy("a.period", F.col("b.period").alias("other")).agg(F.sum(F.col("a.value") * F.col("b.value")).alias("s"))
+    yt = y.join(t, "item_id").groupBy("period", "dim").agg(F.sum(F.col("value") * F.col("x")).alias("s"))
+    tt = t.alias("a").join(t.alias("b"), F.col("a.item_id") == F.col("b.item_id")).groupBy("a.dim", F.col("b.dim").alias("other")).agg(F.sum(F.col("a.x") * F.col("b.x")).alias("s"))
+    norm = lambda rows, name: rows.agg(F.sum(F.col("s") * F.col("s")).alias(name))
+    both = norm(yy, "a").crossJoin(F.broadcast(norm(yt, "b"))).crossJoin(F.broadcast(norm(tt, "c")))
+    return both.select(F.try_divide(F.sqrt(F.greatest(F.col("a") - 2 * F.col("b") + F.col("c"), F.lit(0.0))), F.sqrt("a")).alias("error"))
+
+
 def ppca(series: DataFrame, r: int, *, iters: int = 30, tol: float = 1e-4, seed: int = 3, period_mean: bool = False) -> tuple[DataFrame, dict]:
     """(item_id, t) scores and the model {periods, w, mu, var}. Each EM pass is one narrow stage over cached item rows that returns, per partition,
     moments of size periods x (r+1)(r+2); no data are shuffled. Scores are rotated to uncorrelated components with fixed signs."""
@@ -126,14 +141,16 @@ def ppca(series: DataFrame, r: int, *, iters: int = 30, tol: float = 1e-4, seed:
                     n[at] += 1
                     zd += np.outer(z, z) + c
                     items += 1
-            yield pd.DataFrame({"blob": [np.concatenate((zz.ravel(), yz.ravel(), yy, n, zd.ravel(), [items])).tobytes()]})
+            if items:
+                cells = np.concatenate((zz.ravel(), yz.ravel(), yy, n, zd.ravel(), [items]))
+                yield pd.DataFrame({"at": np.arange(len(cells), dtype=np.int32), "x": cells})
 
-        total = None
-        for part in rows.mapInPandas(expect, "blob binary").toLocalIterator():
-            own = np.frombuffer(bytes(part["blob"]))
-            total = own if total is None else total + own
-        if total is None:
+        # moments are added up by Spark, cell by cell; the driver reads one row for each cell of the sums
+        parts = rows.mapInPandas(expect, "at int, x double").groupBy("at").agg(F.sum("x").alias("x")).toPandas()
+        if not len(parts):
             break
+        total = np.zeros(len(parts))
+        total[parts["at"].to_numpy()] = parts["x"].to_numpy()
         cut = np.cumsum([m * (r + 1) ** 2, m * (r + 1), m, m, r * r])
         zz, yz, yy, n, zd, items = np.split(total, cut)
         zz, yz = zz.reshape(m, r + 1, r + 1), yz.reshape(m, r + 1)

@@ -92,8 +92,9 @@ def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec
                 raise ValueError(f"block {rows.block.iloc[0]} has {len(items)} items")
             dense = block_distance(items, rows.p.to_numpy(), rows.q.to_numpy(), rows.d.to_numpy())
         counts = np.zeros((len(items), spec.cycle), np.int64)
-        own = slots[np.isin(slots.item_id, items)]
-        counts[np.searchsorted(items, own.item_id), own.slot.to_numpy(int)] = own.n
+        if len(slots):
+            own = slots[np.isin(slots.item_id, items)]
+            counts[np.searchsorted(items, own.item_id), own.slot.to_numpy(int)] = own.n
         out = []
         for method, seed, gap in runs:
             k = spec.k if items_per_group is None else max(2, len(items) // items_per_group)
@@ -112,16 +113,25 @@ def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec
     return distance.withColumn("block", F.col("block").cast("string")).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(solve, schema)
 
 
-def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds: int = 60, per_round: int | None = None, seed: int = 1, tol: float = 1e-6) -> tuple[DataFrame, list[tuple[int, float, int]]]:
-    """Relocation for squared Euclidean distances between score vectors, without a distance matrix.
+def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds: int = 60, per_round: int | None = None, seed: int = 1, tol: float = 1e-6, series: DataFrame | None = None, need: int = 0, cycle: int = 12, gap: int = 0) -> tuple[DataFrame, list[tuple[int, float, int]]]:
+    """Relocation for squared Euclidean distances between score vectors, without a distance matrix; start (item_id, group_id) may hold an item in
+    several groups.
 
     Group moments (groups x dims) give every item's summed distance to every group in one narrow stage. A round takes the winners of an
-    exponential race per (old, new) group pair and keeps a set in which no group occurs twice: gains of such moves
-    add up exactly, so constraints hold and the cost never rises. The driver sees at most groups^2 rows. per_round=1 gives the sequential law.
+    exponential race per (old, new) group pair and keeps a set in which no group and no item occurs twice: gains of such moves
+    add up exactly, so constraints hold and the cost never rises. With need, a group keeps that many observations of `series` (item_id, period) in
+    every slot of the cycle; with gap, an item rests so many rounds after its move. The driver sees at most groups^2 rows. per_round=1 gives the
+    sequential law.
     """
     from ..sources.scratch import checkpointed
 
-    state = checkpointed(scores.select("item_id", F.col("t").cast("array<double>").alias("t")).join(start, "item_id"))
+    state = scores.select("item_id", F.col("t").cast("array<double>").alias("t")).join(start.select("item_id", "group_id"), "item_id").withColumn("rest", F.lit(0))
+    if need > 0:
+        slots = series.groupBy("item_id").agg(*[F.count(F.when(F.col("period") % cycle == s, 1)).alias(f"s{s}") for s in range(cycle)]).select("item_id", F.array(*[f"s{s}" for s in range(cycle)]).alias("slots"))
+        state = state.join(slots, "item_id", "left").withColumn("slots", F.coalesce("slots", F.array_repeat(F.lit(0).cast("long"), cycle)))
+    else:
+        state = state.withColumn("slots", F.array().cast("array<long>"))
+    state = checkpointed(state)
     trace: list[tuple[int, float, int]] = []
     spark = scores.sparkSession
     for it in range(rounds):
@@ -133,25 +143,33 @@ def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds:
             own[1][r["dim"]] = r["s"]
             own[2] += r["q"]
         total = sum(2 * (n * q - sum(v * v for v in s.values())) for n, s, q in groups.values())
-        table = spark.createDataFrame([(c, int(n), [s[d] for d in sorted(s)], float(q)) for c, (n, s, q) in groups.items()], "g int, n long, s array<double>, q double")
+        held = {r["group_id"]: [r[f"s{s}"] for s in range(cycle)] for r in state.groupBy("group_id").agg(*[F.sum(F.col("slots")[s]).alias(f"s{s}") for s in range(cycle)]).collect()} if need > 0 else {}  # groups x slots
+        table = F.broadcast(spark.createDataFrame([(c, int(n), [s[d] for d in sorted(s)], float(q), held.get(c, [])) for c, (n, s, q) in groups.items()], "g int, n long, s array<double>, q double, held array<long>"))
         dot = F.aggregate(F.zip_with("t", "s", lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
         square = F.aggregate("t", F.lit(0.0), lambda a, b: a + b * b)
-        rows = state.crossJoin(F.broadcast(table)).select("item_id", "group_id", "g", "n", (F.col("n") * square - 2 * dot + F.col("q")).alias("m"))
-        per = rows.groupBy("item_id", "group_id").agg(F.max(F.when(F.col("g") == F.col("group_id"), F.col("m"))).alias("here"), F.max(F.when(F.col("g") == F.col("group_id"), F.col("n"))).alias("n_here"), F.min(F.when((F.col("g") != F.col("group_id")) & (F.col("n") < high), F.struct("m", "g"))).alias("best"))
-        gain = per.where((F.col("n_here") > low) & F.col("best").isNotNull()).select("item_id", "group_id", F.col("best.g").alias("to"), (F.col("here") - F.col("best.m")).alias("wt")).where(F.col("wt") > tol)
-        race = gain.withColumn("time", -F.log(unit(f"{seed}:{it}", "item_id")) / F.col("wt")).groupBy("group_id", "to").agg(F.min(F.struct("time", "item_id", "wt")).alias("w"))
-        winners = sorted((r["w"]["time"], r["w"]["item_id"], r["group_id"], r["to"], r["w"]["wt"]) for r in race.collect())
+        here, mine = F.col("g") == F.col("group_id"), F.array_contains("mine", F.col("g"))
+        several = state.groupBy("item_id").agg(F.collect_set("group_id").alias("mine"))  # at most the number of groups
+        rows = state.join(several, "item_id").crossJoin(table).select("item_id", "group_id", "g", "n", "rest", "mine", "held", "slots", (F.col("n") * square - 2 * dot + F.col("q")).alias("m"))
+        keeps = F.array_min(F.zip_with("held", "slots", lambda a, b: a - b)) >= need if need > 0 else F.lit(True)
+        per = rows.groupBy("item_id", "group_id").agg(F.max("rest").alias("rest"), F.max(F.when(here, F.col("m"))).alias("here"), F.max(F.when(here, F.col("n"))).alias("n_here"), F.max(F.when(here, keeps)).alias("keeps"), F.min(F.when(~mine & (F.col("n") < high), F.struct("m", "g"))).alias("best"))
+        gain = per.where((F.col("n_here") > low) & F.col("best").isNotNull() & F.col("keeps")).select("item_id", "group_id", "rest", F.col("best.g").alias("to"), (F.col("here") - F.col("best.m")).alias("wt")).where(F.col("wt") > tol)
+        race = gain.withColumn("time", F.when(F.col("rest") == 0, -F.log(unit(f"{seed}:{it}", "item_id", "group_id")) / F.col("wt"))).groupBy("group_id", "to").agg(F.min(F.when(F.col("time").isNotNull(), F.struct("time", "item_id", "wt"))).alias("w"), F.count(F.lit(1)).alias("willing"))
+        found = race.collect()
+        winners = sorted((r["w"]["time"], r["w"]["item_id"], r["group_id"], r["to"], r["w"]["wt"]) for r in found if r["w"] is not None)
         used: set[int] = set()
+        moved: set[int] = set()
         moves = []
         for _, item, a, b, wt in winners:
-            if a not in used and b not in used and (per_round is None or len(moves) < per_round):
+            if a not in used and b not in used and item not in moved and (per_round is None or len(moves) < per_round):
                 used |= {a, b}
+                moved.add(item)
                 moves.append((item, a, b, wt))
         trace.append((it, total, len(moves)))
-        if not moves:
+        if not found:
             break
-        chosen = F.broadcast(spark.createDataFrame([(i, b) for i, _, b, _ in moves], "item_id long, moved int"))
-        state = state.join(chosen, "item_id", "left").select("item_id", "t", F.coalesce("moved", "group_id").alias("group_id"))
+        chosen = F.broadcast(spark.createDataFrame([(i, a, b) for i, a, b, _ in moves], "item_id long, group_id int, moved int"))
+        rested = F.when(F.col("moved").isNotNull(), F.lit(gap)).otherwise(F.greatest(F.col("rest") - 1, F.lit(0)))
+        state = state.join(chosen, ["item_id", "group_id"], "left").select("item_id", "t", F.coalesce("moved", "group_id").alias("group_id"), rested.alias("rest"), "slots")
         if it % 5 == 4:
             state = checkpointed(state)
     return state.select("item_id", "group_id"), trace

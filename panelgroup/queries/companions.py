@@ -321,3 +321,67 @@ def _(spark, sf):
 @query("salted_sum", "SELECT l_returnflag, sum(l_quantity) AS total FROM lineitem GROUP BY 1")
 def _(spark, sf):
     return rl.salted_sum(read_table(spark, sf, "lineitem", "l_returnflag", "l_quantity"), "l_returnflag", "l_quantity").select("l_returnflag", *r6("total"))
+
+
+# functions of one's own, sketches, cogroups
+@query("udf_student_cdf")
+def _(spark, sf):
+    """Share of Student's t below each supplier pair's statistic: its one-sided significance is one less that."""
+    from ..functions.udfs import student_cdf
+    from .base import sim
+
+    n = F.col("overlap") - 2
+    t = F.col("r") * F.sqrt(n / F.greatest(F.lit(1e-12), 1 - F.col("r") * F.col("r")))
+    return sim(spark, sf).where("r is not null and overlap > 2").select("p", "q", F.round(student_cdf(t, n.cast("double")), 6).alias("below"))
+
+
+@query("udaf_weighted_median", "SELECT l_suppkey, min(l_discount) AS median FROM (SELECT l_suppkey, l_discount, sum(w) OVER (PARTITION BY l_suppkey ORDER BY l_discount) AS reached, sum(w) OVER (PARTITION BY l_suppkey) AS total FROM (SELECT l_suppkey, l_discount, sum(l_quantity) AS w FROM lineitem GROUP BY 1, 2)) WHERE reached >= total / 2 GROUP BY 1")
+def _(spark, sf):
+    from ..functions.udfs import weighted_median
+
+    own = read_table(spark, sf, "lineitem", "l_suppkey", "l_discount", "l_quantity").groupBy("l_suppkey", "l_discount").agg(F.sum("l_quantity").alias("w"))
+    return own.groupBy("l_suppkey").agg(weighted_median("l_discount", "w").alias("median"))
+
+
+@query("udtf_ngrams", "SELECT item_id, token, count(*) AS n FROM grams GROUP BY 1, 2", "grams")
+def _(spark, sf):
+    from ..functions.udfs import WordGrams
+
+    part = read_table(spark, sf, "part", "p_partkey", "p_name")
+    return part.lateralJoin(WordGrams(F.col("p_name").outer())).groupBy(F.col("p_partkey").alias("item_id"), "token").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("approx_sketches")
+def _(spark, sf):
+    """Distinct parts of each return flag by two sketches beside the exact count, and the median quantity by a third."""
+    rows = read_table(spark, sf, "lineitem", "l_returnflag", "l_partkey", "l_quantity")
+    return rows.groupBy("l_returnflag").agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", 14)).alias("hll"),
+        F.theta_sketch_estimate(F.theta_sketch_agg("l_partkey")).alias("theta"),
+        F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("l_quantity"), F.lit(0.5)).alias("median"),
+        F.countDistinct("l_partkey").alias("exact"),
+    )
+
+
+@query("sample_by_flag")
+def _(spark, sf):
+    """A tenth of the orders' lines that came back, a hundredth of the others."""
+    rows = read_table(spark, sf, "lineitem", "l_orderkey", "l_linenumber", "l_returnflag")
+    return rows.sampleBy("l_returnflag", {"R": 0.1, "A": 0.01, "N": 0.01}, seed=7)
+
+
+@query("cogroup_naive_error", "SELECT item_id, round(sum(abs(value - m)) / sum(value), 6) AS error FROM sm JOIN (SELECT item_id, avg(value) AS m FROM sm WHERE period < 60 GROUP BY 1) USING (item_id) WHERE period >= 60 GROUP BY 1 HAVING sum(value) <> 0", "sm")
+def _(spark, sf):
+    """The error of each supplier's own mean: training months and actuals meet in one task per supplier."""
+    import pandas as pd
+
+    from .base import sm
+
+    s = sm(spark, sf)
+
+    def run(key: tuple, train: pd.DataFrame, actual: pd.DataFrame) -> pd.DataFrame:
+        total = actual["value"].sum() if len(train) and len(actual) else 0
+        return pd.DataFrame({"item_id": [key[0]], "error": [(actual["value"] - train["value"].mean()).abs().sum() / total]}) if total != 0 else pd.DataFrame({"item_id": [], "error": []})
+
+    done = s.where("period < 60").groupBy("item_id").cogroup(s.where("period >= 60").withColumnRenamed("item_id", "i").groupBy("i")).applyInPandas(run, "item_id long, error double")
+    return done.select("item_id", *r6("error"))

@@ -192,6 +192,16 @@ def _(spark, sf):
     return se.descriptors(sm(spark, sf)).select("item_id", "n_obs", *r6("mean", "deviation", "trend", "lag_corr"))
 
 
+DESCRIBED = "SELECT item_id, avg(value) AS mean, stddev_pop(value) AS deviation, regr_slope(value, CAST(period AS DOUBLE)) AS trend, corr(value, b) AS lag_corr FROM (SELECT *, lag(value) OVER (PARTITION BY item_id ORDER BY period) AS b FROM sm) GROUP BY 1"
+
+
+@query("descriptor_distance", f""", ds AS ({DESCRIBED}), en AS (SELECT avg(mean) AS m1, stddev_pop(mean) AS s1, avg(deviation) AS m2, stddev_pop(deviation) AS s2, avg(trend) AS m3, stddev_pop(trend) AS s3, avg(lag_corr) AS m4, stddev_pop(lag_corr) AS s4 FROM ds),
+ z AS (SELECT item_id, coalesce((mean - m1) / s1, 0) AS a, coalesce((deviation - m2) / s2, 0) AS b, coalesce((trend - m3) / s3, 0) AS c, coalesce((lag_corr - m4) / s4, 0) AS d FROM ds, en)
+ SELECT x.item_id AS p, y.item_id AS q, round(sqrt((x.a - y.a) ** 2 + (x.b - y.b) ** 2 + (x.c - y.c) ** 2 + (x.d - y.d) ** 2), 6) AS d FROM z x JOIN z y ON x.item_id < y.item_id""", "sm")
+def _(spark, sf):
+    return si.descriptor_distance(se.descriptors(sm(spark, sf))).select("p", "q", *r6("d"))
+
+
 @query("distance_pairs", "SELECT p, q, round(1e0 - r, 6) AS one_minus, round(sqrt(2e0 * (1e0 - r)), 6) AS chord FROM sim WHERE r IS NOT NULL", "sim")
 def _(spark, sf):
     s = sim(spark, sf).where("r is not null")
@@ -273,6 +283,15 @@ def _(spark, sf):
     return em.sales_gram(se.center(sm(spark, sf))).select("a", "b", F.round("s", 3).alias("s"))
 
 
+@query("gram_error", """, t AS (SELECT item_id, period % 3 AS dim, avg(value) AS x FROM cent GROUP BY 1, 2), a AS (SELECT sum(s * s) AS a FROM (SELECT sum(x.value * y.value) AS s FROM cent x JOIN cent y ON x.item_id = y.item_id GROUP BY x.period, y.period)),
+ b AS (SELECT sum(s * s) AS b FROM (SELECT sum(c.value * t.x) AS s FROM cent c JOIN t ON c.item_id = t.item_id GROUP BY c.period, t.dim)), c AS (SELECT sum(s * s) AS c FROM (SELECT sum(x.x * y.x) AS s FROM t x JOIN t y ON x.item_id = y.item_id GROUP BY x.dim, y.dim))
+ SELECT round(sqrt(a - 2 * b + c) / sqrt(a), 6) AS error FROM a, b, c""", "cent")
+def _(spark, sf):
+    s = se.center(sm(spark, sf))
+    t = s.groupBy("item_id").agg(*[F.avg(F.when(F.col("period") % 3 == d, F.col("value"))).alias(f"d{d}") for d in range(3)])
+    return em.gram_error(s, t.select("item_id", F.array("d0", "d1", "d2").alias("t"))).select(*r6("error"))
+
+
 @query("pca_scores")
 def _(spark, sf):
     s = sm(spark, sf)
@@ -330,6 +349,23 @@ def _(spark, sf):
     return out
 
 
+@query("ols_coefficients", """, x AS (SELECT item_id, CAST(length(token) AS DOUBLE) AS x FROM (SELECT item_id, token, row_number() OVER (PARTITION BY item_id ORDER BY token) AS r FROM (SELECT DISTINCT item_id, token FROM toks)) WHERE r = 1),
+ y AS (SELECT item_id, avg(value) AS y FROM pm GROUP BY 1) SELECT round(regr_slope(y, x), 6) AS slope, round(regr_intercept(y, x), 6) AS intercept FROM x JOIN y USING (item_id)""", "toks", "pm")
+def _(spark, sf):
+    """Least squares of a part's mean sales on the length of its first token."""
+    x = toks(spark, sf).groupBy("item_id").agg(F.length(F.min("token")).cast("double").alias("weight")).withColumn("token", F.lit("length"))
+    y = tb.part_months(spark, sf).groupBy("item_id").agg(F.array(F.avg("value")).alias("t"))
+    x = x.join(y.select("item_id"), "item_id", "left_semi")
+    coefficient, intercept = rg.fit("ols", rg.Moments(*rg.crossproducts(x, y)))
+    return spark.createDataFrame([(float(coefficient["length"][0]), float(intercept[0]))], "slope double, intercept double").select(*r6("slope", "intercept"))
+
+
+@query("component_choice")
+def _(spark, sf):
+    _, _, m = _moments(spark, sf)
+    return spark.createDataFrame(rg.choose_components(m, 12), "kind string, components int, error double, chosen boolean")
+
+
 @query("ols_singularity")
 def _(spark, sf):
     """Least squares fails on collinear features; it works on the first word alone, less one word."""

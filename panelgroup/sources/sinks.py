@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 
 def write_partitioned(df: DataFrame, path: str, by: list[str], *, mode: str = "overwrite", kind: str = "parquet") -> None:
     """One folder per value of `by`; with mode 'overwrite' only the partitions that df holds are replaced."""
-    df.repartition(*by).write.mode(mode).option("partitionOverwriteMode", "dynamic").partitionBy(*by).format(kind).save(path)
+    df.repartition(*by).write.mode(mode).option("partitionOverwriteMode", "dynamic").options(**({"header": "true"} if kind == "csv" else {})).partitionBy(*by).format(kind).save(path)
 
 
 def write_bucketed(df: DataFrame, table: str, by: str, buckets: int) -> None:

@@ -78,6 +78,43 @@ def running_quality(grouped: DataFrame, slots: int = 24) -> DataFrame:
     return rows.groupBy("group_id").applyInPandasWithState(update, QUALITY_OUT, QUALITY_STATE, "update", GroupStateTimeout.NoTimeout)
 
 
-def run_available(df: DataFrame, name: str, mode: str, checkpoint: str) -> None:
-    """Process everything there is, once, into a memory table."""
-    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+ERROR_OUT = "item_id long, cells long, error double"
+ERROR_STATE = "cells long, missed double, total double"
+
+
+def running_errors(cells: DataFrame) -> DataFrame:
+    """(item_id, cells, error) after each trigger from rows (item_id, yhat, y): summed absolute error over summed actuals, three numbers of state an item."""
+
+    def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, missed, total = state.get if state.exists else (0, 0.0, 0.0)
+        for frame in frames:
+            known = frame.dropna()
+            n, missed, total = n + len(known), missed + float((known.yhat - known.y).abs().sum()), total + float(known.y.sum())
+        state.update((n, missed, total))
+        yield pd.DataFrame({"item_id": [key[0]], "cells": [n], "error": [missed / total if total else None]})
+
+    return cells.where("item_id is not null").select("item_id", F.col("yhat").cast("double").alias("yhat"), F.col("y").cast("double").alias("y")).groupBy("item_id").applyInPandasWithState(update, ERROR_OUT, ERROR_STATE, "update", GroupStateTimeout.NoTimeout)
+
+
+def first_seen(events: DataFrame, known: DataFrame, late: str = "30 days") -> DataFrame:
+    """The queue of new items: the first event of each user without a group, (item_id, ts); a user counts once within the watermark."""
+    new = events.join(known.select(F.col("item_id").alias("user_id")).distinct(), "user_id", "left_anti")
+    new = _late(new, late).select(F.col("user_id").alias("item_id"), "ts")
+    return new.dropDuplicatesWithinWatermark(["item_id"]) if new.isStreaming else new.groupBy("item_id").agg(F.min("ts").alias("ts"))
+
+
+def observed(events: DataFrame, name: str) -> DataFrame:
+    """events, with the number of rows and the latest event time of each trigger in the query's progress under `name`."""
+    return events.observe(name, F.count(F.lit(1)).alias("rows"), F.max("ts").alias("latest"))
+
+
+def dropped_late(query) -> int:
+    """Rows that a finished query left out because they came after the watermark."""
+    return sum(int(s.numRowsDroppedByWatermark) for p in query.recentProgress for s in p.stateOperators)
+
+
+def run_available(df: DataFrame, name: str, mode: str, checkpoint: str):
+    """Process everything there is, once, into a memory table; the finished query tells its progress."""
+    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return query
