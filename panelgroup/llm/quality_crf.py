@@ -1,11 +1,13 @@
 """Document quality from a linear-chain conditional random field over the lines of a text.
 
-Every line is good or bad. Its features describe the line itself and its neighbours, and the chain rewards equal neighbours. Training
-takes a document's label for all its lines; the weights maximise the labelled lines' conditional likelihood with an L2 penalty. For a new text,
-forward-backward gives each line's chance to be good, and these, weighted by line length, make the document's score.
+Every line is good or bad. Its features describe the line itself and its neighbours, and the chain rewards equal neighbours. Labels are of
+documents, so training starts with a document's label for all its lines, and then lets the chain relabel the lines that it is sure of: good lines
+of bad documents and bad lines of good ones (TURNS times; a line of each document keeps its label). The weights and the reward of
+equal neighbours maximise the labelled lines' conditional likelihood with an L2 penalty; with chains that change their state, the reward is learned too. For a
+new text, forward-backward gives each line's chance to be good, and these, weighted by line length, make the document's score.
 
-A fit reads a bounded sample: the TRAIN_DOCS labelled documents with the least hash of their id (parameter train_docs); the model has
-a fixed number of weights. Scoring is one narrow pass over whole texts.
+A fit reads a bounded sample: the TRAIN_DOCS labelled documents with the least hash of their id, as far as TRAIN_BYTES of text go (parameters
+train_docs, train_bytes); texts are whole. The model has a fixed number of weights. Scoring is one narrow pass over whole texts.
 
 Defined results: null and empty texts have one empty line, which is scored like any other; documents without a label or with a null label or id
 aren't learned from; without labels of both kinds, every score is the share of label 1 (0.5 with none).
@@ -19,15 +21,17 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import slices, text_bytes
 
 TRAIN_DOCS = 2000
-#: Only texts of up to so many bytes are learned from, which bounds the driver's memory.
-TRAIN_BYTES = 20_000
+#: Bytes of all texts that are learned from, which bounds the driver's memory.
+TRAIN_BYTES = 16 << 20
+#: Relabelling rounds, and how sure the chain must be of a line.
+TURNS, SURE = 2, 0.9
 SYMBOLS = b"#*$%&|<>@^~=+_\\{}[]"
 DIGITS, UPPER, LOWER = b"0123456789", bytes(range(65, 91)), bytes(range(97, 123))
 SENTENCE, COMMA, SHOUT = b".!?:;", b",", b"!"
@@ -129,7 +133,7 @@ def marginals(field: np.ndarray, starts: np.ndarray, stay: float) -> tuple[np.nd
     return good, equal, norm
 
 
-def fit(texts: list[bytes | None], labels: list[int], *, l2: float = 1e-3, rounds: int = 80) -> Model:
+def fit(texts: list[bytes | None], labels: list[int], *, l2: float = 1e-3, rounds: int = 120) -> Model:
     """Gradient ascent with per-weight step sizes on the mean conditional log-likelihood of the labelled chains."""
     y = np.array(labels, np.float64)
     share = float(y.mean()) if len(y) else 0.5
@@ -142,22 +146,35 @@ def fit(texts: list[bytes | None], labels: list[int], *, l2: float = 1e-3, round
     mean[-1], scale = 0.0, np.where(scale < 1e-9, 1.0, scale)
     x = (x - mean) / scale
     lengths = np.diff(np.append(starts, len(x)))
-    target = np.repeat(y, lengths)
-    inner = np.ones(len(x))
-    inner[starts + lengths - 1] = 0
+    own = np.repeat(y, lengths)
+    inner = np.ones(len(x), bool)
+    inner[starts + lengths - 1] = False
     balance = np.repeat(np.where(y == 1, 0.5 / share, 0.5 / (1 - share)) / lengths, lengths)  # texts count alike, and so do both labels
     total = balance.sum()
-    w, stay = np.zeros(WIDTH), 0.0
-    m, v = np.zeros(WIDTH + 1), np.zeros(WIDTH + 1)
-    for t in range(1, rounds + 1):
-        good, equal, _ = marginals(x @ w, starts, stay)
-        g = np.append(x.T @ (balance * (target - good)) / total - l2 * w, (balance * inner * (1 - equal)).sum() / total - 20 * l2 * stay)
-        m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-        step = 0.05 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
-        w, stay = w + step[:-1], min(4.0, max(0.0, stay + float(step[-1])))
+    target, w, stay = own, np.zeros(WIDTH), 0.0
+    for turn in range(TURNS + 1):
+        if turn:
+            target = relabelled(own, marginals(x @ w, starts, stay)[0], starts)
+        alike = np.append(target[1:] == target[:-1], False)
+        m, v = np.zeros(WIDTH + 1), np.zeros(WIDTH + 1)
+        for t in range(1, rounds // (TURNS + 1) + 1):
+            good, equal, _ = marginals(x @ w, starts, stay)
+            g = np.append(x.T @ (balance * (target - good)) / total - l2 * w, (balance * inner * (alike - equal)).sum() / total - l2 * stay)
+            m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
+            step = 0.05 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
+            w, stay = w + step[:-1], stay + float(step[-1])
     return Model(mean, scale, w, stay, share)
 
 
+def relabelled(own: np.ndarray, good: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Labels of lines: the text's, but for lines that the chain is sure are otherwise; the line that fits the text's label best keeps it."""
+    fits = np.where(own == 1, good, 1 - good)
+    flip = fits < 1 - SURE
+    best = np.maximum.reduceat(fits, starts)
+    flip &= fits < np.repeat(best, np.diff(np.append(starts, len(own))))
+    return np.where(flip, 1 - own, own)
+
+
 def score_texts(texts: list[bytes | None], model: Model) -> np.ndarray:
     lines = [lines_of(t) for t in texts]
     if not lines:
@@ -172,11 +189,15 @@ def score_texts(texts: list[bytes | None], model: Model) -> np.ndarray:
     return np.clip(np.add.reduceat(good * length, starts) / np.add.reduceat(length, starts), 0.0, 1.0)
 
 
-def train(docs: DataFrame, labels: DataFrame, *, train_docs: int = TRAIN_DOCS) -> Model:
-    """docs (doc_id, text), labels (doc_id, quality): the caller picks which rows may be learned from."""
+def train(docs: DataFrame, labels: DataFrame, *, train_docs: int = TRAIN_DOCS, train_bytes: int = TRAIN_BYTES) -> Model:
+    """docs (doc_id, text), labels (doc_id, quality): the caller picks which rows may be learned from. With repeated ids or labels, the largest label and
+    every text count."""
+    order = F.struct(F.xxhash64("doc_id"), "doc_id")
     chosen = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.max("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_docs)
-    short = docs.where(F.coalesce(F.octet_length("text"), F.lit(0)) <= TRAIN_BYTES).select("doc_id", text_bytes().alias("text"))
-    rows = sorted(short.join(F.broadcast(chosen), "doc_id").collect(), key=lambda r: (r["doc_id"], r["text"] or b""))  # at most train_docs ids
+    sizes = docs.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).alias("bytes")).join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.max("quality").alias("quality"), F.sum("bytes").alias("bytes"))  # at most train_docs rows
+    reached = F.sum("bytes").over(Window.orderBy(order).rowsBetween(Window.unboundedPreceding, 0))
+    fits = sizes.withColumn("reached", reached).where(F.col("reached") <= train_bytes).select("doc_id", "quality")
+    rows = sorted(docs.select("doc_id", text_bytes().alias("text")).join(F.broadcast(fits), "doc_id").collect(), key=lambda r: (r["doc_id"], r["text"] or b""))
     return fit([bytes(r["text"] or b"") for r in rows], [int(r["quality"]) for r in rows])
 
 

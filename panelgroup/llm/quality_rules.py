@@ -1,12 +1,16 @@
 """Line-first quality rules: rules judge every line, failing lines go, then the document must have kept enough.
 
 Line rules (a line fails if one holds):
-  navigation   at least 3 of `|`, `»`, `›`, `·` and at least one for every 4 words
-  boilerplate  it holds a fixed phrase of menus, consent banners or licences
+  navigation   at least 3 separators of menus and paths and at least one for every 4 words
+  boilerplate  it holds a fixed phrase of menus, consent banners, notices or licences in one of four languages
+  links        at least half of its words are addresses
   symbols      over 0.2 of its characters are of the symbol set
+  digits       over half of its characters besides white space are digits, 12 digits or more
+  code         it has two braces or more, or ends like a statement
   shouting     over 0.6 of its cased letters are capitals, in 8 words or more
   repeats      the line has 10 words or more and under a third of them are distinct
-  punctuation  6 words or more, but no sentence mark (. ! ? : ; or quotes) in it at all
+  cut          it ends in an ellipsis
+  punctuation  6 words or more, but no sentence mark in it at all
 A document is kept if it passes the base rules and its failing lines hold at most `max_lost` of its word characters.
 
 Everything is computed from one text alone: a narrow pass, no shuffle. Defined results: null and empty texts have no words and
@@ -29,12 +33,21 @@ from .common import slices, text_bytes
 SYMBOLS = b"#*$%&|<>"
 DROP_SYMBOLS = bytes(SYMBOLS)
 CONTINUATION = bytes(range(0x80, 0xC0))
-#: Fixed phrases, in lower case.
-PHRASES = ("all rights reserved", "terms of use", "terms of service", "privacy policy", "cookie policy", "accept cookies", "use of cookies", "enable javascript", "sign in", "log in", "subscribe now", "click here", "read more", "lorem ipsum")
+#: Fixed phrases, in lower case: English, French, German, Spanish.
+PHRASES = (
+    "all rights reserved", "terms of use", "terms of service", "terms and conditions", "privacy policy", "cookie policy", "accept cookies", "use of cookies", "uses cookies", "enable javascript", "sign in", "log in", "sign up", "subscribe now",
+    "subscribe to", "click here", "read more", "back to top", "skip to content", "lorem ipsum", "licensed under the", "released under the", "without warranty", "permission is hereby granted", "copyright (c)",
+    "tous droits réservés", "conditions d'utilisation", "politique de confidentialité", "accepter les cookies", "utilise des cookies", "mentions légales", "se connecter", "s'abonner", "cliquez ici", "lire la suite", "en savoir plus", "haut de page",
+    "alle rechte vorbehalten", "nutzungsbedingungen", "datenschutzerklärung", "cookies akzeptieren", "verwendet cookies", "impressum", "jetzt anmelden", "newsletter abonnieren", "hier klicken", "weiterlesen", "mehr erfahren", "nach oben",
+    "todos los derechos reservados", "condiciones de uso", "política de privacidad", "aceptar cookies", "utiliza cookies", "aviso legal", "iniciar sesión", "suscríbete", "haga clic aquí", "leer más", "volver arriba",
+)
 BOILERPLATE = re.compile("|".join(map(re.escape, PHRASES)).encode())
-BARS = re.compile("\\||»|›|·".encode())
-SENTENCE = re.compile(rb"""[.!?:;"]""")
-LINE_RULES = ("navigation", "boilerplate", "symbols", "shouting", "repeats", "punctuation")
+BARS = re.compile("\\||»|›|·|•|→|::| > ".encode())
+SENTENCE = re.compile("""[.!?:;"]|…|”|»|。|！|？""".encode())
+ADDRESS = re.compile(rb"(?:https?://|www\.)\S+|[^\s@]+@[^\s@]+\.[a-z]+", re.IGNORECASE)
+STATEMENT = re.compile(rb"[)\w]\s*;\s*$|=>|\(\)\s*\{")
+DIGITS = b"0123456789"
+LINE_RULES = ("navigation", "boilerplate", "links", "symbols", "digits", "code", "shouting", "repeats", "cut", "punctuation")
 
 
 def line_fails(line: bytes, words: list[bytes]) -> str | None:
@@ -43,10 +56,17 @@ def line_fails(line: bytes, words: list[bytes]) -> str | None:
     bars = len(BARS.findall(line))
     if bars >= 3 and 4 * bars >= n:
         return "navigation"
-    if BOILERPLATE.search(line.lower()):
+    if BOILERPLATE.search(line.lower() if line.isascii() else line.decode("utf-8", "replace").lower().encode()):
         return "boilerplate"
+    if (b"://" in line or b"www." in line or b"@" in line) and 2 * sum(ADDRESS.match(w) is not None for w in words) >= n:
+        return "links"
     if 5 * (len(line) - len(line.translate(None, DROP_SYMBOLS))) > len(line):
         return "symbols"
+    digits = len(line) - len(line.translate(None, DIGITS))
+    if digits >= 12 and 2 * digits > sum(map(len, words)):
+        return "digits"
+    if line.count(b"{") + line.count(b"}") >= 2 or STATEMENT.search(line):
+        return "code"
     if n >= 8:
         text = line.decode("utf-8", "replace")
         upper = sum(map(str.isupper, text))
@@ -54,6 +74,8 @@ def line_fails(line: bytes, words: list[bytes]) -> str | None:
             return "shouting"
     if n >= 10 and 3 * len(set(words)) < n:
         return "repeats"
+    if line.rstrip().endswith((b"...", "…".encode())):
+        return "cut"
     if n >= 6 and not SENTENCE.search(line):
         return "punctuation"
     return None

@@ -16,7 +16,7 @@ def language_model(spark: SparkSession, sf_dir: str):
 def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     found = langid.predict(docs, *language_model(spark, sf_dir))
-    return found.select("doc_id", (fold_of("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score", F.size("mixture").alias("n_languages"))
+    return found.select("doc_id", F.coalesce(fold_of("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score", F.size("mixture").alias("n_languages"))
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -52,7 +52,7 @@ def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     model = quality_crf.train(docs.where(learned), table(spark, sf_dir, "labels", "doc_id", "quality").where(learned))
     found = quality_crf.score(docs, model)
-    return found.select("doc_id", (fold_of("doc_id", 4) == 2).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted"))
+    return found.select("doc_id", F.coalesce(fold_of("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted"))
 
 
 TOKENIZER = "word_bpe_49k.json"

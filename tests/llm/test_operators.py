@@ -152,7 +152,26 @@ def test_quality_rules(docs, rows):
         assert r["n_words"] == len(words) and r["n_repeat_words"] == len(hit) and r["word_chars"] == sum(len(w.decode()) for w in words)
         assert r["base_failed"] == (len(words) < 20 or 100 * len(hit) > 30 * len(words))
         assert not (r["base_failed"] and r["kept"])
-    assert quality_rules.line_fails(b"Home | About | Contact | More", b"Home | About | Contact | More".split()) == "navigation"
+    assert all(r["n_symbols"] == sum(c in "#*$%&|<>" for c in t or "") for t, r in ((t, got[d]) for d, t in rows))
+    for d, t in rows:
+        lines = [x for x in (t or "").split("\n") if x.split()]
+        assert got[d]["n_dup_lines"] == len(lines) - len(set(lines))
+        left = [x for x in (t or "").split("\n") if not x.split() or quality_rules.line_fails(x.encode(), x.encode().split()) is None]
+        assert got[d]["clean_text"] == "\n".join(left)
+        lost = got[d]["word_chars"] - sum(len(w) for x in left for w in x.encode().decode().split())
+        assert got[d]["kept"] == (not got[d]["base_failed"] and lost <= 0.3 * got[d]["word_chars"])
+
+
+@pytest.mark.parametrize(("line", "rule"), [
+    ("Home | About | Contact | More", "navigation"), ("Start » Produkte » Neu » Mehr", "navigation"),
+    ("This page uses cookies.", "boilerplate"), ("TOUS DROITS RÉSERVÉS", "boilerplate"), ("Datenschutzerklärung und mehr.", "boilerplate"), ("Política de privacidad", "boilerplate"),
+    ("see https://a.example/b www.c.example d@e.example", "links"), ("$$ ** %% ## x", "symbols"), ("2020-01-01 12:00:00 3.14159265", "digits"),
+    ("if (a) { b } else { c }", "code"), ("return total;", "code"), ("NOW THE BIG SALE IS ON FOR ALL OF YOU!", "shouting"),
+    ("a b a b a b a b a b a b.", "repeats"), ("and then they went to the...", "cut"), ("one two three four five six", "punctuation"),
+    ("This is a plain sentence, with a comma and an end.", None), ("Ein ganz normaler Satz; er endet hier.", None), ("Short heading", None), ("Paid 12.50 in 2020.", None),
+])
+def test_line_rules(line, rule):
+    assert quality_rules.line_fails(line.encode(), line.encode().split()) == rule
 
 
 def test_crf_separates_and_is_normalised(spark):
