@@ -8,7 +8,7 @@
    whose coordinates differ by more than the threshold in any pivot is no link. The group is sorted by its first coordinate, only rows
    within the threshold of it are looked at, the largest coordinate difference discards most of these, and what survives
    is verified bit by bit. A group yields a spanning forest of its links, never all its pairs.
-4. Groups with many fingerprints are first cut into overlapping bands of the first pivot distance, so they need no single task.
+4. Groups with many fingerprints are first cut into overlapping cells by the distances to three pivots, so they need no single task.
 5. Components of the forests are found with star contractions on DataFrames.
 
 Three bits of 64 find copies that share nearly all shingles. Copies by share of shingles (similar_documents(); the pipeline: five words, 0.8)
@@ -38,7 +38,7 @@ BLOCKS = (11, 11, 11, 11, 10, 10)
 THRESHOLD = 3
 #: Reference fingerprints: fixed pseudo-random 64-bit values.
 PIVOTS = np.random.default_rng(64064).integers(0, 1 << 63, 24, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-BAND = 8
+BAND, CELL_PIVOTS, GROUP_MOST = 8, 3, 2048
 
 
 #: For copies by share of shingles: keys a text of three minima each, and how many bits a pair may differ in (ten are usual at 0.8, half of 64 by chance).
@@ -177,22 +177,27 @@ def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_pydict({"a": pa.array(x), "b": pa.array(y)})
 
 
-def first_distance() -> F.Column:
-    pivot = int(PIVOTS[:1].view(np.int64)[0])
-    return F.bit_count(F.col("fp").bitwiseXOR(F.lit(pivot)))
+def pivot_bands(pivot: int) -> F.Column:
+    """The band of a fingerprint's distance to a pivot, and the next one if the threshold reaches into it."""
+    d = F.bit_count(F.col("fp").bitwiseXOR(F.lit(int(PIVOTS[pivot : pivot + 1].view(np.int64)[0]))))
+    band, upper = F.floor(d / BAND).cast("int"), F.floor((d + THRESHOLD) / BAND).cast("int")
+    return F.when(band == upper, F.array(band)).otherwise(F.array(band, upper))
 
 
-def fingerprint_links(distinct: DataFrame) -> DataFrame:
+def fingerprint_links(distinct: DataFrame, group_most: int = GROUP_MOST) -> DataFrame:
     """Spanning links (a, b) between distinct fingerprints (fp).
 
-    Every group is cut into bands of BAND first-pivot distances; a row within the threshold of the next band also joins that one, so each
-    pair of a group meets in at least one band.
+    Groups of over group_most fingerprints are cut into cells of BAND distances to each of CELL_PIVOTS pivots. Of a pair of links, the farther one's
+    band of a pivot is a band of the nearer one too, for every pivot by itself, so each pair of a group meets in at least one cell.
     """
-    keyed = distinct.mapInArrow(_keyed, "key long, fp long").withColumn("d", first_distance())
-    band = F.floor(F.col("d") / BAND).cast("int")
-    upper = F.floor((F.col("d") + THRESHOLD) / BAND).cast("int")
-    rows = keyed.select("key", "fp", F.explode(F.when(band == upper, F.array(band)).otherwise(F.array(band, upper))).alias("band"))
-    return rows.repartition("key", "band").sortWithinPartitions("key", "band").mapInArrow(_linked, "a long, b long")
+    keyed = distinct.mapInArrow(_keyed, "key long, fp long")
+    large = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_most).select("key", F.lit(True).alias("large"))
+    marked = keyed.join(large, "key", "left")
+    small = marked.where("large is null").select("key", "fp", F.lit(0).alias("band"))
+    cells = marked.where("large").select("key", "fp", F.lit(1).alias("band"))
+    for pivot in range(CELL_PIVOTS):
+        cells = cells.withColumn("next", F.explode(pivot_bands(pivot))).select("key", "fp", (F.col("band") * 16 + F.col("next")).alias("band"))
+    return small.unionByName(cells).repartition("key", "band").sortWithinPartitions("key", "band").mapInArrow(_linked, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, width: int = 3) -> DataFrame:
@@ -300,7 +305,7 @@ def similar_documents(docs: DataFrame, *, width: int = 5, similarity: float = 0.
 
 
 def keep_first(docs: DataFrame, *, width: int = 5, similarity: float | None = 0.8) -> DataFrame:
-    """Documents of which each near-duplicate group keeps the one with the least doc_id (one row, if ids repeat); null ids stay.
+    """Documents of which each near-duplicate group keeps the one with the least doc_id (all its rows, if the id repeats); null ids stay.
 
     Groups by share of shingles, or, with similarity None, by fingerprints that differ in THRESHOLD bits at most.
     """

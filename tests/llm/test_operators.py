@@ -441,6 +441,53 @@ def test_similar_documents(spark):
     assert kept == sorted([(False, c) for c in set(got.values()) - {0}] + [(False, 0)] * 2 + [(True, None)])
 
 
+def test_large_groups_meet_in_cells(spark):
+    """Cut into cells or not, groups have the same components."""
+    rng = np.random.default_rng(21)
+    centre = rng.integers(0, 1 << 63, 12, dtype=np.uint64)
+    fp = {int(c) for c in centre}
+    for c in centre.tolist():
+        for _ in range(25):
+            for bit in rng.integers(0, 64, rng.integers(1, 6)).tolist():
+                c ^= 1 << bit
+            fp.add(c)
+    table = spark.createDataFrame([(int(np.uint64(x).view(np.int64)),) for x in fp], "fp long")
+    got = [{r["node"]: r["component"] for r in components(simhash.fingerprint_links(table, most).distinct()).collect()} for most in (2048, 2)]
+    assert got[0] == got[1] and len(set(got[0].values())) > 1
+
+
+def test_language_shares_against_a_loop():
+    """EM and the choice of languages, one text at a time by plain loops."""
+    rng = np.random.default_rng(5)
+    model = rng.random((langid.BUCKETS, 4)).astype(np.float32) ** 4 + 1e-4
+    model /= model.sum(0)
+    texts_ = ["the quick brown fox " * 3, "", "ab", "Der schnelle Fuchs und the dog", "x"]
+
+    def em(p, c, pi, rounds):
+        for _ in range(rounds):
+            mix = p * pi
+            pi = (mix * (c / mix.sum(1))[:, None]).sum(0) / c.sum()
+        return pi, float((c * np.log((p * pi).sum(1))).sum())
+
+    for text, got in zip(texts_, langid.infer([t.encode() for t in texts_], model), strict=True):
+        grams, c = langid.distinct(langid.trigrams(text.encode()))
+        if not len(grams):
+            assert not got.any()
+            continue
+        p, c = model[grams].astype(float), c.astype(float)
+        pi, value = em(p, c, np.full(4, 0.25), 8)
+        active = np.ones(4, bool)
+        while active.sum() > 1:
+            drop = int(np.where(active, pi, np.inf).argmin())
+            trial = np.maximum(np.where(np.arange(4) == drop, 0, pi), 1e-6) * active
+            trial[drop] = 0
+            new, val = em(p, c, trial / trial.sum(), 3)
+            if val < value - 0.5 * np.log(c.sum() + 1):
+                break
+            active[drop], pi, value = False, new, val
+        assert got == pytest.approx(np.where(active, pi, 0) / np.where(active, pi, 0).sum())
+
+
 def test_components(spark):
     chain = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (101, 102), (5, 5)], "a long, b long")
     got = {r["node"]: r["component"] for r in components(chain).collect()}
@@ -567,3 +614,20 @@ def test_unfinished_components_are_an_error(spark):
     with pytest.raises(RuntimeError):
         components(path, max_rounds=1)
     assert {r["component"] for r in components(path).collect()} == {0}
+
+
+def test_pipeline_on_odd_tables(spark, none, tmp_path):
+    """Empty tables, and repeated and null ids with repeated texts, columns of other names beside them."""
+    import corpus_pipeline as cp
+
+    spark.createDataFrame([], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    text = "\n".join(f"the quick brown fox number {w} jumps over the lazy dog." for w in ("one", "seven", "thirteen"))
+    odd = made(spark, [(1, text), (1, text), (None, text), (2, None), (3, ""), (4, "a\nb " * 30)])
+    for docs in (none, odd):
+        names = docs.columns
+        for k, (_, stage) in enumerate(cp.STAGES):
+            docs = stage(spark, docs, str(tmp_path))
+            if k < len(cp.STAGES) - 1:
+                assert docs.columns == names
+        # rows of one id are one document; the null id comes last, so its lines are the copies
+        assert sorted(r["doc_id"] for r in docs.collect()) == ([] if docs.isEmpty() else [1, 1, 4])
