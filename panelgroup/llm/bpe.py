@@ -35,6 +35,8 @@ from .common import slices, text_bytes
 CUT_BITS, LEAST, MOST, REACH = 9, 64, 4096, 16
 #: About as many bytes are kept of chunks, and of ends and repairs, ids and Python's own share included.
 MEMORY = 32 << 20
+#: Characters that one call of the library encodes.
+CALL_CHARS = 1 << 18
 _GEAR = np.random.default_rng(20240229).integers(0, 1 << 63, 256, dtype=np.uint64)
 
 
@@ -120,9 +122,15 @@ class ChunkCoder:
                 kinds[1 if unicodedata.is_normalized("NFC", text) else 2].append((i, text))
         out: list[bytes] = [b""] * len(texts)
         for some, tokenizer in zip(kinds, (*(self.lighter or (None, None)), self.tokenizer), strict=True):
-            if some:
-                for (i, _), e in zip(some, tokenizer.encode_batch_fast([t for _, t in some], add_special_tokens=False), strict=True):
+            at = 0
+            while at < len(some):  # the library's results are large: some hundred bytes a token
+                end, size = at, 0
+                while end < len(some) and (end == at or size < CALL_CHARS):
+                    size += len(some[end][1])
+                    end += 1
+                for (i, _), e in zip(some[at:end], tokenizer.encode_batch_fast([t for _, t in some[at:end]], add_special_tokens=False), strict=True):
                     out[i] = np.array(e.ids, np.uint32).tobytes()
+                at = end
         return out
 
     def _learn(self, pieces: set[bytes]) -> None:
@@ -221,7 +229,7 @@ def encode_documents(docs: DataFrame, path: str, *, with_ids: bool = False, with
         coder = ChunkCoder(path, memory)
         sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, most_bytes=1 << 20):
                 texts = [t or b"" for t in batch.column("text").to_pylist()]
                 ids = coder.encode(texts)
                 rows = [coder.written(x) for x in ids]

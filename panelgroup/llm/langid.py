@@ -140,7 +140,7 @@ def predict(docs: DataFrame, languages: list[str], model: np.ndarray) -> DataFra
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, most_bytes=1 << 20):
+            for batch in slices(whole, most_bytes=1 << 18):
                 found = label(batch.column("text").to_pylist(), *shared.value)
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "lang_pred": pa.array([x[0] for x in found], pa.string()), "score": pa.array([x[1] for x in found], pa.float64()), "mixture": pa.array([x[2] for x in found], pa.map_(pa.string(), pa.float64()))})
 
@@ -168,7 +168,7 @@ def keep_identified(docs: DataFrame, languages: list[str], model: np.ndarray, *,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text", 1 << 20):
+            for batch in slices(whole, "text", 1 << 18):
                 found = label([None if t is None else t.encode() for t in batch.column(at).to_pylist()], *shared.value)
                 yield batch.filter(pa.array([x[0] != "und" and x[1] >= least_share for x in found], pa.bool_()))
 

@@ -209,7 +209,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Model(*shared.value)
         for whole in batches:
-            for batch in slices(whole, most_bytes=2 << 20):
+            for batch in slices(whole, most_bytes=1 << 19):
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array(score_texts(batch.column("text").to_pylist(), own), pa.float64())})
 
     return docs.select("doc_id", text_bytes().alias("text")).mapInArrow(run, schema)
