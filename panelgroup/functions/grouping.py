@@ -168,16 +168,33 @@ class _State:
         self.sizes = member.sum(0)
         self.slots = member.astype(np.int64).T @ counts
         self.cost = float((self.member * self.sums).sum())
+        self.others = np.where(self.member, np.inf, self.sums)  # sums to groups that an item isn't in
+        self.best = self.others.argmin(1)
+
+    def _refresh(self, groups: tuple[int, ...]) -> None:
+        """The nearest other group of each item after some columns changed: rows whose nearest one changed are searched again, the others only compared."""
+        rows = np.arange(len(self.best))
+        near = self.others[rows, self.best]
+        again = np.isin(self.best, groups)
+        for c in groups:
+            own = np.where(self.member[:, c], np.inf, self.sums[:, c])
+            self.others[:, c] = own
+            closer = ~again & ((own < near) | ((own == near) & (c < self.best)))
+            self.best[closer], near[closer] = c, own[closer]
+        again = np.flatnonzero(again)
+        self.best[again] = self.others[again].argmin(1)
 
     def offers(self, source: np.ndarray, keep_negative: bool = False) -> tuple[np.ndarray, np.ndarray]:
         """Weight and target of the best move of each item out of its source group; -inf where none is allowed."""
         spec, n = self.spec, len(self.d)
         rows = np.arange(n)
         room = self.sizes < spec.high
-        open_to = ~self.member if spec.fallback == "none" else ~self.member & room
-        target_sums = np.where(open_to, self.sums, np.inf)
-        target = target_sums.argmin(1)
-        gain = self.sums[rows, source] - target_sums[rows, target]
+        if spec.fallback == "none":
+            target, offered = self.best.copy(), self.others
+        else:
+            offered = np.where(room, self.others, np.inf)
+            target = offered.argmin(1)
+        gain = self.sums[rows, source] - offered[rows, target]
         ok = np.isfinite(gain) & room[target] & (self.sizes[source] > spec.low)
         if spec.need > 0:
             ok &= (self.slots[source] - self.counts).min(1) >= spec.need
@@ -202,6 +219,7 @@ class _State:
             self.sums[:, b] += self.d[:, i]
             self.sizes[b] += 1
             self.slots[b] += self.counts[i]
+        self._refresh((a, b) if a != b else (a,))
 
 
     def holds(self) -> bool:

@@ -9,6 +9,7 @@ from ..operators import objective as ob
 from ..operators import similarity as si
 from ..plans import grouping as gr
 from ..plans import workloads as wl
+from ..sources.scratch import checkpointed
 from .base import dist, query, r6, sm
 
 
@@ -16,7 +17,7 @@ from .base import dist, query, r6, sm
 def _(spark, sf):
     """The flagship: suppliers' monthly series, rank correlations, far-apart start, gain-weighted relocation, cost per group."""
     s = sm(spark, sf)
-    d = si.to_distance(si.spearman(s))
+    d = checkpointed(si.to_distance(si.pair_blocks(s, kind="spearman")))
     runs = gr.by_block(d.withColumn("block", F.lit("all")), s.withColumn("block", F.lit("all")), GroupingSpec(k=2, low=2, lam=0.5, trace_every=100))
     membership = runs.select("item_id", "group_id")
     return membership.join(ob.within(membership, d), "group_id").select("item_id", "group_id", *r6("cost"))
