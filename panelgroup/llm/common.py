@@ -19,8 +19,18 @@ LOWER = bytes(range(97, 123))
 LOWER_TABLE = bytes.maketrans(UPPER, LOWER)
 
 
+#: Bytes of a batch that a Python worker gets; ten thousand texts are the default, whatever their length.
+BATCH_BYTES = 4 << 20
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Bound the batches between Spark and its Python workers by bytes, which bounds what both hold beside the heap. A session's setting that may change while it runs."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     """A table of the data set, pruned to the columns that the operator reads."""
+    bounded_batches(spark)
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
 
@@ -42,6 +52,7 @@ def materialize(df: DataFrame, *, partition_by: list[str] | None = None) -> Data
     The folder goes when the JVM ends.
     """
     spark = df.sparkSession
+    bounded_batches(spark)
     path = f"{scratch_root(spark)}/table-{uuid.uuid4().hex}"
     writer = df.write.partitionBy(*partition_by) if partition_by else df.write
     writer.parquet(path)
