@@ -380,8 +380,8 @@ def _(spark, sf):
     s = sm(spark, sf)
 
     def run(key: tuple, train: pd.DataFrame, actual: pd.DataFrame) -> pd.DataFrame:
-        total = actual["value"].sum() if len(train) and len(actual) else 0
-        return pd.DataFrame({"item_id": [key[0]], "error": [(actual["value"] - train["value"].mean()).abs().sum() / total]}) if total != 0 else pd.DataFrame({"item_id": pd.Series(dtype="int64"), "error": pd.Series(dtype=float)})
+        total = actual["y"].sum() if len(train) and len(actual) else 0
+        return pd.DataFrame({"item_id": [key[0]], "error": [(actual["y"] - train["value"].mean()).abs().sum() / total]}) if total != 0 else pd.DataFrame({"item_id": pd.Series(dtype="int64"), "error": pd.Series(dtype=float)})
 
-    done = s.where("period < 60").groupBy("item_id").cogroup(s.where("period >= 60").withColumnRenamed("item_id", "i").groupBy("i")).applyInPandas(run, "item_id long, error double")
+    done = s.where("period < 60").groupBy("item_id").cogroup(s.where("period >= 60").select(F.col("item_id").alias("of"), F.col("value").alias("y")).groupBy("of")).applyInPandas(run, "item_id long, error double")
     return done.select("item_id", *r6("error"))
