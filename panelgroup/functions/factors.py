@@ -58,10 +58,18 @@ def coefficients(kind: str, s: np.ndarray, c: np.ndarray, *, components: int = 5
     return regression.ols(s, c)
 
 
-def nearest_of(d: np.ndarray, own: np.ndarray, ids: np.ndarray, top: int) -> list[set[int]]:
-    """The `top` nearest ids of each row, ties by id; the row's own id and infinite distances are none."""
-    d = np.where(ids[None] == own[:, None], np.inf, np.round(d, 9))
-    return [{int(ids[j]) for j in np.lexsort((ids, row))[:top] if np.isfinite(row[j])} for row in d]
+def nearest_of(gap, own: np.ndarray, ids: np.ndarray, top: int, step: int = 64) -> list[set[int]]:
+    """The `top` nearest ids of each item of own, ties by id; the item's own id and infinite distances are none. gap(rows) measures the items of a slice
+    of own against all ids, `step` of them at a time."""
+    out = []
+    for at in range(0, len(own), step):
+        d = gap(slice(at, at + step))
+        d = np.where(ids[None] == own[at : at + step, None], np.inf, np.round(d, 9))
+        bound = np.partition(d, min(top, d.shape[1]) - 1, axis=1)[:, min(top, d.shape[1]) - 1]
+        for row, most in zip(d, bound, strict=True):
+            near = np.flatnonzero((row <= most) & np.isfinite(row))
+            out.append({int(ids[j]) for j in near[np.lexsort((ids[near], row[near]))[:top]]})
+    return out
 
 
 def neighbour_fold(ids: np.ndarray, y: np.ndarray, x: np.ndarray, held: np.ndarray, similar, dims: tuple[int, ...], kinds: tuple[str, ...], top: int, min_overlap: int) -> list[tuple[str, int, int, int]]:
@@ -69,12 +77,18 @@ def neighbour_fold(ids: np.ndarray, y: np.ndarray, x: np.ndarray, held: np.ndarr
 
     y: centred values (items, periods) with NaN; x: features (items, tokens); similar: correlation and common periods of rows of two matrices.
     """
-    r, n = similar(y[held], y)
-    truth = nearest_of(np.where(n < min_overlap, np.inf, np.where(np.isnan(r), 1.0, 1 - r)), ids[held], ids, top)
+    at_held = np.flatnonzero(held)
+
+    def by_sales(rows: slice) -> np.ndarray:
+        r, n = similar(y[at_held[rows]], y)
+        return np.where(n < min_overlap, np.inf, np.where(np.isnan(r), 1.0, 1 - r))
+
+    truth = nearest_of(by_sales, ids[held], ids, top)
     shared = lambda found: [len(a & b) for a, b in zip(found, truth, strict=True)]
     unit = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
     own = ids[held].tolist()
-    out = [("text", 0, i, k) for i, k in zip(own, shared(nearest_of(1 - unit[held] @ unit.T, ids[held], ids, top)), strict=True)]
+    out = [("text", 0, i, k) for i, k in zip(own, shared(nearest_of(lambda rows: 1 - unit[at_held[rows]] @ unit.T, ids[held], ids, top)), strict=True)]
+    del unit
     rest = ~held
     mx = x[rest].mean(0) if rest.any() else np.zeros(x.shape[1])
     xc = x[rest] - mx
@@ -89,7 +103,8 @@ def neighbour_fold(ids: np.ndarray, y: np.ndarray, x: np.ndarray, held: np.ndarr
             b = coefficients(kind, s, c, components=min(8, x.shape[1]), alpha=0.02 if kind == "lasso" else 1.0)
             scores = np.zeros((len(ids), t.shape[1]))
             scores[rest], scores[held] = t, (x[held] - mx) @ b + my
-            gap = np.sqrt(np.maximum((scores[held] ** 2).sum(1)[:, None] + (scores**2).sum(1)[None] - 2 * scores[held] @ scores.T, 0))
+            squares = (scores**2).sum(1)
+            gap = lambda rows: np.sqrt(np.maximum(squares[at_held[rows], None] + squares[None] - 2 * scores[at_held[rows]] @ scores.T, 0))  # noqa: B023, E731
             out += [(kind, r_dims, i, k) for i, k in zip(own, shared(nearest_of(gap, ids[held], ids, top)), strict=True)]
     return out
 

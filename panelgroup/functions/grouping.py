@@ -110,28 +110,34 @@ def farthest_first(d: np.ndarray, k: int, first: int = 0) -> list[int]:
 
 def initial_groups(d: np.ndarray, counts: np.ndarray, spec: GroupingSpec, medoids: list[int] | None = None) -> np.ndarray:
     """Seed with far-apart medoids, then fill in four phases: size, quality up to lam, quality with overlap, everyone else."""
-    n, k = len(d), spec.k
+    check(len(d), spec)
+    medoids = medoids or farthest_first(d, spec.k)
+    return filled(d[:, medoids], medoids, counts, spec)
+
+
+def filled(near: np.ndarray, medoids: list[int], counts: np.ndarray, spec: GroupingSpec) -> np.ndarray:
+    """The four phases, from the distances of the items to the medoids only."""
+    n, k = near.shape
     check(n, spec)
-    medoids = medoids or farthest_first(d, k)
-    near = d[:, medoids]
     member = np.zeros((n, k), bool)
     member[medoids, np.arange(k)] = True
     pairs = [(int(p) // k, int(p) % k) for p in np.argsort(near, axis=None, kind="stable")]
-    free = ~member.any(1)
+    free, sizes = ~member.any(1), member.sum(0)
     for i, c in pairs:  # phase 1
-        if free[i] and member[:, c].sum() < spec.low:
+        if free[i] and sizes[c] < spec.low:
             member[i, c], free[i] = True, False
+            sizes[c] += 1
     f = member.astype(np.int64).T @ counts
     for overlap in (False, True):  # phases 2 and 3
         for i, c in pairs:
-            if member[i, c] or member[:, c].sum() >= spec.high:
+            if member[i, c] or sizes[c] >= spec.high:
                 continue
             if not overlap and (not free[i] or near[i, c] > spec.lam):
                 continue
-            if f[c].min() < spec.need or (overlap and member[:, c].sum() < spec.low):
+            if f[c].min() < spec.need or (overlap and sizes[c] < spec.low):
                 member[i, c], free[i] = True, False
+                sizes[c] += 1
                 f[c] += counts[i]
-    sizes = member.sum(0)
     for i, c in pairs:  # phase 4
         if free[i] and sizes[c] < spec.high:
             member[i, c], free[i] = True, False

@@ -4,9 +4,11 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import similarity as si
+
 
 def within(membership: DataFrame, distance: DataFrame) -> DataFrame:
     """(group_id, cost): distances summed over ordered pairs of a group's members (distance holds p < q)."""
@@ -16,10 +18,15 @@ def within(membership: DataFrame, distance: DataFrame) -> DataFrame:
     return membership.select("group_id").distinct().join(sums, "group_id", "left").select("group_id", F.coalesce("cost", F.lit(0.0)).alias("cost"))
 
 
-def grouping_cost(membership: DataFrame, distance: DataFrame, lam: float = 0.0) -> DataFrame:
+def within_series(membership: DataFrame, series: DataFrame, kind: str = "distance") -> DataFrame:
+    """within() of 1 - correlation of series, or of the correlation ('similarity'), summed in pairs of tiles."""
+    return membership.select("group_id").distinct().join(si.group_costs(series, membership, kind=kind), "group_id", "left").select("group_id", F.coalesce("cost", F.lit(0.0)).alias("cost"))
+
+
+def grouping_cost(membership: DataFrame, series: DataFrame, lam: float = 0.0) -> DataFrame:
     """One row: within-group cost, charge for memberships beyond one per item, total."""
     extra = membership.agg((F.count(F.lit(1)) - F.countDistinct("item_id")).alias("extra"))
-    return within(membership, distance).agg(F.sum("cost").alias("within")).crossJoin(F.broadcast(extra)).select("within", (F.col("extra") * F.lit(lam)).alias("overlap_charge"), (F.col("within") + F.col("extra") * F.lit(lam)).alias("total"))
+    return within_series(membership, series).agg(F.sum("cost").alias("within")).crossJoin(F.broadcast(extra)).select("within", (F.col("extra") * F.lit(lam)).alias("overlap_charge"), (F.col("within") + F.col("extra") * F.lit(lam)).alias("total"))
 
 
 def cost_from_moments(scores: DataFrame, membership: DataFrame, item: str = "item_id", vector: str = "t") -> DataFrame:
@@ -75,26 +82,23 @@ def useful_data(series: DataFrame, membership: DataFrame, approximate: bool = Fa
     return rows.agg(count.alias("cells")).select("cells", F.when(F.col("cells") > 1, F.log(F.col("cells").cast("double"))).alias("g"))
 
 
-def choose_k(trials: list[tuple[int, DataFrame]], series: DataFrame, distance: DataFrame) -> DataFrame:
-    """(k, cost, g, ratio, best): the number of groups with the least cost per useful data."""
-    out = None
-    for k, membership in trials:
-        row = grouping_cost(membership, distance).crossJoin(F.broadcast(useful_data(series, membership))).select(F.lit(k).alias("k"), F.coalesce("total", F.lit(0.0)).alias("cost"), "g", F.when(F.col("g") > 0, F.coalesce("total", F.lit(0.0)) / F.col("g")).alias("ratio"))
-        out = row if out is None else out.unionByName(row)
-    least = out.agg(F.min_by("k", "ratio").alias("best"))
-    return out.crossJoin(F.broadcast(least)).select("k", "cost", "g", "ratio", (F.col("k") == F.col("best")).alias("best"))
+def choose_k(trials: list[tuple[int, DataFrame]], series: DataFrame) -> DataFrame:
+    """(k, cost, g, ratio, best): the number of groups with the least cost per useful data; one pass over the pairs for all trials."""
+    out, member = None, None
+    for i, (k, membership) in enumerate(trials):
+        row = useful_data(series, membership).select(F.lit(i).alias("trial"), F.lit(k).alias("k"), "g")
+        own = membership.select("item_id", (F.col("group_id").cast("long") + F.lit(i << 40)).alias("group_id"))
+        out, member = (row, own) if out is None else (out.unionByName(row), member.unionByName(own))
+    cost = si.group_costs(series, member).groupBy(F.shiftright("group_id", 40).cast("int").alias("trial")).agg(F.sum("cost").alias("cost"))
+    table = out.join(F.broadcast(cost), "trial", "left").select("k", F.coalesce("cost", F.lit(0.0)).alias("cost"), "g")  # a row per trial
+    table = table.withColumn("ratio", F.when(F.col("g") > 0, F.col("cost") / F.col("g")))
+    best = F.min_by("k", "ratio").over(Window.partitionBy())
+    return table.select("k", "cost", "g", "ratio", (F.col("k") == best).alias("best"))
 
 
-def similarity_total(membership: DataFrame, sim: DataFrame) -> DataFrame:
+def similarity_total(membership: DataFrame, series: DataFrame) -> DataFrame:
     """The contrast case: similarity summed inside groups, which rewards few big groups."""
-    return within(membership, sim.where("r is not null").select("p", "q", F.col("r").alias("d"))).agg(F.sum("cost").alias("total"))
-
-
-def item_group_sums(distance: DataFrame, membership: DataFrame) -> DataFrame:
-    """(item_id, group_id, total): summed distance of each item to each group's members."""
-    from .similarity import symmetric
-
-    return symmetric(distance).join(membership.select(F.col("item_id").alias("q"), "group_id"), "q").groupBy(F.col("p").alias("item_id"), "group_id").agg(F.sum("d").alias("total"))
+    return within_series(membership, series, "similarity").agg(F.sum("cost").alias("total"))
 
 
 def size_profile(membership: DataFrame) -> DataFrame:
@@ -102,18 +106,15 @@ def size_profile(membership: DataFrame) -> DataFrame:
     return sizes.agg(F.count(F.lit(1)).alias("groups"), F.min("n").alias("smallest"), F.max("n").alias("largest"), F.avg("n").alias("mean"), F.stddev_pop("n").alias("deviation"))
 
 
-def medoids(distance: DataFrame, membership: DataFrame) -> DataFrame:
-    """(group_id, medoid): the member with the least summed distance to its group, ties by id."""
-    sums = item_group_sums(distance, membership).join(membership, ["item_id", "group_id"])
+def medoids(sums: DataFrame, membership: DataFrame) -> DataFrame:
+    """(group_id, medoid): the member with the least summed distance to its group, ties by id; sums as of similarity.group_sums()."""
     alone = membership.join(sums, ["item_id", "group_id"], "left").select("group_id", "item_id", F.coalesce("total", F.lit(0.0)).alias("total"))
     return alone.groupBy("group_id").agg(F.min_by("item_id", F.struct(F.round("total", 9), "item_id")).alias("medoid"))
 
 
-def medoid_cost(distance: DataFrame, membership: DataFrame, medoid: DataFrame) -> DataFrame:
-    from .similarity import symmetric
-
-    rows = membership.join(medoid, "group_id").where("item_id <> medoid")
-    return rows.join(symmetric(distance), (F.col("item_id") == F.col("p")) & (F.col("medoid") == F.col("q"))).agg(F.sum("d").alias("cost"))
+def medoid_cost(near: DataFrame, membership: DataFrame) -> DataFrame:
+    """Summed distance of the items to their groups' medoids; near (item_id, group_id, d) as of similarity.to_few()."""
+    return membership.join(near, ["item_id", "group_id"]).agg(F.sum("d").alias("cost"))
 
 
 def log_search_space(n: int, k: int) -> tuple[float, float]:

@@ -61,16 +61,21 @@ def _panel(rows: pd.DataFrame, start: int, cycle: int) -> tuple[np.ndarray, np.n
 
 
 def var1(rows: pd.DataFrame, start: int, h: int, cycle: int = 12, alpha: float = 10.0) -> tuple[np.ndarray, np.ndarray]:
-    """Ridge regression of the group's vector of deviations from the seasonal mean on the one before; missing cells deviate by nothing."""
+    """Ridge regression of the group's vector of deviations from the seasonal mean on the one before; missing cells deviate by nothing.
+
+    The matrix of items x items is never made: T X' (X X' + c I)^-1 = T (X' X + c I)^-1 X', of which the inverse has the periods' size.
+    """
     items, y, mean, index = _panel(rows, start, cycle)
     low = start - y.shape[1]
-    base = mean[:, None] * index[(np.arange(low, start)) % cycle][None]
-    e = np.where(np.isnan(y), 0.0, y - base)
+    e = y
+    e -= mean[:, None] * index[(np.arange(low, start)) % cycle][None]
+    e[np.isnan(e)] = 0.0
     x, t = e[:, :-1], e[:, 1:]
-    a = t @ x.T @ np.linalg.inv(x @ x.T + alpha * max(1.0, np.trace(x @ x.T) / max(1, len(x))) * np.eye(len(x))) if x.shape[1] else np.zeros((len(items), len(items)))
+    inner = x.T @ x
+    inverse = np.linalg.inv(inner + alpha * max(1.0, np.trace(inner) / max(1, len(x))) * np.eye(len(inner))) if len(inner) else inner
     now, out = e[:, -1], []
     for s in range(h):
-        now = a @ now
+        now = t @ (inverse @ (x.T @ now))
         out.append(np.maximum(0.0, mean * index[(start + s) % cycle] + now))
     return items, np.stack(out, 1)
 

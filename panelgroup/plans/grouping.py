@@ -113,6 +113,37 @@ def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec
     return distance.withColumn("block", F.col("block").cast("string")).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(solve, schema)
 
 
+def initial(series: DataFrame, spec: g.GroupingSpec, min_overlap: int = 3, na: float = 1.0) -> DataFrame:
+    """(item_id, group_id): the start of by_block() for one block of any size, from 1 - correlation of series. Items are those with a partner; a pass over the
+    pairs finds them, then each medoid takes a pass over the items, and one task holds items x groups distances."""
+    from ..operators.similarity import group_sums, to_few
+    from ..sources.scratch import checkpointed
+
+    near = group_sums(series, series.select("item_id", F.lit(0).alias("group_id")).distinct(), min_overlap=min_overlap).select("item_id", F.array().cast("array<float>").alias("near"))
+    near = checkpointed(near)
+    chosen: list[int] = []
+    while len(chosen) < spec.k:
+        free = near.where(~F.col("item_id").isin(chosen))
+        last = free.agg(F.max_by("item_id", F.struct(F.array_min("near"), -F.col("item_id"))).alias("m")).first()["m"]
+        if last is None:
+            break
+        chosen.append(last)
+        to = to_few(series, series.sparkSession.createDataFrame([(0, last)], "group_id int, medoid long"), min_overlap).select("item_id", "d")
+        own = F.when(F.col("item_id") == last, 0.0).otherwise(F.coalesce("d", F.lit(na))).cast("float")
+        near = checkpointed(near.join(to, "item_id", "left").select("item_id", F.concat("near", F.array(own)).alias("near")))
+    slots = series.groupBy("item_id").agg(*[F.count(F.when(F.col("period") % spec.cycle == s, 1)).alias(f"s{s}") for s in range(spec.cycle)])
+    rows = near.join(slots.select("item_id", F.array(*[f"s{s}" for s in range(spec.cycle)]).alias("slots")), "item_id").withColumn("block", F.lit(0))
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values("item_id")
+        items = rows.item_id.to_numpy()
+        member = g.filled(np.stack(rows.near.to_numpy()).astype(np.float32), np.searchsorted(items, chosen).tolist(), np.stack(rows.slots.to_numpy()), spec)
+        i, c = np.nonzero(member)
+        return pd.DataFrame({"item_id": items[i], "group_id": c})
+
+    return rows.groupBy("block").applyInPandas(run, "item_id long, group_id int")
+
+
 def batched(scores: DataFrame, start: DataFrame, *, low: int, high: int, rounds: int = 60, per_round: int | None = None, seed: int = 1, tol: float = 1e-6, series: DataFrame | None = None, need: int = 0, cycle: int = 12, gap: int = 0) -> tuple[DataFrame, list[tuple[int, float, int]]]:
     """Relocation for squared Euclidean distances between score vectors, without a distance matrix; start (item_id, group_id) may hold an item in
     several groups.

@@ -51,9 +51,13 @@ class Moments:
         self.x = {f: np.zeros(size) for f in self.folds}
         self.y = {f: np.zeros(dims) for f in self.folds}
         self.n = {f: 0.0 for f in self.folds}
-        for r in xtx.collect():
-            i, j = at[r["a"]], at[r["b"]]
-            self.s[r["fold"]][i, j] = self.s[r["fold"]][j, i] = r["s"]
+        # by columns: a Row object for each of tokens^2 x folds products takes ten times the memory
+        for batch in xtx.toArrow().to_batches(max_chunksize=1 << 16):
+            fold, value = batch["fold"].to_numpy(zero_copy_only=False), batch["s"].to_numpy(zero_copy_only=False)
+            i, j = (np.array([at[t] for t in batch[c].to_pylist()], np.int64) for c in ("a", "b"))
+            for f in np.unique(fold):
+                own = fold == f
+                self.s[f][i[own], j[own]] = self.s[f][j[own], i[own]] = value[own]
         for r in xty.collect():
             self.c[r["fold"]][at[r["token"]], r["dim"]] = r["s"]
         for r in rows:

@@ -5,13 +5,15 @@ The batched engine chains these; the single steps are also what SQL can check.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.objective import item_group_sums, quality
-from ..operators.similarity import symmetric
+from ..operators.objective import quality
+from ..operators.similarity import by_tile_pairs, group_sums, symmetric, tile_strips
 
 
 def farthest_first(distance: DataFrame, k: int, first: int) -> DataFrame:
@@ -38,9 +40,9 @@ def bids(distance: DataFrame, medoids: DataFrame, room: int) -> DataFrame:
     return bid.withColumn("place", F.row_number().over(w)).where(F.col("place") <= room).select("item_id", "group_id", "d")
 
 
-def weights(distance: DataFrame, membership: DataFrame, series: DataFrame, low: int, high: int, need: int, cycle: int = 12) -> DataFrame:
-    """(item_id, old_group, new_group, wt): gain of each item's best move under the size and quality rules; zero where none is allowed."""
-    sums = item_group_sums(distance, membership)
+def weights(sums: DataFrame, membership: DataFrame, series: DataFrame, low: int, high: int, need: int, cycle: int = 12) -> DataFrame:
+    """(item_id, old_group, new_group, wt): gain of each item's best move under the size and quality rules; zero where none is allowed. sums as of
+    similarity.group_sums()."""
     sizes = membership.groupBy("group_id").agg(F.count(F.lit(1)).alias("n"))
     own = sums.join(membership.select("item_id", F.col("group_id").alias("old_group")), "item_id")
     # one pass over the sums: the best other group, and the own one
@@ -83,10 +85,9 @@ def best_prefix(gains: DataFrame) -> DataFrame:
     return sums.agg(F.max_by("step", F.struct("total", -F.col("step"))).alias("s"), F.max("total").alias("t")).select(F.when(F.col("t") > 0, F.col("s")).otherwise(0).alias("steps"), F.when(F.col("t") > 0, F.col("t")).otherwise(0.0).alias("total"))
 
 
-def assign_to_medoids(distance: DataFrame, medoids: DataFrame) -> DataFrame:
-    """(item_id, group_id): nearest medoid (group_id, medoid), ties by group."""
-    near = symmetric(distance).join(F.broadcast(medoids), F.col("q") == F.col("medoid")).select(F.col("p").alias("item_id"), "group_id", "d")
-    rows = near.unionByName(medoids.select(F.col("medoid").alias("item_id"), "group_id", F.lit(0.0).alias("d")))
+def assign_to_medoids(near: DataFrame, medoids: DataFrame) -> DataFrame:
+    """(item_id, group_id): nearest medoid (group_id, medoid), ties by group; near (item_id, group_id, d) as of similarity.to_few()."""
+    rows = near.select("item_id", "group_id", "d").unionByName(medoids.select(F.col("medoid").alias("item_id"), "group_id", F.lit(0.0).alias("d")))
     return rows.groupBy("item_id").agg(F.min_by("group_id", F.struct(F.round("d", 9), "group_id")).alias("group_id"))
 
 
@@ -132,14 +133,22 @@ def pam_swaps(distance: DataFrame, medoids: DataFrame, shards: int = 16) -> Data
     return dealt.groupBy("shard").applyInPandas(run, "group_id int, candidate long, cost double")
 
 
-def swap_gains(distance: DataFrame, halves: DataFrame) -> DataFrame:
-    """(a, b, gain): decrease of the within cost if a (side 0) and b (side 1) change places."""
-    sums = item_group_sums(distance, halves)
-    per = halves.join(sums.withColumnRenamed("group_id", "other"), "item_id").groupBy("item_id", "group_id").agg(F.sum(F.when(F.col("other") == F.col("group_id"), F.col("total"))).alias("inside"), F.sum(F.when(F.col("other") != F.col("group_id"), F.col("total"))).alias("outside"))
-    x = per.where("group_id = 0").select(F.col("item_id").alias("a"), (F.col("inside") - F.col("outside")).alias("ga"))
-    y = per.where("group_id = 1").select(F.col("item_id").alias("b"), (F.col("inside") - F.col("outside")).alias("gb"))
-    both = symmetric(distance)
-    return both.join(x, F.col("p") == F.col("a")).join(y, F.col("q") == F.col("b")).select("a", "b", (F.lit(2.0) * (F.col("ga") + F.col("gb") + F.lit(2.0) * F.col("d"))).alias("gain"))
+def swap_gains(series: DataFrame, halves: DataFrame) -> DataFrame:
+    """(a, b, gain): decrease of the within cost if a (side 0) and b (side 1) change places, for pairs that share periods. Two passes over the pairs of
+    tiles: each item's sums, which then go with it, and the pairs."""
+    sums = group_sums(series, halves).withColumnRenamed("group_id", "other").join(halves, "item_id")
+    each = sums.groupBy("item_id", F.col("group_id").alias("side")).agg(F.sum(F.when(F.col("other") == F.col("group_id"), F.col("total")).otherwise(-F.col("total"))).alias("g"))
+
+    def reduce(rows: pd.DataFrame) -> Iterator[dict]:
+        for x, y, new, n, r in tile_strips(rows):
+            left, right = x.side.to_numpy(float), y.side.to_numpy(float)
+            i, j = np.nonzero(new & (n >= 3) & (left[:, None] + right[None] == 1))
+            p, q = x.item_id.to_numpy()[i], y.item_id.to_numpy()[j]
+            d = 1 - np.nan_to_num(r[i, j])
+            first = left[i] == 0
+            yield {"a": np.where(first, p, q), "b": np.where(first, q, p), "gain": 2.0 * (x.g.to_numpy(float)[i] + y.g.to_numpy(float)[j] + 2.0 * d)}
+
+    return by_tile_pairs(series, reduce, "a long, b long, gain double", extra=each)
 
 
 def kernel_step(affinity: DataFrame, membership: DataFrame, shift: float = 0.0) -> DataFrame:

@@ -1,10 +1,21 @@
 """Queries over all pairs of series move items, tiles and sums, never pairs."""
 
 import re
+import tracemalloc
 
+import numpy as np
+import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from compare import differences
+from panelgroup.functions import factors
+from panelgroup.functions.grouping import GroupingSpec
+from panelgroup.operators import similarity as si
+from panelgroup.operators.series import mid_ranks
+from panelgroup.plans import forecast as fo
+from panelgroup.plans import grouping as gr
+from panelgroup.plans import regress as rg
 from panelgroup.queries import ORACLE_SQL, QUERIES
 
 SMALL = "/root/testdata/sf0.001"
@@ -22,8 +33,119 @@ def moved_above(df) -> list[str]:
     return [x for x in lines[:first] if re.search(r"(?<!Broadcast)Exchange|SortMergeJoin|ShuffledHashJoin", x)]
 
 
-@pytest.mark.parametrize("name", ["significant_rank_pairs"])
+@pytest.mark.parametrize("name", ["significant_rank_pairs", "spearman_pairs", "significant_pairs", "distance_pairs"])
 def test_pairs_leave_their_tiles_only_as_the_result(spark, name):
     assert moved_above(QUERIES[name](spark, SMALL)) == []
     assert sum("FlatMapGroupsInArrow" in x for x in plan_of(QUERIES[name](spark, SMALL))) == 1
     assert differences(QUERIES[name], ORACLE_SQL[name], spark, "/root/testdata/sf0.01") == []
+
+
+SUMS = ["choose_k", "grouping_cost", "within_dissimilarity", "similarity_total", "item_group_sums", "medoid_step", "medoid_assign", "medoid_cost", "relocation_step", "relocation_weights_quality", "outlier_sensitivity", "w1_coherence"]
+
+
+@pytest.mark.parametrize("name", SUMS)
+def test_only_sums_leave_their_tiles(spark, name, monkeypatch):
+    given = []
+    own = si.by_tile_pairs
+    monkeypatch.setattr(si, "by_tile_pairs", lambda series, reduce, schema, **more: given.append(schema) or own(series, reduce, schema, **more))
+    df = QUERIES[name](spark, SMALL)
+    assert len(given) == 1 and not re.search(r"\b(p|q) long", given[0])
+    assert not re.search(r"\bp#\d+L?, q#", "".join(plan_of(df)))
+    if name in ORACLE_SQL:
+        assert differences(QUERIES[name], ORACLE_SQL[name], spark, "/root/testdata/sf0.01") == []
+
+
+def test_swap_gains_move_no_pairs(spark):
+    df = QUERIES["kl_swap_gains"](spark, SMALL)
+    assert moved_above(df) == []
+    assert differences(QUERIES["kl_swap_gains"], ORACLE_SQL["kl_swap_gains"], spark, "/root/testdata/sf0.01") == []
+
+
+def series_of(spark, items=30, periods=9, gaps=0.4, seed=4):
+    rng = np.random.default_rng(seed)
+    rows = [(i, p, float(rng.integers(1, 9))) for i in range(items) for p in range(periods) if i % 5 == 0 or rng.random() > gaps]
+    return spark.createDataFrame([*rows, (900, 0, 1.0), *[(901, p, 2.0) for p in range(periods)]], "item_id long, period int, value double")  # no partner; constant
+
+
+def test_tiles_equal_the_join(spark):
+    s = series_of(spark)
+    want = {(r["p"], r["q"]): (r["r"], r["overlap"]) for r in si.pearson(s).collect()}
+    got = {(r["p"], r["q"]): (r["r"], r["overlap"]) for r in si.pair_blocks(s, tile=7).collect()}
+    assert want.keys() == got.keys() and all(got[k][1] == n and (got[k][0] is None if r is None else got[k][0] == pytest.approx(r)) for k, (r, n) in want.items())
+    m = s.select("item_id").distinct().where("item_id < 25").select("item_id", (F.col("item_id") % 3).alias("group_id"))
+    d = si.to_distance(si.pearson(s))
+    sums = {(r["p"], r["group_id"]): r["t"] for r in si.symmetric(d).join(m.withColumnRenamed("item_id", "q"), "q").groupBy("p", "group_id").agg(F.sum("d").alias("t")).collect()}
+    own = {(r["item_id"], r["group_id"]): r["total"] for r in si.group_sums(s, m, tile=7).collect()}
+    assert own.keys() == sums.keys() and all(own[k] == pytest.approx(v) for k, v in sums.items())
+
+
+def test_start_of_one_block_equals_the_matrix(spark):
+    s = series_of(spark, periods=24)
+    spec = GroupingSpec(k=3, low=3, need=2, lam=0.9)
+    d = si.to_distance(si.pearson(s)).withColumn("block", F.lit("all"))
+    want = gr.by_block(d, s.withColumn("block", F.lit("all")), spec, methods=("initial",)).select("item_id", "group_id")
+    assert sorted(map(tuple, gr.initial(s, spec).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_start_takes_blocks_of_any_size(spark, monkeypatch):
+    monkeypatch.setattr(gr, "BLOCK_ITEMS", 5)
+    assert QUERIES["initial_grouping"](spark, SMALL).count() >= 10
+
+
+def test_ranks_of_rows(spark):
+    s = series_of(spark)
+    want = {(r["item_id"], r["period"]): r["value"] for r in mid_ranks(s).collect()}
+    wide = s.toPandas().pivot(index="item_id", columns="period", values="value")
+    got = pd.DataFrame(si.rank_rows(wide.to_numpy()), wide.index, wide.columns).stack()
+    assert {k: v for k, v in got.items() if not np.isnan(v)} == want
+
+
+def test_var_makes_no_matrix_of_items():
+    rng = np.random.default_rng(2)
+    n, periods = 3000, 20
+    rows = pd.DataFrame({"item_id": np.repeat(np.arange(n), periods), "period": np.tile(np.arange(periods), n), "value": rng.random(n * periods) * 9})
+    tracemalloc.start()
+    fo.var1(rows, periods, 6)
+    assert tracemalloc.get_traced_memory()[1] < n * n * 8 / 4
+    tracemalloc.stop()
+    few = rows[rows.item_id < 15]
+    items, y, mean, index = fo._panel(few, periods, 12)
+    e = y - mean[:, None] * index[np.arange(periods) % 12]
+    x, t = e[:, :-1], e[:, 1:]
+    now = t @ x.T @ np.linalg.inv(x @ x.T + 10.0 * max(1.0, np.trace(x @ x.T) / 15) * np.eye(15)) @ e[:, -1]
+    assert np.allclose(fo.var1(few, periods, 6)[1][:, 0], np.maximum(0.0, mean * index[periods % 12] + now))
+
+
+def test_neighbour_fold_measures_strips():
+    rng = np.random.default_rng(1)
+    n = 1500
+    y, x = rng.normal(size=(n, 12)), (rng.random((n, 20)) < 0.2).astype(float)
+    sizes = []
+
+    def similar(a, b):
+        sizes.append(len(a) * len(b))
+        return si.masked_correlation(a, b)
+
+    rows = factors.neighbour_fold(np.arange(n), y, x, np.arange(n) % 5 == 0, similar, (2,), ("pls",), 20, 3)
+    assert len(rows) == 2 * n // 5 and max(sizes) <= 64 * n
+    d = np.round(rng.random((40, n)), 2)  # many ties
+    want = [{int(j) for j in [j for j in np.lexsort((np.arange(n), row)) if j != i][:20]} for i, row in enumerate(d)]
+    assert factors.nearest_of(lambda rows: d[rows], np.arange(40), np.arange(n), 20) == want
+
+
+def test_moments_are_fetched_by_columns(spark, monkeypatch):
+    x = spark.createDataFrame([(i, t, 1.0 + i) for i in range(6) for t in "abc" if (i + ord(t)) % 2], "item_id long, token string, weight double")
+    y = spark.createDataFrame([(i, [float(i), 1.0]) for i in range(6)], "item_id long, t array<double>")
+    xtx, xty, sums = rg.crossproducts(x, y, rg.folds(y, 3))
+    want = {(r["fold"], r["a"], r["b"]): r["s"] for r in xtx.collect()}
+    monkeypatch.setattr(type(xtx), "collect", lambda self, own=type(xtx).collect: own(self) if "b" not in self.columns else pytest.fail("a Row for each product"))
+    m = rg.Moments(xtx, xty, sums)
+    at = {t: i for i, t in enumerate(m.tokens)}
+    assert all(m.s[f][at[a], at[b]] == m.s[f][at[b], at[a]] == s for (f, a, b), s in want.items())
+    assert sum((s != 0).sum() for s in m.s.values()) == sum(1 + (a != b) for _, a, b in want)
+
+
+def test_calendar_follows_the_orders(spark, tmp_path):
+    pd.DataFrame({"o_orderdate": pd.to_datetime(["1995-02-01", "1995-05-31"]).astype("datetime64[us]")}).to_parquet(tmp_path / "orders.parquet")
+    assert sorted(r["n"] for r in QUERIES["recursive_calendar"](spark, str(tmp_path)).collect()) == [1, 2, 3, 4, 5]
+    assert differences(QUERIES["recursive_calendar"], ORACLE_SQL["recursive_calendar"], spark, SMALL) == []
