@@ -7,9 +7,6 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.regression import Cells, pls_missing
-
-
 def nearest(scores: DataFrame, k: int, *, tile: int = 8192, buckets: tuple[float, int, int] | None = None) -> DataFrame:
     """(item_id, rank, other_id, d): the k nearest of every item among all others, ties by id; the exact search, tile by tile.
 
@@ -94,21 +91,123 @@ def place_new_items(new: DataFrame, known: DataFrame, membership: DataFrame) ->
     return new.crossJoin(F.broadcast(centre)).groupBy("item_id").agg(F.min_by("group_id", F.struct(F.round(d2, 9), "group_id")).alias("group_id"))
 
 
-def pls_missing_block(series: DataFrame, features: DataFrame, components: int = 3) -> DataFrame:
-    """(item_id, period, fitted) of one block, held in one task by its cells: sales regressed on features in spite of missing cells."""
-    cells = series.select("item_id", F.lit("y").alias("kind"), F.col("period").cast("string").alias("name"), "value")
-    rows = cells.unionByName(features.select("item_id", F.lit("x").alias("kind"), F.col("token").alias("name"), F.col("weight").alias("value"))).withColumn("block", F.lit(0))
-
-    def run(own: pd.DataFrame) -> pd.DataFrame:
-        sales = own[own.kind == "y"].dropna(subset=["value"])
-        items, i = np.unique(sales.item_id.to_numpy(), return_inverse=True)
-        periods, j = np.unique(sales.name.astype(int).to_numpy(), return_inverse=True)
-        y = np.full((len(items), len(periods)), np.nan)
-        y[i, j] = sales.value.to_numpy()
-        known = own[(own.kind == "x") & own.item_id.isin(items)].sort_values(["item_id", "name"])
-        token, names = pd.factorize(known.name)
-        x = Cells(np.searchsorted(items, known.item_id.to_numpy()), token, known.value.to_numpy(float), (len(items), len(names)))
-        fit = pls_missing(x, y, components)
-        return pd.DataFrame({"item_id": np.repeat(items, len(periods)), "period": np.tile(periods, len(items)), "fitted": fit.ravel()})
-
-    return rows.groupBy("block").applyInPandas(run, "item_id long, period int, fitted double")
+class _Rows:
+    """A batch of items for pls_missing_block(): cells of sales and of features by item, and what a fit so far says of them."""
+
+    def __init__(self, own: pd.DataFrame, mean: np.ndarray, done: list[tuple]):
+        self.n = len(own)
+        flat = lambda c, kind: np.concatenate([np.zeros(0, kind), *own[c]]).astype(kind)
+        self.row, self.period = np.repeat(np.arange(self.n), own.periods.str.len()), flat("periods", np.int64)
+        self.at, self.token, self.weight = np.repeat(np.arange(self.n), own.tokens.str.len()), flat("tokens", np.int64), flat("weights", float)
+        self.left, self.gone = flat("values", float) - mean[self.period], [np.ones(self.n)]
+        for direction, shares, q in done:
+            z = self.score(direction, shares)
+            self.left -= z[self.row] * q[self.period]
+            self.gone.append(z)
+
+    def score(self, w: np.ndarray, shares: np.ndarray) -> np.ndarray:
+        return np.bincount(self.at, self.weight * w[self.token], self.n) - sum(s * z for s, z in zip(shares, self.gone, strict=False))
+
+    def answer(self, q: np.ndarray) -> np.ndarray:
+        """Each item's regression of what is left on q, over its own cells."""
+        return np.bincount(self.row, self.left * q[self.period], self.n) / np.maximum(np.bincount(self.row, q[self.period] ** 2, self.n), 1e-12)
+
+    def products(self, u: np.ndarray, tokens: int) -> list[np.ndarray]:
+        return [np.bincount(self.token, self.weight * u[self.at], tokens), np.array([z @ u for z in self.gone])]
+
+
+def pls_missing_block(series: DataFrame, features: DataFrame, components: int = 3, sweeps: int = 50) -> DataFrame:
+    """(item_id, period, fitted): sales regressed on features in spite of missing cells, as functions.regression.pls_missing() does.
+
+    Items stay dealt out: an item's scores follow from its features and from vectors of tokens and of periods, which are all that the driver holds;
+    a sweep is two passes over the items, each of which returns such vectors, a row per task.
+    """
+    from ..sources.scratch import checkpointed
+    from .embedding import MOST_TOKENS
+
+    series = series.where("value is not null and not isnan(value)")
+    periods = [r["period"] for r in series.select("period").distinct().orderBy("period").collect()]
+    used = features.join(series.select("item_id").distinct(), "item_id", "left_semi")
+    tokens = [r["token"] for r in used.select("token").distinct().orderBy("token").limit(MOST_TOKENS + 1).collect()]
+    if len(tokens) > MOST_TOKENS:
+        raise ValueError(f"over {MOST_TOKENS} tokens: use hashed features")
+    spark = series.sparkSession
+    number = F.broadcast(spark.createDataFrame([(x, i) for i, x in enumerate(tokens)], "token string, number int"))
+    place = F.broadcast(spark.createDataFrame([(x, i) for i, x in enumerate(periods)], "period int, place int"))
+    x = used.join(number, "token").groupBy("item_id").agg(F.collect_list(F.struct("number", "weight")).alias("x"))
+    y = series.join(place, "period").groupBy("item_id").agg(F.collect_list(F.struct("place", "value")).alias("y"))
+    none = lambda c, kind: F.coalesce(c, F.array().cast(f"array<{kind}>"))
+    rows = checkpointed(y.join(x, "item_id", "left").select("item_id", F.col("y.place").alias("periods"), F.col("y.value").alias("values"), none(F.col("x.number"), "int").alias("tokens"), none(F.col("x.weight"), "double").alias("weights")))
+    m, k = len(periods), len(tokens)
+    mean, done = np.zeros(m), []
+
+    def summed(measure) -> list[np.ndarray]:
+        """What measure() gives for batches of items, added up."""
+        state = (mean, list(done))
+
+        def run(batches):
+            total = None
+            for own in batches:
+                if len(own):
+                    part = [np.asarray(v, float) for v in measure(_Rows(own, *state))]
+                    total = part if total is None else [a + b for a, b in zip(total, part, strict=True)]
+            if total is not None:
+                yield pd.DataFrame({"sums": [[v.ravel() for v in total]]})
+
+        parts = rows.mapInPandas(run, "sums array<array<double>>").collect()  # a row per task: tokens and periods
+        return [np.sum([np.array(r["sums"][i]) for r in parts], 0) for i in range(len(parts[0]["sums"]))] if parts else []
+
+    start = summed(lambda b: [np.bincount(b.period, b.left, m), np.bincount(b.period, minlength=m), b.products(np.ones(b.n), k)[0], [b.n]])
+    if start:
+        mean = start[0] / np.maximum(1, start[1])
+        loads = [start[2] / start[3][0]]
+        for _ in range(components):
+            spread = summed(lambda b: [np.bincount(b.period, b.left**2, m)])[0]
+            first, q, before = int(spread.argmax()), None, None
+            w = shares = None
+            for sweep in range(sweeps + 1):
+
+                def answers(b, q=q, before=before, first=first, sweep=sweep):
+                    column = lambda: np.bincount(b.row, b.left * (b.period == first), b.n)
+                    u = column() if q is None else b.answer(q)
+                    old = column() if before is None else b.answer(before)
+                    return [*b.products(u, k), [((u - old) ** 2).sum(), (u * u).sum()]]
+
+                xu, zu, (moved, size) = summed(answers)
+                if sweep == sweeps or (sweep and np.sqrt(moved) < 1e-9 * np.sqrt(size)):
+                    break
+                new = xu - sum(p * s for p, s in zip(loads, zu, strict=True))
+                norm = np.linalg.norm(new)
+                if norm < 1e-12:
+                    w = None
+                    break
+                w = new / norm
+                shares = np.array([p @ w for p in loads])
+
+                def effects(b, w=w, shares=shares):
+                    z = b.score(w, shares)[b.row]
+                    return [np.bincount(b.period, b.left * z, m), np.bincount(b.period, z * z, m)]
+
+                above, below = summed(effects)
+                before, q = q, above / np.maximum(below, 1e-12)
+            if w is None:
+                break
+
+            def loading(b, w=w, shares=shares):
+                z = b.score(w, shares)
+                return [*b.products(z, k), [z @ z]]
+
+            xz, zz, own = summed(loading)
+            loads.append((xz - sum(p * s for p, s in zip(loads, zz, strict=True))) / own[0])
+            done.append((w, shares, q))
+    fitted, found = mean, list(done)
+
+    def fit(batches):
+        for own in batches:
+            if not len(own):
+                continue
+            b = _Rows(own, fitted, found)
+            value = np.tile(fitted, (b.n, 1)) + sum(np.outer(z, q) for z, (_, _, q) in zip(b.gone[1:], found, strict=True))
+            yield pd.DataFrame({"item_id": np.repeat(own.item_id.to_numpy(), m), "period": np.tile(np.array(periods, np.int32), b.n), "fitted": value.ravel()})
+
+    return rows.mapInPandas(fit, "item_id long, period int, fitted double")

@@ -11,11 +11,13 @@ from pyspark.sql import functions as F
 from compare import differences
 from panelgroup.functions import factors
 from panelgroup.functions.grouping import GroupingSpec
+from panelgroup.functions.regression import pls_missing
 from panelgroup.operators import similarity as si
 from panelgroup.operators.series import mid_ranks
 from panelgroup.plans import forecast as fo
 from panelgroup.plans import grouping as gr
 from panelgroup.plans import regress as rg
+from panelgroup.plans.neighbors import pls_missing_block
 from panelgroup.queries import ORACLE_SQL, QUERIES
 
 SMALL = "/root/testdata/sf0.001"
@@ -149,3 +151,22 @@ def test_calendar_follows_the_orders(spark, tmp_path):
     pd.DataFrame({"o_orderdate": pd.to_datetime(["1995-02-01", "1995-05-31"]).astype("datetime64[us]")}).to_parquet(tmp_path / "orders.parquet")
     assert sorted(r["n"] for r in QUERIES["recursive_calendar"](spark, str(tmp_path)).collect()) == [1, 2, 3, 4, 5]
     assert differences(QUERIES["recursive_calendar"], ORACLE_SQL["recursive_calendar"], spark, SMALL) == []
+
+
+def test_missing_tolerant_regression_is_dealt_out(spark):
+    rng = np.random.default_rng(6)
+    n, periods = 40, 7
+    x = (rng.random((n, 5)) < 0.5) * rng.random((n, 5))
+    x[3] = 0
+    y = x @ rng.normal(size=(5, periods)) + 0.1 * rng.normal(size=(n, periods))
+    y[rng.random(y.shape) < 0.3] = np.nan
+    y[7], y[:, 0] = np.nan, np.where(np.arange(n) == 7, np.nan, 1.0)  # an item without sales
+    rows = [(i, p + 3, float(v)) for (i, p), v in np.ndenumerate(y) if not np.isnan(v)]
+    s = spark.createDataFrame(rows, "item_id long, period int, value double").repartition(5)
+    f = spark.createDataFrame([(i, f"t{j}", float(v)) for (i, j), v in np.ndenumerate(x) if v], "item_id long, token string, weight double")
+    keep = np.arange(n) != 7
+    want = pls_missing(x[keep], y[keep], 3)
+    df = pls_missing_block(s, f, 3)
+    got = df.toPandas().pivot(index="item_id", columns="period", values="fitted")
+    assert got.index.tolist() == np.arange(n)[keep].tolist() and np.allclose(got.to_numpy(), want, atol=1e-6)
+    assert not any("FlatMapGroups" in line for line in plan_of(df))
