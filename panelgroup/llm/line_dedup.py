@@ -7,8 +7,10 @@ of a class the first line by (doc_id, line number) stays.
 t edits leave one of t + 1 segments intact. A line is indexed under its length by its own segments; a line up to t longer probes that index with the
 substrings that can stand for a segment: those that leave neither side more edits than are left for it.
 
-1. One narrow pass names lines by a 128-bit hash and writes their occurrences; another one writes the keys of the lines that a task meets, each line once.
-2. Keys that two different lines share, one of them indexed, are found by an aggregate; only the texts of such lines are fetched.
+1. One narrow pass names lines by a 128-bit hash and writes their occurrences; another one gives the keys of the lines that a task meets, each line once,
+as 16 bytes: the key, and 63 bits that stand for the line.
+2. These move once, to meet in the order of keys; of keys that two different lines share, one of them indexed, the lines' texts are fetched. Lines that
+should have the same 63 bits are both fetched, and told apart by their keys and texts.
 3. Groups of a key are joined where they lie: inside, the same partition of what the key leaves open splits them again as long as that
    leaves fewer pairs, and what remains is verified with a banded bit-parallel edit distance. Groups over GROUP_MOST lines are split over the
    cluster in the same way, in rounds, before any task holds them; parts that a round doesn't halve - lines close to each other - are split no
@@ -31,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import discard, materialize, slices, text_bytes
+from .common import materialize, release, slices, text_bytes
 from .components import components
 
 #: Code points of a line for each edit, and edits at most.
@@ -150,26 +152,79 @@ def occurrences(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", text_bytes().alias("text")).mapInArrow(run, schema)
 
 
+def line_name(hashed: bytes) -> int:
+    """63 bits that stand for a line, from its hash, as a long whose lowest bit is free; in Spark: _line_name()."""
+    import xxhash
+
+    return int.from_bytes(xxhash.xxh64_digest(hashed, seed=42), "big", signed=True) & ~1
+
+
+def _line_name(column: str) -> F.Column:
+    return F.xxhash64(column).bitwiseAND(F.lit(~1))
+
+
 def line_keys(docs: DataFrame, threshold: int) -> DataFrame:
-    """(line, own keys, probes) of the distinct lines that are long enough to have near copies."""
+    """(key, code) of the lines that are long enough to have near copies; code: the line's name, its lowest bit set for an own key. A task names a line once,
+    several tasks may name it again."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[bytes] = set()
         for whole in batches:
             for batch in slices(whole):
-                rows = []
+                found, codes = [], []
                 for t in batch.column("text").to_pylist():
                     for _, line in _lines(t):
-                        if len(line) >= NEAR_CHARS and (name := line_hash(line)) not in seen:
-                            seen.add(name)
-                            keys = keys_of(line.decode("utf-8", "replace"), threshold)
-                            rows.append((name, [k for k, v in keys.items() if v[0]], [k for k, v in keys.items() if not v[0]]))
+                        if len(line) >= NEAR_CHARS and (hashed := line_hash(line)) not in seen:
+                            seen.add(hashed)
+                            name, keys = line_name(hashed), keys_of(line.decode("utf-8", "replace"), threshold)
+                            found += keys
+                            codes += [name | v[0] for v in keys.values()]
                 if len(seen) > HELD_LINES:
                     seen.clear()
-                columns = list(zip(*rows, strict=True)) or [()] * 3
-                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.binary()), *[pa.array(c, pa.list_(pa.int64())) for c in columns[1:]]], names=["line", "own", "probes"])
+                yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64()), pa.array(codes, pa.int64())], names=["key", "code"])
+
+    return docs.select(text_bytes().alias("text")).mapInArrow(run, "key long, code long")
+
+
+def live_keys(keys: DataFrame) -> DataFrame:
+    """(key, own, n, name) of the keys that n > 1 lines have, one of them as its own; keys: line_keys(). They move once, and each key's rows are met in order."""
+
+    def several(key: np.ndarray, code: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
+        """What is live among whole runs of keys, and its n."""
+        same = key[1:] == key[:-1]
+        many = np.r_[False, same] | np.r_[same, False]
+        key, code = key[many], code[many]
+        order = np.lexsort((code, key))
+        key, code = key[order], code[order]
+        new = np.ones(len(key), bool)
+        new[1:] = (key[1:] != key[:-1]) | (code[1:] != code[:-1])
+        key, code = key[new], code[new]
+        if not len(key):
+            return [key, code], code
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        n = np.diff(np.r_[first, len(key)])
+        live = np.repeat((n > 1) & (np.add.reduceat(code & 1, first) > 0), n)
+        return [key[live], code[live]], np.repeat(n, n)[live]
+
+    def batch_of(parts: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+        (key, code), n = several(*(np.concatenate(x) for x in zip(*parts, strict=True)))
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array((code & 1).astype(bool)), pa.array(n.astype(np.int64)), pa.array(code & ~1)], names=["key", "own", "n", "name"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, np.ndarray]] = []  # rows of the last key so far, 16 bytes a line
+        for batch in batches:
+            key, code = (batch.column(c).to_numpy() for c in ("key", "code"))
+            if not len(key):
+                continue
+            last = int(np.searchsorted(key, key[-1]))
+            if last or held and held[-1][0][-1] != key[-1]:
+                yield batch_of([*held, (key[:last], code[:last])])
+                held = []
+            held.append((key[last:], code[last:]))
+        if held:
+            yield batch_of(held)
 
-    return docs.select(text_bytes().alias("text")).mapInArrow(run, "line binary, own array<long>, probes array<long>").dropDuplicates(["line"])
+    return keys.repartition("key").sortWithinPartitions("key").mapInArrow(run, "key long, own boolean, n long, name long")
 
 
 def _live(rows: DataFrame) -> DataFrame:
@@ -185,14 +240,11 @@ def first_places(occ: DataFrame) -> DataFrame:
 
 def shared_lines(docs: DataFrame, distinct: DataFrame, threshold: int) -> DataFrame:
     """(key, own, n, text) of lines that share a key with another line; distinct: first_places()."""
-    lines = materialize(line_keys(docs, threshold))
-    entry = lambda c, own: F.transform(c, lambda k: F.struct(k.alias("key"), F.lit(own).alias("own")))
-    keys = lines.select("line", F.inline(F.concat(entry("own", True), entry("probes", False))))
-    live = materialize(keys.join(_live(keys.select("key", "own")), "key"))
-    discard(lines)
-    wanted = live.select("line").distinct()
+    live = materialize(live_keys(line_keys(docs, threshold)))
+    release(docs.sparkSession)
+    wanted = live.select("name").distinct()
     # each such line is fetched from its first place
-    by_doc = distinct.join(wanted, "line").groupBy("first.doc_id").agg(F.collect_set("first.line_no").alias("numbers"))
+    by_doc = distinct.withColumn("name", _line_name("line")).join(wanted, "name").groupBy("first.doc_id").agg(F.collect_set("first.line_no").alias("numbers"))
     joined = docs.select("doc_id", text_bytes().alias("text")).alias("d").join(by_doc.alias("p"), F.col("d.doc_id").eqNullSafe(F.col("p.doc_id"))).select("text", "numbers")
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -205,7 +257,7 @@ def shared_lines(docs: DataFrame, distinct: DataFrame, threshold: int) -> DataFr
                 yield pa.RecordBatch.from_pydict({"line": pa.array([line_hash(x) for x in found], pa.binary()), "text": pa.array([x.decode("utf-8", "replace") for x in found], pa.string())})
 
     texts = joined.mapInArrow(fetch, "line binary, text string").dropDuplicates(["line"])
-    return live.join(texts, "line").select("key", "own", "n", "line", "text")
+    return live.join(texts.withColumn("name", _line_name("line")), "name").select("key", "own", "n", "line", "text")
 
 
 GROUP = "key long, own boolean, line binary, text string, rest string, base int, t int, before long"
@@ -221,7 +273,9 @@ def split_groups(hot: DataFrame, threshold: int) -> DataFrame:
             out = []
             for key, own, line, text, rest, base, t, n in zip(*(batch.column(c).to_pylist() for c in ("key", "own", "line", "text", "rest", "base", "t", "n")), strict=True):
                 if rest is None:
-                    rest, base, t = opened(text, keys_of(text, threshold)[key])
+                    if (place := keys_of(text, threshold).get(key)) is None:
+                        continue  # another line has its name
+                    rest, base, t = opened(text, place)
                 done: dict[int, tuple] = {}
                 prefix = key.to_bytes(8, "little", signed=True)
                 for i, at, size in places(len(rest), base, t):
@@ -289,9 +343,11 @@ def _join_groups(threshold: int):
         def done() -> pa.RecordBatch:
             base, t = held[0][4:]
             if len(held) > FEW and held[0][3] is None:
-                for k, (own, line, text, *_) in enumerate(held):
-                    rest, base, t = opened(text, keys_of(text, threshold)[now])
-                    held[k] = (own, line, text, rest)
+                placed = [(x, place) for x in held if (place := keys_of(x[2], threshold).get(now))]  # else another line has its name
+                for k, ((own, line, text, *_), place) in enumerate(placed):
+                    rest, base, t = opened(text, place)
+                    placed[k] = (own, line, text, rest)
+                held[:] = placed
             found = sorted(group_links([x[:4] for x in held], base or 0, t or 0, threshold))
             return pa.RecordBatch.from_pydict({"a": pa.array([a for a, _ in found], pa.binary()), "b": pa.array([b for _, b in found], pa.binary())})
 

@@ -583,6 +583,27 @@ def test_line_dedup(spark, group_most, threshold, few, monkeypatch):
         assert r["text"] == (own if not gone else "\n".join(x for i, x in enumerate(own.split("\n")) if i not in gone))
 
 
+def test_keys_of_lines_move_once(spark):
+    rng = random.Random(9)
+    rows = [(rng.randrange(30) - 15, 2 * rng.randrange(-20, 20) | (rng.random() < 0.3)) for _ in range(300)] + [(99, 2 * i) for i in range(40)] + [(98, 2 * i | (i == 7)) for i in range(40)] + [(97, 4), (97, 4), (96, 9)]
+    want = set()
+    for key in {k for k, _ in rows}:
+        own = {c for k, c in rows if k == key}
+        want |= {(key, bool(c & 1), len(own), c & ~1) for c in own if len(own) > 1 and any(x & 1 for x in own)}
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")  # groups over several batches
+    try:
+        got = [tuple(r) for r in line_dedup.live_keys(spark.createDataFrame(rows, "key long, code long")).collect()]
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert len(got) == len(set(got)) and set(got) == want and {k for k, *_ in got} >= {98} and not {k for k, *_ in got} & {96, 97, 99}
+    docs = made(spark, [(1, "a line of more than twenty letters\nanother line of more than forty letters, say")])
+    plan = line_dedup.live_keys(line_dedup.line_keys(docs, 2))._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert plan.count("Exchange hashpartitioning") == 1 and "Aggregate" not in plan and "Join" not in plan
+    names = spark.createDataFrame([(bytearray(line_dedup.line_hash(x)),) for x in (b"x", b"some line")], "line binary").select("line", line_dedup._line_name("line").alias("name"))
+    assert all(line_dedup.line_name(bytes(r["line"])) == r["name"] for r in names.collect())
+
+
 def test_pipeline_stages(spark, tmp_path):
     """Each stage's decisions take effect on what its predecessor kept; clean documents pass."""
     import corpus_pipeline as cp
