@@ -113,6 +113,98 @@ def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec
     return distance.withColumn("block", F.col("block").cast("string")).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(solve, schema)
 
 
+class Correlations:
+    """block_distance() of series as the engines use it (product with memberships, one column), without the matrix: memory is linear in items.
+
+    y: (items, periods) with NaN. Distances are 1 - correlation in 32 bits; na where periods are too few or a side is constant.
+    """
+
+    def __init__(self, y: np.ndarray, min_overlap: int = 3, na: float = 1.0, most: int = 1 << 22):
+        seen = ~np.isnan(y)
+        self.complete, self.min_overlap, self.na, self.most = bool(seen.all()), min_overlap, na, most
+        x = np.where(seen, y - (np.where(seen, y, 0.0).sum(1) / np.maximum(1, seen.sum(1)))[:, None], 0.0)
+        if self.complete:
+            with np.errstate(invalid="ignore", divide="ignore"):
+                self.x = np.where((y.max(1) > y.min(1))[:, None], x / np.sqrt((x * x).sum(1))[:, None], np.nan)
+        else:
+            self.x, self.seen, self.square = x, seen.astype(float), x * x
+
+    def __len__(self) -> int:
+        return len(self.x)
+
+    def rows(self, i: slice) -> np.ndarray:
+        """Distances of a slice of items to all items."""
+        x = self.x
+        if self.complete:
+            r = x[i] @ x.T if x.shape[1] >= self.min_overlap else np.full((len(x[i]), len(x)), np.nan)
+        else:
+            seen, square = self.seen, self.square
+            n = seen[i] @ seen.T
+            sx, sy, sxx, syy = x[i] @ seen.T, seen[i] @ x.T, square[i] @ seen.T, seen[i] @ square.T
+            with np.errstate(invalid="ignore", divide="ignore"):
+                vx, vy = sxx - sx * sx / n, syy - sy * sy / n
+                tiny = 1e-12 * np.maximum(1.0, np.maximum(sxx, syy))
+                r = np.where((vx > tiny) & (vy > tiny) & (n >= self.min_overlap), (x[i] @ x.T - sx * sy / n) / np.sqrt(vx * vy), np.nan)
+        d = np.where(np.isnan(r), self.na, 1 - np.clip(r, -1, 1)).astype(np.float32)
+        own = np.arange(i.start, min(i.stop, len(x)))
+        d[own - i.start, own] = 0.0
+        return d
+
+    def __getitem__(self, at: int | tuple) -> np.ndarray:
+        rows, i = at if isinstance(at, tuple) else (slice(None), at)
+        if isinstance(i, list):
+            return np.stack([self[rows, j] for j in i], 1)
+        return self.rows(slice(i, i + 1))[0][rows]
+
+    def __matmul__(self, m: np.ndarray) -> np.ndarray:
+        step = max(1, self.most // max(1, len(self)))
+        return np.concatenate([self.rows(slice(i, i + step)).astype(float) @ m for i in range(0, len(self), step)]) if len(self) else np.zeros((0, m.shape[1]))
+
+
+def with_partner(y: np.ndarray, min_overlap: int, step: int = 1024) -> np.ndarray:
+    """Which rows share min_overlap cells or more with another row."""
+    kinds, kind, count = np.unique(~np.isnan(y), axis=0, return_inverse=True, return_counts=True)
+    found = np.zeros(len(kinds), bool)
+    f = kinds.astype(float)
+    for at in range(0, len(kinds), step):
+        n = f[at : at + step] @ f.T >= min_overlap
+        i = np.arange(len(n))
+        n[i, at + i] &= count[at + i] > 1
+        found[at : at + step] = n.any(1)
+    return found[kind.ravel()]
+
+
+def trials_of_series(series: DataFrame, spec: g.GroupingSpec, *, methods: tuple[str, ...] = ("random", "relocate"), seed: int = 1, trials: int = 5, min_overlap: int = 3) -> DataFrame:
+    """by_block() with trials for one block of any size, from 1 - correlation of series: (method, item_id, group_id, moves, trace, cost) of the trial with the
+    least cost of each method. Each trial is a task that holds all series, items x periods, but no pairs; a move takes one pass over them."""
+    unknown = set(methods) - {"random", "relocate"}
+    if unknown:
+        raise ValueError(f"these need the matrix of pairs: {sorted(unknown)}")
+    packed = series.groupBy("item_id").agg(F.sort_array(F.collect_list(F.struct("period", "value"))).alias("c")).select("item_id", F.col("c.period").alias("periods"), F.col("c.value").alias("values"))
+    tried = F.array(*[F.struct(F.lit(m).alias("method"), F.lit(s).alias("trial")) for m in methods for s in range(seed * trials, (seed + 1) * trials)])
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values("item_id", ignore_index=True)
+        periods = np.unique(np.concatenate(rows.periods.to_numpy()))
+        y = np.full((len(rows), len(periods)), np.nan)
+        for row, at, values in zip(y, rows.periods, rows["values"], strict=True):
+            row[np.searchsorted(periods, at)] = values
+        met = with_partner(y, min_overlap)
+        if not met.any():
+            return pd.DataFrame({c: [] for c in ("method", "trial", "item_ids", "group_ids", "moves", "trace", "cost")})
+        items, y = rows.item_id.to_numpy()[met], y[met]
+        del rows
+        d = Correlations(y, min_overlap)
+        done = run_method(key[0], d, np.zeros((len(d), spec.cycle), np.int64), g.with_options(spec, seed=int(key[1])))
+        i, c = np.nonzero(done.member)
+        return pd.DataFrame({"method": [key[0]], "trial": [key[1]], "item_ids": [items[i]], "group_ids": [c.astype(np.int32)], "moves": [done.moves], "trace": [done.trace], "cost": [g.cost(d, done.member)]})
+
+    schema = "method string, trial int, item_ids array<long>, group_ids array<int>, moves long, trace array<double>, cost double"
+    dealt = packed.select(F.explode(tried).alias("run"), "item_id", "periods", "values").select("run.*", "item_id", "periods", "values")
+    best = dealt.groupBy("method", "trial").applyInPandas(run, schema).groupBy("method").agg(F.min_by(F.struct("item_ids", "group_ids", "moves", "trace", "cost"), F.struct("cost", "trial")).alias("b")).select("method", "b.*")
+    return best.select("method", F.explode(F.arrays_zip("item_ids", "group_ids")).alias("x"), "moves", "trace", "cost").select("method", F.col("x.item_ids").alias("item_id"), F.col("x.group_ids").alias("group_id"), "moves", "trace", "cost")
+
+
 def initial(series: DataFrame, spec: g.GroupingSpec, min_overlap: int = 3, na: float = 1.0) -> DataFrame:
     """(item_id, group_id): the start of by_block() for one block of any size, from 1 - correlation of series. Items are those with a partner; a pass over the
     pairs finds them, then each medoid takes a pass over the items, and one task holds items x groups distances."""

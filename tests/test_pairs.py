@@ -170,3 +170,18 @@ def test_missing_tolerant_regression_is_dealt_out(spark):
     got = df.toPandas().pivot(index="item_id", columns="period", values="fitted")
     assert got.index.tolist() == np.arange(n)[keep].tolist() and np.allclose(got.to_numpy(), want, atol=1e-6)
     assert not any("FlatMapGroups" in line for line in plan_of(df))
+
+
+@pytest.mark.parametrize("gaps", [0.0, 0.4])
+def test_trials_need_no_pairs(spark, gaps, monkeypatch):
+    s = series_of(spark, gaps=gaps)
+    spec = GroupingSpec(k=2, low=2, lam=0.5)
+    d = si.to_distance(si.pair_blocks(s)).withColumn("block", F.lit("all"))
+    want = gr.by_block(d, None, spec, methods=("random", "relocate"), trials=3).collect()
+    monkeypatch.setattr(gr, "BLOCK_ITEMS", 5)  # no block is refused
+    found = gr.trials_of_series(s, spec, trials=3)
+    assert not any("FlatMapGroupsInArrow" in x for x in plan_of(found))
+    got = found.collect()
+    assert sorted((r["method"], r["item_id"], r["group_id"], r["moves"]) for r in got) == sorted((r["method"], r["item_id"], r["group_id"], r["moves"]) for r in want)
+    ends = lambda rows: {r["method"]: (r["trace"][0], r["trace"][-1]) for r in rows}
+    assert all(ends(got)[k] == pytest.approx(v, rel=1e-6) for k, v in ends(want).items())
