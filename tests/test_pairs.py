@@ -81,6 +81,39 @@ def test_tiles_equal_the_join(spark):
     assert own.keys() == sums.keys() and all(own[k] == pytest.approx(v) for k, v in sums.items())
 
 
+def test_classes_equal_the_join(spark, monkeypatch):
+    """Items that lack the same periods are summed up without masks, and as vectors; the results are those of the join."""
+    monkeypatch.setattr(si, "CLASS", 3)
+    rng = np.random.default_rng(5)
+    rows = [(i, p, float(rng.integers(1, 9))) for i in range(60) for p in range(9) if (i % 3 == 0 or p != i % 3) and (i % 10 or rng.random() > 0.4)]
+    s = spark.createDataFrame([*rows, *[(i, p, 2.0) for i in (901, 902, 903) for p in range(9)], *[(i, p, 1.0 + p % 2) for i in (904, 905, 906) for p in (3, 4)]], "item_id long, period int, value double")
+    m = s.select("item_id", F.explode(F.array(F.col("item_id") % 3, F.col("item_id") % 2)).alias("group_id")).where("item_id < 40 or item_id > 900").distinct()
+    pairs = si.pearson(s)
+    for tile in (7, 2048):
+        want, got = ({(r["p"], r["q"]): (r["r"], r["overlap"]) for r in x.collect()} for x in (pairs, si.pair_blocks(s, tile=tile)))
+        assert want.keys() == got.keys() and all(got[k][1] == n and (got[k][0] is None if r is None else got[k][0] == pytest.approx(r)) for k, (r, n) in want.items())
+        for kind, d in (("distance", si.to_distance(pairs)), ("similarity", pairs.where("r is not null").select("p", "q", F.col("r").alias("d")))):
+            both = si.symmetric(d).join(m.withColumnRenamed("item_id", "q"), "q")
+            sums = {(r["p"], r["group_id"]): r["t"] for r in both.groupBy("p", "group_id").agg(F.sum("d").alias("t")).collect()}
+            own = {(r["item_id"], r["group_id"]): r["total"] for r in si.group_sums(s, m, kind=kind, tile=tile).collect()}
+            assert own.keys() == sums.keys() and all(own[k] == pytest.approx(v, abs=1e-9) for k, v in sums.items())
+            costs = {r["group_id"]: r["t"] for r in both.join(m.withColumnRenamed("item_id", "p"), ["p", "group_id"]).groupBy("group_id").agg(F.sum("d").alias("t")).collect()}
+            own = {r["group_id"]: r["cost"] for r in si.group_costs(s, m, kind=kind, tile=tile).collect()}
+            assert own.keys() == costs.keys() and all(own[k] == pytest.approx(v, abs=1e-9) for k, v in costs.items())
+
+
+def test_classes_make_no_pairs(monkeypatch):
+    rng = np.random.default_rng(6)
+    rows = pd.DataFrame({"item_id": range(300), "a": 0, "b": 0, "tile": 0, "periods": [np.arange(20 - i % 2) for i in range(300)], "groups": [np.array([i % 4]) for i in range(300)]})
+    rows["values"] = [rng.random(len(p)) for p in rows.periods]
+    monkeypatch.setattr(si, "masked_correlation", None)
+    tracemalloc.start()
+    ((items, _, total, pairs),) = si._group_totals(rows, np.arange(4), "distance", 3)
+    assert tracemalloc.get_traced_memory()[1] < 300 * 300 * 8
+    tracemalloc.stop()
+    assert len(items) == 300 and pairs.sum() == 300 * 299 and np.isfinite(total).all()
+
+
 def test_start_of_one_block_equals_the_matrix(spark):
     s = series_of(spark, periods=24)
     spec = GroupingSpec(k=3, low=3, need=2, lam=0.9)
