@@ -16,6 +16,8 @@ from ..operators.features import gram
 
 VECTOR_SCHEMA = "item_id long, t array<double>"
 MOST_TOKENS = 5000
+#: Items whose scores are computed at once.
+ROWS = 2048
 
 
 def symmetric_from(rows: list, names: list) -> np.ndarray:
@@ -88,10 +90,21 @@ def packed(series: DataFrame) -> DataFrame:
     return series.groupBy("item_id").agg(F.sort_array(F.collect_list(F.struct("period", "value"))).alias("cells")).select("item_id", F.col("cells.period").alias("periods"), F.col("cells.value").alias("values"))
 
 
-def _posterior(w: np.ndarray, mu: np.ndarray, var: float, at: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    wo = w[at]
-    inverse = np.linalg.inv(wo.T @ wo + var * np.eye(w.shape[1]))
-    return inverse @ wo.T @ (y - mu[at]), var * inverse
+def _posterior(w: np.ndarray, mu: np.ndarray, var: float, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Means and covariances of the scores of the rows of y, in which NaN is a missing cell."""
+    r = w.shape[1]
+    products = (w[:, :, None] * w[:, None, :]).reshape(len(w), r * r)
+    inverse = np.linalg.inv((~np.isnan(y) @ products).reshape(-1, r, r) + var * np.eye(r))
+    return np.einsum("nij,nj->ni", inverse, np.nan_to_num(y - mu) @ w), var * inverse
+
+
+def _cells(frame: pd.DataFrame, periods: np.ndarray) -> Iterator[np.ndarray]:
+    """The packed rows as matrices of items x periods with NaN, of at most ROWS rows."""
+    for low in range(0, len(frame), ROWS):
+        own, values = frame.periods.to_numpy()[low : low + ROWS], frame["values"].to_numpy()[low : low + ROWS]
+        y = np.full((len(own), len(periods)), np.nan)
+        y[np.repeat(np.arange(len(own)), [len(p) for p in own]), np.searchsorted(periods, np.concatenate(own))] = np.concatenate(values)
+        yield y
 
 
 def gram_error(series: DataFrame, scores: DataFrame) -> DataFrame:
@@ -114,8 +127,8 @@ def ppca(series: DataFrame, r: int, *, iters: int = 30, tol: float = 1e-4, seed:
     moments of size periods x (r+1)(r+2); no data are shuffled. Scores are rotated to uncorrelated components with fixed signs."""
     spark = series.sparkSession
     rows = packed(series).persist()
-    periods = [x[0] for x in series.select("period").distinct().orderBy("period").collect()]
-    where = {p: i for i, p in enumerate(periods)}
+    periods = [x[0] for x in rows.select(F.explode("periods").alias("period")).distinct().orderBy("period").collect()]  # fills the cache
+    where = np.array(periods, np.int64)
     m = len(periods)
     rng = np.random.default_rng(seed)
     w, mu, var = rng.normal(0, 0.1, (m, r)), np.zeros(m), 1.0
@@ -129,18 +142,18 @@ def ppca(series: DataFrame, r: int, *, iters: int = 30, tol: float = 1e-4, seed:
             zz, yz, yy, n, zd = np.zeros((m, r + 1, r + 1)), np.zeros((m, r + 1)), np.zeros(m), np.zeros(m), np.zeros((r, r))
             items = 0
             for frame in frames:
-                for own, values in zip(frame.periods, frame["values"], strict=True):
-                    at, y = np.array([where[p] for p in own]), np.asarray(values, float)
-                    z, c = _posterior(w, mu, var, at, y)
-                    e = np.append(z, 1.0)
-                    second = np.outer(e, e)
-                    second[:r, :r] += c
-                    zz[at] += second
-                    yz[at] += y[:, None] * e
-                    yy[at] += y * y
-                    n[at] += 1
-                    zd += np.outer(z, z) + c
-                    items += 1
+                for y in _cells(frame, where):
+                    z, c = _posterior(w, mu, var, y)
+                    e = np.concatenate((z, np.ones((len(z), 1))), 1)
+                    second = e[:, :, None] * e[:, None, :]
+                    second[:, :r, :r] += c
+                    seen, known = (~np.isnan(y)).astype(float), np.nan_to_num(y)
+                    zz += (seen.T @ second.reshape(len(y), -1)).reshape(m, r + 1, r + 1)
+                    yz += known.T @ e
+                    yy += (known * known).sum(0)
+                    n += seen.sum(0)
+                    zd += second[:, :r, :r].sum(0)
+                    items += len(y)
             if items:
                 cells = np.concatenate((zz.ravel(), yz.ravel(), yy, n, zd.ravel(), [items]))
                 yield pd.DataFrame({"at": np.arange(len(cells), dtype=np.int32), "x": cells})
@@ -179,7 +192,7 @@ def ppca(series: DataFrame, r: int, *, iters: int = 30, tol: float = 1e-4, seed:
     def score(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         w, mu, var, where, turn = shared.value
         for frame in frames:
-            t = [(turn @ _posterior(w, mu, var, np.array([where[p] for p in own]), np.asarray(values, float))[0]).tolist() for own, values in zip(frame.periods, frame["values"], strict=True)]
+            t = [x for y in _cells(frame, where) for x in (_posterior(w, mu, var, y)[0] @ turn.T).tolist()]
             yield pd.DataFrame({"item_id": frame.item_id, "t": t})
 
     return rows.mapInPandas(score, VECTOR_SCHEMA), model

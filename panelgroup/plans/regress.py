@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions import regression
 from ..functions.factors import coefficients
+from ..sources.scratch import checkpointed
 from .embedding import MOST_TOKENS, project, symmetric_from
 
 
@@ -16,22 +17,19 @@ def folds(items: DataFrame, n: int = 10) -> DataFrame:
     return items.select("item_id", (F.conv(F.substring(F.md5(F.col("item_id").cast("string")), 1, 8), 16, 10).cast("long") % n).cast("int").alias("fold"))
 
 
-def long_scores(scores: DataFrame) -> DataFrame:
-    return scores.select("item_id", F.posexplode("t").alias("dim", "y"))
-
-
 def crossproducts(features: DataFrame, scores: DataFrame, fold: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Per fold: (fold, a, b, s) token products, (fold, token, dim, s) token-score products, (fold, kind, name, s) sums and counts. Train sets are total less fold."""
     fold = fold if fold is not None else scores.select("item_id", F.lit(0).alias("fold"))
-    used = scores.select("item_id").join(fold, "item_id")
-    x = features.join(used, "item_id")
-    y = long_scores(scores).join(used, "item_id")
-    a, b = x.alias("a"), x.alias("b")
-    xtx = a.join(b, (F.col("a.item_id") == F.col("b.item_id")) & (F.col("a.token") <= F.col("b.token"))).groupBy(F.col("a.fold").alias("fold"), F.col("a.token").alias("a"), F.col("b.token").alias("b")).agg(F.sum(F.col("a.weight") * F.col("b.weight")).alias("s"))
-    xty = x.join(y.select("item_id", "dim", "y"), "item_id").groupBy("fold", "token", "dim").agg(F.sum(F.col("weight") * F.col("y")).alias("s"))
-    sums = x.groupBy("fold", F.lit("x").alias("kind"), F.col("token").alias("name")).agg(F.sum("weight").alias("s"))
+    cells = features.groupBy("item_id").agg(F.collect_list(F.struct("token", "weight")).alias("cells"))
+    # a row per item, read three times below: an item's cells meet in its row instead of in joins of rows per token
+    rows = checkpointed(scores.select("item_id", "t").join(fold, "item_id").join(cells, "item_id", "left"))
+    x, y = rows.select("fold", "cells", "t", F.explode("cells").alias("a")), rows.select("fold", F.posexplode("t").alias("dim", "y"))
+    pairs = x.select("fold", "a", F.explode(F.filter("cells", lambda c: c["token"] >= F.col("a.token"))).alias("b"))
+    xtx = pairs.groupBy("fold", F.col("a.token").alias("a"), F.col("b.token").alias("b")).agg(F.sum(F.col("a.weight") * F.col("b.weight")).alias("s"))
+    xty = x.select("fold", "a", F.posexplode("t").alias("dim", "y")).groupBy("fold", F.col("a.token").alias("token"), "dim").agg(F.sum(F.col("a.weight") * F.col("y")).alias("s"))
+    sums = x.groupBy("fold", F.lit("x").alias("kind"), F.col("a.token").alias("name")).agg(F.sum("a.weight").alias("s"))
     sums = sums.unionByName(y.groupBy("fold", F.lit("y").alias("kind"), F.col("dim").cast("string").alias("name")).agg(F.sum("y").alias("s")))
-    return xtx, xty, sums.unionByName(used.groupBy("fold", F.lit("n").alias("kind"), F.lit("").alias("name")).agg(F.count(F.lit(1)).cast("double").alias("s")))
+    return xtx, xty, sums.unionByName(rows.groupBy("fold", F.lit("n").alias("kind"), F.lit("").alias("name")).agg(F.count(F.lit(1)).cast("double").alias("s")))
 
 
 class Moments:

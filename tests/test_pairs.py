@@ -218,3 +218,30 @@ def test_trials_need_no_pairs(spark, gaps, monkeypatch):
     assert sorted((r["method"], r["item_id"], r["group_id"], r["moves"]) for r in got) == sorted((r["method"], r["item_id"], r["group_id"], r["moves"]) for r in want)
     ends = lambda rows: {r["method"]: (r["trace"][0], r["trace"][-1]) for r in rows}
     assert all(ends(got)[k] == pytest.approx(v, rel=1e-6) for k, v in ends(want).items())
+
+
+def test_crossproducts_join_no_cells(spark):
+    from panelgroup.plans import regress as rg
+
+    rng = np.random.default_rng(8)
+    x = rng.integers(0, 3, (40, 6)).astype(float)
+    t = rng.random((40, 2))
+    cells = spark.createDataFrame([(i, f"w{j}", float(x[i, j])) for i in range(40) for j in range(6) if x[i, j] and i], "item_id long, token string, weight double")
+    scores = spark.createDataFrame([(i, t[i].tolist()) for i in range(38)], "item_id long, t array<double>")
+    products = rg.crossproducts(cells, scores, rg.folds(scores, 3))
+    assert all("Join" not in df._jdf.queryExecution().executedPlan().toString() for df in products)
+    m = rg.Moments(*products)
+    x[0] = 0
+    assert sum(m.n.values()) == 38 and np.allclose(sum(m.s.values()), x[:38].T @ x[:38]) and np.allclose(sum(m.c.values()), x[:38].T @ t[:38]) and np.allclose(sum(m.x.values()), x[:38].sum(0)) and np.allclose(sum(m.y.values()), t[:38].sum(0))
+
+
+def test_scores_of_rows_with_gaps():
+    from panelgroup.plans import embedding as em
+
+    rng = np.random.default_rng(9)
+    y, w, mu = np.where(rng.random((50, 9)) < 0.3, np.nan, rng.random((50, 9))), rng.random((9, 3)), rng.random(9)
+    z, c = em._posterior(w, mu, 0.2, y)
+    for row, mean, cov in zip(y, z, c, strict=True):
+        at = ~np.isnan(row)
+        inverse = np.linalg.inv(w[at].T @ w[at] + 0.2 * np.eye(3))
+        assert np.allclose(mean, inverse @ w[at].T @ (row - mu)[at]) and np.allclose(cov, 0.2 * inverse)
