@@ -245,3 +245,25 @@ def test_scores_of_rows_with_gaps():
         at = ~np.isnan(row)
         inverse = np.linalg.inv(w[at].T @ w[at] + 0.2 * np.eye(3))
         assert np.allclose(mean, inverse @ w[at].T @ (row - mu)[at]) and np.allclose(cov, 0.2 * inverse)
+
+
+def built_series(monkeypatch) -> list:
+    """Gets an entry for each series that is packed anew."""
+    found, own = [], si.packed
+    monkeypatch.setattr(si, "packed", lambda series, block=None: (None if "periods" in series.columns else found.append(series)) or own(series, block))
+    return found
+
+
+def test_distances_to_medoids_join_no_cells(spark, monkeypatch):
+    s = series_of(spark)
+    few = spark.createDataFrame([(7, 0), (8, 3), (9, 901)], "group_id int, medoid long")
+    found = si.to_few(s, few)
+    assert found.schema["group_id"].dataType == few.schema["group_id"].dataType and not any(re.search(r"Join.*period", x) for x in plan_of(found))
+    pairs = si.symmetric(si.to_distance(si.pearson(s))).join(few.withColumnRenamed("medoid", "q"), "q")
+    want = {(r["p"], r["group_id"]): r["d"] for r in pairs.collect()}
+    got = {(r["item_id"], r["group_id"]): r["d"] for r in found.collect()}
+    assert want.keys() == got.keys() and all(got[k] == pytest.approx(v) for k, v in want.items())
+    assert si.to_few(s, few.where("medoid > 999")).count() == 0
+    built = built_series(monkeypatch)
+    QUERIES["medoid_cost"](spark, SMALL)
+    assert len(built) == 1
