@@ -66,6 +66,12 @@ def slot_counts(series: DataFrame, membership: DataFrame, cycle: int = 12) -> Da
     return counts.select("group_id", F.array(*[f"s{s}" for s in range(cycle)]).alias("counts"))
 
 
+def item_slots(series: DataFrame, cycle: int = 12) -> DataFrame:
+    """(item_id, counts): each item's observations per slot of the cycle, from a packed series or a long one."""
+    in_slot = lambda s: F.size(F.filter("periods", lambda p: F.pmod(p, F.lit(cycle)) == s))
+    return si.packed(series).select("item_id", F.array(*[in_slot(s) for s in range(cycle)]).alias("counts"))
+
+
 def quality_after(series: DataFrame, membership: DataFrame, moves: DataFrame, cycle: int = 12) -> DataFrame:
     """(group_id, f_before, f_after): quality of each group before and after moves (item_id, old_group, new_group), from count arrays only."""
     own = slot_counts(series, moves.select("item_id", F.col("item_id").alias("group_id")), cycle).select(F.col("group_id").alias("item_id"), "counts")

@@ -208,10 +208,12 @@ def trials_of_series(series: DataFrame, spec: g.GroupingSpec, *, methods: tuple[
 def initial(series: DataFrame, spec: g.GroupingSpec, min_overlap: int = 3, na: float = 1.0) -> DataFrame:
     """(item_id, group_id): the start of by_block() for one block of any size, from 1 - correlation of series. Items are those with a partner; a pass over the
     pairs finds them, then each medoid takes a pass over the items, and one task holds items x groups distances."""
-    from ..operators.similarity import group_sums, to_few
+    from ..operators.objective import item_slots
+    from ..operators.similarity import group_sums, packed, to_few
     from ..sources.scratch import checkpointed
 
-    near = group_sums(series, series.select("item_id", F.lit(0).alias("group_id")).distinct(), min_overlap=min_overlap).select("item_id", F.array().cast("array<float>").alias("near"))
+    series = packed(series)
+    near = group_sums(series, series.select("item_id", F.lit(0).alias("group_id")), min_overlap=min_overlap).select("item_id", F.array().cast("array<float>").alias("near"))
     near = checkpointed(near)
     chosen: list[int] = []
     while len(chosen) < spec.k:
@@ -223,8 +225,7 @@ def initial(series: DataFrame, spec: g.GroupingSpec, min_overlap: int = 3, na: f
         to = to_few(series, series.sparkSession.createDataFrame([(0, last)], "group_id int, medoid long"), min_overlap).select("item_id", "d")
         own = F.when(F.col("item_id") == last, 0.0).otherwise(F.coalesce("d", F.lit(na))).cast("float")
         near = checkpointed(near.join(to, "item_id", "left").select("item_id", F.concat("near", F.array(own)).alias("near")))
-    slots = series.groupBy("item_id").agg(*[F.count(F.when(F.col("period") % spec.cycle == s, 1)).alias(f"s{s}") for s in range(spec.cycle)])
-    rows = near.join(slots.select("item_id", F.array(*[f"s{s}" for s in range(spec.cycle)]).alias("slots")), "item_id").withColumn("block", F.lit(0))
+    rows = near.join(item_slots(series, spec.cycle).withColumnRenamed("counts", "slots"), "item_id").withColumn("block", F.lit(0))
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("item_id")

@@ -267,3 +267,9 @@ def test_distances_to_medoids_join_no_cells(spark, monkeypatch):
     built = built_series(monkeypatch)
     QUERIES["medoid_cost"](spark, SMALL)
     assert len(built) == 1
+
+
+def test_start_builds_one_series(spark, monkeypatch):
+    built = built_series(monkeypatch)
+    assert QUERIES["initial_grouping"](spark, SMALL).count() >= 10
+    assert len(built) == 1
