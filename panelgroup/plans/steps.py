@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.objective import quality
+from ..operators.objective import item_slots
 from ..operators.similarity import by_tile_pairs, group_sums, symmetric, tile_strips
 
 
@@ -52,11 +52,11 @@ def weights(sums: DataFrame, membership: DataFrame, series: DataFrame, low: int,
     rows = rows.join(sizes.select(F.col("group_id").alias("old_group"), F.col("n").alias("n_old")), "old_group").join(sizes.select(F.col("group_id").alias("new_group"), F.col("n").alias("n_new")), "new_group")
     ok = (F.col("n_old") > low) & (F.col("n_new") < high) & (F.col("gain") > 0)
     if need > 0:
-        f = quality(series, membership, cycle).select(F.col("group_id").alias("old_group"), "f")
-        own_counts = series.groupBy("item_id", (F.col("period") % cycle).alias("slot")).agg(F.count(F.lit(1)).alias("c"))
-        group_counts = membership.join(own_counts, "item_id").groupBy(F.col("group_id").alias("old_group"), "slot").agg(F.sum("c").alias("total"))
-        after = membership.select("item_id", F.col("group_id").alias("old_group")).join(group_counts, "old_group").join(own_counts, ["item_id", "slot"], "left").groupBy("item_id", "old_group").agg(F.when(F.count(F.lit(1)) == cycle, F.min(F.col("total") - F.coalesce("c", F.lit(0)))).otherwise(0).alias("f_after"))
-        rows = rows.join(after, ["item_id", "old_group"], "left").join(f, "old_group")
+        own_counts = item_slots(series, cycle)  # a row per item
+        totals = membership.join(own_counts, "item_id").groupBy(F.col("group_id").alias("old_group")).agg(F.array(*[F.sum(F.col("counts")[s]) for s in range(cycle)]).alias("totals"))
+        left = F.zip_with("totals", F.coalesce("counts", F.array_repeat(F.lit(0), cycle)), lambda t, c: t - c)
+        after = membership.join(own_counts, "item_id", "left").withColumnRenamed("group_id", "old_group").join(totals, "old_group").select("item_id", "old_group", F.when(F.array_min("totals") > 0, F.array_min(left)).otherwise(0).alias("f_after"))
+        rows = rows.join(after, ["item_id", "old_group"], "left")
         ok = ok & (F.coalesce("f_after", F.lit(0)) >= need)
     return rows.select("item_id", "old_group", "new_group", F.when(ok, F.round("gain", 9)).otherwise(0.0).alias("wt"))
 

@@ -273,3 +273,22 @@ def test_start_builds_one_series(spark, monkeypatch):
     built = built_series(monkeypatch)
     assert QUERIES["initial_grouping"](spark, SMALL).count() >= 10
     assert len(built) == 1
+
+
+def test_quality_after_a_move_needs_one_series(spark, monkeypatch):
+    from panelgroup.plans import steps as st
+
+    s = series_of(spark, periods=24, gaps=0.7)
+    m = s.select("item_id").distinct().select("item_id", (F.col("item_id") % 3).alias("group_id"))
+    own = s.toPandas()
+    counts = own.assign(slot=own.period % 12, group=own.item_id % 3)
+    total = counts.groupby(["group", "slot"]).size().unstack(fill_value=0)
+    after = {i: (total.loc[i % 3] - counts[counts.item_id == i].groupby("slot").size().reindex(range(12), fill_value=0)).min() for i in own.item_id.unique()}
+    sums = si.group_sums(s, m)
+    free = {r["item_id"]: r["wt"] for r in st.weights(sums, m, s, 0, 1000, 0).collect()}
+    need = sorted(after.values())[len(after) // 2]
+    got = {r["item_id"]: r["wt"] for r in st.weights(sums, m, s, 0, 1000, int(need)).collect()}
+    assert got == {i: wt if after[i] >= need else 0.0 for i, wt in free.items()} and len(set(got.values())) > 1
+    built = built_series(monkeypatch)
+    QUERIES["relocation_weights_quality"](spark, SMALL)
+    assert len(built) == 1
