@@ -292,3 +292,16 @@ def test_quality_after_a_move_needs_one_series(spark, monkeypatch):
     built = built_series(monkeypatch)
     QUERIES["relocation_weights_quality"](spark, SMALL)
     assert len(built) == 1
+
+
+def test_chunks_hold_whole_items_in_few_bytes(spark):
+    rows = [(i, p, float((i * 7 + p * 3) % 150)) for i in range(600) for p in range(83) if i % 9 or p % 4]
+    s = spark.createDataFrame(rows, "item_id long, period int, value double")
+    extra = spark.createDataFrame([(i, [i % 3, 5]) for i in range(0, 600, 2)], "item_id long, groups array<long>")
+    chunks = si._tile_pairs(s, 200, None, extra).toPandas()
+    tiles = chunks.tile.nunique()
+    assert sum(len(x) for c in ("head", "periods", "cells") for x in chunks[c]) < len(rows) * tiles * 2 + 1000 * len(chunks)  # 12 bytes a cell as they were
+    own = si._tile_rows(chunks[chunks.a == chunks.b])
+    assert sorted(own.item_id) == list(range(600))
+    assert [(i, int(p), v) for i, ps, vs in sorted(zip(own.item_id, own.periods, own["values"], strict=True), key=lambda r: r[0]) for p, v in zip(ps, vs, strict=True)] == rows
+    assert all((g is None) == bool(i % 2) and (g is None or list(g) == [i % 3, 5]) for i, g in zip(own.item_id, own.groups, strict=True))
