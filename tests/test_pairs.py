@@ -305,3 +305,9 @@ def test_chunks_hold_whole_items_in_few_bytes(spark):
     assert sorted(own.item_id) == list(range(600))
     assert [(i, int(p), v) for i, ps, vs in sorted(zip(own.item_id, own.periods, own["values"], strict=True), key=lambda r: r[0]) for p, v in zip(ps, vs, strict=True)] == rows
     assert all((g is None) == bool(i % 2) and (g is None or list(g) == [i % 3, 5]) for i, g in zip(own.item_id, own.groups, strict=True))
+
+
+def test_medoids_are_assigned_from_one_series(spark, monkeypatch):
+    built = built_series(monkeypatch)
+    QUERIES["medoid_assign"](spark, SMALL)
+    assert len(built) == 1
