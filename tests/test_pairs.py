@@ -311,3 +311,13 @@ def test_medoids_are_assigned_from_one_series(spark, monkeypatch):
     built = built_series(monkeypatch)
     QUERIES["medoid_assign"](spark, SMALL)
     assert len(built) == 1
+
+
+def test_membership_sums_no_sales(spark, tmp_path):
+    from panelgroup.queries import base
+
+    spark.sql("""SELECT CAST(k AS LONG) AS l_suppkey, CAST(d AS TIMESTAMP_NTZ) AS l_shipdate, CAST(x AS DOUBLE) AS l_quantity FROM VALUES
+      (1, '1995-02-01', '1'), (2, null, '1'), (3, '1995-02-01', null), (null, '1995-02-01', '1'), (5, '1996-02-01', 'NaN') AS t(k, d, x)""").write.parquet(str(tmp_path / "lineitem.parquet"))
+    members = base.mem(spark, str(tmp_path))
+    assert not any("sum(" in x for x in plan_of(members))
+    assert sorted(r["item_id"] for r in members.collect()) == sorted(r["item_id"] for r in base.sm(spark, str(tmp_path)).select("item_id").distinct().collect()) == [1, 5]
