@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..operators import similarity as si
+from ..sources.scratch import checkpointed
+
 FORECAST = "group_id long, item_id long, step int, yhat double"
 
 
@@ -115,6 +121,88 @@ def grouped(train: DataFrame, membership: DataFrame, start: int, h: int, model:
     return membership.join(train, "item_id").select(F.col("group_id").cast("long").alias("group_id"), "item_id", "period", "value").groupBy("group_id").applyInPandas(run, FORECAST)
 
 
+def _group_chunks(train: DataFrame, membership: DataFrame) -> DataFrame:
+    """(group_id, head, periods, cells): the series of some thousand items of one group in a row, in the shared folder."""
+    rows = membership.join(train, "item_id").select(F.col("group_id").cast("long").alias("group_id"), "item_id", "period", "value")
+    items = si.packed(rows, "group_id")
+    parts = F.broadcast(items.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / si.TILE).cast("int").alias("tiles")))  # a row per group
+    dealt = items.join(parts, "block").withColumn("tile", F.pmod(F.xxhash64("item_id"), F.col("tiles")).cast("int")).repartition(si.TASKS, "block", "tile").sortWithinPartitions("block", "tile")
+    return checkpointed(dealt.mapInArrow(si._chunks, si.CHUNK).select(F.col("block").cast("long").alias("group_id"), "head", "periods", "cells"))
+
+
+def _chunk_panel(row: dict, start: int, cycle: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """Items of a chunk, values (items, periods from the first one to start) with NaN, item means, first period."""
+    own = si.unpacked(row["head"], row["periods"], row["cells"])
+    low = row["low"] if "low" in row else min(int(p[0]) for p in own.periods)
+    y = si._dense(own, np.arange(low, start))
+    return own.item_id.to_numpy(), y, np.nanmean(y, 1), low
+
+
+def _each(make, schema: str):
+    """make(row) -> columns, for rows in Arrow batches."""
+    kinds = {"long": pa.int64(), "int": pa.int32(), "double": pa.float64(), "array<double>": pa.list_(pa.float64())}
+    names, types = zip(*[c.split() for c in schema.split(", ")], strict=True)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                out = make({c: batch[c][i].as_py() for c in batch.schema.names})
+                yield pa.RecordBatch.from_arrays([pa.array(x, kinds[t]) for x, t in zip(out, types, strict=True)], names=names)
+
+    return run
+
+
+def var_passes(train: DataFrame, membership: DataFrame, start: int, h: int, cycle: int = 12, alpha: float = 10.0) -> DataFrame:
+    """var1() of every group, of any size: an index and a matrix of periods x periods are summed up over chunks of a group's items, the regression is solved
+    from them, and each chunk is forecast by itself. FORECAST"""
+    chunks = _group_chunks(train, membership)
+
+    def ratios(row: dict) -> tuple:
+        _, y, mean, low = _chunk_panel(row, start, cycle)
+        with np.errstate(invalid="ignore", divide="ignore"):
+            ratio = y / np.where(mean > 0, mean, np.nan)[:, None]
+        slot, seen = np.arange(low, start) % cycle, ~np.isnan(ratio)
+        total, count = (np.bincount(slot, x, cycle) for x in (np.nansum(ratio, 0), seen.sum(0)))
+        return [row["group_id"]], [low], [len(y)], [total.tolist()], [count.tolist()]
+
+    schema = "group_id long, low int, n long, total array<double>, count array<double>"
+    slots = chunks.mapInArrow(_each(ratios, schema), schema).groupBy("group_id").agg(F.min("low").alias("low"), F.sum("n").alias("n"), *[F.sum(F.col(c)[s]).alias(f"{c}{s}") for c in ("total", "count") for s in range(cycle)])
+    index = F.array(*[F.when(F.col(f"count{s}") > 0, F.col(f"total{s}") / F.col(f"count{s}")).otherwise(1.0) for s in range(cycle)])
+    groups = checkpointed(slots.select("group_id", "low", "n", index.alias("index")))  # a row per group
+
+    def deviations(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        items, y, mean, low = _chunk_panel(row, start, cycle)
+        return items, mean, np.nan_to_num(y - mean[:, None] * np.array(row["index"])[np.arange(low, start) % cycle][None])
+
+    def gram(row: dict) -> tuple:
+        e = deviations(row)[2]
+        return [row["group_id"]], [(e.T @ e).ravel().tolist()]
+
+    def solve(own: pd.DataFrame) -> pd.DataFrame:
+        total = np.sum(own.gram.to_list(), 0)
+        m = int(round(len(total) ** 0.5))
+        e = total.reshape(m, m)
+        inner, cross, after, out = e[:-1, :-1], e[:-1, 1:], e[:-1, -1], []
+        inverse = np.linalg.inv(inner + alpha * max(1.0, np.trace(inner) / max(1, own.n.iloc[0])) * np.eye(m - 1)) if m > 1 else inner
+        for _ in range(h):
+            out.append(inverse @ after)
+            after = cross @ out[-1]
+        return pd.DataFrame({"group_id": own.group_id.iloc[:1], "low": own.low.iloc[:1], "index": own["index"].iloc[:1], "steps": [np.concatenate(out)]})
+
+    def forecast(row: dict) -> tuple:
+        items, mean, e = deviations(row)
+        now = e[:, 1:] @ np.array(row["steps"]).reshape(h, -1).T
+        yhat = np.maximum(0.0, mean[:, None] * np.array(row["index"])[(start + np.arange(h)) % cycle][None] + now)
+        n = len(items)
+        return np.repeat(row["group_id"], n * h), np.repeat(items, h), np.tile(np.arange(1, h + 1, dtype=np.int32), n), yhat.ravel()
+
+    grams = chunks.join(F.broadcast(groups), "group_id").mapInArrow(_each(gram, "group_id long, gram array<double>"), "group_id long, gram array<double>")
+    solved = grams.join(F.broadcast(groups), "group_id").groupBy("group_id").applyInPandas(solve, "group_id long, low int, index array<double>, steps array<double>")
+    return chunks.join(F.broadcast(solved), "group_id").mapInArrow(_each(forecast, FORECAST), FORECAST)
+
+
 def run(train: DataFrame, membership: DataFrame, start: int, h: int, model: str = "seasonal") -> DataFrame:
     """(item_id, step, yhat) by the named model, means over an item's groups."""
+    if model == "var":
+        return combine(var_passes(train, membership, start, h))
     return combine(seasonal_index(train, membership, start, h) if model == "seasonal" else grouped(train, membership, start, h, model))

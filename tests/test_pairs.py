@@ -321,3 +321,20 @@ def test_membership_sums_no_sales(spark, tmp_path):
     members = base.mem(spark, str(tmp_path))
     assert not any("sum(" in x for x in plan_of(members))
     assert sorted(r["item_id"] for r in members.collect()) == sorted(r["item_id"] for r in base.sm(spark, str(tmp_path)).select("item_id").distinct().collect()) == [1, 5]
+
+
+def test_var_needs_no_task_with_a_group(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = [(i, p, float(rng.random() * 9)) for i in range(70) for p in range(2 * (i % 3), 30) if rng.random() < 0.6] + [(999, 4, 0.0)]
+    s = spark.createDataFrame(rows, "item_id long, period int, value double")
+    m = s.select("item_id").distinct().select("item_id", (F.col("item_id") % 3).alias("group_id"))
+    monkeypatch.setattr(si, "TILE", 10)
+    own = pd.DataFrame(rows, columns=["item_id", "period", "value"])
+    want = {}
+    for _, part in own.groupby(own.item_id % 3):
+        items, yhat = fo.var1(part, 30, 4)
+        want |= {(int(i), k + 1): y for i, row in zip(items, yhat, strict=True) for k, y in enumerate(row)}
+    found = fo.run(s, m, 30, 4, "var")
+    got = {(r["item_id"], r["step"]): r["yhat"] for r in found.collect()}
+    assert got.keys() == want.keys() and all(got[k] == pytest.approx(v) for k, v in want.items())
+    assert sum("FlatMapGroups" in x for x in plan_of(found)) == 1  # sums of periods, not series
