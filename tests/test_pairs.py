@@ -338,3 +338,7 @@ def test_var_needs_no_task_with_a_group(spark, monkeypatch):
     got = {(r["item_id"], r["step"]): r["yhat"] for r in found.collect()}
     assert got.keys() == want.keys() and all(got[k] == pytest.approx(v) for k, v in want.items())
     assert sum("FlatMapGroups" in x for x in plan_of(found)) == 1  # sums of periods, not series
+
+
+def test_shifts_read_a_packed_series(spark):
+    assert not any("lineitem" in x for x in plan_of(QUERIES["outlier_sensitivity"](spark, SMALL)))  # built once, before
