@@ -342,3 +342,11 @@ def test_var_needs_no_task_with_a_group(spark, monkeypatch):
 
 def test_shifts_read_a_packed_series(spark):
     assert not any("lineitem" in x for x in plan_of(QUERIES["outlier_sensitivity"](spark, SMALL)))  # built once, before
+
+
+def test_ranks_are_made_in_the_tiles(spark):
+    assert not any("Window" in x for x in plan_of(QUERIES["spearman_pairs"](spark, SMALL)))
+    s = series_of(spark)
+    want = {(r["p"], r["q"]): r["r"] for r in si.spearman(s).collect()}
+    got = {(r["p"], r["q"]): r["r"] for r in si.pair_blocks(s, tile=7, kind="spearman").collect()}
+    assert want.keys() == got.keys() and all(got[k] is None if r is None else got[k] == pytest.approx(r) for k, r in want.items())
