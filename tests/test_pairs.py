@@ -350,3 +350,16 @@ def test_ranks_are_made_in_the_tiles(spark):
     want = {(r["p"], r["q"]): r["r"] for r in si.spearman(s).collect()}
     got = {(r["p"], r["q"]): r["r"] for r in si.pair_blocks(s, tile=7, kind="spearman").collect()}
     assert want.keys() == got.keys() and all(got[k] is None if r is None else got[k] == pytest.approx(r) for k, r in want.items())
+
+
+def test_predictions_fetch_one_fold(spark, monkeypatch):
+    from panelgroup.queries import methods
+
+    made = []
+    monkeypatch.setattr(methods.rg, "Moments", lambda *frames, own=rg.Moments: made.append(own(*frames)) or made[-1])
+    found = {(r["kind"], r["item_id"]): r["t"] for r in QUERIES["regressor_predictions"](spark, SMALL).collect()}
+    assert made[0].folds == [0]
+    x, scores, m = methods._moments(spark, SMALL)
+    assert len(m.folds) == 10
+    want = rg.predict(x, *rg.fit("ridge", m, alpha=5.0)).collect()
+    assert len(found) == 3 * len(want) and all(found["ridge", r["item_id"]] == pytest.approx(r["t"], abs=1e-6) for r in want)
