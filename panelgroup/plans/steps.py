@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.objective import item_slots
-from ..operators.similarity import by_tile_pairs, group_sums, symmetric, tile_strips
+from ..operators.similarity import by_tile_pairs, group_sums, packed, symmetric, tile_strips
 
 
 def farthest_first(distance: DataFrame, k: int, first: int) -> DataFrame:
@@ -136,6 +136,7 @@ def pam_swaps(distance: DataFrame, medoids: DataFrame, shards: int = 16) -> Data
 def swap_gains(series: DataFrame, halves: DataFrame) -> DataFrame:
     """(a, b, gain): decrease of the within cost if a (side 0) and b (side 1) change places, for pairs that share periods. Two passes over the pairs of
     tiles: each item's sums, which then go with it, and the pairs."""
+    series = packed(series)
     sums = group_sums(series, halves).withColumnRenamed("group_id", "other").join(halves, "item_id")
     each = sums.groupBy("item_id", F.col("group_id").alias("side")).agg(F.sum(F.when(F.col("other") == F.col("group_id"), F.col("total")).otherwise(-F.col("total"))).alias("g"))
 

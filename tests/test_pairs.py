@@ -363,3 +363,10 @@ def test_predictions_fetch_one_fold(spark, monkeypatch):
     assert len(m.folds) == 10
     want = rg.predict(x, *rg.fit("ridge", m, alpha=5.0)).collect()
     assert len(found) == 3 * len(want) and all(found["ridge", r["item_id"]] == pytest.approx(r["t"], abs=1e-6) for r in want)
+
+
+def test_swap_gains_build_one_series(spark, monkeypatch):
+    built = []
+    monkeypatch.setattr(si, "checkpointed", lambda df, own=si.checkpointed: built.append(df) or own(df))
+    QUERIES["kl_swap_gains"](spark, SMALL)
+    assert len(built) == 1
