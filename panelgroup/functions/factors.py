@@ -85,20 +85,22 @@ def neighbour_fold(ids: np.ndarray, y: np.ndarray, x: np.ndarray, held: np.ndarr
 
     truth = nearest_of(by_sales, ids[held], ids, top)
     shared = lambda found: [len(a & b) for a, b in zip(found, truth, strict=True)]
-    unit = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
+    norm = np.maximum(np.sqrt(np.einsum("ij,ij->i", x, x)), 1e-12)  # x itself is what takes memory: no copy of it is made
     own = ids[held].tolist()
-    out = [("text", 0, i, k) for i, k in zip(own, shared(nearest_of(lambda rows: 1 - unit[at_held[rows]] @ unit.T, ids[held], ids, top)), strict=True)]
-    del unit
+    out = [("text", 0, i, k) for i, k in zip(own, shared(nearest_of(lambda rows: 1 - x[at_held[rows]] @ x.T / norm[at_held[rows], None] / norm[None], ids[held], ids, top)), strict=True)]
     rest = ~held
-    mx = x[rest].mean(0) if rest.any() else np.zeros(x.shape[1])
-    xc = x[rest] - mx
-    s = xc.T @ xc
+    xh, n = x[held], int(rest.sum())
+    mx = (x.sum(0) - xh.sum(0)) / max(1, n)
+    s = x.T @ x - xh.T @ xh - n * np.outer(mx, mx)
+    del xh
     for r_dims in dims:
         if not rest.any():
             break
         t, _ = components_of_block(y[rest], r_dims)
         my = t.mean(0)
-        c = xc.T @ (t - my)
+        apart = np.zeros((len(ids), t.shape[1]))
+        apart[rest] = t - my  # sums up to nothing, so that features need no centring
+        c = x.T @ apart
         for kind in kinds:
             b = coefficients(kind, s, c, components=min(8, x.shape[1]), alpha=0.02 if kind == "lasso" else 1.0)
             scores = np.zeros((len(ids), t.shape[1]))

@@ -370,3 +370,14 @@ def test_swap_gains_build_one_series(spark, monkeypatch):
     monkeypatch.setattr(si, "checkpointed", lambda df, own=si.checkpointed: built.append(df) or own(df))
     QUERIES["kl_swap_gains"](spark, SMALL)
     assert len(built) == 1
+
+
+def test_neighbour_fold_copies_no_features():
+    rng = np.random.default_rng(4)
+    n, tokens = 2500, 900
+    x, y = (rng.random((n, tokens)) < 0.02).astype(float), rng.normal(size=(n, 12))
+    tracemalloc.start()
+    rows = factors.neighbour_fold(np.arange(n), y, x, np.arange(n) % 10 == 0, si.masked_correlation, (2,), ("pls",), 20, 3)
+    assert tracemalloc.get_traced_memory()[1] < 2 * tokens * tokens * 8 + x.nbytes
+    tracemalloc.stop()
+    assert len(rows) == 2 * n // 10
