@@ -381,3 +381,7 @@ def test_neighbour_fold_copies_no_features():
     assert tracemalloc.get_traced_memory()[1] < 2 * tokens * tokens * 8 + x.nbytes
     tracemalloc.stop()
     assert len(rows) == 2 * n // 10
+
+
+def test_significant_pairs_read_a_packed_series(spark):
+    assert not any("lineitem" in x for x in plan_of(QUERIES["significant_pairs"](spark, SMALL)))
