@@ -385,3 +385,7 @@ def test_neighbour_fold_copies_no_features():
 
 def test_significant_pairs_read_a_packed_series(spark):
     assert not any("lineitem" in x for x in plan_of(QUERIES["significant_pairs"](spark, SMALL)))
+
+
+def test_distance_pairs_read_a_packed_series(spark):
+    assert not any("lineitem" in x for x in plan_of(QUERIES["distance_pairs"](spark, SMALL)))
