@@ -389,3 +389,10 @@ def test_significant_pairs_read_a_packed_series(spark):
 
 def test_distance_pairs_read_a_packed_series(spark):
     assert not any("lineitem" in x for x in plan_of(QUERIES["distance_pairs"](spark, SMALL)))
+
+
+def test_distances_are_rounded_without_decimals(spark):
+    assert not any("round(" in x for x in plan_of(QUERIES["distance_pairs"](spark, SMALL)))
+    values = [None, 0.0, 2.0, 1.0, 0.0078125, 1.2345675, 1.9999995, 4.9e-7, *np.random.default_rng(3).uniform(0, 2, 20_000).tolist()]
+    rows = spark.createDataFrame([(x,) for x in values], "d double").select("d", si.rounded("d", 6).alias("own"), F.round("d", 6).alias("want"))
+    assert rows.where("not own <=> want").count() == 0
