@@ -5,6 +5,7 @@ A state is a boolean membership matrix (items, groups); an item may be in severa
 
 from __future__ import annotations
 
+import copy
 import hashlib
 from dataclasses import dataclass, field, replace
 
@@ -164,6 +165,11 @@ def feasible(member: np.ndarray, counts: np.ndarray, spec: GroupingSpec) -> list
     return out + [f"item {i} is in no group" for i in np.flatnonzero(~member.any(1))]
 
 
+#: Two distances differ by RISE at most, so a move changes what an item gains by twice that. Taking the sums of part of the rows over costs about as much
+#: as PART moves of all rows; it is done after PENDING moves at the latest.
+RISE, PART, PENDING = 2.0, 12.0, 256
+
+
 class _State:
     """What a move changes: item-group sums (two columns), sizes, slot counts per group."""
 
@@ -179,6 +185,11 @@ class _State:
 
     def _refresh(self, groups: tuple[int, ...]) -> None:
         """The nearest other group of each item after some columns changed: rows whose nearest one changed are searched again, the others only compared."""
+        if self.others.shape[1] == 2:
+            for c in groups:
+                self.others[:, c] = np.where(self.member[:, c], np.inf, self.sums[:, c])
+            self.best = (self.others[:, 1] < self.others[:, 0]).astype(np.int64)
+            return
         rows = np.arange(len(self.best))
         near = self.others[rows, self.best]
         again = np.isin(self.best, groups)
@@ -216,17 +227,52 @@ class _State:
     def move(self, i: int, a: int, b: int) -> None:
         """From group a to group b; a == b drops the membership."""
         self.cost -= 2 * (self.sums[i, a] - (self.sums[i, b] if a != b else 0.0))
+        column = self.d[:, i]
         self.member[i, a] = False
-        self.sums[:, a] -= self.d[:, i]
+        self.sums[:, a] -= column
         self.sizes[a] -= 1
         self.slots[a] -= self.counts[i]
         if a != b:
             self.member[i, b] = True
-            self.sums[:, b] += self.d[:, i]
+            self.sums[:, b] += column
             self.sizes[b] += 1
             self.slots[b] += self.counts[i]
         self._refresh((a, b) if a != b else (a,))
 
+    def part(self, rows: np.ndarray) -> _State:
+        """The state of some rows, of which alone it moves items and keeps sums."""
+        own = copy.copy(self)
+        own.d, own.counts, own.member, own.sums, own.others, own.best = self.d.part(rows), self.counts[rows], self.member[rows], self.sums[rows], self.others[rows], self.best[rows]
+        own.sizes, own.slots = self.sizes.copy(), self.slots.copy()
+        return own
+
+    def settle(self, own: _State, rows: np.ndarray, moves: list[tuple[int, int, int]]) -> None:
+        """Takes over part(rows) after its moves (item, from, to), which the sums of the other rows still lack."""
+        self.member[rows], self.sums[rows], self.sizes, self.slots, self.cost = own.member, own.sums, own.sizes, own.slots, own.cost
+        rest = np.ones(len(self.member), bool)
+        rest[rows] = False
+        change = np.zeros((len(moves), self.member.shape[1]))
+        for at, (_, a, b) in enumerate(moves):
+            change[at, a], change[at, b] = -1.0, 1.0
+        if moves and rest.any():
+            self.sums[rest] += self.d.sums(np.flatnonzero(rest), np.array([i for i, _, _ in moves]), change)
+        self.others = np.where(self.member, np.inf, self.sums)
+        self.best = self.others.argmin(1)
+
+    def awake(self, most: int) -> tuple[np.ndarray, float]:
+        """Rows to keep up to date, and by how much the gains of the others may rise before one of them can gain anything: the more rows, the later."""
+        n = len(self.member)
+        at = np.arange(n)
+        gain = self.sums[at, self.member.argmax(1)] - self.others[at, self.best]
+        below = np.sort(-gain[gain <= 0])
+        best = (n + PART * n / most, np.inf)  # rows measured per move, and those taken over
+        for share in (0.0, 0.02, 0.05, 0.1, 0.2, 0.3, 0.4, 0.6, 0.8):
+            slack = float(below[int(share * (len(below) - 1))]) if len(below) else 0.0
+            if slack > 2 * RISE:
+                best = min(best, (n - len(below) + share * len(below) + PART * n / min(slack / RISE, most), slack))
+        if np.isinf(best[1]):
+            return at, np.inf
+        return np.flatnonzero(gain > -best[1]), best[1]
 
     def holds(self) -> bool:
         spec = self.spec
@@ -261,13 +307,66 @@ def _sources(member: np.ndarray, rng: np.random.Generator) -> np.ndarray:
     return single
 
 
+def _seed(spec: GroupingSpec) -> int:
+    return int(hashlib.md5(f"relocate:{spec.seed}".encode()).hexdigest()[:12], 16)
+
+
+def _relocate_awake(d, member: np.ndarray, counts: np.ndarray, spec: GroupingSpec) -> Result:
+    """relocate() of items in one group each, with distances that are measured when they are asked for. Items whose moves can't gain soon, as distances
+    are 0 to 2, sleep: their sums take over the moves of a while together, in one product. The draws are those of relocate()."""
+    whole = _State(d, member, counts, spec)
+    rng = np.random.default_rng(_seed(spec))
+    out, mark, it, done = Result(member, [whole.cost]), whole.cost, 0, False
+    while not done:
+        rows, slack = whole.awake(PENDING)
+        state, moves = whole.part(rows), []
+        source, into, out_of = state.member.argmax(1), np.zeros(member.shape[1]), np.zeros(member.shape[1])
+        while not done and len(moves) < PENDING and _rise(into, out_of) < slack - 1e-6:
+            if it == spec.max_iter:
+                done = True
+                break
+            it += 1
+            weight, target = state.offers(source)
+            total = weight.sum()
+            if total <= 1e-12:
+                done = True
+                break
+            i = int(min(np.searchsorted(np.cumsum(weight), rng.random() * total, "right"), len(rows) - 1))
+            while weight[i] <= 0:
+                i -= 1
+            a, b = int(source[i]), int(target[i])
+            state.move(i, a, b)
+            source[i] = b
+            moves.append((int(rows[i]), a, b))
+            into[b] += 1
+            out_of[a] += 1
+            out.moves += 1
+            if out.moves % spec.trace_every == 0:
+                out.trace.append(state.cost)
+            if it % spec.window == 0:
+                done = mark - state.cost < spec.tol * max(1.0, abs(mark))
+                mark = state.cost
+        whole.settle(state, rows, moves)
+    out.member = whole.member
+    return out
+
+
+def _rise(into: np.ndarray, out_of: np.ndarray) -> float:
+    """How much more a move out of some group may gain after so many moves into and out of each: its sum rose, that of another one fell."""
+    two = np.sort(out_of)[-2:]
+    other = np.where(out_of == two[-1], two[0] if (out_of == two[-1]).sum() == 1 else two[-1], two[-1]) if len(out_of) > 1 else np.zeros(1)
+    return float(RISE * (into + other).max())
+
+
 def relocate(d: np.ndarray, member: np.ndarray, counts: np.ndarray, spec: GroupingSpec) -> Result:
     """Gain-weighted relocation: one item a round, drawn with chance proportional to what its move gains; constraints hold throughout."""
+    if hasattr(d, "part") and not (spec.gap or spec.explore or spec.allow_drop or spec.pair_moves or spec.audit) and len(member) and (member.sum(1) == 1).all():
+        return _relocate_awake(d, member, counts, spec)
     state = _State(d, member, counts, spec)
     n = len(d)
     rest = int(spec.gap * n) if 0 < spec.gap < 1 else int(spec.gap)
     cool = np.zeros(n, np.int64)
-    rng = np.random.default_rng(int(hashlib.md5(f"relocate:{spec.seed}".encode()).hexdigest()[:12], 16))
+    rng = np.random.default_rng(_seed(spec))
     out = Result(member, [state.cost])
     mark = state.cost
     # memberships beyond one per item are charged; only drops change their number

@@ -113,52 +113,140 @@ def by_block(distance: DataFrame, series: DataFrame | None, spec: g.GroupingSpec
     return distance.withColumn("block", F.col("block").cast("string")).groupBy("block").cogroup(slots.groupBy("block")).applyInPandas(solve, schema)
 
 
+#: Items that lack the same periods are a class from so many on: distances to and from it are summed up without its pairs. The second number is for those
+#: that are summed up, as that takes one pass over the rows for each of their classes.
+CLASS, OTHERS = 16, 4
+
+
 class Correlations:
-    """block_distance() of series as the engines use it (product with memberships, one column), without the matrix: memory is linear in items.
+    """block_distance() of series as the engines use it (product with memberships, one column, the columns of some rows), without the matrix: memory is
+    linear in items.
 
     y: (items, periods) with NaN. Distances are 1 - correlation in 32 bits; na where periods are too few or a side is constant.
     """
 
-    def __init__(self, y: np.ndarray, min_overlap: int = 3, na: float = 1.0, most: int = 1 << 22):
+    def __init__(self, y: np.ndarray, min_overlap: int = 3, na: float = 1.0, most: int = 1 << 18):
         seen = ~np.isnan(y)
-        self.complete, self.min_overlap, self.na, self.most = bool(seen.all()), min_overlap, na, most
+        self.min_overlap, self.na, self.most = min_overlap, na, most
+        _, first, self.kind = np.unique(np.packbits(seen, 1), axis=0, return_index=True, return_inverse=True) if len(y) else (None, np.zeros(0, int), np.zeros(0, int))
+        self.kind, self.kinds = self.kind.reshape(-1), seen[first].astype(float)
         x = np.where(seen, y - (np.where(seen, y, 0.0).sum(1) / np.maximum(1, seen.sum(1)))[:, None], 0.0)
-        if self.complete:
-            with np.errstate(invalid="ignore", divide="ignore"):
-                self.x = np.where((y.max(1) > y.min(1))[:, None], x / np.sqrt((x * x).sum(1))[:, None], np.nan)
-        else:
-            self.x, self.seen, self.square = x, seen.astype(float), x * x
+        length = np.sqrt((x * x).sum(1))
+        varied = (np.where(seen, y, -np.inf).max(1, initial=-np.inf) > np.where(seen, y, np.inf).min(1, initial=np.inf)) & (length > 0)
+        self.x, self.whole = np.where(varied[:, None], x / np.where(varied, length, 1.0)[:, None], 0.0), varied.astype(float)
 
     def __len__(self) -> int:
         return len(self.x)
 
-    def rows(self, i: slice) -> np.ndarray:
-        """Distances of a slice of items to all items."""
-        x = self.x
-        if self.complete:
-            r = x[i] @ x.T if x.shape[1] >= self.min_overlap else np.full((len(x[i]), len(x)), np.nan)
-        else:
-            seen, square = self.seen, self.square
-            n = seen[i] @ seen.T
-            sx, sy, sxx, syy = x[i] @ seen.T, seen[i] @ x.T, square[i] @ seen.T, seen[i] @ square.T
-            with np.errstate(invalid="ignore", divide="ignore"):
-                vx, vy = sxx - sx * sx / n, syy - sy * sy / n
-                tiny = 1e-12 * np.maximum(1.0, np.maximum(sxx, syy))
-                r = np.where((vx > tiny) & (vy > tiny) & (n >= self.min_overlap), (x[i] @ x.T - sx * sy / n) / np.sqrt(vx * vy), np.nan)
-        d = np.where(np.isnan(r), self.na, 1 - np.clip(r, -1, 1)).astype(np.float32)
-        own = np.arange(i.start, min(i.stop, len(x)))
-        d[own - i.start, own] = 0.0
-        return d
+    def part(self, rows: np.ndarray) -> _Rows:
+        return _Rows(self, rows)
+
+    def strips(self, rows: np.ndarray, to: np.ndarray):
+        """(some of rows, their distances to the items to), of a bounded size."""
+        step = max(1, self.most // max(1, len(to)))
+        for at in range(0, len(rows), step):
+            own = self.part(rows[at : at + step])
+            yield own.rows, own.to(to)
 
     def __getitem__(self, at: int | tuple) -> np.ndarray:
         rows, i = at if isinstance(at, tuple) else (slice(None), at)
-        if isinstance(i, list):
-            return np.stack([self[rows, j] for j in i], 1)
-        return self.rows(slice(i, i + 1))[0][rows]
+        found = self.part(np.arange(len(self))[rows]).to(np.atleast_1d(i))
+        return found if isinstance(i, list) else found[:, 0]
 
     def __matmul__(self, m: np.ndarray) -> np.ndarray:
-        step = max(1, self.most // max(1, len(self)))
-        return np.concatenate([self.rows(slice(i, i + step)).astype(float) @ m for i in range(0, len(self), step)]) if len(self) else np.zeros((0, m.shape[1]))
+        return self.sums(np.arange(len(self)), np.arange(len(self)), np.asarray(m, float))
+
+    def _by_kind(self, rows: np.ndarray, least: int) -> tuple[list[_Rows], np.ndarray]:
+        """The classes of so many rows at least, and the other rows."""
+        size = np.bincount(self.kind[rows], minlength=len(self.kinds))
+        return [self.part(rows[self.kind[rows] == k]) for k in np.flatnonzero(size >= least)], rows[size[self.kind[rows]] < least]
+
+    def sums(self, rows: np.ndarray, items: np.ndarray, weights: np.ndarray) -> np.ndarray:
+        """Distances of rows to items times the items' weights; rows are ascending."""
+        out = np.zeros((len(self), weights.shape[1]))
+        at = np.zeros(len(self), np.int64)
+        left, few = self._by_kind(rows, CLASS)
+        order = np.argsort(items, kind="stable")
+        items, weights = items[order], weights[order]
+        first = np.flatnonzero(np.diff(items, prepend=-1))
+        items, weights = items[first], np.add.reduceat(weights, first) if len(first) else weights
+        at[items] = np.arange(len(items))
+        right, rest = self._by_kind(items, OTHERS)
+        for u in left:
+            for v in right:
+                out[u.rows] += self._class_sums(u, v, weights[at[v.rows]])
+            for own, d in self.strips(u.rows, rest):
+                out[own] += d.astype(float) @ weights[at[rest]]
+            inside = u.rows[np.isin(u.rows, np.concatenate([np.zeros(0, np.int64), *[v.rows for v in right]]))]
+            undefined = np.isnan(u.side(u.kind[0])[1])[np.searchsorted(u.rows, inside)]
+            out[inside[undefined]] -= self.na * weights[at[inside[undefined]]]  # an item is no distance from itself
+        for own, d in self.strips(few, items):
+            out[own] += d.astype(float) @ weights
+        return out[rows]
+
+    def _class_sums(self, u: _Rows, v: _Rows, weights: np.ndarray) -> np.ndarray:
+        """sums() of two classes: a correlation is a product of unit vectors, and so is a sum of correlations."""
+        cells = self.kinds[u.kind[0]] * self.kinds[v.kind[0]]
+        length, (sx, theirs) = u.side(v.kind[0])[1], v.side(u.kind[0])
+        known, fine = ~np.isnan(length), ~np.isnan(theirs)
+        share = np.where(fine, theirs, 0.0)[:, None] * weights
+        total = cells[:, None] * (v.x.T @ share - (sx / max(1.0, cells.sum())) @ share)
+        both = known[:, None] * (fine @ weights)
+        return both - np.where(known, length, 0.0)[:, None] * (u.x @ total) + self.na * (weights.sum(0) - both)
+
+
+class _Rows:
+    """Some rows of Correlations."""
+
+    def __init__(self, d: Correlations, rows: np.ndarray):
+        self.d, self.rows, self.x, self.kind, self.whole, self.sides = d, rows, d.x[rows], d.kind[rows], d.whole[rows], {}
+
+    def __len__(self) -> int:
+        return len(self.rows)
+
+    def __getitem__(self, at: tuple) -> np.ndarray:
+        rows, i = at
+        return self.to(self.rows[i : i + 1])[rows, 0]
+
+    def side(self, kind: int) -> tuple[np.ndarray, np.ndarray]:
+        """Sums of the rows over the cells that items of this kind have too, and one by the rows' length there; NaN where there is no correlation."""
+        if kind not in self.sides:
+            kinds, d = self.d.kinds, self.d
+            n, lack = (kinds @ kinds[kind])[self.kind], np.flatnonzero(kinds[kind] == 0)
+            left = self.x[:, lack]  # a row is centred over all its cells and of length one: its sums over common ones lack these
+            sx, sxx = -left.sum(1), self.whole - (left * left).sum(1)
+            weak = np.flatnonzero(sxx < 1e-6)
+            common = np.delete(self.x[weak], lack, 1)
+            sx[weak], sxx[weak] = common.sum(1), (common * common).sum(1)
+            vx = sxx - sx * sx / np.maximum(1, n)
+            good = (vx > 1e-12) & (n >= d.min_overlap)
+            if len(self.sides) > 7:
+                self.sides.clear()
+            self.sides[kind] = sx, np.where(good, 1 / np.sqrt(np.where(good, vx, 1.0)), np.nan)
+        return self.sides[kind]
+
+    def to(self, items: np.ndarray) -> np.ndarray:
+        """Distances to these items."""
+        d, kind = self.d, self.d.kind[items]
+        out = np.empty((len(self), len(items)), np.float32)
+        for k in np.unique(kind):
+            at = np.flatnonzero(kind == k)
+            y, (sx, length) = d.x[items[at]], self.side(k)
+            n, sy, syy = np.maximum(1, d.kinds @ d.kinds[k])[:, None], d.kinds @ y.T, d.kinds @ (y * y).T  # by kind of row
+            vy = syy - sy * sy / n
+            theirs = np.where(vy > 1e-12, 1 / np.sqrt(np.where(vy > 1e-12, vy, 1.0)), np.nan)
+            r = self.x @ y.T if len(at) > 1 else (self.x @ y[0])[:, None]
+            r -= sx[:, None] * (sy / n)[self.kind]
+            r *= length[:, None]
+            r *= theirs[self.kind]
+            gap = 1 - np.clip(r, -1, 1, out=r)
+            gap[np.isnan(gap)] = d.na
+            out[:, at] = gap
+        if len(items) == 1:
+            out[np.flatnonzero(self.rows == items[0]), 0] = 0.0
+        else:
+            out[self.rows[:, None] == items[None]] = 0.0
+        return out
 
 
 def with_partner(y: np.ndarray, min_overlap: int, step: int = 1024) -> np.ndarray:
@@ -176,7 +264,7 @@ def with_partner(y: np.ndarray, min_overlap: int, step: int = 1024) -> np.ndarra
 
 def trials_of_series(series: DataFrame, spec: g.GroupingSpec, *, methods: tuple[str, ...] = ("random", "relocate"), seed: int = 1, trials: int = 5, min_overlap: int = 3) -> DataFrame:
     """by_block() with trials for one block of any size, from 1 - correlation of series: (method, item_id, group_id, moves, trace, cost) of the trial with the
-    least cost of each method. Each trial is a task that holds all series, items x periods, but no pairs; a move takes one pass over them."""
+    least cost of each method. Each trial is a task that holds all series, items x periods, but no pairs; a move takes one pass over those that may move next."""
     unknown = set(methods) - {"random", "relocate"}
     if unknown:
         raise ValueError(f"these need the matrix of pairs: {sorted(unknown)}")
@@ -197,7 +285,8 @@ def trials_of_series(series: DataFrame, spec: g.GroupingSpec, *, methods: tuple[
         d = Correlations(y, min_overlap)
         done = run_method(key[0], d, np.zeros((len(d), spec.cycle), np.int64), g.with_options(spec, seed=int(key[1])))
         i, c = np.nonzero(done.member)
-        return pd.DataFrame({"method": [key[0]], "trial": [key[1]], "item_ids": [items[i]], "group_ids": [c.astype(np.int32)], "moves": [done.moves], "trace": [done.trace], "cost": [g.cost(d, done.member)]})
+        final = g.cost(d, done.member) if done.moves else done.trace[0]  # the start's
+        return pd.DataFrame({"method": [key[0]], "trial": [key[1]], "item_ids": [items[i]], "group_ids": [c.astype(np.int32)], "moves": [done.moves], "trace": [done.trace], "cost": [final]})
 
     schema = "method string, trial int, item_ids array<long>, group_ids array<int>, moves long, trace array<double>, cost double"
     dealt = packed.select(F.explode(tried).alias("run"), "item_id", "periods", "values").select("run.*", "item_id", "periods", "values")

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from compare import differences
 from panelgroup.functions import factors
+from panelgroup.functions import grouping as g
 from panelgroup.functions.grouping import GroupingSpec
 from panelgroup.functions.regression import pls_missing
 from panelgroup.operators import similarity as si
@@ -396,3 +397,54 @@ def test_distances_are_rounded_without_decimals(spark):
     values = [None, 0.0, 2.0, 1.0, 0.0078125, 1.2345675, 1.9999995, 4.9e-7, *np.random.default_rng(3).uniform(0, 2, 20_000).tolist()]
     rows = spark.createDataFrame([(x,) for x in values], "d double").select("d", si.rounded("d", 6).alias("own"), F.round("d", 6).alias("want"))
     assert rows.where("not own <=> want").count() == 0
+
+
+def _odd_series(n: int, periods: int = 24, seed: int = 6) -> np.ndarray:
+    """Counts of which some have gaps of their own, a third lacks the last period, and some are constant, empty or have one cell."""
+    rng = np.random.default_rng(seed)
+    y = rng.poisson(5, (n, periods)).astype(float)
+    y[rng.random(n) < 0.33, -1] = np.nan
+    some = rng.random(n) < 0.1
+    y[some] = np.where(rng.random((some.sum(), periods)) < 0.5, np.nan, y[some])
+    y[3:6], y[7], y[9, 1:] = 2.0, np.nan, np.nan
+    y[11, :-1] = 4.0
+    return y
+
+
+@pytest.mark.parametrize("na", [1.0, 0.5])
+def test_sums_of_distances_need_no_pairs(na, monkeypatch):
+    y = _odd_series(300)
+    d = gr.Correlations(y, na=na)
+    whole = d[:, list(range(300))]
+    r, n = si.masked_correlation(y, y)
+    want = np.where(np.isnan(r) | (n < 3), na, 1 - r)
+    np.fill_diagonal(want, 0)
+    assert np.allclose(whole, want, atol=1e-6)
+    m = np.random.default_rng(2).random((300, 3))
+    assert np.allclose(d @ m, want @ m, atol=1e-4)
+    rows, items = np.arange(0, 300, 2), np.array([7, 4, 11, 4, *range(20, 90), 20])
+    assert np.allclose(d.sums(rows, items, np.tile(m, (1, 2))[: len(items)]), want[np.ix_(rows, items)] @ np.tile(m, (1, 2))[: len(items)], atol=1e-4)
+    measured, own = [], gr._Rows.to
+    monkeypatch.setattr(gr._Rows, "to", lambda self, items: measured.append(len(self) * len(items)) or own(self, items))
+    gr.Correlations(y[(~np.isnan(y)).all(1)]) @ np.ones((int((~np.isnan(y)).all(1).sum()), 2))
+    assert sum(measured) == 0
+
+
+@pytest.mark.parametrize("k", [2, 3, 7])
+def test_sleeping_items_change_no_move(k, monkeypatch):
+    y = _odd_series(700)
+    y = y[gr.with_partner(y, 3)]
+    n, counts = len(y), np.ones((len(y), 12), np.int64)
+    d = gr.Correlations(y)
+    dense = d[:, list(range(n))]
+    measured, own = [], gr._Rows.to
+    monkeypatch.setattr(gr._Rows, "to", lambda self, items: measured.append(len(self) if len(items) == 1 else 0) or own(self, items))
+    monkeypatch.setattr(g, "PART", 0.1)  # items sleep, however few there are
+    moves = 0
+    for seed in (1, 2):
+        spec = GroupingSpec(k=k, low=n // k - 40, high=n // k + 60, need=5, trace_every=7, seed=seed)
+        start = g.random_groups(n, spec)
+        want, got = g.relocate(dense, start, counts, spec), g.relocate(d, start, counts, spec)
+        assert want.moves == got.moves > 100 and (want.member == got.member).all() and np.allclose(want.trace, got.trace, rtol=1e-6)
+        moves += got.moves
+    assert sum(measured) < 0.9 * n * moves  # of the items that slept, none was measured for a move
