@@ -448,3 +448,43 @@ def test_sleeping_items_change_no_move(k, monkeypatch):
         assert want.moves == got.moves > 100 and (want.member == got.member).all() and np.allclose(want.trace, got.trace, rtol=1e-6)
         moves += got.moves
     assert sum(measured) < 0.9 * n * moves  # of the items that slept, none was measured for a move
+
+
+def test_neighbour_fold_measures_pieces_of_both_sides():
+    rng = np.random.default_rng(5)
+    n, tokens = 40_000, 30
+    y = rng.normal(size=(n, 40))
+    y[rng.random(y.shape) < 0.3] = np.nan
+    x = (rng.random((n, tokens)) < 0.2).astype(float)
+    i, j = np.nonzero(x)
+    cells = factors.Features(np.bincount(i, minlength=n), j, x[i, j], tokens)
+    held = np.arange(n) % 625 == 0
+    tracemalloc.start()
+    rows = factors.neighbour_fold(np.arange(n), y, cells, held, si.masked_correlation, (2,), ("pls", "ridge"), 20, 3)
+    assert tracemalloc.get_traced_memory()[1] < 6 * y.nbytes
+    tracemalloc.stop()
+    assert rows == factors.neighbour_fold(np.arange(n), y, x, held, si.masked_correlation, (2,), ("pls", "ridge"), 20, 3)
+    r, both = si.masked_correlation(y[held], y)
+    d = np.where(both < 3, np.inf, np.where(np.isnan(r), 1.0, np.round(1 - r, 9)))
+    d[np.arange(held.sum()), np.flatnonzero(held)] = np.inf
+    own = lambda rows, columns: d[rows, columns]
+    assert (factors._nearest(own, np.flatnonzero(held), np.arange(n), 20) == np.lexsort((np.tile(np.arange(n), (len(d), 1)), d))[:, :20]).all()
+
+
+def test_tasks_of_the_neighbour_study_get_compressed_chunks(spark):
+    from panelgroup.plans import workloads as wl
+
+    plan = "".join(plan_of(QUERIES["w3_regressor_sweep"](spark, SMALL)))
+    assert "CoGroup" not in plan and "MapInArrow" in plan and "FlatMapGroupsInArrow" in plan
+    rng = np.random.default_rng(9)
+    series = [(i, p, float(rng.integers(1, 9))) for i in range(60) for p in range(8) if rng.random() < 0.6 or p == 2]
+    own = [(i, f"t{j}", float(rng.random())) for i in range(1, 60) for j in rng.choice(9, 3, replace=False)]  # one item has no token
+    s = spark.createDataFrame(series, "item_id long, period int, value double").withColumn("block", F.lit("a")).withColumn("fold", (F.col("item_id") % 3).cast("int"))
+    f = spark.createDataFrame(own, "item_id long, token string, weight double")
+    y = s.groupBy("block", "item_id", "fold").agg(F.collect_list(F.struct("period", "value")).alias("c")).select("block", "item_id", "fold", F.col("c.period").alias("periods"), F.col("c.value").alias("values"))
+    x = f.groupBy("item_id").agg(F.collect_list("token").alias("token"), F.collect_list("weight").alias("weight"))
+    chunks = si.compressed(y.join(x, "item_id", "left").repartition(4)).collect()
+    assert len(chunks) > 1
+    ids, fold, values, features = wl.block_of_chunks([(bytes(c["head"]), bytes(c["periods"]), bytes(c["cells"])) for c in chunks])
+    want = wl.dense_block(s.toPandas(), f.toPandas())
+    assert (ids == want[0]).all() and (fold == ids % 3).all() and np.array_equal(values, want[1], equal_nan=True) and np.array_equal(features[:], want[2]) and np.array_equal(features[np.array([7, 3])], want[2][[7, 3]])
